@@ -16,6 +16,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+import zlib
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -73,7 +74,7 @@ def records(pages: DataFrame, resolved: DataFrame, key: str = "page_id", url: st
     return rows.select(F.concat(head, F.when(to.isNull(), F.col("_body")).otherwise(F.lit(""))).alias("record"))
 
 
-def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, compression: str | None = None) -> None:
+def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, compression: str | None = "gzip") -> None:
     """Writes deduplicated archives into a new folder that all executors reach."""
     resolved = resolve_revisits(payload_headers(pages), min_bytes)
     out = records(pages, resolved).write.option("lineSep", END).option("encoding", "UTF-8")
@@ -84,7 +85,9 @@ _FIELD = re.compile(rb"^([A-Za-z0-9-]+):[ \t]*(.*)$", re.M)
 
 
 def parse_archive(data: bytes):
-    """Yields (headers, payload) of every record of an archive."""
+    """Yields (headers, payload) of every record of an archive, compressed or not."""
+    if data[:2] == b"\x1f\x8b":
+        data = zlib.decompress(data, 31)
     at, n = 0, len(data)
     while at < n:
         stop = data.index(b"\r\n\r\n", at)
