@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import bpe, decontaminate, htmltext, urlfilter, warc
+from . import bpe, decontaminate, htmltext, simhash, urlfilter, warc
 
 QUERIES = {
+    "op2_simhash": simhash.op2_simhash,
     "op4_url_filter": urlfilter.op4_url_filter,
     "op7_warc": warc.op7_warc,
     "op8_decontamination": decontaminate.op8_decontamination,
