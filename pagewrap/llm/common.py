@@ -6,6 +6,7 @@ driver and every executor can reach; a lost executor therefore never costs more
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -50,6 +51,11 @@ class Scratch:
         back._scratch_path = path
         return back
 
+    def release(self) -> None:
+        """Lets Spark delete the shuffle files of plans that nothing refers to any more."""
+        gc.collect()
+        self.spark._jvm.System.gc()
+
     def drop(self, df: DataFrame) -> None:
         """Deletes a table that ``save`` wrote."""
         path = self.spark._jvm.org.apache.hadoop.fs.Path(df._scratch_path)

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import bpe, decontaminate, htmltext, simhash, urlfilter, warc
+from . import bpe, decontaminate, htmltext, simhash, suffixdedup, urlfilter, warc
 
 QUERIES = {
     "op2_simhash": simhash.op2_simhash,
     "op4_url_filter": urlfilter.op4_url_filter,
+    "op6_suffix_dedup": suffixdedup.op6_suffix_dedup,
     "op7_warc": warc.op7_warc,
     "op8_decontamination": decontaminate.op8_decontamination,
     "op9_html_text": htmltext.op9_html_text,
