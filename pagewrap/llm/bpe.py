@@ -19,14 +19,15 @@ import heapq
 from array import array
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import load, str_rows
 
-#: Pieces that a Python worker remembers at most, and distinct new pieces that are replayed together at most.
-CACHE_PIECES, CHUNK_PIECES = 400_000, 120_000
+#: Distinct pieces that a Python worker remembers, and pieces that wait for one replay (both in round figures).
+CACHE_PIECES, CHUNK_PIECES = 500_000, 1_500_000
 
 
 class MergeReplay:
@@ -37,7 +38,8 @@ class MergeReplay:
         self.tokens = [b""] * (max(ranks.values(), default=-1) + 1)
         for token, i in ranks.items():
             self.tokens[i] = token
-        self.first = [ranks.get(bytes([b])) for b in range(256)]
+        self.first = np.array([ranks[bytes([b])] for b in range(256)], np.int64)
+        self.pairs: tuple[np.ndarray, np.ndarray] | None = None
         self.width = max(1, len(self.tokens))
         self.pair_rank: dict[int, int] = {}
         self.known: dict[str, bytes] = {}
@@ -62,7 +64,7 @@ class MergeReplay:
         """One piece: again and again the leftmost pair of the lowest rank."""
         if piece in self.ranks:
             return [self.ranks[piece]]
-        ids = [self.first[b] for b in piece]
+        ids = self.first[np.frombuffer(piece, np.uint8)].tolist()
         while len(ids) > 1:
             best, at = min(((r, i) for i in range(len(ids) - 1) if (r := self._rank(ids[i], ids[i + 1])) >= 0), default=(-1, -1))
             if at < 0:
@@ -70,78 +72,111 @@ class MergeReplay:
             ids[at : at + 2] = [best]
         return ids
 
-    def replay(self, pieces: list[bytes]) -> list[list[int]]:
-        """Ids of many pieces; every merge goes through all of them at once."""
-        sym: list[int] = []
-        starts = []
-        for piece in pieces:
-            starts.append(len(sym))
-            sym.extend([self.first[b] for b in piece])
-            sym.append(-1)
-        n = len(sym)
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        index: dict[int, list[int]] = {}
-        rank, odd = self._rank, []
-        for i in range(n - 1):
-            a, b = sym[i], sym[i + 1]
-            if a >= 0 and b >= 0 and (r := rank(a, b)) >= 0:
-                index.setdefault(r, []).append(i)
-        heap = list(index)
-        heapq.heapify(heap)
-        known = self.pair_rank
-        width = self.width
+    def _pair_table(self) -> tuple[np.ndarray, np.ndarray]:
+        """Keys of all mergeable pairs, ascending, and the ranks of what they make."""
+        if self.pairs is None:
+            found = {}
+            for token, r in self.ranks.items():
+                for cut in range(1, len(token)):
+                    a, b = self.ranks.get(token[:cut]), self.ranks.get(token[cut:])
+                    if a is not None and b is not None:
+                        found[a * self.width + b] = r
+            keys = np.array(sorted(found), np.int64)
+            self.pairs = keys, np.array([found[k] for k in keys.tolist()], np.int64)
+        return self.pairs
+
+    def _ranks_of(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Keys and ranks of pairs of symbols; rank -1 where nothing merges."""
+        keys, ranks = self._pair_table()
+        key = left * self.width + right
+        if not len(keys):
+            return key, np.full(len(key), -1)
+        at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+        return key, np.where((left >= 0) & (right >= 0) & (keys[at] == key), ranks[at], -1)
+
+    def replay(self, pieces: list[bytes]) -> list[bytes]:
+        """Packed ids of many pieces; every merge goes through all of them at once."""
+        if not pieces:
+            return []
+        ends = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces)) + 1) - 1
+        n = int(ends[-1]) + 1
+        sym = np.full(n, -1, np.int64)
+        inner = np.ones(n, bool)
+        inner[ends] = False
+        sym[inner] = self.first[np.frombuffer(b"".join(pieces), np.uint8)]
+        after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
+        index: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
+        heap: list[int] = []
+        odd: list[np.ndarray] = []
+
+        def enter(at: np.ndarray, left: np.ndarray, right: np.ndarray, now: int) -> None:
+            """Puts pairs that start at the positions into the index."""
+            key, rank = self._ranks_of(left, right)
+            some = np.flatnonzero(rank >= 0)
+            if not len(some):
+                return
+            order = some[np.argsort(rank[some], kind="stable")]
+            at, key, rank = at[order], key[order], rank[order]
+            cuts = np.flatnonzero(rank[1:] != rank[:-1]) + 1
+            begins = [0, *cuts.tolist()]
+            for a, b, r in zip(begins, [*begins[1:], len(rank)], rank[begins].tolist(), strict=True):
+                if r < now:
+                    odd.append(at[a:b])
+                if r in index:
+                    index[r].append((at[a:b], key[a:b]))
+                else:
+                    index[r] = [(at[a:b], key[a:b])]
+                    heapq.heappush(heap, r)
+
+        enter(np.arange(n - 1), sym[:-1], sym[1:], -1)
         while heap:
             r = heapq.heappop(heap)
-            places = index.pop(r, ())
-            if len(places) > 1:
-                places.sort()
-            for i in places:
-                a = sym[i]
-                if a < 0:
-                    continue
-                j = after[i]
-                b = sym[j]
-                if b < 0 or known.get(a * width + b, -1) != r and rank(a, b) != r:
-                    continue
-                sym[i], sym[j] = r, -2
-                k = after[i] = after[j]
-                before[k] = i
-                for left, right, at in ((r, sym[k], i), (sym[h := before[i]] if i else -1, r, h if i else 0)):
-                    if left >= 0 and right >= 0 and (found := known.get(left * width + right)) != -1:
-                        if found is None and (found := rank(left, right)) < 0:
-                            continue
-                        if found < r:
-                            odd.append(i)
-                        if found in index:
-                            index[found].append(at)
-                        else:
-                            index[found] = [at]
-                            heapq.heappush(heap, found)
-        out = []
-        for s, piece in zip(starts, pieces, strict=True):
-            ids = []
-            while sym[s] != -1:
-                ids.append(sym[s])
-                s = after[s]
-            out.append(ids)
+            entries = index.pop(r)
+            at, key = entries[0] if len(entries) == 1 else (np.concatenate([x for x, _ in entries]), np.concatenate([k for _, k in entries]))
+            left = sym[at]
+            good = np.flatnonzero(left >= 0)
+            at, left, key = at[good], left[good], key[good]
+            right = sym[after[at]]
+            at = np.unique(at[(right >= 0) & (left * self.width + right == key)])
+            if not len(at):
+                continue
+            touching = after[at[:-1]] == at[1:]
+            if touching.any():  # of pairs that overlap, every other one from the left
+                run = np.arange(len(at)) - np.maximum.accumulate(np.where(np.concatenate(([True], ~touching)), np.arange(len(at)), 0))
+                at = at[run % 2 == 0]
+            gone = after[at]
+            sym[at], sym[gone] = r, -2
+            follow = after[gone]
+            after[at] = follow
+            before[follow] = at
+            lead = np.maximum(before[at], 0)
+            same = np.full(len(at), r)
+            ok = before[at] >= 0
+            enter(np.concatenate((at, lead[ok])), np.concatenate((same, sym[lead[ok]])), np.concatenate((sym[follow], same[ok])), r)
+        alive = sym != -2
+        flat = sym[alive]
+        stops = np.flatnonzero(flat == -1)
+        packed = flat[flat >= 0].astype("<u4").tobytes()
+        stop = ((stops - np.arange(len(stops))) * 4).tolist()
+        out = [packed[a:b] for a, b in zip([0, *stop[:-1]], stop, strict=True)]
         if odd:
-            import bisect
-
-            for k in {bisect.bisect_right(starts, i) - 1 for i in odd}:
-                out[k] = self.alone(pieces[k])
+            for k in set(np.searchsorted(ends, np.concatenate(odd)).tolist()):
+                out[k] = array("I", self.alone(pieces[k])).tobytes()
         return out
 
     def encode_all(self, texts: Iterable[str]) -> Iterator[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
         waiting: list[list[str]] = []
         new: set[str] = set()
+        held = 0
         for text in texts:
             pieces = self.split(text)
             waiting.append(pieces)
             new.update(pieces)
-            if len(new) >= CHUNK_PIECES or len(waiting) >= 2000:
+            held += len(pieces)
+            if held >= CHUNK_PIECES:
                 yield from self._flush(waiting, new)
-                waiting, new = [], set()
+                waiting, new, held = [], set(), 0
         yield from self._flush(waiting, new)
 
     def _flush(self, waiting: list[list[str]], new: set[str]) -> Iterator[bytes]:
@@ -157,8 +192,8 @@ class MergeReplay:
                 hard.append((piece, raw))
             else:
                 known[piece] = i.to_bytes(4, "little")
-        for (piece, _), ids in zip(hard, self.replay([raw for _, raw in hard]), strict=True):
-            known[piece] = array("I", ids).tobytes()
+        for (piece, _), packed in zip(hard, self.replay([raw for _, raw in hard]), strict=True):
+            known[piece] = packed
         get = known.__getitem__
         for pieces in waiting:
             yield b"".join(map(get, pieces))
@@ -226,18 +261,9 @@ def round_trip_digests(df: DataFrame, key: str = "doc_id", text: str = "text", v
     def run(batches):
         for batch in batches:
             c = codec(path, pattern)
-            keys, texts = batch.column(key), str_rows(batch.column(text))
-            for at in range(0, len(texts), 2000):
-                packed = list(c.encode_all(texts[at : at + 2000]))
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        keys.slice(at, len(packed)),
-                        pa.array([len(x) // 4 for x in packed], pa.int64()),
-                        pa.array([hashlib.sha256(x).hexdigest() for x in packed], pa.string()),
-                        pa.array([hashlib.sha256(c.decode(x)).hexdigest() for x in packed], pa.string()),
-                    ],
-                    names=[key, "n_tokens", "ids_sha256", "decoded_sha256"],
-                )
+            rows = [(len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(c.decode(x)).hexdigest()) for x in c.encode_all(str_rows(batch.column(text)))]
+            counts, ids, decoded = zip(*rows, strict=True) if rows else ((), (), ())
+            yield pa.RecordBatch.from_arrays([batch.column(key), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=[key, "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return df.select(key, text).mapInArrow(run, f"{key} bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
