@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import ArrayType, IntegerType
 
 from .common import load, str_rows
 
@@ -238,7 +239,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tupl
             packed = list(codec(path, pattern).encode_all(str_rows(batch.column(text))))
             yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [_packed_array(packed)], names=[*kept, out])
 
-    return df.mapInArrow(run, df.select(*kept).schema.add(out, "array<int>"))
+    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tuple[str, str] | None = None) -> DataFrame:
