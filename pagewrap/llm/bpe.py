@@ -28,7 +28,7 @@ from pyspark.sql.types import ArrayType, IntegerType
 from .common import load, str_rows
 
 #: Distinct pieces that a Python worker remembers, and pieces that wait for one replay (both in round figures).
-CACHE_PIECES, CHUNK_PIECES = 500_000, 1_500_000
+CACHE_PIECES, CHUNK_PIECES = 250_000, 600_000
 
 
 class MergeReplay:
@@ -249,8 +249,11 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tupl
 
     def run(batches):
         for batch in batches:
-            c = codec(path, pattern)
-            yield pa.RecordBatch.from_arrays([batch.column(k) for k in kept] + [pa.array([c.decode(array("I", x or ()).tobytes()) for x in batch.column(ids).to_pylist()], pa.binary())], names=[*kept, out])
+            c, lists = codec(path, pattern), batch.column(ids)
+            values = memoryview(np.ascontiguousarray(lists.values.fill_null(0).to_numpy(), np.uint32)) if len(lists.values) else memoryview(b"").cast("I")
+            starts, sizes = lists.offsets.to_numpy()[:-1].tolist(), [x or 0 for x in lists.value_lengths().to_pylist()]
+            texts = [b"".join(map(c.tokens.__getitem__, values[a : a + n])) for a, n in zip(starts, sizes, strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(k) for k in kept] + [pa.array(texts, pa.binary())], names=[*kept, out])
 
     return df.mapInArrow(run, df.select(*kept).schema.add(out, "binary"))
 
