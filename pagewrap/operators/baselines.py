@@ -143,7 +143,8 @@ class LandmarkRule:
                     break
                 i += 1
             else:
-                return i
+                if i < len(tokens) and not tokens[i].startswith("<"):
+                    return i
         return None
 
 
@@ -153,7 +154,7 @@ class LandmarkLearner:
     Lists inside the records are refused, as in the reported version.
     """
 
-    def __init__(self, max_marks: int = 3, window: int = 6):
+    def __init__(self, max_marks: int = 8, window: int = 8):
         self.max_marks, self.window, self.learn_ms, self.tried = max_marks, window, 0.0, 0
 
     def fit(self, records: list[tuple[list[str], dict[str, int | None]]], nested: bool = False) -> dict[str, LandmarkRule] | None:
@@ -179,8 +180,11 @@ class LandmarkLearner:
             tokens, place = open_[0]
             best = None
             for n in range(1, self.max_marks + 1):
-                for start in range(max(0, place - self.window), place - n + 1):
-                    marks = tokens[start : start + n] if start + n == place else [*tokens[start : start + n - 1], tokens[place - 1]]
+                # Stretches that end before the value, stretches with a gap, and the same landmark n times over.
+                stretches = [[*tokens[start : start + n - 1], tokens[place - 1]] for start in range(max(0, place - self.window), place - n + 1)]
+                for marks in [*stretches, [tokens[place - 1]] * n]:
+                    if not all(x.startswith("<") for x in marks):
+                        continue  # values are no landmarks
                     rule = LandmarkRule([marks])
                     self.tried += 1
                     got = [(rule.find(t), p) for t, p in examples]
@@ -188,7 +192,7 @@ class LandmarkLearner:
                         covered = sum(g is not None and g == p for g, p in got)
                         if best is None or covered > best[0]:
                             best = (covered, marks)
-                if best is not None:
+                if best is not None and best[0] >= len(open_):
                     break
             if best is None:
                 return None

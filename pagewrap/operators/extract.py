@@ -173,10 +173,14 @@ def _compiled(nodes: tuple[Node, ...], members, page: Column, pattern: str) -> l
             body = bodies.pop(0).kids
             one = _regex(body, True)
             items = F.regexp_extract_all(region, F.lit(_regex(body, False)), F.lit(0))
-            out.append(F.transform(items, lambda x, b=body, m=inner, o=one: F.struct(*_compiled(b, m, x, f"^{o}$"))).alias(name))
+            out.append(F.transform(items, _record(body, inner, f"^{one}$")).alias(name))
     return out
 
 
+def _record(nodes: tuple[Node, ...], members, pattern: str):
+    return lambda item: F.struct(*_compiled(nodes, members, item, pattern))
+
+
 def compile_columns(wrapper: tuple[Node, ...], page: Column) -> list[Column]:
     """The wrapper as expressions over a canonical page."""
     return _compiled(wrapper, ufre.Shape(wrapper).members, page, f"^{_regex(wrapper, True)}$")

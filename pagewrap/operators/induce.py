@@ -11,7 +11,7 @@ import time
 from dataclasses import dataclass, field
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.lex import shape
@@ -39,15 +39,15 @@ class Plan:
 
 def sample_per_class(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
     """At most ``plan.sample`` pages of each class, with their order ``_rank``."""
+    by_shape = plan.seed_order == "shape"
     size = F.length(F.coalesce("html", F.lit("")))
-    keys: dict[str, list[Column]] = {"hash": [F.xxhash64("page_id")], "shortest": [size], "longest": [size.desc()], "given": [], "shape": [F.col("_n").desc(), F.xxhash64("page_id")]}
-    ids = pages.select("class_id", "page_id", *([shape(F.col("html")).alias("_shape")] if plan.seed_order == "shape" else []), *([size.alias("_size")] if plan.seed_order in ("shortest", "longest") else []))
-    if plan.seed_order == "shape":
-        ids = ids.join(ids.groupBy("class_id", "_shape").agg(F.count("*").alias("_n")), ["class_id", "_shape"])
-    order = keys[plan.seed_order]
-    if plan.seed_order in ("shortest", "longest"):
-        order = [F.col("_size") if plan.seed_order == "shortest" else F.col("_size").desc()]
-    ranked = ids.withColumn("_rank", F.row_number().over(Window.partitionBy("class_id").orderBy(*order, "page_id"))).filter(F.col("_rank") <= plan.sample)
+    first = {"shortest": [F.col("_size")], "longest": [F.col("_size").desc()], "given": []}.get(plan.seed_order, [F.xxhash64("page_id")])
+    ids = pages.select("class_id", "page_id", size.alias("_size"), *([shape(F.col("html")).alias("_shape")] if by_shape else []))
+    ranked = ids.withColumn("_rank", F.row_number().over(Window.partitionBy("class_id").orderBy(*first, "page_id"))).filter(F.col("_rank") <= plan.sample)
+    if by_shape:  # the sample is any pages; those of common shapes come first
+        common = ids.groupBy("class_id", "_shape").agg(F.count("*").alias("_n"))
+        order = Window.partitionBy("class_id").orderBy(F.col("_n").desc(), "_shape", "_rank")
+        ranked = ranked.join(common, ["class_id", "_shape"]).withColumn("_rank", F.row_number().over(order))
     return pages.select("class_id", "page_id", "html").join(ranked.select("class_id", "page_id", "_rank"), ["class_id", "page_id"])
 
 

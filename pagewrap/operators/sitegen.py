@@ -77,7 +77,7 @@ SITES: dict[str, Site] = {
     ),
     # Product sheets: optionals in cells of their own, two lists.
     "sheet": Site(
-        f"""WITH l AS (SELECT l_partkey AS p, {_list(f"l_orderkey, {_LINE_ORDER}", "'<tr><td>', x.l_orderkey, '</td><td>', date_format(x.l_shipdate, 'yyyy-MM-dd'), '</td><td>', cast(x.l_quantity AS bigint), '</td></tr>'")} AS h, count(*) AS q, sum(CASE WHEN l_returnflag = 'R' THEN 1 ELSE 0 END) AS r, max(l_quantity) AS big, CASE WHEN count_if(l_discount > 0.09) > 2 THEN cast(round(sum(l_discount) * 100) AS bigint) END AS d FROM {{lineitem}} GROUP BY 1),
+        f"""WITH l AS (SELECT l_partkey AS p, {_list(f"l_orderkey, {_LINE_ORDER}", "'<tr><td>', x.l_orderkey, '</td><td>', date_format(x.l_shipdate, 'yyyy-MM-dd'), '</td><td>', cast(x.l_quantity AS bigint), '</td></tr>'")} AS h, count(*) AS q, sum(CASE WHEN l_returnflag = 'R' THEN 1 ELSE 0 END) AS r, max(l_quantity) AS big, CASE WHEN count_if(l_discount > 0.05) % 2 = 1 THEN cast(round(sum(l_discount) * 100) AS bigint) END AS d FROM {{lineitem}} GROUP BY 1),
         s AS (SELECT l_partkey AS p, {_list("s_suppkey AS k, s_name AS m, " + _c('s_acctbal') + " AS b", "'<li><b>', x.m, '</b><i>', x.b, '</i></li>'")} AS h FROM (SELECT DISTINCT l_partkey, s_suppkey, s_name, s_acctbal FROM {{lineitem}} JOIN {{supplier}} ON s_suppkey = l_suppkey) GROUP BY 1)
         SELECT p_partkey AS page_id, concat('<html><h1>', p_partkey, '</h1><h2>', p_name, '</h2><p>', p_brand, '</p><pre>', p_type, '</pre><em>', p_size, '</em><code>', {_c('p_retailprice')}, '</code><var>', l.q, '</var><div>', CASE WHEN l.d IS NOT NULL THEN concat('<b>', l.d, '</b>') ELSE '' END, '</div><section>', CASE WHEN l.r > 9 THEN concat('<b>', l.r, '</b>') ELSE '' END, '</section><aside>', CASE WHEN l.big >= 50 THEN '<img/>' ELSE '' END, '</aside><ul>', s.h, '</ul><table>', l.h, '</table></html>') AS html
         FROM {{part}} JOIN l ON l.p = p_partkey JOIN s ON s.p = p_partkey ORDER BY p_partkey LIMIT 10""",
@@ -185,8 +185,8 @@ SITES: dict[str, Site] = {
     ),
     # Long lists of one field.
     "vectors": Site(
-        """SELECT vec_id AS page_id, concat('<html><h1>', vec_id, '</h1><table><tr>', array_join(transform(slice(embedding, 1, 40 + cast(vec_id % 25 AS int)), x -> concat('<td>', cast(round(x * 1000000) AS bigint), '</td>')), ''), '</tr></table></html>') AS html FROM {embeddings} WHERE vec_id < 30""",
-        """SELECT cast(vec_id AS varchar), cast(CAST(round(x * 1000000) AS BIGINT) AS varchar) FROM (SELECT vec_id, unnest(embedding[1:40 + vec_id % 25]) AS x FROM embeddings WHERE vec_id < 30)""",
+        """SELECT vec_id AS page_id, concat('<html><h1>', vec_id, '</h1><table><tr>', array_join(transform(slice(embedding, 1, 40 + cast(vec_id % 25 AS int)), x -> concat('<td>', cast(floor(cast(x AS double) * 1000000) AS bigint), '</td>')), ''), '</tr></table></html>') AS html FROM {embeddings} WHERE vec_id < 30""",
+        """SELECT cast(vec_id AS varchar), cast(CAST(floor(CAST(x AS DOUBLE) * 1000000) AS BIGINT) AS varchar) FROM (SELECT vec_id, unnest(embedding[1:40 + vec_id % 25]) AS x FROM embeddings WHERE vec_id < 30)""",
         ("A", "B"), (1, 2, 0, 1),
     ),
     # A shared passage that must stay constant.
