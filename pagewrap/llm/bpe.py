@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import ArrayType, IntegerType
 
-from .common import load, str_rows
+from .common import give_back, load, str_rows
 
 #: Distinct pieces that a Python worker remembers, and pieces that wait for one replay (both in round figures).
 CACHE_PIECES, CHUNK_PIECES = 250_000, 600_000
@@ -258,6 +258,24 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tupl
     return df.mapInArrow(run, df.select(*kept).schema.add(out, "binary"))
 
 
+def encode_decode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
+    """Adds the ids of every text and replaces the text by what the ids decode to; one trip through Python."""
+    path, pattern = vocabulary or default_vocabulary()
+    kept = [c for c in df.columns if c != out]
+
+    def run(batches):
+        c = codec(path, pattern)
+        for batch in batches:
+            packed = list(c.encode_all(str_rows(batch.column(text))))
+            decoded = pa.array([c.decode(x).decode() for x in packed], pa.string())
+            yield pa.RecordBatch.from_arrays([decoded if k == text else batch.column(k) for k in kept] + [_packed_array(packed)], names=[*kept, out])
+            packed = decoded = None
+        c.known.clear()
+        give_back()
+
+    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
+
+
 def round_trip_digests(df: DataFrame, key: str = "doc_id", text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
     """Encodes each text, decodes the ids, and returns count and digests of both: one trip through Python."""
     path, pattern = vocabulary or default_vocabulary()

@@ -6,6 +6,7 @@ driver and every executor can reach; a lost executor therefore never costs more
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import uuid
@@ -62,6 +63,16 @@ class Scratch:
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def give_back() -> None:
+    """Returns freed memory of a Python worker to the system: workers outlive their tasks."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except OSError:
+        pass
+
+
 def arrow_map(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str, barrier: bool = False) -> DataFrame:
     """Applies ``fn`` to every non-empty Arrow batch."""
 
@@ -71,6 +82,8 @@ def arrow_map(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | Non
                 out = fn(batch)
                 if out is not None and out.num_rows:
                     yield out
+                out = None
+        give_back()
 
     return df.mapInArrow(run, schema, barrier)
 

@@ -74,13 +74,13 @@ def word_vectors(sequences: list[np.ndarray], names: dict[bytes, int], salt: int
     n = len(names) + 1
     place, sign = index_vectors([b"", *names], salt)
     sums = np.zeros(n * DIMENSIONS)
-    codes = []
-    for s in sequences:
-        for d in range(1, WINDOW + 1):
-            if len(s) > d:
-                codes += [s[:-d] * n + s[d:], s[d:] * n + s[:-d]]
-        codes.append(s * n + s)
-    if codes:
+    for at in range(0, len(sequences), 400):
+        codes = []
+        for s in sequences[at : at + 400]:
+            for d in range(1, WINDOW + 1):
+                if len(s) > d:
+                    codes += [s[:-d] * n + s[d:], s[d:] * n + s[:-d]]
+            codes.append(s * n + s)
         code, count = np.unique(np.concatenate(codes), return_counts=True)
         centre, other = code // n, code % n
         ok = (centre > 0) & (other > 0)

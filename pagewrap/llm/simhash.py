@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, arrow_map, load, utf8_rows
+from .common import Scratch, arrow_map, give_back, load, utf8_rows
 from .components import connected_components
 
 #: Rows of a bucket that meet in one task side by side, and rows that are sliced together.
@@ -238,6 +238,8 @@ def forest_edges(nodes: DataFrame, bits: int, radius: int, blocks: int, per_key:
                 break
         if rows:
             yield from _linked(pa.Table.from_batches(held), names, radius)
+        held = None
+        give_back()
 
     return dealt.repartition("bucket", "x", "y").sortWithinPartitions("bucket", "x", "y").mapInArrow(run, "u bigint, v bigint")
 

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, load, utf8_rows
+from .common import Scratch, give_back, load, utf8_rows
 from .suffixsort import repeated_starts
 
 #: Bytes of the k-grams, window starts hashed at a time, and bytes of text that a shard should hold.
@@ -107,6 +107,8 @@ def piece_table(keyed: DataFrame, size: int) -> DataFrame:
                     column.append(values)
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["v", "h", "n", "rid", "a", "t"])
+            out = None
+        give_back()
 
     return keyed.select("rid", "text").mapInArrow(run, "v bigint, h bigint, n bigint, rid bigint, a bigint, t boolean")
 
@@ -146,6 +148,8 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
                 before = v
         if held and (found := list(solve(held))):
             yield batch_of(found)
+        held = found = None
+        give_back()
 
     return dealt.mapInArrow(run, f"v bigint, h bigint, n bigint, ranges {_RANGES}")
 
