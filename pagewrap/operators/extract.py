@@ -12,14 +12,22 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
-from pyspark.sql.types import ArrayType, StructType
+from pyspark.sql.types import ArrayType, BooleanType, StringType, StructType
 
 from ..kernel import parse, tree, ufre
 from ..kernel.tree import Node
 
 
+def _struct(members) -> StructType:
+    out = StructType()
+    for kind, name, _, inner in members:
+        out.add(name, StringType() if kind == "field" else BooleanType() if kind == "flag" else ArrayType(_struct(inner)))
+    return out
+
+
 def result_schema(wrapper: tuple[Node, ...]) -> StructType:
-    return StructType.fromDDL(ufre.Shape(wrapper).ddl()) if ufre.Shape(wrapper).members else StructType()
+    """The wrapper's nested type."""
+    return _struct(ufre.Shape(wrapper).members)
 
 
 def extract(pages: DataFrame, wrapper: tuple[Node, ...] | str, tokens: tree.Policy = tree.Policy(), keep: tuple[str, ...] = ("page_id",), rejected: bool = False) -> DataFrame:
