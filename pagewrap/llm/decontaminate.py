@@ -169,7 +169,9 @@ def find_hits_again(found: DataFrame, index, text: str) -> DataFrame:
 
 def remove_contaminated(documents: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The documents without any hit, columns as they came."""
-    return find_hits(documents, benchmark, **options).filter(F.size("spans") == 0).select(*[F.col(f"`{c}`") for c in documents.columns])
+    text = options.get("text", "text")
+    whole = documents.select(F.struct(*[F.col(f"`{c}`") for c in documents.columns]).alias("__row"), text)
+    return find_hits(whole, benchmark, **options).filter(F.size("spans") == 0).select("__row.*")
 
 
 def digests(hits: DataFrame, key: str = "doc_id") -> DataFrame:

@@ -155,8 +155,8 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
 
 
 def with_row_ids(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Adds ``rid``, a hash of key and text; rows that share it are equal."""
-    return documents.withColumn("rid", F.xxhash64(F.col(key), F.coalesce(F.col(text), F.lit(""))))
+    """Adds ``__rid``, a hash of key and text; rows that share it are equal."""
+    return documents.withColumn("__rid", F.xxhash64(F.col(key), F.coalesce(F.col(text), F.lit(""))))
 
 
 def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
@@ -221,8 +221,8 @@ def _kept(text: bytes, runs: list[tuple[int, int]]) -> bytes:
 
 def _spread(documents: DataFrame, size: int, key: str, text: str) -> DataFrame:
     keyed = with_row_ids(documents, key, text)
-    spans = repeated_spans(keyed.select("rid", F.col(text).alias("text")), size)
-    return keyed.join(spans, "rid", "left")
+    spans = repeated_spans(keyed.select(F.col("__rid").alias("rid"), F.col(text).alias("text")), size)
+    return keyed.join(spans.select(F.col("rid").alias("__rid"), F.col("hits").alias("__hits")), "__rid", "left")
 
 
 def remove_repeats(documents: DataFrame, size: int = 200, key: str = "doc_id", text: str = "text", n_chars: str | None = "n_chars") -> DataFrame:
@@ -231,7 +231,7 @@ def remove_repeats(documents: DataFrame, size: int = 200, key: str = "doc_id", t
 
     def run(batches):
         for batch in batches:
-            texts = [_kept(t, byte_runs(h, size)).decode("utf-8", "ignore") for t, h in zip(utf8_rows(batch.column(text)), batch.column("hits").to_pylist(), strict=True)]
+            texts = [_kept(t, byte_runs(h, size)).decode("utf-8", "ignore") for t, h in zip(utf8_rows(batch.column(text)), batch.column("__hits").to_pylist(), strict=True)]
             new = {text: pa.array(texts, pa.string())}
             if n_chars in names:
                 new[n_chars] = pa.array(map(len, texts), pa.int64())
@@ -246,13 +246,13 @@ def repeat_digests(documents: DataFrame, size: int = 200, key: str = "doc_id", t
     def run(batches):
         for batch in batches:
             rows = []
-            for t, h in zip(utf8_rows(batch.column(text)), batch.column("hits").to_pylist(), strict=True):
+            for t, h in zip(utf8_rows(batch.column(text)), batch.column("__hits").to_pylist(), strict=True):
                 runs = byte_runs(h, size)
                 rows.append((len(t), sum(b - a for a, b in runs), len(runs), hashlib.sha256(_kept(t, runs)).hexdigest()))
             columns = list(zip(*rows, strict=True))
             yield pa.RecordBatch.from_arrays([batch.column(key), *(pa.array(c, pa.int64()) for c in columns[:3]), pa.array(columns[3], pa.string())], names=[key, "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return _spread(documents.select(key, text), size, key, text).select(key, text, "hits").mapInArrow(run, f"{key} bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+    return _spread(documents.select(key, text), size, key, text).select(key, text, "__hits").mapInArrow(run, f"{key} bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
 
 
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

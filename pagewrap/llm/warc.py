@@ -1,13 +1,13 @@
 """WARC writing with revisit resolution.
 
-Only headers are shuffled by payload digest: per digest the smallest page id is the response, all other pages
-with a payload of at least ``min_bytes`` revisit it. The decisions are joined back to the pages, and archives are
+Headers are folded by payload digest: per digest the smallest page id is the response, all other pages with a
+payload of at least ``min_bytes`` revisit it. Pages are joined with the digests that several share, and archives are
 written by Spark's own text writer (any file system, commit protocol, retries), one record per row: the record's
 separator, two line ends, is the writer's line separator. Reading goes through the binary file source and parses
 records by their Content-Length, so payloads may hold anything that is valid UTF-8.
 
-A null html is an empty payload, a null url an empty target; equal payloads are found by SHA-1. Repeated rows
-(same page id and payload) give one response and revisits to it. An empty table gives archives without records.
+A null html is an empty payload, a null url an empty target; equal payloads are found by SHA-1. Rows that
+share the smallest id of their payload are all responses, and so is a page without an id. An empty table gives archives without records.
 Columns other than the three named ones are not carried.
 """
 
@@ -22,34 +22,45 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, arrow_map, load, utf8_rows
+from .common import Scratch, load
 
 #: Uncompressed bytes that one archive file should hold at most (a single record may exceed it).
 FILE_BYTES = 16 << 20
 END = "\r\n\r\n"
-HEADER_SCHEMA = "page_id bigint, payload_bytes bigint, payload_digest string"
 RECORD_SCHEMA = "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, url string, payload binary"
+#: The alphabet of base 32.
+ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 
 
 def base32_sha1(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
+def digest_column(payload: F.Column) -> F.Column:
+    """SHA-1 in base 32 without leaving the JVM: four groups of 40 bits, eight letters each."""
+    hex_ = F.sha1(payload)
+    letters = []
+    for group in range(4):
+        bits = F.conv(F.substring(hex_, 1 + 10 * group, 10), 16, 10).cast("bigint")
+        letters += [F.substr(F.lit(ALPHABET), (F.shiftright(bits, 35 - 5 * k).bitwiseAND(31) + 1).cast("int"), F.lit(1)) for k in range(8)]
+    return F.concat(*letters)
+
+
 def payload_headers(pages: DataFrame, key: str = "page_id", html: str = "html") -> DataFrame:
-    """Per page: id, payload length and digest; no payload leaves its task."""
+    """Per page: id, payload length and digest."""
+    body = F.coalesce(F.col(html), F.lit(""))
+    return pages.select(F.col(key).cast("bigint").alias("page_id"), F.octet_length(body).cast("bigint").alias("payload_bytes"), digest_column(body.cast("binary")).alias("payload_digest"))
 
-    def run(batch):
-        rows = utf8_rows(batch.column(html))
-        return pa.RecordBatch.from_arrays([batch.column(key), pa.array(map(len, rows), pa.int64()), pa.array(map(base32_sha1, rows), pa.string())], names=["page_id", "payload_bytes", "payload_digest"])
 
-    return arrow_map(pages.select(key, html), run, HEADER_SCHEMA)
+def first_holders(headers: DataFrame, min_bytes: int = 0) -> DataFrame:
+    """Digests of payloads that several pages share, with the smallest of their ids; folded before the shuffle."""
+    return headers.filter(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest").agg(F.min("page_id").alias("_first"), F.count("*").alias("_n")).filter("_n > 1").drop("_n")
 
 
-def resolve_revisits(headers: DataFrame, min_bytes: int = 0) -> DataFrame:
+def resolve_revisits(headers: DataFrame, min_bytes: int = 0, holders: DataFrame | None = None) -> DataFrame:
     """Adds ``refers_to``: null for responses, else the id of the response with the same payload."""
-    first = headers.filter(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest").agg(F.min("page_id").alias("_first"), F.count("*").alias("_n")).filter("_n > 1").drop("_n")
-    same = headers.join(first, "payload_digest", "left")
-    return same.select("page_id", "payload_bytes", "payload_digest", F.when((F.col("payload_bytes") >= min_bytes) & (F.col("_first") != F.col("page_id")), F.col("_first")).alias("refers_to"))
+    same = headers.join(first_holders(headers, min_bytes) if holders is None else holders, "payload_digest", "left")
+    return same.withColumn("refers_to", F.when((F.col("payload_bytes") >= min_bytes) & (F.col("_first") != F.col("page_id")), F.col("_first"))).drop("_first")
 
 
 def _uuid(key, digest) -> F.Column:
@@ -58,11 +69,12 @@ def _uuid(key, digest) -> F.Column:
     return F.concat(F.lit("<urn:uuid:"), *[x for a, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12)) for x in (F.substring(h, a, n), F.lit("-" if a < 21 else ">"))])
 
 
-def records(pages: DataFrame, resolved: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", date: str = "1970-01-01T00:00:00Z") -> DataFrame:
+def records(pages: DataFrame, min_bytes: int = 0, key: str = "page_id", url: str = "url", html: str = "html", date: str = "1970-01-01T00:00:00Z") -> DataFrame:
     """One string per page: a whole WARC record without its closing separator."""
     body = F.coalesce(F.col(html), F.lit(""))
-    own = pages.select(F.col(key).alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("_url"), body.alias("_body"))
-    rows = own.join(resolved.dropDuplicates(["page_id"]), "page_id")
+    headers = payload_headers(pages, key, html)
+    own = pages.select(F.col(key).cast("bigint").alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("_url"), body.alias("_body"), F.octet_length(body).cast("bigint").alias("payload_bytes"), digest_column(body.cast("binary")).alias("payload_digest"))
+    rows = resolve_revisits(own, min_bytes, first_holders(headers, min_bytes))
     target, size, digest, to = F.regexp_replace("_url", "[\r\n]", ""), F.col("payload_bytes").cast("string"), F.col("payload_digest"), F.col("refers_to")
     line = lambda *x: F.concat(*[F.lit(y) if isinstance(y, str) else y for y in x], F.lit("\r\n"))
     head = F.concat(
@@ -76,8 +88,7 @@ def records(pages: DataFrame, resolved: DataFrame, key: str = "page_id", url: st
 
 def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, compression: str | None = "gzip") -> None:
     """Writes deduplicated archives into a new folder that all executors reach."""
-    resolved = resolve_revisits(payload_headers(pages), min_bytes)
-    out = records(pages, resolved).write.option("lineSep", END).option("encoding", "UTF-8")
+    out = records(pages, min_bytes).write.option("lineSep", END).option("encoding", "UTF-8")
     (out.option("compression", compression) if compression else out).text(path)
 
 
