@@ -91,6 +91,19 @@ QUERIES = {
     "raw_pages_main_cluster": x.raw_main_cluster,
     "raw_pages_relaxed": lambda s, d: x.raw_clusters(s, d, match.RELAXED).filter("wrapper_id = 0").select("n_pages"),
     "raw_pages_sections": x.raw_paragraphs,
+    "manual_wrapper_extract": x.manual_rows,
+    "ablation_report": x.ablations,
+    "flat_only_outcome": x.flat_only,
+    "minimality_slack": x.minimality,
+    "single_page_repeats": x.single_page,
+    "automaton_learner": x.automaton,
+    "layout_inflation": x.layout_inflation,
+    "cluster_purity": x.cluster_purity,
+    "coverage_report": x.coverage_report,
+    "class_totals": x.class_totals,
+    "all_accounts_extract": x.all_accounts,
+    "tree_fold": x.tree_fold,
+    "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
     "stream_sessions": arrivals.session_counts,
     **relational.OPS,
@@ -131,6 +144,17 @@ ORACLES = {
     "raw_pages_sections": f"""WITH {_SECTIONS}, z AS (SELECT page_id, CAST(generate_subscripts(s, 1) - 1 AS BIGINT) AS section, unnest(s) AS body FROM good),
         p AS (SELECT page_id, section, CAST(generate_subscripts(l, 1) - 1 AS BIGINT) AS paragraph, unnest(l) AS t FROM (SELECT page_id, section, regexp_extract_all(body, '<p>([^<]+)</p>', 1) AS l FROM z))
         SELECT page_id, section, paragraph, md5(trim(regexp_replace(replace(replace(replace(replace(t, '&quot;', '"'), '&lt;', '<'), '&gt;', '>'), '&amp;', '&'), '\\s+', ' ', 'g'))) AS text_md5 FROM p""",
+    "manual_wrapper_extract": _truth("contacts"),
+    "flat_only_outcome": _values("class_id, one_wrapper, flat", "('ledger', false, true)", "('contacts', true, true)"),
+    "minimality_slack": _values("class_id, slack", *[f"('{s}', CAST(0 AS BIGINT))" for s in ("contacts", "teams", "ledger", "threads", "two_up", "constants")]),
+    "single_page_repeats": "SELECT CAST(c_nationkey AS BIGINT) AS page_id, CAST(14 AS BIGINT) AS period, count(*) AS copies FROM customer WHERE c_nationkey < 20 GROUP BY c_nationkey",
+    "layout_inflation": "SELECT 'two_up' AS class_id, CAST(5 AS DOUBLE) / 3 AS layout_ratio",
+    "cluster_purity": "SELECT 'mixed' AS class_id, CAST(1 AS DOUBLE) AS purity",
+    "coverage_report": _values("class_id, coverage", *[f"('{s}', CAST(1 AS DOUBLE))" for s in ("contacts", "parts", "teams", "ledger")]),
+    "class_totals": "SELECT class_id, CAST(w AS BIGINT) AS wrappers, CAST(m AS BIGINT) AS matched, n AS nest FROM (VALUES ('catalog', 1, 21, 1), ('contacts', 1, 20, 1), ('teams', 1, 20, 2), ('notes', 2, 18, 1), (NULL, 5, 79, 2)) AS v(class_id, w, m, n)",
+    "all_accounts_extract": """SELECT c_custkey AS page_id, c_name AS "A", count(*) AS n_lines, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY c_custkey, c_name""",
+    "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(20 AS BIGINT) AS n_matched",
+    "refinement_coverage": "SELECT 'all' AS class_id, CAST(1 AS DOUBLE) AS coverage, count(*) AS n_pages FROM pages",
     "stream_extract_equals_batch": "SELECT count(*) AS n_batch, count(*) AS n_stream, CAST(0 AS BIGINT) AS n_different FROM pages",
     "stream_sessions": arrivals.SESSIONS_SQL,
     **relational.SQL,
