@@ -3,8 +3,8 @@
 A tolerant scan builds the element tree (implied end tags, void elements, raw-text elements, fake tags inside
 scripts). Elements that say by name, role or class that they are page furniture are left out first. For every
 other node the density is characters per tag, weighted by how far its text is outside links; a node's sum is that
-of its children's densities. The node with the largest sum holds the article; the least density on its path to
-the body is the threshold at which siblings of that node count as further parts of the article.
+of its children's densities. The node with the largest sum holds the article, or its enclosing article element
+does; the least density on its path to the body is the threshold at which siblings count as further parts of it.
 
 A null or empty html gives an empty text; pages without any text outside furniture give an empty text; repeated
 rows and extra columns do no harm. Texts are never cut.
@@ -174,20 +174,47 @@ def measure(root: Node) -> list[Node]:
     return nodes
 
 
+#: What may stand beside an article's body without making its parent more than the article.
+BESIDE = frozenset("h1 h2 h3 h4 h5 h6 hgroup header p blockquote pre ul ol dl figure table section article hr br img".split())
+
+
+def _only_article(parent: Node, best: Node, least: float) -> bool:
+    """Whether everything in the parent belongs to the article whose body is ``best``."""
+    for k in parent.kids:
+        if type(k) is Node and k is not best and not k.skip and k.chars and (k.link_chars * 2 > k.chars or k.name not in BESIDE and k.name not in INLINE and k.density < least):
+            return False
+    return True
+
+
 def select(root: Node) -> list[Node]:
-    """The subtree of the largest density sum, and its siblings that are as dense as the path to the body."""
+    """The subtree of the largest density sum; with it what belongs to the same article.
+
+    An enclosing article or main element is the article. Else the subtree grows to its parent while all in there
+    is text of its own, and siblings of its kind that are as dense as the path to the body are further parts.
+    """
     nodes = measure(root)
     best = max(nodes, key=lambda n: n.total)
     if not best.total:
         return [root]
-    path, node = [], best
+    path, node, named = [], best, None
     while node is not None:
         path.append(node.density)
+        if node.name == "article" or node.name == "main" and named is None:
+            named = node
         node = node.parent
     least = min(path)
+    if named is not None:
+        alike = [k for k in named.parent.kids if type(k) is Node and not k.skip and (k is named or k.name == named.name and k.density >= least)] if named.parent is not None else [named]
+        return alike
+    while best.parent is not None and best.parent.name not in ("body", "html", "#root") and _only_article(best.parent, best, least):
+        best = best.parent
     if best.parent is None:
         return [best]
-    return [k for k in best.parent.kids if type(k) is Node and not k.skip and (k is best or k.name == best.name and k.density >= least)]
+    parts = [k for k in best.parent.kids if type(k) is Node and not k.skip and (k is best or k.name == best.name and k.density >= least)]
+    # A heading right before the article's body is its title.
+    at = next(i for i, k in enumerate(best.parent.kids) if k is parts[0])
+    title = [k for k in best.parent.kids[:at] if type(k) is Node and not k.skip and k.name in ("h1", "h2", "hgroup", "header")]
+    return [*title[-1:], *parts]
 
 
 def text_of(node: Node) -> str:

@@ -160,3 +160,11 @@ def test_pseudo_likelihood_is_a_distribution():
     counts[1, 2, 3], counts[1, 4, 3] = 90, 10
     logp = pseudolm.train(counts)
     assert np.allclose(np.exp(logp).sum(2), 1, atol=1e-4) and abs(np.exp(logp[1, 3, 2]) - 0.9) < 0.05
+
+
+def test_main_text_without_article_element():
+    page = "<body><div id=top><a href=/>Home</a> <a href=/b>B</a></div><div class=wrap><h1>Title</h1><div class=text><p>" + "One sentence here. " * 9 + "</p><p>" + "Another one there. " * 7 + "</p></div></div><div class=sidebar><p>Not this</p></div><div><a href=/1>x</a> <a href=/2>y</a></div></body>"
+    got = htmltext.main_text(page)
+    assert got.startswith("Title One sentence") and got.endswith("there.") and "Not this" not in got and "Home" not in got
+    parts = "<body><main><section><p>" + "first part of it " * 9 + "</p></section><section><p>second</p><p>" + "and more text " * 9 + "</p></section></main></body>"
+    assert htmltext.main_text(parts).startswith("first part") and "second and more" in htmltext.main_text(parts)
