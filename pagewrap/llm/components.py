@@ -13,9 +13,10 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 
-def _star(edges: DataFrame, large: bool) -> DataFrame:
+def _star(edges: DataFrame, large: bool, scratch: Scratch) -> DataFrame:
     both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))) if large else edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    lows = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u"))
+    # Written first: the join then reads two exchanges, and Spark splits a hub's rows over tasks.
+    lows = scratch.save(both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u")))
     if large:
         return both.filter("v > u").join(lows, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u != v").distinct()
     return both.join(lows, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(lows.select("u", F.col("m").alias("v"))).filter("u != v").distinct()
@@ -29,9 +30,9 @@ def connected_components(edges: DataFrame, u: str = "u", v: str = "v", max_round
     sign = lambda df: df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     before = sign(now)
     for _ in range(max_rounds if before[0] else 0):
-        large = scratch.save(_star(now, True))
+        large = scratch.save(_star(now, True, scratch))
         scratch.drop(now)
-        now = scratch.save(_star(large, False))
+        now = scratch.save(_star(large, False, scratch))
         scratch.drop(large)
         after = sign(now)
         if after == before:

@@ -6,7 +6,11 @@ windows. Anchors met once (in a piece that holds its anchor once) are done with
 that occur twice as a whole are repeated as a whole. What is left, the distinct pieces of anchors shared by
 different pieces, goes to shards by anchor, each ordered by external induced suffix sorting (``suffixsort``):
 neighbours that share ``size`` bytes are repeated. The anchors' hash only deals out work; equality is decided by
-the suffix order, or by a 64-bit hash of whole pieces together with anchor and length.
+the suffix order, or for whole pieces and windows by 128 bits of hash (anchor and content; two halves).
+
+An anchor with very many distinct pieces (a passage in a third of all documents, each time in other surroundings)
+would make one shard without bound. Its pieces are cut into single windows, which repeat if they occur twice as a
+whole: a count, folded before it is shuffled, in place of a sort.
 
 Counts are folded before they are shuffled, so a passage that a third of all documents copy is one row per task.
 Null texts count as empty; texts under ``size`` bytes lose nothing; repeated rows are copies of each other. Text
@@ -27,8 +31,9 @@ from pyspark.sql import functions as F
 from .common import Scratch, give_back, load, utf8_rows
 from .suffixsort import repeated_starts
 
-#: Bytes of the k-grams, window starts hashed at a time, and bytes of text that a shard should hold.
-GRAM, CHUNK, SHARD_BYTES = 32, 1 << 20, 4 << 20
+#: Bytes of the k-grams, window starts hashed at a time, bytes of text that a shard should hold, and distinct pieces
+#: of one anchor that a shard takes; anchors with more are cut into windows.
+GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 4 << 20, 20_000
 _RNG = np.random.default_rng(20)
 _BYTE = _RNG.integers(0, 1 << 63, 256, dtype=np.int64).view(np.uint64)
 _ODD = _RNG.integers(0, 1 << 63, 8, dtype=np.int64).view(np.uint64) | np.uint64(1)
@@ -154,6 +159,24 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
     return dealt.mapInArrow(run, f"v bigint, h bigint, n bigint, ranges {_RANGES}")
 
 
+def _counted_windows(keyed: DataFrame, hot: DataFrame, size: int, scratch: Scratch) -> DataFrame:
+    """Repeated windows of the distinct pieces of hot anchors, as ranges."""
+    wanted = hot.groupBy("rid").agg(F.collect_list(F.struct("v", "h", "n", "a")).alias("p"))
+
+    def run(batches):
+        for batch in batches:
+            for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
+                for x in p:
+                    a, n = x["a"], x["n"]
+                    both = np.frombuffer(b"".join(xxhash.xxh3_128_digest(text[a + k : a + k + size]) for k in range(n)), np.int64).reshape(-1, 2)
+                    yield pa.RecordBatch.from_arrays([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), *(pa.array(np.full(n, x[c])) for c in "vhn"), pa.array(np.arange(n))], names=["x", "y", "v", "h", "n", "o"])
+
+    windows = scratch.save(keyed.select("rid", "text").join(wanted, "rid").mapInArrow(run, "x bigint, y bigint, v bigint, h bigint, n bigint, o bigint"), "cut")
+    twice = scratch.save(windows.groupBy("x", "y").agg(F.count("*").alias("c")).filter("c > 1").select("x", "y"), "twice")
+    hits = windows.join(twice, ["x", "y"], "left_semi")
+    return hits.groupBy("v", "h", "n").agg(F.collect_list(F.struct(F.col("o").alias("x"), F.col("o").alias("y"))).alias("ranges"))
+
+
 def with_row_ids(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Adds ``__rid``, a hash of key and text; rows that share it are equal."""
     return documents.withColumn("__rid", F.xxhash64(F.col(key), F.coalesce(F.col(text), F.lit(""))))
@@ -164,14 +187,16 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     spark = keyed.sparkSession
     scratch = Scratch(spark, "suffix")
     every = scratch.save(piece_table(keyed, size), "pieces")
-    shared = every.groupBy("v").agg(F.count("*").alias("c"), F.max("t").alias("t")).filter((F.col("c") > 1) | F.col("t")).select("v")
+    # Written first, so that the join below reads two exchanges and Spark can split its hot anchors.
+    shared = scratch.save(every.groupBy("v").agg(F.count("*").alias("c"), F.max("t").alias("t")).filter((F.col("c") > 1) | F.col("t")).select("v"), "anchors")
     rows = scratch.save(every.join(shared, "v", "left_semi"), "shared")
     scratch.drop(every)
     scratch.release()
     distinct = scratch.save(rows.groupBy("v", "h", "n").agg(F.count("*").alias("c"), F.min(F.struct("rid", "a", "t")).alias("r")).select("v", "h", "n", "c", "r.rid", "r.a", "r.t"), "distinct")
     # An anchor needs sorting if a piece of it was met once, and may repeat within itself or in another piece.
-    open_ = distinct.groupBy("v").agg(F.count("*").alias("d"), F.min("c").alias("least"), F.max("t").alias("t")).filter((F.col("least") == 1) & ((F.col("d") > 1) | F.col("t"))).select("v")
-    chosen = scratch.save(distinct.join(open_, "v", "left_semi"), "chosen")
+    open_ = scratch.save(distinct.groupBy("v").agg(F.count("*").alias("d"), F.min("c").alias("least"), F.max("t").alias("t")).filter((F.col("least") == 1) & ((F.col("d") > 1) | F.col("t"))).select("v", "d"), "open")
+    every_chosen = scratch.save(distinct.join(open_, "v"), "chosen")
+    chosen, hot = every_chosen.filter(F.col("d") <= HOT_PIECES), every_chosen.filter(F.col("d") > HOT_PIECES)
     weight = chosen.agg(F.sum(F.col("n") + size - 1)).first()[0] or 0
     shards = max(1, -(-weight // SHARD_BYTES))
     wanted = chosen.groupBy("rid").agg(F.collect_list(F.struct("v", "h", "n", "a")).alias("p"))
@@ -189,12 +214,14 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     pieces = cut.mapInArrow(slices, "v bigint, h bigint, n bigint, raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
     dealt = pieces.repartition(min(shards, 100_000), "shard").sortWithinPartitions("shard", "v")
     found = scratch.save(_sort_shards(dealt, size), "found")
+    if not hot.isEmpty():
+        found = found.unionByName(scratch.save(_counted_windows(keyed, hot, size, scratch), "windows"))
     scratch.release()
     whole = distinct.filter("c > 1").select("v", "h", "n", F.array(F.struct(F.lit(0).cast("long").alias("x"), (F.col("n") - 1).alias("y"))).alias("ranges"))
     single = found.join(distinct.filter("c = 1").select("v", "h", "n"), ["v", "h", "n"], "left_semi").select("v", "h", "n", "ranges")
     hits = rows.join(whole.unionByName(single), ["v", "h", "n"])
     spans = scratch.save(hits.groupBy("rid").agg(F.collect_set(F.struct("a", "ranges")).alias("hits")), "spans")
-    for table in (rows, distinct, chosen, found):
+    for table in (rows, distinct, shared, open_, every_chosen):
         scratch.drop(table)
     scratch.release()
     return spans

@@ -238,3 +238,9 @@ def test_entry_without_the_subpackage(tmp_path):
     code = "import __spark_entry__ as e; assert 'lub_laws' in e.queries() and not any(n.startswith('op') and n[2].isdigit() for n in e.queries())"
     env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env=env)
+
+
+def test_hot_anchors_are_counted_by_window(spark, sf, monkeypatch):
+    want = sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect()))
+    monkeypatch.setattr(suffixdedup, "HOT_PIECES", 1)
+    assert sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect())) == want
