@@ -288,7 +288,7 @@ class KTails:
 def learn_by_class(pages: DataFrame, gold: DataFrame, variant: str = "hlrt") -> DataFrame:
     """Delimiter learner for every class: pages(class_id, page_id, html), gold(class_id, page_id, record, attr, start, end)."""
 
-    def kernel(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+    def kernel(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         data = []
         for page in left.sort_values("page_id").itertuples():
             own = right[right.page_id == page.page_id]

@@ -95,7 +95,7 @@ def registry_rows(class_id: str, n_pages: int, found: list[dict]) -> pd.DataFram
 def induce(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
     """Registry rows (one per wrapper) of every class of ``pages(class_id, page_id, html)``."""
 
-    def kernel(key, group: pd.DataFrame) -> pd.DataFrame:
+    def kernel(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values(["_rank", "page_id"])
         trees = [(int(i), tree.page_tree(h, plan.tokens, plan.policy.flat)) for i, h in zip(group["page_id"], group["html"], strict=True)]
         return registry_rows(key[0], len(trees), fold(trees, plan))
@@ -106,11 +106,11 @@ def induce(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
 def induce_tree(pages: DataFrame, plan: Plan = Plan(), parts: int = 4) -> DataFrame:
     """For classes with many sampled pages: parts are folded side by side, then their wrappers are merged pairwise."""
 
-    def part_kernel(key, group: pd.DataFrame) -> pd.DataFrame:
+    def part_kernel(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values(["_rank", "page_id"])
         return registry_rows(key[0], len(group), fold([(int(i), tree.page_tree(h, plan.tokens)) for i, h in zip(group["page_id"], group["html"], strict=True)], plan))
 
-    def merge_kernel(key, group: pd.DataFrame) -> pd.DataFrame:
+    def merge_kernel(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
         found: list[dict] = []
         for row in group.sort_values("n_matched", ascending=False).itertuples():
             w = ufre.from_json(row.ufre)

@@ -56,7 +56,7 @@ def online_inference(pages: DataFrame, policy: match.Policy = match.STRICT, max_
     state = "wrappers string"
     out = "class_id string, n_wrappers int, accepted bigint, generalized bigint, started bigint, dropped bigint, wrappers string"
 
-    def step(key, batches: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
+    def step(key: tuple, batches: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
         known = [ufre.from_json(w) for w in json.loads(held.get[0])] if held.exists else []
         counts = dict.fromkeys(("accepted", "generalized", "started", "dropped"), 0)
         for b in batches:
