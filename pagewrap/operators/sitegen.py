@@ -93,6 +93,13 @@ SITES: dict[str, Site] = {
         FROM lineitem JOIN supplier ON s_suppkey = l_suppkey WHERE l_suppkey <= 10 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 3 AND (l_linestatus = 'F' OR (l_suppkey + year(l_shipdate)) % 2 = 0)""",
         tuple("ABCDE"), (3, 5, 2, 3),
     ),
+    # The same data in three layouts that have nothing in common: one wrapper covers a third of the class.
+    "levels_mixed": Site(
+        f"""WITH a AS (SELECT l_suppkey AS s, year(l_shipdate) AS y, {_list(f"l_orderkey, {_LINE_ORDER}", "'<li><b>', x.l_orderkey, '</b></li>'")} AS h, count(*) AS q FROM {{lineitem}} WHERE l_suppkey < 30 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 2 GROUP BY 1, 2),
+        c AS (SELECT s, {_list('y, h', "'<div><h2>', x.y, '</h2><ul>', x.h, '</ul></div>'")} AS h, sum(q) AS q FROM a GROUP BY 1)
+        SELECT s_suppkey AS page_id, CASE s_suppkey % 3 WHEN 0 THEN concat('<html><h1>', s_name, '</h1><section>', h, '</section></html>') WHEN 1 THEN concat('<html><table><tr><td>', s_name, '</td><td>', q, '</td></tr></table></html>') ELSE concat('<html><dl><dt>', s_name, '</dt><dd>', q, '</dd></dl></html>') END AS html FROM {{supplier}} JOIN c ON c.s = s_suppkey""",
+        outcome="partitioned",
+    ),
     # Customers: orders with lines, a list of priorities, one optional.
     "accounts": Site(
         f"""WITH l AS (SELECT l_orderkey AS o, {_list(_LINE_ORDER, "'<tr><td>', cast(x.l_quantity AS bigint), '</td><td>', cast(round(x.l_extendedprice * 100) AS bigint), '</td></tr>'")} AS h FROM {{lineitem}} GROUP BY 1),

@@ -103,6 +103,8 @@ QUERIES = {
     "class_totals": x.class_totals,
     "all_accounts_extract": x.all_accounts,
     "tree_fold": x.tree_fold,
+    "partial_coverage": x.partial_coverage,
+    "learner_times": x.compared,
     "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
     "stream_sessions": arrivals.session_counts,
@@ -153,6 +155,8 @@ ORACLES = {
     "coverage_report": _values("class_id, coverage", *[f"('{s}', CAST(1 AS DOUBLE))" for s in ("contacts", "parts", "teams", "ledger")]),
     "class_totals": "SELECT class_id, CAST(w AS BIGINT) AS wrappers, CAST(m AS BIGINT) AS matched, n AS nest FROM (VALUES ('catalog', 1, 21, 1), ('contacts', 1, 20, 1), ('teams', 1, 20, 2), ('notes', 2, 18, 1), (NULL, 5, 79, 2)) AS v(class_id, w, m, n)",
     "all_accounts_extract": """SELECT c_custkey AS page_id, c_name AS "A", count(*) AS n_lines, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY c_custkey, c_name""",
+    "partial_coverage": """WITH p AS (SELECT DISTINCT l_suppkey AS s FROM lineitem WHERE l_suppkey < 30 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 2)
+        SELECT 'levels_mixed' AS class_id, count(*) AS n_wrappers, max(c) AS largest, CAST(sum(c) AS BIGINT) AS n_pages FROM (SELECT count(*) AS c FROM p GROUP BY s % 3)""",
     "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(20 AS BIGINT) AS n_matched",
     "refinement_coverage": "SELECT 'all' AS class_id, CAST(1 AS DOUBLE) AS coverage, count(*) AS n_pages FROM pages",
     "stream_extract_equals_batch": "SELECT count(*) AS n_batch, count(*) AS n_stream, CAST(0 AS BIGINT) AS n_different FROM pages",

@@ -7,8 +7,10 @@ of a batch over the same files.
 from __future__ import annotations
 
 import json
+import tempfile
 import uuid
 from collections.abc import Iterator
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -107,23 +109,24 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
 
 
 def run_once(df: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Runs a stream over what is there and returns what it wrote."""
+    """Runs a stream over what is there and returns what it wrote: files in append mode, the last updates otherwise."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    writer = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint or base:
-        writer = writer.option("checkpointLocation", checkpoint or f"{base}/stream-{uuid.uuid4().hex}")
-    writer.start().awaitTermination()
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="pagewrap-")
+    at = f"{base}/stream-{uuid.uuid4().hex}"
+    writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint or f"{at}/state")
+    if mode == "append":
+        writer.format("parquet").option("path", f"{at}/out").start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(f"{at}/out")
+    writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
 
 def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The raw pages extracted as a stream and as a batch, compared."""
-    from ..plans.experiments import RAW_PLAN, match as _m, raw_pages
-    from dataclasses import replace
+    from ..plans.experiments import RAW_PLAN, raw_pages
 
     pages = raw_pages(spark, sf_dir)
-    w = induce.induce(pages, replace(RAW_PLAN, policy=_m.RELAXED)).filter("wrapper_id = 0").select("ufre").first().ufre
+    w = induce.induce(pages, replace(RAW_PLAN, policy=match.RELAXED)).filter("wrapper_id = 0").select("ufre").first().ufre
     source = spark.readStream.schema("page_id bigint, url string, html string").parquet(f"{sf_dir}/pages.parquet*")
     streamed = run_once(extract_stream(source, w).select("page_id", F.to_json(F.struct("*")).alias("j")), f"s_{uuid.uuid4().hex}")
     batch = extract_stream(pages, w).select("page_id", F.to_json(F.struct("*")).alias("j"))
