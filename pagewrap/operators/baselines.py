@@ -73,10 +73,14 @@ class DelimiterWrapper:
 
 
 class DelimiterLearner:
-    """Flat tuples in a fixed order. variant: lr, hlrt (head and tail), oclr (record marks), hoclrt (both)."""
+    """Flat tuples in a fixed order. variant: lr, hlrt (head and tail), oclr (record marks), hoclrt (both).
 
-    def __init__(self, variant: str = "hlrt", window: int = 60):
-        self.variant, self.window, self.learn_ms = variant, window, 0.0
+    exhaustive: every length of every delimiter is validated on all pages, and the shortest consistent wrapper is
+    taken, as the learners do that search the whole space of candidates; otherwise the first one of four lengths.
+    """
+
+    def __init__(self, variant: str = "hlrt", window: int = 60, exhaustive: bool = False):
+        self.variant, self.window, self.exhaustive, self.learn_ms, self.tried = variant, window, exhaustive, 0.0, 0
 
     def fit(self, pages: list[tuple[str, list[list[tuple[int, int]]]]]) -> DelimiterWrapper | None:
         """pages: text and, per record, the spans of its attributes in order (None for a missing one)."""
@@ -110,21 +114,27 @@ class DelimiterLearner:
         lefts = [_common_suffix(x) for x in before]
         rights = [os.path.commonprefix(x) for x in after]
         expected = [[tuple(text[a:b] for a, b in r) for r in records] for text, records in pages]
-        # Shorter candidates first: each delimiter is tried at several lengths, as the learners do that validate every one.
-        for cut in (6, 12, 24, self.window):
-            l = [x[-cut:] for x in lefts]
-            r = [x[:cut] for x in rights]
-            if not all(l) or not all(r):
-                continue
-            head = _common_suffix(heads)[: -len(l[0])] if heads and "h" in self.variant else ""
-            tail = os.path.commonprefix(tails)[: self.window] if tails and "t" in self.variant else ""
-            mark = _common_suffix(gaps)[: -len(l[0])][-cut:] if gaps and "o" in self.variant else ""
-            for h in dict.fromkeys((head[-cut:], head, "")):
-                for t in dict.fromkeys((tail[:cut], tail, "")):
-                    w = DelimiterWrapper(l, r, h, t, mark, "")
-                    if [w.extract(text) for text, _ in pages] == expected:
-                        return w
-        return None
+        sizes = range(1, self.window + 1) if self.exhaustive else (6, 12, 24, self.window)
+        best = None
+        for cut_l in sizes:
+            for cut_r in sizes if self.exhaustive else (cut_l,):
+                l, r = [x[-cut_l:] for x in lefts], [x[:cut_r] for x in rights]
+                if not all(l) or not all(r):
+                    continue
+                head = _common_suffix(heads)[: -len(l[0])] if heads and "h" in self.variant else ""
+                tail = os.path.commonprefix(tails)[: self.window] if tails and "t" in self.variant else ""
+                mark = _common_suffix(gaps)[: -len(l[0])][-cut_l:] if gaps and "o" in self.variant else ""
+                for h in dict.fromkeys((head[-cut_l:], head, "")):
+                    for t in dict.fromkeys((tail[:cut_r], tail, "")):
+                        self.tried += 1
+                        w = DelimiterWrapper(l, r, h, t, mark, "")
+                        if [w.extract(text) for text, _ in pages] == expected:
+                            if not self.exhaustive:
+                                return w
+                            size = sum(map(len, (*l, *r, h, t, mark)))
+                            if best is None or size < best[0]:
+                                best = (size, w)
+        return best[1] if best else None
 
 
 class LandmarkRule:
@@ -154,8 +164,8 @@ class LandmarkLearner:
     Lists inside the records are refused, as in the reported version.
     """
 
-    def __init__(self, max_marks: int = 8, window: int = 8):
-        self.max_marks, self.window, self.learn_ms, self.tried = max_marks, window, 0.0, 0
+    def __init__(self, max_marks: int = 8, window: int = 8, exhaustive: bool = False):
+        self.max_marks, self.window, self.exhaustive, self.learn_ms, self.tried = max_marks, window, exhaustive, 0.0, 0
 
     def fit(self, records: list[tuple[list[str], dict[str, int | None]]], nested: bool = False) -> dict[str, LandmarkRule] | None:
         """records: tokens of a record and, per attribute, the place of its value among them (None: missing)."""
@@ -192,7 +202,7 @@ class LandmarkLearner:
                         covered = sum(g is not None and g == p for g, p in got)
                         if best is None or covered > best[0]:
                             best = (covered, marks)
-                if best is not None and best[0] >= len(open_):
+                if best is not None and best[0] >= len(open_) and not self.exhaustive:
                     break
             if best is None:
                 return None

@@ -1,8 +1,9 @@
 """Class-level inference: from the pages of a class to its wrappers.
 
 Only a bounded sample per class reaches Python: ids are ranked by hash within their class without the pages' text
-(the rank filter becomes a group limit before the shuffle), and the text of the winners is joined back. Pages then
-meet wrappers with the registry broadcast behind a check of its size.
+(the rank filter becomes a group limit before the shuffle), and the text of the winners is joined back: with few
+winners by sending them to the pages, without a shuffle of any text. Pages then meet wrappers with the registry
+broadcast behind a check of its size.
 """
 
 from __future__ import annotations
@@ -23,6 +24,9 @@ REGISTRY = (
 )
 #: Registries up to this size are sent to every task; larger ones are joined by class.
 BROADCAST_BYTES = 64 << 20
+#: Sampled ids up to this number are sent to every task (some 40 bytes each), so that the pages' text is not
+#: shuffled to find them; more are joined.
+BROADCAST_IDS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -48,7 +52,9 @@ def sample_per_class(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
         common = ids.groupBy("class_id", "_shape").agg(F.count("*").alias("_n"))
         order = Window.partitionBy("class_id").orderBy(F.col("_n").desc(), "_shape", "_rank")
         ranked = ranked.join(common, ["class_id", "_shape"]).withColumn("_rank", F.row_number().over(order))
-    return pages.select("class_id", "page_id", "html").join(ranked.select("class_id", "page_id", "_rank"), ["class_id", "page_id"])
+    winners = ranked.select("class_id", "page_id", "_rank").persist()
+    few = winners.count() <= BROADCAST_IDS
+    return pages.select("class_id", "page_id", "html").join(F.broadcast(winners) if few else winners, ["class_id", "page_id"])
 
 
 def fold(pages: list[tuple[int, tuple]], plan: Plan) -> list[dict]:

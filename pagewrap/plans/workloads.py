@@ -104,7 +104,7 @@ QUERIES = {
     "all_accounts_extract": x.all_accounts,
     "tree_fold": x.tree_fold,
     "partial_coverage": x.partial_coverage,
-    "learner_times": x.compared,
+    "learner_times": x.learner_times,
     "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
     "stream_sessions": arrivals.session_counts,

@@ -172,8 +172,9 @@ def test_plan_shapes(spark, sf):
     assert "Exchange" not in plan
     native = extract.extract_native(pages, w)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in native and "Arrow" not in native
-    ids = induce.sample_per_class(pages)._jdf.queryExecution().optimizedPlan().toString()
-    assert "WindowGroupLimit" in ids or "row_number" in ids
+    halves = pages.withColumn("class_id", (F.col("page_id") % 2).cast("string"))
+    sample = induce.sample_per_class(halves)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in sample and "SortMergeJoin" not in sample and "WindowGroupLimit" in sample
 
 
 def test_relaxed_policy_covers_raw_pages(spark, sf):
