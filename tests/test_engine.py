@@ -25,7 +25,7 @@ def con(sf):
     return c
 
 
-SMALL_ONLY_LARGE = {"schema_stats_report", "raw_pages_main_cluster", "raw_pages_sections", "capability_matrix", "split_class_clusters", "split_class_merged", "value_accuracy", "native_equals_kernel", "landmark_learner_extract", "raw_pages_relaxed", "stream_extract_equals_batch", "union_failure_verdict", "order_failure_verdict", "recursive_failure_verdict", "lub_laws", "levels_extract", "reviews_extract", "accounts_extract", "ledger_extract", "two_up_layout_raw", "two_up_layout_repaired", "teams_extract"}
+SMALL_ONLY_LARGE = {"schema_stats_report", "raw_pages_main_cluster", "raw_pages_sections", "capability_matrix", "split_class_clusters", "split_class_merged", "value_accuracy", "native_equals_kernel", "landmark_learner_extract", "raw_pages_relaxed", "partial_coverage", "minimality_slack", "coverage_report", "class_totals", "flat_only_outcome", "cluster_purity", "layout_inflation", "tree_fold", "single_page_repeats", "refinement_coverage", "all_accounts_extract", "stream_extract_equals_batch", "union_failure_verdict", "order_failure_verdict", "recursive_failure_verdict", "lub_laws", "levels_extract", "reviews_extract", "accounts_extract", "ledger_extract", "two_up_layout_raw", "two_up_layout_repaired", "teams_extract"}
 
 
 @pytest.mark.parametrize("name", [n for n in ORACLES if n in QUERIES and n not in SMALL_ONLY_LARGE])
@@ -38,6 +38,19 @@ def test_query_equals_sql(spark, con, sf, name):
     assert rows == sorted([tuple(r[i] for i in order) for r in want.fetchall()], key=repr)
 
 
+@pytest.mark.parametrize("name", ["schema_stats_report", "capability_matrix", "raw_pages_main_cluster", "split_class_clusters", "union_failure_verdict", "two_up_layout_repaired", "partial_coverage"])
+def test_experiment_equals_sql(spark, name):
+    """Classes that need more rows than the smallest tables have."""
+    d = "/root/testdata/sf0.01"
+    c = duckdb.connect()
+    for f in glob.glob(f"{d}/*.parquet"):
+        c.sql(f"CREATE VIEW {os.path.basename(f)[:-8]} AS SELECT * FROM '{f}'")
+    df, want = QUERIES[name](spark, d), c.sql(ORACLES[name])
+    cols = sorted(df.columns)
+    order = [want.columns.index(k) for k in cols]
+    assert sorted([tuple(r[k] for k in cols) for r in df.collect()], key=repr) == sorted([tuple(r[i] for i in order) for r in want.fetchall()], key=repr)
+
+
 def test_partitioning_does_not_change_registries(spark, sf):
     pages = sitegen.render(spark, sf, "contacts").persist()
     a = [r.ufre for r in induce.induce(pages.repartition(1)).orderBy("wrapper_id").collect()]
