@@ -74,6 +74,12 @@ def fingerprints(documents: DataFrame, text: str = "text", out: str = "fingerpri
     return documents.withColumn("_kept", kept).withColumn(out, fingerprint_of(F.col("_kept"))).drop("_kept")
 
 
+def bucket_of(cuts: list[int], name: str) -> Column:
+    """Number of the id range that a row falls into; null ids come first."""
+    c = F.col(name)
+    return F.when(c.isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x <= c)) if cuts else F.lit(0)).cast("int")
+
+
 def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") -> tuple[DataFrame, Window]:
     """Rows (key, text, bucket, ghost) in which a bucket holds a range of ids, and the window that orders it.
 
@@ -84,10 +90,9 @@ def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") ->
     n = ids.count()
     k = max(1, min(RANGES, n // RANGE_ROWS))
     cuts = sorted({x for x in (ids.select(F.percentile_approx("i", [i / k for i in range(1, k)], 100 * k)).first()[0] or [] if k > 1 else [])})
-    bucket = F.when(F.col(key).isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= F.col(key))) if cuts else F.lit(0))
     firsts = {r.b: (r.i, r.z) for r in ids.select(bucket_of(cuts, "i").alias("b"), "i").groupBy("b").agg(F.min("i").alias("i"), F.max(F.col("i").isNull()).alias("z")).collect()}
     order = sorted(firsts)
-    base = documents.select(F.col(key), F.coalesce(F.col(text), F.lit("")).alias(text), bucket.cast("int").alias("own"))
+    base = documents.select(F.col(key), F.coalesce(F.col(text), F.lit("")).alias(text), bucket_of(cuts, key).alias("own"))
     if not order:
         return base.select(key, text, F.col("own").alias("bucket"), F.lit(0).alias("ghost")), Window.partitionBy("bucket").orderBy("ghost", key, text)
     width = order[-1] + 1
@@ -103,11 +108,6 @@ def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") ->
     return spread.select(key, text, "to.bucket", "to.ghost"), Window.partitionBy("bucket").orderBy("ghost", F.asc_nulls_first(key), text)
 
 
-def bucket_of(cuts: list[int], name: str) -> Column:
-    c = F.col(name)
-    return F.when(c.isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x <= c)) if cuts else F.lit(0)).cast("int")
-
-
 def edited_likeness(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Fingerprints of every text and of its edited form, and how alike they and the next document's are."""
     words = lexicon(documents, text).scalar()
