@@ -52,10 +52,10 @@ def join_left_outer(spark, d):
     return table(spark, d, "documents").select("doc_id").join(table(spark, d, "labels").select("doc_id", "quality"), "doc_id", "left")
 
 
-@op("SELECT count(*) AS n, count(o_orderkey) AS left_n, count(l_orderkey) AS right_n FROM (SELECT o_orderkey FROM orders WHERE o_orderkey % 3 <> 0) FULL JOIN (SELECT DISTINCT l_orderkey FROM lineitem WHERE l_orderkey % 2 = 0) ON o_orderkey = l_orderkey")
+@op("SELECT count(*) AS n, count(o_orderkey) AS left_n, count(l_orderkey) AS right_n FROM (SELECT o_orderkey FROM orders WHERE o_orderstatus <> 'F') FULL JOIN (SELECT DISTINCT l_orderkey FROM lineitem WHERE l_returnflag = 'R') ON o_orderkey = l_orderkey")
 def join_full_outer(spark, d):
-    a = table(spark, d, "orders").select("o_orderkey").filter("o_orderkey % 3 <> 0")
-    b = table(spark, d, "lineitem").select("l_orderkey").filter("l_orderkey % 2 = 0").distinct()
+    a = table(spark, d, "orders").filter("o_orderstatus <> 'F'").select("o_orderkey")
+    b = table(spark, d, "lineitem").filter("l_returnflag = 'R'").select("l_orderkey").distinct()
     return a.join(b, F.col("o_orderkey") == F.col("l_orderkey"), "full").agg(F.count("*").alias("n"), F.count("o_orderkey").alias("left_n"), F.count("l_orderkey").alias("right_n"))
 
 
@@ -79,11 +79,11 @@ def join_cross(spark, d):
     return r.select(F.col("r_name").alias("a")).crossJoin(r.select(F.col("r_name").alias("b"))).agg(F.count("*").alias("n"))
 
 
-@op("SELECT p_partkey, count(*) AS n FROM (SELECT p_partkey, p_size FROM part WHERE p_partkey % 10 = 0) JOIN (SELECT n_nationkey * 2 AS lo, n_nationkey * 2 + 5 AS hi FROM nation) ON p_size BETWEEN lo AND hi GROUP BY p_partkey")
+@op("SELECT p_partkey, count(*) AS n FROM part JOIN (SELECT n_nationkey * 2 AS lo, n_nationkey * 2 + 5 AS hi FROM nation) ON p_size BETWEEN lo AND hi GROUP BY p_partkey")
 def join_range(spark, d):
     """J9: intervals against points through cells of the interval's width: an equi-join, then the bounds."""
     cell = 6
-    points = table(spark, d, "part").filter("p_partkey % 10 = 0").select("p_partkey", "p_size", F.floor(F.col("p_size") / cell).alias("c"))
+    points = table(spark, d, "part").select("p_partkey", "p_size", F.floor(F.col("p_size") / cell).alias("c"))
     spans = table(spark, d, "nation").select((F.col("n_nationkey") * 2).alias("lo"), (F.col("n_nationkey") * 2 + 5).alias("hi"))
     spans = spans.withColumn("c", F.explode(F.sequence(F.floor(F.col("lo") / cell), F.floor(F.col("hi") / cell))))
     return points.join(spans, "c").filter("p_size BETWEEN lo AND hi").groupBy("p_partkey").agg(F.count("*").alias("n"))

@@ -49,30 +49,28 @@ SITES: dict[str, Site] = {
         f"""WITH o AS (SELECT l_partkey, count(DISTINCT l_orderkey) AS n_ord, count(DISTINCT l_suppkey) AS n_sup FROM {{lineitem}} GROUP BY l_partkey),
         p AS (SELECT p_brand, p_partkey AS k, p_name AS n, p_type AS t, p_size AS s, {_c('p_retailprice')} AS c, coalesce(n_ord, 0) AS a, coalesce(n_sup, 0) AS b FROM {{part}} LEFT JOIN o ON l_partkey = p_partkey)
         SELECT cast(substr(p_brand, 7) AS bigint) AS page_id, concat('<html><body><h1>', p_brand, '</h1><table>', {_list('k, n, t, s, c, a, b', "'<tr>', " + _cells('k', 'n', 't', 's', 'c', 'a', 'b') + ", '</tr>'")}, '</table></body></html>') AS html
-        FROM p WHERE p_brand IN (SELECT DISTINCT p_brand FROM {{part}} ORDER BY p_brand LIMIT 21) GROUP BY p_brand""",
+        FROM p GROUP BY p_brand""",
         """SELECT p_brand, cast(p_partkey AS varchar), p_name, p_type, cast(p_size AS varchar), cast(CAST(round(p_retailprice * 100) AS BIGINT) AS varchar), cast(coalesce(a, 0) AS varchar), cast(coalesce(b, 0) AS varchar)
-        FROM part LEFT JOIN (SELECT l_partkey, count(DISTINCT l_orderkey) AS a, count(DISTINCT l_suppkey) AS b FROM lineitem GROUP BY l_partkey) ON l_partkey = p_partkey
-        WHERE p_brand IN (SELECT DISTINCT p_brand FROM part ORDER BY p_brand LIMIT 21)""",
+        FROM part LEFT JOIN (SELECT l_partkey, count(DISTINCT l_orderkey) AS a, count(DISTINCT l_suppkey) AS b FROM lineitem GROUP BY l_partkey) ON l_partkey = p_partkey""",
         tuple("ABCDEFGH"), (1, 8, 0, 1),
     ),
     # Items in two markups: needs a union.
     "bestsellers": Site(
-        f"""WITH r AS (SELECT DISTINCT l_partkey FROM {{lineitem}} WHERE l_returnflag = 'R' AND l_linenumber = 1 AND l_partkey % 2 = 0),
-        p AS (SELECT p_brand, xxhash64(p_partkey) AS o, p_partkey AS k, p_name AS n, {_c('p_retailprice')} AS c, l_partkey IS NOT NULL AS m FROM {{part}} LEFT JOIN r ON l_partkey = p_partkey WHERE p_partkey % 4 < 2)
+        f"""WITH p AS (SELECT p_brand, xxhash64(p_partkey) AS o, p_partkey AS k, p_name AS n, {_c('p_retailprice')} AS c, p_size > 25 AS m FROM {{part}})
         SELECT cast(substr(p_brand, 7) AS bigint) AS page_id, concat('<html><h1>', p_brand, '</h1><div>', {_list('o, k, n, c, m', "CASE WHEN x.m THEN concat('<p><b>', x.n, '</b><i>', x.c, '</i></p>') ELSE concat('<table><tr><td>', x.c, '</td></tr><tr><th>', x.n, '</th></tr></table>') END")}, '</div></html>') AS html
-        FROM p WHERE p_brand IN (SELECT DISTINCT p_brand FROM {{part}} ORDER BY p_brand LIMIT 20) GROUP BY p_brand""",
+        FROM p GROUP BY p_brand""",
         outcome="failed",
     ),
     # Nation portals: scalars, a list in a list, and two flat lists.
     "portal": Site(
         f"""WITH c AS (SELECT c_nationkey AS n, c_mktsegment AS g, {_list("c_custkey AS k, c_name AS m, " + _c('c_acctbal') + " AS b", "'<li><b>', x.m, '</b><i>', x.b, '</i></li>'")} AS h, count(*) AS q, sum({_c('c_acctbal')}) AS t, min({_c('c_acctbal')}) AS lo, max({_c('c_acctbal')}) AS hi
-          FROM {{customer}} WHERE NOT (c_nationkey % 2 = 0 AND c_mktsegment = 'BUILDING') GROUP BY 1, 2),
+          FROM {{customer}} GROUP BY 1, 2 HAVING count(*) >= (SELECT count(*) / 125 FROM {{customer}})),
         d AS (SELECT n, {_list('g, h', "'<dl><dt>', x.g, '</dt><dd><ul>', x.h, '</ul></dd></dl>'")} AS h, sum(q) AS q, sum(t) AS t, min(lo) AS lo, max(hi) AS hi FROM c GROUP BY n),
         s AS (SELECT s_nationkey AS n, {_list("s_suppkey AS k, s_name AS m, " + _c('s_acctbal') + " AS b", "'<tr><td>', x.m, '</td><td>', x.b, '</td></tr>'")} AS h, count(*) AS q FROM {{supplier}} GROUP BY 1),
         r AS (SELECT p_partkey % 25 AS n, p_partkey AS k, p_name AS m, p_brand AS b, {_c('p_retailprice')} AS c, row_number() OVER (PARTITION BY p_partkey % 25 ORDER BY p_partkey) AS i FROM {{part}}),
         t AS (SELECT n, {_list('k, m, b, c', "'<p><b>', x.m, '</b><u>', x.b, '</u><em>', x.c, '</em></p>'")} AS h FROM r WHERE i <= 2 + n % 3 GROUP BY n)
         SELECT cast(n_nationkey AS bigint) AS page_id, concat('<html><h1>', n_name, '</h1><h2>', r_name, '</h2><h3>', n_nationkey, '</h3><pre>', d.q, '</pre><code>', d.t, '</code><var>', d.lo, '</var><kbd>', d.hi, '</kbd><samp>', s.q, '</samp><div>', d.h, '</div><table>', s.h, '</table><section>', t.h, '</section></html>') AS html
-        FROM {{nation}} JOIN {{region}} ON r_regionkey = n_regionkey JOIN d ON d.n = n_nationkey JOIN s ON s.n = n_nationkey JOIN t ON t.n = n_nationkey ORDER BY n_nationkey LIMIT 20""",
+        FROM {{nation}} JOIN {{region}} ON r_regionkey = n_regionkey JOIN d ON d.n = n_nationkey JOIN s ON s.n = n_nationkey JOIN t ON t.n = n_nationkey""",
         stats=(2, 16, 0, 4),
     ),
     # Product sheets: optionals in cells of their own, two lists.
@@ -80,22 +78,22 @@ SITES: dict[str, Site] = {
         f"""WITH l AS (SELECT l_partkey AS p, {_list(f"l_orderkey, {_LINE_ORDER}", "'<tr><td>', x.l_orderkey, '</td><td>', date_format(x.l_shipdate, 'yyyy-MM-dd'), '</td><td>', cast(x.l_quantity AS bigint), '</td></tr>'")} AS h, count(*) AS q, sum(CASE WHEN l_returnflag = 'R' THEN 1 ELSE 0 END) AS r, max(l_quantity) AS big, CASE WHEN count_if(l_discount > 0.05) % 2 = 1 THEN cast(round(sum(l_discount) * 100) AS bigint) END AS d FROM {{lineitem}} GROUP BY 1),
         s AS (SELECT l_partkey AS p, {_list("s_suppkey AS k, s_name AS m, " + _c('s_acctbal') + " AS b", "'<li><b>', x.m, '</b><i>', x.b, '</i></li>'")} AS h FROM (SELECT DISTINCT l_partkey, s_suppkey, s_name, s_acctbal FROM {{lineitem}} JOIN {{supplier}} ON s_suppkey = l_suppkey) GROUP BY 1)
         SELECT p_partkey AS page_id, concat('<html><h1>', p_partkey, '</h1><h2>', p_name, '</h2><p>', p_brand, '</p><pre>', p_type, '</pre><em>', p_size, '</em><code>', {_c('p_retailprice')}, '</code><var>', l.q, '</var><div>', CASE WHEN l.d IS NOT NULL THEN concat('<b>', l.d, '</b>') ELSE '' END, '</div><section>', CASE WHEN l.r > 9 THEN concat('<b>', l.r, '</b>') ELSE '' END, '</section><aside>', CASE WHEN l.big >= 50 THEN '<img/>' ELSE '' END, '</aside><ul>', s.h, '</ul><table>', l.h, '</table></html>') AS html
-        FROM {{part}} JOIN l ON l.p = p_partkey JOIN s ON s.p = p_partkey ORDER BY p_partkey LIMIT 10""",
+        FROM {{part}} JOIN l ON l.p = p_partkey JOIN s ON s.p = p_partkey""",
         stats=(1, 14, 3, 2),
     ),
     # Three levels of lists: supplier, year, status, lines.
     "levels": Site(
-        f"""WITH a AS (SELECT l_suppkey AS s, year(l_shipdate) AS y, l_linestatus AS f, {_list(f"l_orderkey, {_LINE_ORDER}", "'<li><b>', x.l_orderkey, '</b></li>'")} AS h, sum(l_quantity) AS q FROM {{lineitem}} WHERE l_suppkey <= 10 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 3 AND (l_linestatus = 'F' OR (l_suppkey + year(l_shipdate)) % 2 = 0) GROUP BY 1, 2, 3),
+        f"""WITH a AS (SELECT l_suppkey AS s, year(l_shipdate) AS y, l_linestatus AS f, {_list(f"l_orderkey, {_LINE_ORDER}", "'<li><b>', x.l_orderkey, '</b></li>'")} AS h, sum(l_quantity) AS q FROM {{lineitem}} WHERE l_quantity >= 50 GROUP BY 1, 2, 3),
         b AS (SELECT s, y, {_list('f, h', "'<tr><td>', x.f, '</td><td><ul>', x.h, '</ul></td></tr>'")} AS h FROM a GROUP BY 1, 2),
         c AS (SELECT s, {_list('y, h', "'<div><h2>', x.y, '</h2><table>', x.h, '</table></div>'")} AS h FROM b GROUP BY 1)
         SELECT s_suppkey AS page_id, concat('<html><h1>', s_name, '</h1><p>', CASE WHEN s_acctbal < 3000 THEN '<img/>' ELSE '' END, '</p><pre>', CASE WHEN s_suppkey % 3 = 0 THEN concat('<i>', {_c('s_acctbal')}, '</i>') ELSE '' END, '</pre><section>', c.h, '</section></html>') AS html FROM {{supplier}} JOIN c ON c.s = s_suppkey""",
         """SELECT s_name, CASE WHEN s_suppkey % 3 = 0 THEN cast(CAST(round(s_acctbal * 100) AS BIGINT) AS varchar) END, cast(year(l_shipdate) AS varchar), l_linestatus, cast(l_orderkey AS varchar)
-        FROM lineitem JOIN supplier ON s_suppkey = l_suppkey WHERE l_suppkey <= 10 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 3 AND (l_linestatus = 'F' OR (l_suppkey + year(l_shipdate)) % 2 = 0)""",
+        FROM lineitem JOIN supplier ON s_suppkey = l_suppkey WHERE l_quantity >= 50""",
         tuple("ABCDE"), (3, 5, 2, 3),
     ),
     # The same data in three layouts that have nothing in common: one wrapper covers a third of the class.
     "levels_mixed": Site(
-        f"""WITH a AS (SELECT l_suppkey AS s, year(l_shipdate) AS y, {_list(f"l_orderkey, {_LINE_ORDER}", "'<li><b>', x.l_orderkey, '</b></li>'")} AS h, count(*) AS q FROM {{lineitem}} WHERE l_suppkey < 30 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 2 GROUP BY 1, 2),
+        f"""WITH a AS (SELECT l_suppkey AS s, year(l_shipdate) AS y, {_list(f"l_orderkey, {_LINE_ORDER}", "'<li><b>', x.l_orderkey, '</b></li>'")} AS h, count(*) AS q FROM {{lineitem}} WHERE l_quantity >= 50 GROUP BY 1, 2),
         c AS (SELECT s, {_list('y, h', "'<div><h2>', x.y, '</h2><ul>', x.h, '</ul></div>'")} AS h, sum(q) AS q FROM a GROUP BY 1)
         SELECT s_suppkey AS page_id, CASE s_suppkey % 3 WHEN 0 THEN concat('<html><h1>', s_name, '</h1><section>', h, '</section></html>') WHEN 1 THEN concat('<html><table><tr><td>', s_name, '</td><td>', q, '</td></tr></table></html>') ELSE concat('<html><dl><dt>', s_name, '</dt><dd>', q, '</dd></dl></html>') END AS html FROM {{supplier}} JOIN c ON c.s = s_suppkey""",
         outcome="partitioned",
@@ -106,100 +104,99 @@ SITES: dict[str, Site] = {
         o AS (SELECT o_custkey AS c, {_list("o_orderkey AS k, o_orderstatus AS s, h", "'<li><b>', x.k, '</b><i>', x.s, '</i><table>', x.h, '</table></li>'")} AS h FROM {{orders}} JOIN l ON l.o = o_orderkey GROUP BY 1),
         p AS (SELECT o_custkey AS c, {_list('o_orderpriority AS p', "'<dd>', x.p, '</dd>'")} AS h FROM (SELECT DISTINCT o_custkey, o_orderpriority FROM {{orders}}) GROUP BY 1)
         SELECT c_custkey AS page_id, concat('<html><h1>', c_name, '</h1><h2>', c_mktsegment, '</h2><p>', CASE WHEN c_acctbal < 0 OR c_custkey % 4 = 0 THEN concat('<u>', {_c('c_acctbal')}, '</u>') ELSE '' END, '</p><ul>', o.h, '</ul><dl>', p.h, '</dl></html>') AS html
-        FROM {{customer}} JOIN o ON o.c = c_custkey JOIN p ON p.c = c_custkey ORDER BY c_custkey LIMIT 20""",
+        FROM {{customer}} JOIN o ON o.c = c_custkey JOIN p ON p.c = c_custkey""",
         """SELECT c_name, c_mktsegment, CASE WHEN c_acctbal < 0 OR c_custkey % 4 = 0 THEN cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) END, cast(o_orderkey AS varchar), o_orderstatus, cast(CAST(l_quantity AS BIGINT) AS varchar), cast(CAST(round(l_extendedprice * 100) AS BIGINT) AS varchar)
-        FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey
-        WHERE c_custkey IN (SELECT DISTINCT o_custkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey ORDER BY o_custkey LIMIT 20)""",
+        FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey""",
         tuple("ABCDEFG"), (2, 8, 1, 3),
     ),
     # A list with an optional note right behind it: splits under the delimiter rule.
     "notes": Site(
         f"""WITH l AS (SELECT l_orderkey AS o, count(*) AS q, {_list(_LINE_ORDER, "'<p><b>', cast(x.l_quantity AS bigint), '</b></p>'")} AS h FROM {{lineitem}} GROUP BY 1),
-        r AS (SELECT o_orderkey, o_orderstatus, o_orderpriority, o_totalprice, h, o_orderkey % 2 = 0 AS m, row_number() OVER (PARTITION BY o_orderkey % 2 ORDER BY o_orderkey) AS i FROM {{orders}} JOIN l ON l.o = o_orderkey AND q BETWEEN 2 AND 9)
+        r AS (SELECT o_orderkey, o_orderstatus, o_orderpriority, o_totalprice, h, o_orderkey % 2 = 0 AS m FROM {{orders}} JOIN l ON l.o = o_orderkey)
         SELECT o_orderkey AS page_id, concat('<html><h1>', o_orderkey, '</h1><h2>', {_c('o_totalprice')}, '</h2><h3>', o_orderpriority, '</h3><div>', h, CASE WHEN m THEN concat('<i>', o_orderstatus, o_orderkey, '</i>') ELSE '' END, '</div></html>') AS html
-        FROM r WHERE i <= 10 AND m OR i <= 8""",
+        FROM r""",
         outcome="partitioned",
     ),
     # Trees of unbounded depth with leaves and branches mixed: context-free.
     "directory": Site(
         f"""WITH l AS (SELECT l_orderkey AS o, count(*) AS q, array_join(transform(array_sort(collect_list(struct({_LINE_ORDER}))), x -> CASE WHEN x.l_quantity > 25 THEN concat('<ul><li>', cast(x.l_partkey AS string), '</li>') ELSE concat('<ul><b>', cast(x.l_partkey AS string), '</b><i>', cast(x.l_suppkey AS string), '</i>') END), '') AS h FROM {{lineitem}} GROUP BY 1)
-        SELECT o AS page_id, concat('<html><h1>', o, '</h1>', h, repeat('</ul>', cast(q AS int)), '</html>') AS html FROM l ORDER BY o LIMIT 20""",
+        SELECT o AS page_id, concat('<html><h1>', o, '</h1>', h, repeat('</ul>', cast(q AS int)), '</html>') AS html FROM l""",
         outcome="failed",
     ),
     # Two records per table row; an odd count leaves the last two cells empty.
     "two_up": Site(
         f"""WITH c AS (SELECT c_nationkey AS n, c_name AS a, {_c('c_acctbal')} AS b, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_custkey) - 1 AS i, count(*) OVER (PARTITION BY c_nationkey) AS q FROM {{customer}}),
         r AS (SELECT n, i div 2 AS i, max(CASE WHEN i % 2 = 0 THEN concat('<td>', a, '</td><td>', b, '</td>') END) AS x, max(CASE WHEN i % 2 = 1 THEN concat('<td>', a, '</td><td>', b, '</td>') END) AS y FROM c WHERE i < q GROUP BY n, i div 2)
-        SELECT cast(n_nationkey AS bigint) AS page_id, concat('<html><h1>', n_name, '</h1><table>', {_list('i, x, y', "'<tr>', x.x, coalesce(x.y, '<td></td><td></td>'), '</tr>'")}, '</table></html>') AS html FROM {{nation}} JOIN r ON r.n = n_nationkey WHERE n_nationkey < 20 GROUP BY n_nationkey, n_name""",
-        """SELECT n_name, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) FROM nation JOIN customer ON c_nationkey = n_nationkey WHERE n_nationkey < 20""",
+        SELECT cast(n_nationkey AS bigint) AS page_id, concat('<html><h1>', n_name, '</h1><table>', {_list('i, x, y', "'<tr>', x.x, coalesce(x.y, '<td></td><td></td>'), '</tr>'")}, '</table></html>') AS html FROM {{nation}} JOIN r ON r.n = n_nationkey GROUP BY n_nationkey, n_name""",
+        """SELECT n_name, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) FROM nation JOIN customer ON c_nationkey = n_nationkey""",
         ("A", "B", "C"), (1, 5, 2, 1),
     ),
     # A list of names in a list, with an optional constant badge.
     "teams": Site(
-        f"""WITH c AS (SELECT c_nationkey AS n, c_mktsegment AS g, {_list('c_custkey AS k, c_name AS m', "'<li>', x.m, '</li>'")} AS h, min(c_acctbal) AS b FROM {{customer}} WHERE NOT (c_nationkey % 3 = 0 AND c_mktsegment = 'BUILDING') GROUP BY 1, 2)
-        SELECT cast(n AS bigint) AS page_id, concat('<html><div>', {_list('g, h, b', "'<dl><dt>', x.g, '</dt><dd>', CASE WHEN x.b < -800 THEN '<img/>' ELSE '' END, '</dd><dd><ul>', x.h, '</ul></dd></dl>'")}, '</div></html>') AS html FROM c WHERE n < 20 GROUP BY n""",
-        """SELECT c_mktsegment, c_name FROM customer WHERE NOT (c_nationkey % 3 = 0 AND c_mktsegment = 'BUILDING') AND c_nationkey < 20""",
+        f"""WITH c AS (SELECT c_nationkey AS n, c_mktsegment AS g, {_list('c_custkey AS k, c_name AS m', "'<li>', x.m, '</li>'")} AS h, min(c_acctbal) AS b FROM {{customer}} GROUP BY 1, 2 HAVING count(*) >= (SELECT count(*) / 125 FROM {{customer}}))
+        SELECT cast(n AS bigint) AS page_id, concat('<html><div>', {_list('g, h, b', "'<dl><dt>', x.g, '</dt><dd>', CASE WHEN x.b < -800 THEN '<img/>' ELSE '' END, '</dd><dd><ul>', x.h, '</ul></dd></dl>'")}, '</div></html>') AS html FROM c GROUP BY n""",
+        """SELECT c_mktsegment, c_name FROM customer JOIN (SELECT c_nationkey, c_mktsegment FROM customer GROUP BY ALL HAVING count(*) >= (SELECT count(*) / 125 FROM customer)) USING (c_nationkey, c_mktsegment)""",
         ("A", "B"), (2, 2, 1, 2),
     ),
     # Flat records of four columns.
     "contacts": Site(
-        f"""SELECT cast(c_nationkey AS bigint) AS page_id, concat('<html><table>', {_list("c_custkey AS k, c_name AS n, " + _c('c_acctbal') + " AS b, c_mktsegment AS g", "'<tr>', " + _cells('n', 'k', 'b', 'g') + ", '</tr>'")}, '</table></html>') AS html FROM {{customer}} WHERE c_nationkey < 20 GROUP BY c_nationkey""",
-        """SELECT c_name, cast(c_custkey AS varchar), cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar), c_mktsegment FROM customer WHERE c_nationkey < 20""",
+        f"""SELECT cast(c_nationkey AS bigint) AS page_id, concat('<html><table>', {_list("c_custkey AS k, c_name AS n, " + _c('c_acctbal') + " AS b, c_mktsegment AS g", "'<tr>', " + _cells('n', 'k', 'b', 'g') + ", '</tr>'")}, '</table></html>') AS html FROM {{customer}} GROUP BY c_nationkey""",
+        """SELECT c_name, cast(c_custkey AS varchar), cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar), c_mktsegment FROM customer""",
         tuple("ABCD"), (1, 4, 0, 1),
     ),
     # Flat records of six columns.
     "parts": Site(
-        f"""SELECT cast(substr(p_brand, 7) AS bigint) AS page_id, concat('<html><table>', {_list("p_partkey AS k, p_name AS n, p_brand AS r, p_type AS t, p_size AS s, " + _c('p_retailprice') + " AS c", "'<tr>', " + _cells('k', 'n', 'r', 't', 's', 'c') + ", '</tr>'")}, '</table></html>') AS html FROM {{part}} WHERE p_brand IN (SELECT DISTINCT p_brand FROM {{part}} ORDER BY p_brand LIMIT 20) GROUP BY p_brand""",
-        """SELECT cast(p_partkey AS varchar), p_name, p_brand, p_type, cast(p_size AS varchar), cast(CAST(round(p_retailprice * 100) AS BIGINT) AS varchar) FROM part WHERE p_brand IN (SELECT DISTINCT p_brand FROM part ORDER BY p_brand LIMIT 20)""",
+        f"""SELECT cast(substr(p_brand, 7) AS bigint) AS page_id, concat('<html><table>', {_list("p_partkey AS k, p_name AS n, p_brand AS r, p_type AS t, p_size AS s, " + _c('p_retailprice') + " AS c", "'<tr>', " + _cells('k', 'n', 'r', 't', 's', 'c') + ", '</tr>'")}, '</table></html>') AS html FROM {{part}} GROUP BY p_brand""",
+        """SELECT cast(p_partkey AS varchar), p_name, p_brand, p_type, cast(p_size AS varchar), cast(CAST(round(p_retailprice * 100) AS BIGINT) AS varchar) FROM part""",
         tuple("ABCDEF"), (1, 6, 0, 1),
     ),
     # Five fields, one of them optional.
     "reviews": Site(
         """WITH d AS (SELECT source, lang, doc_id, n_chars, md5(text) AS m, quality FROM {documents} LEFT JOIN {labels} USING (doc_id)),
         g AS (SELECT source, lang, row_number() OVER (ORDER BY source, lang) AS i FROM (SELECT source, lang FROM d GROUP BY source, lang HAVING count(*) > 1))
-        SELECT cast(i AS bigint) AS page_id, concat('<html><table>', """ + _list("doc_id AS k, n_chars AS n, m, quality AS q, g.source AS s", "'<tr>', " + _cells('s', 'k', 'n', 'm') + ", '<td>', coalesce(concat('q', x.q), ''), '</td></tr>'") + """, '</table></html>') AS html FROM d JOIN g ON d.source = g.source AND d.lang = g.lang WHERE i <= 28 GROUP BY i""",
+        SELECT cast(i AS bigint) AS page_id, concat('<html><table>', """ + _list("doc_id AS k, n_chars AS n, m, quality AS q, g.source AS s", "'<tr>', " + _cells('s', 'k', 'n', 'm') + ", '<td>', coalesce(concat('q', x.q), ''), '</td></tr>'") + """, '</table></html>') AS html FROM d JOIN g ON d.source = g.source AND d.lang = g.lang GROUP BY i""",
         """WITH g AS (SELECT source, lang, row_number() OVER (ORDER BY source, lang) AS i FROM (SELECT source, lang FROM documents GROUP BY source, lang HAVING count(*) > 1))
-        SELECT d.source, cast(d.doc_id AS varchar), cast(n_chars AS varchar), md5(text), CASE WHEN quality IS NOT NULL THEN concat('q', quality) END FROM documents d LEFT JOIN labels USING (doc_id) JOIN g ON d.source = g.source AND d.lang = g.lang WHERE i <= 28""",
+        SELECT d.source, cast(d.doc_id AS varchar), cast(n_chars AS varchar), md5(text), CASE WHEN quality IS NOT NULL THEN concat('q', quality) END FROM documents d LEFT JOIN labels USING (doc_id) JOIN g ON d.source = g.source AND d.lang = g.lang""",
         tuple("ABCDE"), (1, 5, 1, 1),
     ),
     # Six fields in two orders: needs a disjunction.
     "orders_vary": Site(
-        f"""WITH c AS (SELECT xxhash64(c_custkey) AS o, c_custkey AS k, c_name AS n, c_nationkey AS a, {_c('c_acctbal')} AS b, c_mktsegment AS g, dense_rank() OVER (ORDER BY c_mktsegment) * 2 + c_custkey % 2 AS i FROM {{customer}} WHERE c_custkey % 5 = 0)
+        f"""WITH c AS (SELECT xxhash64(c_custkey) AS o, c_custkey AS k, c_name AS n, c_nationkey AS a, {_c('c_acctbal')} AS b, c_mktsegment AS g, dense_rank() OVER (ORDER BY c_mktsegment) * 2 + c_custkey % 2 AS i FROM {{customer}})
         SELECT cast(i AS bigint) AS page_id, concat('<html><div>', {_list('o, k, n, a, b, g', "CASE WHEN x.o % 2 = 0 THEN concat('<p><b>', x.n, '</b><i>', x.k, '</i><u>', x.b, '</u></p>') ELSE concat('<p><u>', x.b, '</u><b>', x.n, '</b><i>', x.k, '</i><em>', x.a, '</em></p>') END")}, '</div></html>') AS html FROM c GROUP BY i""",
         outcome="failed",
     ),
     # A list in a list with an optional.
     "ledger": Site(
         f"""WITH l AS (SELECT l_orderkey AS o, {_list(_LINE_ORDER + ', l_returnflag', "'<li><b>', cast(x.l_partkey AS string), '</b><i>', CASE WHEN x.l_returnflag = 'R' THEN '<img/>' ELSE '' END, '</i></li>'")} AS h FROM {{lineitem}} GROUP BY 1)
-        SELECT o_custkey AS page_id, concat('<html><h1>', o_custkey, '</h1><div>', {_list('o_orderkey AS k, h', "'<p><b>', x.k, '</b></p><ul>', x.h, '</ul>'")}, '</div></html>') AS html FROM {{orders}} JOIN l ON l.o = o_orderkey WHERE o_custkey IN (SELECT DISTINCT o_custkey FROM {{orders}} JOIN l ON l.o = o_orderkey ORDER BY o_custkey LIMIT 10) GROUP BY o_custkey""",
-        """SELECT cast(o_custkey AS varchar), cast(o_orderkey AS varchar), cast(l_partkey AS varchar) FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_custkey IN (SELECT DISTINCT o_custkey FROM orders JOIN lineitem ON l_orderkey = o_orderkey ORDER BY o_custkey LIMIT 10)""",
+        SELECT o_custkey AS page_id, concat('<html><h1>', o_custkey, '</h1><div>', {_list('o_orderkey AS k, h', "'<p><b>', x.k, '</b></p><ul>', x.h, '</ul>'")}, '</div></html>') AS html FROM {{orders}} JOIN l ON l.o = o_orderkey GROUP BY o_custkey""",
+        """SELECT cast(o_custkey AS varchar), cast(o_orderkey AS varchar), cast(l_partkey AS varchar) FROM orders JOIN lineitem ON l_orderkey = o_orderkey""",
         ("A", "B", "C"), (2, 3, 1, 2),
     ),
     # The bookstore shape: scalar, list of (field, list of (optional, field, field), field).
     "bookstore": Site(
         f"""WITH l AS (SELECT l_orderkey AS o, {_list(_LINE_ORDER + ', l_returnflag', "'<tr><td>', CASE WHEN x.l_returnflag <> 'N' THEN x.l_returnflag ELSE '' END, '</td><td>', cast(x.l_partkey AS string), '</td><td>', date_format(x.l_shipdate, 'yyyy-MM-dd'), '</td></tr>'")} AS h FROM {{lineitem}} GROUP BY 1)
-        SELECT c_custkey AS page_id, concat('<html><h1>', c_name, '</h1><ul>', {_list("o_orderkey AS k, h, " + _c('o_totalprice') + " AS t", "'<li><b>', x.k, '</b><table>', x.h, '</table><i>', x.t, '</i></li>'")}, '</ul></html>') AS html FROM {{customer}} JOIN {{orders}} ON o_custkey = c_custkey JOIN l ON l.o = o_orderkey WHERE c_custkey <= 30 GROUP BY c_custkey, c_name""",
+        SELECT c_custkey AS page_id, concat('<html><h1>', c_name, '</h1><ul>', {_list("o_orderkey AS k, h, " + _c('o_totalprice') + " AS t", "'<li><b>', x.k, '</b><table>', x.h, '</table><i>', x.t, '</i></li>'")}, '</ul></html>') AS html FROM {{customer}} JOIN {{orders}} ON o_custkey = c_custkey JOIN l ON l.o = o_orderkey GROUP BY c_custkey, c_name""",
         """SELECT c_name, cast(o_orderkey AS varchar), CASE WHEN l_returnflag <> 'N' THEN l_returnflag END, cast(l_partkey AS varchar), strftime(l_shipdate, '%Y-%m-%d'), cast(CAST(round(o_totalprice * 100) AS BIGINT) AS varchar)
-        FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey WHERE c_custkey <= 30""",
+        FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey""",
         tuple("ABCDEF"), (2, 6, 1, 2),
     ),
     # Threads: turns, and an optional system turn in a place of its own.
     "threads": Site(
         f"""SELECT conv_id AS page_id, concat('<html><div>', max(CASE WHEN role = 'system' THEN concat('<b>', md5(text), '</b>') ELSE '' END), '</div><table>', array_join(transform(array_sort(collect_list(CASE WHEN role <> 'system' THEN struct(turn, role, md5(text) AS m) END)), x -> concat('<tr><td>', x.role, '</td><td>', x.m, '</td></tr>')), ''), '</table></html>') AS html
-        FROM {{conversations}} WHERE role IS NOT NULL AND conv_id < 60 GROUP BY conv_id""",
-        """SELECT s.m, c.role, md5(c.text) FROM conversations c LEFT JOIN (SELECT conv_id, max(md5(text)) AS m FROM conversations WHERE role = 'system' GROUP BY conv_id) s USING (conv_id) WHERE c.role <> 'system' AND conv_id < 60""",
+        FROM {{conversations}} WHERE role IS NOT NULL GROUP BY conv_id""",
+        """SELECT s.m, c.role, md5(c.text) FROM conversations c LEFT JOIN (SELECT conv_id, max(md5(text)) AS m FROM conversations WHERE role = 'system' GROUP BY conv_id) s USING (conv_id) WHERE c.role <> 'system'""",
         ("A", "B", "C"), (1, 3, 1, 1),
     ),
     # Long lists of one field.
     "vectors": Site(
-        """SELECT vec_id AS page_id, concat('<html><h1>', vec_id, '</h1><table><tr>', array_join(transform(slice(embedding, 1, 40 + cast(vec_id % 25 AS int)), x -> concat('<td>', cast(floor(cast(x AS double) * 1000000) AS bigint), '</td>')), ''), '</tr></table></html>') AS html FROM {embeddings} WHERE vec_id < 30""",
-        """SELECT cast(vec_id AS varchar), cast(CAST(floor(CAST(x AS DOUBLE) * 1000000) AS BIGINT) AS varchar) FROM (SELECT vec_id, unnest(embedding[1:40 + vec_id % 25]) AS x FROM embeddings WHERE vec_id < 30)""",
+        """SELECT vec_id AS page_id, concat('<html><h1>', vec_id, '</h1><table><tr>', array_join(transform(filter(embedding, x -> x > 0), x -> concat('<td>', cast(floor(cast(x AS double) * 1000000) AS bigint), '</td>')), ''), '</tr></table></html>') AS html FROM {embeddings}""",
+        """SELECT cast(vec_id AS varchar), cast(CAST(floor(CAST(x AS DOUBLE) * 1000000) AS BIGINT) AS varchar) FROM (SELECT vec_id, unnest(list_filter(embedding, lambda x: x > 0)) AS x FROM embeddings)""",
         ("A", "B"), (1, 2, 0, 1),
     ),
     # A shared passage that must stay constant.
     "constants": Site(
-        f"""SELECT cast(c_nationkey AS bigint) AS page_id, concat('<html><p>', (SELECT md5(max(text)) FROM {{benchmark}}), '</p><table>', {_list("c_custkey AS k, c_name AS n", "'<tr>', " + _cells('n', 'k') + ", '</tr>'")}, '</table></html>') AS html FROM {{customer}} WHERE c_nationkey < 12 GROUP BY c_nationkey""",
-        """SELECT c_name, cast(c_custkey AS varchar) FROM customer WHERE c_nationkey < 12""",
+        f"""SELECT cast(c_nationkey AS bigint) AS page_id, concat('<html><p>', (SELECT md5(max(text)) FROM {{benchmark}}), '</p><table>', {_list("c_custkey AS k, c_name AS n", "'<tr>', " + _cells('n', 'k') + ", '</tr>'")}, '</table></html>') AS html FROM {{customer}} GROUP BY c_nationkey""",
+        """SELECT c_name, cast(c_custkey AS varchar) FROM customer""",
         ("A", "B"), (1, 2, 0, 1),
     ),
 }

@@ -122,11 +122,10 @@ ORACLES = {
     "url_classes": r"SELECT regexp_extract(url, '://([^/?#]*)', 1) || regexp_replace(regexp_extract(url, '://[^/?#]*([^?#]*)', 1), '\d+', 'N', 'g') AS class_id, count(*) AS n FROM pages GROUP BY 1",
     **{f"{s}_extract": _truth(s) for s, site in sitegen.SITES.items() if site.truth and s != "two_up"},
     "two_up_layout_repaired": _truth("two_up"),
-    "two_up_layout_raw": """WITH c AS (SELECT n_name, n_nationkey, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) AS b, row_number() OVER (PARTITION BY n_nationkey ORDER BY c_custkey) - 1 AS i FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE n_nationkey < 20)
+    "two_up_layout_raw": """WITH c AS (SELECT n_name, n_nationkey, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) AS b, row_number() OVER (PARTITION BY n_nationkey ORDER BY c_custkey) - 1 AS i FROM customer JOIN nation ON c_nationkey = n_nationkey)
         SELECT p.n_name AS "A", p.c_name AS "B", p.b AS "C", q.c_name AS "D", q.b AS "E" FROM c p LEFT JOIN c q ON p.n_nationkey = q.n_nationkey AND q.i = p.i + 1 WHERE p.i % 2 = 0""",
-    "split_class_clusters": """WITH l AS (SELECT l_orderkey FROM lineitem GROUP BY 1 HAVING count(*) BETWEEN 2 AND 9), o AS (SELECT o_orderkey % 2 = 0 AS m, row_number() OVER (PARTITION BY o_orderkey % 2 ORDER BY o_orderkey) AS i FROM orders JOIN l ON l_orderkey = o_orderkey)
-        SELECT CAST(count(*) AS INTEGER) AS n_matched FROM o WHERE i <= 10 AND m OR i <= 8 GROUP BY m""",
-    "split_class_merged": "SELECT CAST(1 AS BIGINT) AS n_wrappers, CAST(18 AS BIGINT) AS n_matched",
+    "split_class_clusters": "SELECT count(*) AS n_pages FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) GROUP BY o_orderkey % 2",
+    "split_class_merged": "SELECT count(*) AS n_pages FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)",
     "union_failure_verdict": _values("class_id, verdict", "('bestsellers', 'failed')"),
     "recursive_failure_verdict": _values("class_id, verdict", "('directory', 'failed')"),
     "order_failure_verdict": _values("class_id, verdict", "('orders_vary', 'failed')"),
@@ -149,15 +148,15 @@ ORACLES = {
     "manual_wrapper_extract": _truth("contacts"),
     "flat_only_outcome": _values("class_id, one_wrapper, flat", "('ledger', false, true)", "('contacts', true, true)"),
     "minimality_slack": _values("class_id, slack", *[f"('{s}', CAST(0 AS BIGINT))" for s in ("contacts", "teams", "ledger", "threads", "two_up", "constants")]),
-    "single_page_repeats": "SELECT CAST(c_nationkey AS BIGINT) AS page_id, CAST(14 AS BIGINT) AS period, count(*) AS copies FROM customer WHERE c_nationkey < 20 GROUP BY c_nationkey",
+    "single_page_repeats": "SELECT CAST(c_nationkey AS BIGINT) AS page_id, CAST(14 AS BIGINT) AS period, count(*) AS copies FROM customer GROUP BY c_nationkey",
     "layout_inflation": "SELECT 'two_up' AS class_id, CAST(5 AS DOUBLE) / 3 AS layout_ratio",
     "cluster_purity": "SELECT 'mixed' AS class_id, CAST(1 AS DOUBLE) AS purity",
     "coverage_report": _values("class_id, coverage", *[f"('{s}', CAST(1 AS DOUBLE))" for s in ("contacts", "parts", "teams", "ledger")]),
-    "class_totals": "SELECT class_id, CAST(w AS BIGINT) AS wrappers, CAST(m AS BIGINT) AS matched, n AS nest FROM (VALUES ('catalog', 1, 21, 1), ('contacts', 1, 20, 1), ('teams', 1, 20, 2), ('notes', 2, 18, 1), (NULL, 5, 79, 2)) AS v(class_id, w, m, n)",
+    "class_totals": "SELECT class_id, CAST(w AS BIGINT) AS wrappers, CAST(m AS BIGINT) AS matched, n AS nest FROM (VALUES ('catalog', 1, 25, 1), ('contacts', 1, 25, 1), ('parts', 1, 25, 1), ('notes', 2, 60, 1), (NULL, 5, 135, 1)) AS v(class_id, w, m, n)",
     "all_accounts_extract": """SELECT c_custkey AS page_id, c_name AS "A", count(*) AS n_lines, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY c_custkey, c_name""",
-    "partial_coverage": """WITH p AS (SELECT DISTINCT l_suppkey AS s FROM lineitem WHERE l_suppkey < 30 AND l_orderkey % 7 < 2 AND year(l_shipdate) < 1996 + l_suppkey % 2)
+    "partial_coverage": """WITH p AS (SELECT DISTINCT l_suppkey AS s FROM lineitem WHERE l_quantity >= 50)
         SELECT 'levels_mixed' AS class_id, count(*) AS n_wrappers, max(c) AS largest, CAST(sum(c) AS BIGINT) AS n_pages FROM (SELECT count(*) AS c FROM p GROUP BY s % 3)""",
-    "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(20 AS BIGINT) AS n_matched",
+    "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(25 AS BIGINT) AS n_matched",
     "refinement_coverage": "SELECT 'all' AS class_id, CAST(1 AS DOUBLE) AS coverage, count(*) AS n_pages FROM pages",
     "stream_extract_equals_batch": "SELECT count(*) AS n_batch, count(*) AS n_stream, CAST(0 AS BIGINT) AS n_different FROM pages",
     "stream_sessions": arrivals.SESSIONS_SQL,
