@@ -111,60 +111,39 @@ def item_blocks(benchmark: DataFrame, item_id: str, text: str, block_bytes: int)
         yield block
 
 
-def find_hits(documents: DataFrame, benchmark: DataFrame, *, window: int = 10, text: str = "text", item_id: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """Adds to each document ``n_words``, ``spans`` (hit stretches of word numbers) and ``items`` (sorted ids)."""
-    added = "n_words bigint, spans array<struct<a:bigint,b:bigint>>, items array<string>"
-    kept = [c for c in documents.columns if c not in ("n_words", "spans", "items")]
-    kinds = documents.select(*kept).schema
-    schema = f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in kinds)}{', ' if kept else ''}{added}"
-
-    def joined(block):
-        df = word_frequencies(documents, {w for _, words in block for w in words}, text)
-        index = documents.sparkSession.sparkContext.broadcast(WindowIndex(block, df, window))
-
-        def run(batches):
-            ready = index.value
-            for batch in batches:
-                ns, spans, items = [], [], []
-                for row in utf8_rows(batch.column(text)):
-                    words = words_of(row)
-                    s, f = ready.hits(words)
-                    ns.append(len(words))
-                    spans.append([{"a": a, "b": b} for a, b in s])
-                    items.append(sorted(f))
-                yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [pa.array(ns, pa.int64()), pa.array(spans, pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))), pa.array(items, pa.list_(pa.string()))], names=[*kept, "n_words", "spans", "items"])
-
-        return documents.select(*kept).mapInArrow(run, schema)
-
-    blocks = item_blocks(benchmark, item_id, item_text, block_bytes)
-    first = joined(next(blocks, []))
-    for block in blocks:
-        # A later block sees the rows with what earlier ones found: still one row per document, no regrouping.
-        more = find_hits_again(first, joined_index(documents, block, window, text), text)
-        first = more
-    return first
-
-
-def joined_index(documents: DataFrame, block, window: int, text: str):
-    df = word_frequencies(documents, {w for _, words in block for w in words}, text)
-    return documents.sparkSession.sparkContext.broadcast(WindowIndex(block, df, window))
-
-
-def find_hits_again(found: DataFrame, index, text: str) -> DataFrame:
-    """Adds the hits of another block to rows that ``find_hits`` returned."""
-    names = found.columns
+_SPANS = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
+_ADDED = ("n_words", "spans", "items")
+
+
+def _meet(rows: DataFrame, index, text: str, kept: list[str], schema: str) -> DataFrame:
+    """Adds the hits of one block to rows that have met the blocks before it, or none yet."""
 
     def run(batches):
         for batch in batches:
-            spans, items = [], []
-            for row, s, f in zip(utf8_rows(batch.column(text)), batch.column("spans").to_pylist(), batch.column("items").to_pylist(), strict=True):
-                s2, f2 = index.value.hits(words_of(row))
-                spans.append([*s, *({"a": a, "b": b} for a, b in s2)])
-                items.append(sorted({*f, *f2}))
-            new = {"spans": pa.array(spans, pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))), "items": pa.array(items, pa.list_(pa.string()))}
-            yield pa.RecordBatch.from_arrays([new.get(c, None) if c in new else batch.column(c) for c in names], names=names)
-
-    return found.mapInArrow(run, found.schema)
+            before = [batch.column(c).to_pylist() for c in _ADDED[1:]] if _ADDED[0] in batch.schema.names else [[()] * batch.num_rows] * 2
+            ns, spans, items = [], [], []
+            for row, s, f in zip(utf8_rows(batch.column(text)), *before, strict=True):
+                words = words_of(row)
+                hit, found = index.value.hits(words)
+                ns.append(len(words))
+                spans.append([*s, *({"a": a, "b": b} for a, b in hit)])
+                items.append(sorted({*f, *found}))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in kept), pa.array(ns, pa.int64()), pa.array(spans, _SPANS), pa.array(items, pa.list_(pa.string()))], names=[*kept, *_ADDED])
+
+    return rows.mapInArrow(run, schema)
+
+
+def find_hits(documents: DataFrame, benchmark: DataFrame, *, window: int = 10, text: str = "text", item_id: str = "item_id", item_text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """Adds to each document ``n_words``, ``spans`` (hit stretches of word numbers) and ``items`` (sorted ids); columns of these names are replaced."""
+    kept = [c for c in documents.columns if c not in _ADDED]
+    rows = documents.select(*[F.col(f"`{c}`") for c in kept])
+    own = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+    schema = f"{own}, n_words bigint, spans array<struct<a:bigint,b:bigint>>, items array<string>"
+    context, met = documents.sparkSession.sparkContext, None
+    for block in item_blocks(benchmark, item_id, item_text, block_bytes):
+        df = word_frequencies(rows, {w for _, words in block for w in words}, text)
+        met = _meet(rows if met is None else met, context.broadcast(WindowIndex(block, df, window)), text, kept, schema)
+    return met if met is not None else _meet(rows, context.broadcast(WindowIndex([], {}, window)), text, kept, schema)
 
 
 def remove_contaminated(documents: DataFrame, benchmark: DataFrame, **options) -> DataFrame:

@@ -174,21 +174,22 @@ def _name_substrings(text: np.ndarray, rising: np.ndarray, seeds: np.ndarray) ->
 def order_seeds(text: np.ndarray, rising: np.ndarray, seeds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Sorts the seed suffixes by their first CAP symbols at least; returns them with the shared prefixes."""
     n = len(seeds)
-    levels = [_name_substrings(text, rising, seeds)]
+    levels = [_name_substrings(text, rising, seeds).astype(np.int32)]
     order, step = np.argsort(levels[0], kind="stable"), 1
     while True:
         rank = levels[-1]
         if step * 2 > CAP or len(order) == 0 or (np.diff(rank[order]) != 0).all():
             break
         after = np.zeros(n, np.int64)
-        after[: n - step] = rank[step:] + 1
-        key = rank * (n + 2) + after
+        after[: n - step] = rank[step:].astype(np.int64) + 1
+        key = rank.astype(np.int64) * (n + 2) + after
         order = np.argsort(key, kind="stable")
         sorted_key = key[order]
-        fresh = np.empty(n, np.int64)
+        fresh = np.empty(n, np.int32)
         fresh[order] = np.maximum.accumulate(np.where(np.concatenate(([True], sorted_key[1:] != sorted_key[:-1])), np.arange(n), 0))
         levels.append(fresh)
         step *= 2
+        key = sorted_key = after = None
     a, b = order[:-1].copy(), order[1:].copy()
     base = seeds[a].copy()
     for k in reversed(range(len(levels))):
