@@ -39,8 +39,8 @@ SCOPE = {"li": frozenset(["ul", "ol", "menu"]), "dt": frozenset(["dl"]), "dd": f
 _LEX = re.compile(
     r"<!--.*?(?:-->|\Z)"
     rf"|<(?P<raw>{RAW})\b(?P<rawattrs>[^>]*+)>(?:.*?)(?:</(?P=raw)\s*>|\Z)"
-    r"|<(?P<end>/?)(?P<name>[a-zA-Z][^\s/>]*+)(?P<attrs>(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>"
-    r"|<(?P<end2>/?)(?P<name2>[a-zA-Z][^\s/>]*+)(?P<attrs2>[^>]*+)(?:>|\Z)"
+    r"|<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*+)(?P<attrs>(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>"
+    r"|<(?P<end2>/?)(?P<late>[a-zA-Z][^\s/>]*+)(?P<attrs2>[^>]*+)(?:>|\Z)"
     r"|<[!?][^>]*+(?:>|\Z)|</[^>]*+(?:>|\Z)",
     re.S | re.I,
 )
@@ -111,7 +111,7 @@ def parse(source: str) -> Node:
         at = m.end()
         if m["raw"]:
             continue
-        name = (m["name"] or m["name2"] or "").lower()
+        name = (m["tag"] or m["late"] or "").lower()
         if not name:
             continue
         if m["end"] or m["end2"]:
