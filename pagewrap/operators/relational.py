@@ -177,6 +177,30 @@ def window_frames(spark, d):
     return table(spark, d, "events").select("event_id", F.sum(cents("value")).over(w).alias("s"), F.rank().over(r).cast("bigint").alias("k"), F.dense_rank().over(r).cast("bigint").alias("dk"))
 
 
+@op("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
+def window_range(spark, d):
+    """WF5: a frame by time, not by rows."""
+    w = Window.partitionBy("user_id").orderBy("us").rangeBetween(-3_600_000_000, 0)
+    e = table(spark, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    return e.select("event_id", F.count("*").over(w).alias("last_hour"))
+
+
+@op("SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC NULLS LAST, o_orderkey) AS k FROM customer LEFT JOIN orders ON o_custkey = c_custkey QUALIFY k <= 2")
+def join_lateral_top(spark, d):
+    """J13: for each customer the two dearest orders; a window in place of a loop over customers."""
+    o = table(spark, d, "orders").select("o_custkey", "o_orderkey", "o_totalprice")
+    c = table(spark, d, "customer").select("c_custkey").join(o, F.col("c_custkey") == F.col("o_custkey"), "left")
+    w = Window.partitionBy("c_custkey").orderBy(F.desc_nulls_last("o_totalprice"), "o_orderkey")
+    return c.withColumn("k", F.row_number().over(w).cast("bigint")).filter("k <= 2").select("c_custkey", "o_orderkey", "k")
+
+
+@op("SELECT p_partkey, CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'medium' ELSE 'large' END AS band, upper(substr(p_name, 1, 3)) AS head, CAST(length(replace(p_type, ' ', '')) AS BIGINT) AS n, md5(p_name) AS digest, CAST(instr(p_name, ' ') AS BIGINT) AS gap FROM part")
+def scalar_strings(spark, d):
+    """PF6, 2.17: branches and string functions."""
+    band = F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "medium").otherwise("large")
+    return table(spark, d, "part").select("p_partkey", band.alias("band"), F.upper(F.substring("p_name", 1, 3)).alias("head"), F.length(F.replace(F.col("p_type"), F.lit(" "), F.lit(""))).cast("bigint").alias("n"), F.md5("p_name").alias("digest"), F.instr("p_name", " ").cast("bigint").alias("gap"))
+
+
 @op("SELECT p_partkey, CAST(ntile(4) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) AS BIGINT) AS q, round(percent_rank() OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey), 6) AS pr, first_value(p_partkey) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) AS f FROM part")
 def window_deciles(spark, d):
     w = Window.partitionBy("p_brand").orderBy("p_retailprice", "p_partkey")

@@ -98,10 +98,10 @@ def drift(assigned: DataFrame, time: str = "ts", window: str = "1 hour", delay:
 
 
 def fetch_join(pages: DataFrame, log: DataFrame, delay: str = "1 hour", within: str = "10 minutes") -> DataFrame:
-    """Stream-stream interval join of pages with crawl-log events."""
-    p = pages.withWatermark("ts", delay).alias("p")
-    e = log.withWatermark("event_ts", delay).alias("e")
-    return p.join(e, F.expr(f"p.page_id = e.page_id AND e.event_ts BETWEEN p.ts AND p.ts + INTERVAL {within}"))
+    """Stream-stream interval join of pages (ts) with crawl-log events (page_id, event_ts)."""
+    p = pages.withWatermark("ts", delay)
+    e = log.select(F.col("page_id").alias("_page"), "event_ts").withWatermark("event_ts", delay)
+    return p.join(e, F.expr(f"page_id = _page AND event_ts BETWEEN ts AND ts + INTERVAL {within}")).drop("_page")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour") -> DataFrame:

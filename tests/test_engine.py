@@ -174,6 +174,11 @@ def test_streams(spark, tmp_path):
     timed.write.parquet(str(tmp_path / "timed"))
     ts = arrivals.stream_pages(spark, str(tmp_path / "timed"), "class_id string, page_id bigint, url string, html string, ts timestamp, wrapper_id int")
     assert arrivals.run_once(arrivals.drift(ts), "drift", "update", str(tmp_path / "c4")).count() == 1
+    timed.select("page_id", (F.col("ts") + F.expr("INTERVAL 1 MINUTE")).alias("event_ts")).write.parquet(str(tmp_path / "log"))
+    log = arrivals.stream_pages(spark, str(tmp_path / "log"), "page_id bigint, event_ts timestamp")
+    assert arrivals.run_once(arrivals.fetch_join(ts, log), "fetched", checkpoint=str(tmp_path / "c6")).count() == 40
+    clicks = ts.select((F.col("page_id") % 2).alias("user_id"), "ts")
+    assert arrivals.run_once(arrivals.sessions(clicks), "sessions", checkpoint=str(tmp_path / "c7")).count() <= 2
     assert arrivals.run_once(arrivals.deduplicated(ts), "dedup", checkpoint=str(tmp_path / "c5")).count() == 40
 
 
