@@ -8,6 +8,7 @@ Candidates: equal fingerprints are first folded into one node. The bits are cut
 on some ``per_key`` of them meet in a bucket. With ``blocks - per_key >= radius`` that finds every pair within the
 radius (pigeonhole); fewer, wider agreements are a sampling scheme for large radii, its loss is stated with the
 parameters. Buckets over ``CELL_ROWS`` rows are dealt out as a triangle of cells, so no task holds one whole.
+``similar_groups`` links by an exact share of common shingles instead; see there.
 
 Comparison: the fingerprints of a run of buckets are stored as bit planes, one packed row per fingerprint bit.
 Shifting the planes by d rows compares every row with the d-th after it; carry-save counters add up the differing
@@ -34,6 +35,11 @@ from .components import connected_components
 #: Rows of a bucket that meet in one task side by side, and rows that are sliced together.
 CELL_ROWS, SLICE_ROWS = 4096, 1 << 16
 SEED = 42
+#: Fingerprints that leave out candidates before sets are compared: bits, and how many may differ. Sets that share 0.8
+#: differ in a bit with a probability of at most 0.1875 (4 of 5 shingles), so in over 96 of 256 bits with one under 1e-12.
+PRINT_BITS, PRINT_RADIUS = 256, 96
+#: Sets of a candidate group that meet in one task; slots of the sketch of common shingles; one in so many texts counts.
+SET_ROWS, SKETCH, SKETCH_EVERY = 2048, 1 << 20, 8
 
 
 def shingle_hashes(text: bytes, width: int, words64: int = 1) -> np.ndarray:
@@ -49,11 +55,16 @@ def shingle_hashes(text: bytes, width: int, words64: int = 1) -> np.ndarray:
         starts = np.concatenate(([0], ends[:-1] + 1))
         pieces = [joined[a:b] for a, b in zip(starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist(), strict=True)]
     first = np.fromiter((xxhash.xxh64_intdigest(p, SEED) for p in pieces), np.uint64, len(pieces))
+    return mixed(first, words64)
+
+
+def mixed(first: np.ndarray, words64: int) -> np.ndarray:
+    """The hashes, and further columns of independent bits by mixing them again."""
     if words64 == 1:
         return first[:, None]
-    out = np.empty((len(pieces), words64), np.uint64)
+    out = np.empty((len(first), words64), np.uint64)
     out[:, 0] = first
-    for k in range(1, words64):  # independent bits by mixing the first hash again
+    for k in range(1, words64):
         z = first + np.uint64(0x9E3779B97F4A7C15 * k & 0xFFFFFFFFFFFFFFFF)
         z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
@@ -63,8 +74,12 @@ def shingle_hashes(text: bytes, width: int, words64: int = 1) -> np.ndarray:
 
 def fingerprint(text: bytes, width: int = 4, words64: int = 1) -> np.ndarray:
     """Majority bits over all shingles, as ``words64`` unsigned words."""
-    h = shingle_hashes(text, width, words64)
-    n = len(h)
+    return majority(shingle_hashes(text, width, words64))
+
+
+def majority(h: np.ndarray) -> np.ndarray:
+    """The bits that more than half of the rows have."""
+    n, words64 = h.shape
     if not n:
         return np.zeros(words64, np.uint64)
     count = np.zeros(64 * words64, np.int64)
@@ -209,10 +224,14 @@ def _key_column(ranges: list[tuple[int, int]], number: int) -> F.Column:
     return out
 
 
-def forest_edges(nodes: DataFrame, bits: int, radius: int, blocks: int, per_key: int, scratch: Scratch) -> DataFrame:
-    """Edges (u, v) of a forest per bucket cell; nodes: (node, f0, f1, ...), distinct fingerprints."""
+def block_keys(nodes: DataFrame, bits: int, blocks: int, per_key: int) -> DataFrame:
+    """The nodes (node, f0, f1, ...) once for each of their buckets."""
+    return nodes.withColumn("bucket", F.explode(F.array(*[_key_column(r, i) for i, r in enumerate(candidate_keys(bits, blocks, per_key))])))
+
+
+def forest_edges(keyed: DataFrame, bits: int, radius: int, scratch: Scratch) -> DataFrame:
+    """Edges (u, v) of a forest per bucket cell; keyed: (bucket, node, f0, f1, ...)."""
     names = [f"f{i}" for i in range(bits // 64)]
-    keyed = nodes.select("node", *names, F.explode(F.array(*[_key_column(r, i) for i, r in enumerate(candidate_keys(bits, blocks, per_key))])).alias("bucket"))
     hot = scratch.save(keyed.groupBy("bucket").agg(F.count("*").alias("n")).filter(F.col("n") > CELL_ROWS), "hot")
     sides = F.ceil(F.col("n") / CELL_ROWS).cast("int")
     own = F.pmod(F.xxhash64("node"), sides).cast("int")
@@ -282,11 +301,153 @@ def near_groups(documents: DataFrame, *, width: int = 4, bits: int = 64, radius:
     names = [f"f{i}" for i in range(bits // 64)]
     prints = scratch.save(fingerprints(documents, width, bits, key, text), "prints")
     nodes = scratch.save(prints.groupBy(*names).agg(F.coalesce(F.min(key), F.first("f0")).alias("node")), "nodes")
-    edges = scratch.save(forest_edges(nodes, bits, radius, blocks, per_key, scratch).distinct(), "edges")
+    edges = scratch.save(forest_edges(block_keys(nodes, bits, blocks, per_key), bits, radius, scratch).distinct(), "edges")
     groups = nodes.join(connected_components(edges), "node", "left").select(*names, F.coalesce("component", "node").alias("component_id"))
     return prints.join(groups, names)
 
 
+def shingle_set(text: bytes, width: int) -> np.ndarray:
+    """Hashes of the distinct shingles, sorted."""
+    return np.unique(shingle_hashes(text, width)[:, 0])
+
+
+def set_name(shingles: np.ndarray) -> int:
+    """One signed number for a set."""
+    return xxhash.xxh64_intdigest(shingles.tobytes(), SEED) - (1 << 63)
+
+
+def common_shingles(documents: DataFrame, width: int, text: str) -> np.ndarray:
+    """Per slot of a sketch the logarithm of how often its shingles occur in a sample of the texts.
+
+    It only orders shingles so that common ones come last: any order finds the same pairs, this one has small buckets.
+    """
+
+    def run(batches):
+        total = np.zeros(SKETCH, np.int64)
+        for batch in batches:
+            for row in utf8_rows(batch.column(text)):
+                np.add.at(total, (shingle_set(row, width) % np.uint64(SKETCH)).astype(np.int64), 1)
+        at = np.flatnonzero(total)
+        for a in range(0, len(at), 1 << 16):
+            yield pa.RecordBatch.from_arrays([pa.array(at[a : a + (1 << 16)]), pa.array(total[at[a : a + (1 << 16)]])], names=["k", "n"])
+
+    sample = documents.select(text).filter(F.pmod(F.xxhash64(text), F.lit(SKETCH_EVERY)) == 0)
+    found = sample.mapInArrow(run, "k bigint, n bigint").groupBy("k").agg(F.sum("n").alias("n")).filter("n >= 4").toArrow()
+    out = np.zeros(SKETCH, np.uint8)
+    out[found["k"].to_numpy()] = np.log2(found["n"].to_numpy())
+    return out
+
+
+def shingle_prints(documents: DataFrame, width: int, share: tuple[int, int], key: str, text: str) -> DataFrame:
+    """Per document its id, its set's name, fingerprint, and the prefix of its set in the common order."""
+    names = [f"f{i}" for i in range(PRINT_BITS // 64)]
+    order = documents.sparkSession.sparkContext.broadcast(common_shingles(documents, width, text))
+    least, of = share
+
+    def run(batch):
+        node, prints, prefix = [], [], []
+        for row in utf8_rows(batch.column(text)):
+            h = shingle_set(row, width)
+            n = len(h)
+            node.append(set_name(h))
+            prints.append(majority(mixed(h, len(names))))
+            first = np.lexsort((h, order.value[(h % np.uint64(SKETCH)).astype(np.int64)]))[: n - -(-n * least // of) + 1]
+            prefix.append(h[first].view(np.int64))
+        words = np.array(prints, np.uint64).reshape(-1, len(names)).view(np.int64)
+        ends = np.concatenate(([0], np.cumsum([len(x) for x in prefix]))).astype(np.int32)
+        lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(prefix)))
+        return pa.RecordBatch.from_arrays([batch.column(key), pa.array(node, pa.int64()), *(pa.array(words[:, i]) for i in range(len(names))), lists], names=[key, "node", *names, "prefix"])
+
+    return arrow_map(documents.select(key, text), run, f"{key} bigint, node bigint, " + ", ".join(f"{n} bigint" for n in names) + ", prefix array<bigint>")
+
+
+def set_links(sets: list[np.ndarray], share: tuple[int, int]) -> list[tuple[int, int]]:
+    """Links of a forest over the sets: two sets hang together if a chain of pairs joins them that have the share."""
+    least, of = share
+    size = np.array([len(x) for x in sets])
+    _, tokens = np.unique(np.concatenate(sets), return_inverse=True)
+    ends = np.cumsum(size)
+    mark = np.zeros(int(tokens.max(initial=-1)) + 1, bool)
+    rest, out = np.flatnonzero(size), []
+    while len(rest) > 1:
+        queue, rest = [int(rest[0])], rest[1:]
+        own = np.concatenate([tokens[ends[i] - size[i] : ends[i]] for i in rest])
+        while queue and len(rest):
+            i = queue.pop()
+            mine = tokens[ends[i] - size[i] : ends[i]]
+            mark[mine] = True
+            both = np.add.reduceat(mark[own], np.cumsum(size[rest]) - size[rest], dtype=np.int64)
+            mark[mine] = False
+            hit = both * of >= least * (size[rest] + size[i] - both)
+            if hit.any():
+                out += [(i, int(j)) for j in rest[hit]]
+                queue += rest[hit].tolist()
+                own, rest = own[np.repeat(~hit, size[rest])], rest[~hit]
+    return out
+
+
+def verified_edges(documents: DataFrame, candidates: DataFrame, width: int, share: tuple[int, int], scratch: Scratch, key: str, text: str) -> DataFrame:
+    """Edges (u, v) of forests over the candidates (node, group, key) whose sets have the share in common."""
+    large = scratch.save(candidates.groupBy("group").agg(F.count("*").alias("n")).filter(F.col("n") > SET_ROWS), "large")
+    sides = F.ceil(F.col("n") / SET_ROWS).cast("int")
+    side = F.coalesce(F.pmod(F.xxhash64("node"), sides).cast("int"), F.lit(0))
+    other = F.explode(F.when(F.col("n").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), sides - 1)))
+    dealt = candidates.join(large, "group", "left").withColumn("side", side).withColumn("other", other)
+    dealt = dealt.select("node", "group", F.least("side", "other").alias("x"), F.greatest("side", "other").alias("y"), F.col(key).alias("_id"))
+    texts = documents.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("text")).join(dealt, F.col("_key").eqNullSafe(F.col("_id"))).select("group", "x", "y", "node", "text")
+
+    def linked(held):
+        nodes, sets = list(held), list(held.values())
+        found = set_links(sets, share) if len(sets) > 1 else []
+        if found:
+            yield pa.RecordBatch.from_arrays([pa.array([nodes[i] for i, _ in found], pa.int64()), pa.array([nodes[j] for _, j in found], pa.int64())], names=["u", "v"])
+
+    def run(batches):
+        now, held = None, {}
+        for batch in batches:
+            cells = zip(*(batch.column(c).to_pylist() for c in ("group", "x", "y")), strict=True)
+            for cell, node, row in zip(cells, batch.column("node").to_pylist(), utf8_rows(batch.column("text")), strict=True):
+                if cell != now:
+                    yield from linked(held)
+                    now, held = cell, {}
+                h = shingle_set(row, width)
+                if set_name(h) == node:  # rows may share an id
+                    held[node] = h
+        yield from linked(held)
+        held = None
+        give_back()
+
+    return texts.repartition("group", "x", "y").sortWithinPartitions("group", "x", "y").mapInArrow(run, "u bigint, v bigint")
+
+
+def similar_groups(documents: DataFrame, *, width: int = 5, share: tuple[int, int] = (4, 5), key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Per document ``component_id``, the smallest id of its group; pairs are linked that have the share of shingles.
+
+    The share is that of common shingles in all distinct shingles of both (by 64-bit hashes). Two sets that reach it
+    have a shingle in common among the first of each, in any order of all shingles, the common ones last here; those
+    are the buckets. Pairs of a bucket whose sets' fingerprints differ in over ``PRINT_RADIUS`` of ``PRINT_BITS`` bits
+    are left out. What is left hangs together in candidate groups, within which sets are compared.
+    """
+    spark: SparkSession = documents.sparkSession
+    scratch = Scratch(spark, "similar")
+    names = [f"f{i}" for i in range(PRINT_BITS // 64)]
+    prints = scratch.save(shingle_prints(documents, width, share, key, text), "prints")
+    nodes = scratch.save(prints.groupBy("node").agg(F.min(key).alias(key), *[F.first(n).alias(n) for n in names], F.first("prefix").alias("prefix")), "nodes")
+    keyed = nodes.select("node", F.explode("prefix").alias("bucket"))
+    shared = scratch.save(keyed.groupBy("bucket").agg(F.count("*").alias("_n")).filter("_n > 1").select("bucket"), "shared")
+    met = scratch.save(keyed.join(shared, "bucket", "left_semi").join(nodes.select("node", *names), "node"), "met")
+    scratch.release()
+    near = scratch.save(forest_edges(met, PRINT_BITS, PRINT_RADIUS, scratch).distinct(), "near")
+    scratch.release()
+    groups = scratch.save(connected_components(near).withColumnRenamed("component", "group").join(nodes.select("node", key), "node"), "groups")
+    edges = scratch.save(verified_edges(documents, groups, width, share, scratch, key, text), "edges")
+    scratch.release()
+    joined = nodes.select("node", key).join(connected_components(edges), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    least = joined.groupBy("component").agg(F.min(key).alias("component_id"))
+    named = joined.join(least, "component").select("node", F.coalesce("component_id", "component").alias("component_id"))
+    return prints.select(key, "node").join(named, "node").select(key, "component_id")
+
+
 def keep_one(documents: DataFrame, groups: DataFrame, key: str = "doc_id") -> DataFrame:
     """One document of each group, that with the smallest id; of rows with the same id, one."""
     kept = groups.groupBy("component_id").agg(F.min(key).alias(key)).select(key).distinct()

@@ -2,6 +2,7 @@
 
 import hashlib
 import os
+import random
 from collections import Counter
 
 import duckdb
@@ -244,3 +245,33 @@ def test_hot_anchors_are_counted_by_window(spark, sf, monkeypatch):
     want = sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect()))
     monkeypatch.setattr(suffixdedup, "HOT_PIECES", 1)
     assert sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect())) == want
+
+
+def test_near_duplicates_of_the_pipeline_brute_force(spark, monkeypatch):
+    rng, rows = random.Random(5), []
+    for n in (3, 6, 9, 14, 40, 60, 104, 204):
+        for _ in range(6):
+            base = [f"w{rng.randrange(9999)}" for _ in range(n)]
+            for edits in range(0, n // 10 + 2):
+                words = base[:]
+                for at in rng.sample(range(n), edits):
+                    words[at] = f"x{rng.randrange(9999)}"
+                rows.append((len(rows), " ".join(words[: n - rng.randrange(2)])))
+    line = "one line that is said over and over again "
+    rows += [(len(rows) + i, line * (30 + i) + " ".join(f"v{rng.randrange(9999)}" for _ in range(30))) for i in range(6)]
+    sets = {d: set(zip(*(w[i:] for i in range(5)))) or {tuple(w)} for d, x in rows for w in [x.split()]}
+    want = {d: d for d in sets}
+    linked = 0
+    for a in sets:
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                linked += sets[a] != sets[b]
+                x, y = sorted((want[a], want[b]))
+                want = {d: x if c == y else c for d, c in want.items()}
+    assert linked > 40
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    for cells in ((4096, 2048), (5, 4)):
+        monkeypatch.setattr(simhash, "CELL_ROWS", cells[0])
+        monkeypatch.setattr(simhash, "SET_ROWS", cells[1])
+        assert {r.doc_id for r in corpus_pipeline.one_of_each_group(spark, df, "").collect()} == set(want.values())
+    assert {r.doc_id: r.component_id for r in simhash.similar_groups(df, **corpus_pipeline.NEAR).collect()} == want
