@@ -1,7 +1,8 @@
 """I-Match document fingerprints, DataFrame functions only.
 
 Terms are runs of letters and digits in lower case. Their document frequencies are counted over all documents; the
-lexicon holds the most frequent terms of a band of document frequency (an idf band), at most ``LEXICON_TERMS``.
+lexicon holds every term of a band of document frequency (an idf band). As a term of the band is in a least share of
+the documents, there are at most (distinct terms of an average document) / ``MIN_SHARE`` of them, however many documents.
 A document keeps its distinct terms that are in the lexicon, sorted by hash; each of several random subsets of the
 lexicon, of different widths, keeps some of those, and their joint hash is one part of the fingerprint. Likeness
 of two fingerprints is the share of equal parts among those to which either document contributes a term.
@@ -13,13 +14,15 @@ null ids come first. An empty table gives an empty table.
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import load
 
-#: Terms in the lexicon; least and greatest share of documents that hold a term of the band.
-LEXICON_TERMS, MIN_SHARE, MAX_SHARE = 4096, 0.0005, 0.1
+#: Least and greatest share of documents that hold a term of the band; slots in which a term is looked up.
+MIN_SHARE, MAX_SHARE, SLOTS = 0.0005, 0.1, 1 << 16
 #: One part per entry and cell: the lexicon is dealt into so many cells, of which the first eight are subsets.
 WIDTHS, CELLS = (8, 32, 128, 512), 8
 #: Documents in a range of neighbouring ids, and ranges at most.
@@ -34,19 +37,30 @@ def term_hashes(text: Column) -> Column:
     return F.transform(terms_of(text), lambda t: F.xxhash64(t))
 
 
-def lexicon(documents: DataFrame, text: str = "text", size: int = LEXICON_TERMS, min_share: float = MIN_SHARE, max_share: float = MAX_SHARE) -> DataFrame:
-    """One row, one column: the hashes of the lexicon's terms."""
+def slot_of(h: Column) -> Column:
+    return F.pmod(h, F.lit(SLOTS)).cast("int")
+
+
+def lexicon(documents: DataFrame, text: str = "text", min_share: float = MIN_SHARE, max_share: float = MAX_SHARE) -> DataFrame:
+    """One row, one column: the hashes of the lexicon's terms, as one array per slot."""
     total = documents.count()
     counts = documents.select(F.explode(terms_of(F.coalesce(F.col(text), F.lit("")))).alias("t")).select(F.xxhash64("t").alias("h")).groupBy("h").agg(F.count("*").alias("df"))
     band = counts.filter((F.col("df") >= max(2, min_share * total)) & (F.col("df") <= max(2, max_share * total)))
-    return band.orderBy(F.desc("df"), "h").limit(size).agg(F.collect_list("h").alias("lexicon"))
+    filled = band.groupBy(slot_of(F.col("h")).alias("slot")).agg(F.collect_list("h").alias("terms"))
+    every = documents.sparkSession.range(SLOTS).select(F.col("id").cast("int").alias("slot"), F.array().cast("array<bigint>").alias("terms"))
+    slots = filled.unionByName(every).groupBy("slot").agg(F.flatten(F.collect_list("terms")).alias("terms"))
+    return slots.agg(F.transform(F.sort_array(F.collect_list(F.struct("slot", "terms"))), lambda s: s["terms"]).alias("lexicon"))
+
+
+def constant(found: DataFrame) -> Column:
+    """The lexicon as a constant: its size is bounded (see above), and lambdas hold no subqueries."""
+    return F.from_json(F.lit(json.dumps(found.first().lexicon)), "array<array<bigint>>")
 
 
 def entered(hashes: Column, words: Column) -> Column:
     """The sorted hashes that a document enters with: its lexicon terms, or all if it has none."""
-    own = F.array_intersect(hashes, words)
+    own = F.filter(hashes, lambda h: F.array_contains(F.get(words, slot_of(h)), h))
     return F.sort_array(F.when(F.size(own) > 0, own).otherwise(hashes))
-    return kept
 
 
 def _part(kept: Column, width: int, cell: int) -> Column:
@@ -69,7 +83,7 @@ def likeness(a: Column, b: Column) -> Column:
 
 def fingerprints(documents: DataFrame, text: str = "text", out: str = "fingerprint") -> DataFrame:
     """Adds the fingerprint of every document under the lexicon of these documents."""
-    words = lexicon(documents, text).scalar()
+    words = constant(lexicon(documents, text))
     kept = entered(term_hashes(F.coalesce(F.col(text), F.lit(""))), words)
     return documents.withColumn("_kept", kept).withColumn(out, fingerprint_of(F.col("_kept"))).drop("_kept")
 
@@ -110,7 +124,7 @@ def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") ->
 
 def edited_likeness(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Fingerprints of every text and of its edited form, and how alike they and the next document's are."""
-    words = lexicon(documents, text).scalar()
+    words = constant(lexicon(documents, text))
     rows, order = with_next(documents, key, text)
     half = F.floor(F.char_length(text) / 2).cast("int")
     joined = rows.withColumn("_next", F.lead(text).over(order))

@@ -275,3 +275,13 @@ def test_near_duplicates_of_the_pipeline_brute_force(spark, monkeypatch):
         monkeypatch.setattr(simhash, "SET_ROWS", cells[1])
         assert {r.doc_id for r in corpus_pipeline.one_of_each_group(spark, df, "").collect()} == set(want.values())
     assert {r.doc_id: r.component_id for r in simhash.similar_groups(df, **corpus_pipeline.NEAR).collect()} == want
+
+
+def test_lexicon_is_the_whole_band(spark):
+    shared, often = [f"s{i}" for i in range(6000)], [f"o{i}" for i in range(3)]
+    rows = [(i, " ".join(often + ([*shared, f"own{i}"] if i < 2 else [f"own{i}"]))) for i in range(20)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    words = imatch.lexicon(df)
+    assert sum(map(len, words.first().lexicon)) == 6000 and len(words.first().lexicon) == imatch.SLOTS
+    kept = df.select("doc_id", F.size(imatch.entered(imatch.term_hashes(F.col("text")), imatch.constant(words))).alias("n")).collect()
+    assert {r.doc_id: r.n for r in kept} == {i: 6000 if i < 2 else 4 for i in range(20)}
