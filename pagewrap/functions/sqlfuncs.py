@@ -35,14 +35,14 @@ def normalize_html(html: pd.Series) -> pd.Series:
 @pandas_udf(BooleanType())
 def wrapper_accepts(html: pd.Series, wrapper: pd.Series) -> pd.Series:
     """Whether a wrapper (JSON) accepts a page."""
-    known: dict[str, tuple] = {}
+    known: dict[str, parse.Parser] = {}
 
     def one(h, w):
         if w is None:
             return None
         if w not in known:
-            known[w] = ufre.from_json(w)
-        return parse.accepts(known[w], tree.page_tree(h))
+            known[w] = parse.Parser(ufre.from_json(w))
+        return known[w].accepts(tree.page_tree(h))
 
     return pd.Series([one(h, w) for h, w in zip(html, wrapper, strict=True)])
 

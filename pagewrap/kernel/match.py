@@ -11,7 +11,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
-from .tree import Node, mirrored
+from .tree import Node, deep, mirrored
 from .ufre import canonical
 
 
@@ -22,7 +22,8 @@ class Policy:
     k: candidates per choice, the shortest ones. order: lists or optionals first. freeze: lists found at the page's
     own level of matching are final. forbid_optional_delimiters: no list or optional part may start, end or be
     neighboured by an optional. fold_optional_runs: an optional run of equal parts is an optional list. max_nest:
-    lists in lists up to this depth. flat: tags are leaves, squares may be unbalanced (ablation). max_nodes: budget.
+    lists in lists up to this depth. flat: tags are leaves, squares may be unbalanced (ablation). max_nodes: visits that
+    a search may make beyond ``PER_NODE`` for each node of wrapper and page; a search that needs more gives up.
     """
 
     k: int | None = 4
@@ -45,7 +46,7 @@ LITERAL = replace(STRICT, flat=True, forbid_optional_delimiters=False)
 
 @dataclass
 class Outcome:
-    """The generalised wrapper (None: no visit of the search tree succeeds), the mismatches on the way, and counters."""
+    """The generalised wrapper (None: no visit of the search tree succeeds; with ``budget_exceeded``: the search gave up), the mismatches on the way, and counters."""
 
     wrapper: tuple[Node, ...] | None
     trace: list[dict] = field(default_factory=list)
@@ -61,8 +62,8 @@ class _Final(Exception):
     """A list found at the page's own level led nowhere, and such lists are not taken back."""
 
 
-#: Squares within squares that a search looks into.
-MAX_DEPTH = 5
+#: Squares within squares that a search looks into, and visits granted for each node.
+MAX_DEPTH, PER_NODE = 5, 20
 
 
 def alike(a: Node, b: Node) -> bool:
@@ -116,28 +117,42 @@ def borders_optional(nodes: tuple[Node, ...] | list[Node], deep: bool = False) -
 
 
 def list_depth(nodes) -> int:
-    return max((list_depth(n.kids) + (n.kind == "P") for n in nodes), default=0)
+    most = 0
+    for n in nodes:
+        if n.kids:
+            most = max(most, list_depth(n.kids) + (n.kind == "P"))
+    return most
+
+
+def size_of(nodes) -> int:
+    total, todo = 0, list(nodes)
+    while todo:
+        n = todo.pop()
+        total += 1
+        todo += n.kids
+    return total
 
 
 class Search:
     """One match of a wrapper with a page."""
 
-    def __init__(self, policy: Policy):
+    def __init__(self, policy: Policy, nodes: int = 0):
         self.policy = policy
+        self.limit = policy.max_nodes + PER_NODE * nodes
         self.trace: list[dict] = []
         self.peak = self.budget = 0
         self.counts = {"and_nodes": 0, "or_nodes": 0, "candidates_tried": 0, "backtracks": 0, "max_depth": 0, "visited": 0, "peak_trail": 0}
 
-    def align(self, a: tuple[Node, ...], b: tuple[Node, ...], prefix: bool = False, solve: bool | str = True, depth: int = 0, mirror: bool = False):
-        """Common generalisation of all of a and all (prefix: a beginning) of b: (nodes, consumed) or None.
+    def align(self, a: tuple[Node, ...], b: tuple[Node, ...], prefix: bool = False, solve: bool | str = True, depth: int = 0, mirror: bool = False, at: int = 0):
+        """Common generalisation of all of a and all (prefix: a beginning) of b[at:]: (nodes, consumed) or None.
 
         solve: whether mismatches with tags are solved; "inner": only those within elements.
         """
         if depth > MAX_DEPTH:
             return None
-        level = _Level(self, b, prefix, solve, depth, mirror)
+        level = _Level(self, b, prefix, solve, depth, mirror, at)
         mark = len(self.trace)
-        found = level.walk(tuple(a), 0, 0, [])
+        found = level.walk(tuple(a), 0, at, [])
         if found is None:
             del self.trace[mark:]
             return None
@@ -145,7 +160,7 @@ class Search:
         if self.policy.max_nest is not None and list_depth(out) > self.policy.max_nest:
             del self.trace[mark:]
             return None
-        return tuple(out), used
+        return tuple(out), used - at
 
     def note(self, level: _Level, a: Node | None, b: Node | None, how: str, side: str, rank: int, at: tuple[int, int]) -> None:
         self.trace.append({"seq": len(self.trace) + 1, "depth": level.depth, "kind": "text" if how == "field" else "tag", "w_pos": at[0], "s_pos": at[1], "w_tok": _say(a), "s_tok": _say(b), "resolution": how, "side": side, "cand_rank": rank})
@@ -159,8 +174,8 @@ def _say(n: Node | None) -> str:
 class _Level:
     """The walk along two sibling lists."""
 
-    def __init__(self, search: Search, b: tuple[Node, ...], prefix: bool, solve: bool, depth: int, mirror: bool):
-        self.search, self.b, self.prefix, self.solve, self.depth, self.mirror = search, b, prefix, solve, depth, mirror
+    def __init__(self, search: Search, b: tuple[Node, ...], prefix: bool, solve: bool, depth: int, mirror: bool, base: int = 0):
+        self.search, self.b, self.prefix, self.solve, self.depth, self.mirror, self.base = search, b, prefix, solve, depth, mirror, base
         self.seen: set[tuple[Node, ...]] = set()
         search.counts["max_depth"] = max(search.counts["max_depth"], depth)
 
@@ -168,10 +183,10 @@ class _Level:
 
     def walk(self, a: tuple[Node, ...], i: int, j: int, out: list[Node]):
         """From cursors i and j on, with what has been made of a[:i] in out."""
-        search, b = self.search, self.b
+        search, b, out = self.search, self.b, list(out)
         while True:
             search.counts["visited"] += 1
-            if search.counts["visited"] > search.policy.max_nodes:
+            if search.counts["visited"] > search.limit:
                 raise _Spent
             if i == len(a) and (self.prefix or j == len(b)):
                 return None if search.policy.forbid_optional_delimiters and self.solve is True and borders_optional(out) else (out, j)
@@ -181,7 +196,7 @@ class _Level:
             made = self.pair(x, y) if x is not None and y is not None else None
             if made is None:
                 return self.mismatch(a, i, j, out) if self.solve is True else None
-            out = [*out, made]
+            out.append(made)
             i, j = i + 1, j + 1
 
     def pair(self, x: Node, y: Node) -> Node | None:
@@ -217,7 +232,7 @@ class _Level:
                 return found
         elif x is not None and x.kind == "O":
             if y is not None:
-                body = search.align(x.kids, b[j:], True, False, self.depth, self.mirror) or (search.align(x.kids, b[j:], True, self.solve, self.depth, self.mirror) if any(alike(h, k) for h in heads(x) for k in heads(y)) else None)
+                body = search.align(x.kids, b, True, False, self.depth, self.mirror, j) or (search.align(x.kids, b, True, self.solve, self.depth, self.mirror, j) if any(alike(h, k) for h in heads(x) for k in heads(y)) else None)
                 if body is not None and (found := self.walk(a, i + 1, j + body[1], [*out, Node("O", "", body[0], x.pos, x.end)])) is not None:
                     return found
                 del search.trace[mark:]
@@ -228,7 +243,7 @@ class _Level:
         elif y is not None:  # only the other side is marked: it takes in plain nodes of this one
             kids, at, n = y.kids, i, 0
             while at < len(a):
-                body = search.align(kids, a[at:], True, n == 0 and self.solve, self.depth, self.mirror)
+                body = search.align(kids, a, True, n == 0 and self.solve, self.depth, self.mirror, at)
                 if body is None or not body[1]:
                     break
                 kids, at, n = body[0], at + body[1], n + 1
@@ -248,7 +263,6 @@ class _Level:
         b, search, x = self.b, self.search, a[i]
         kids, n = x.kids, 0
         mark = len(search.trace)
-        states: list[tuple[tuple[Node, ...], int, int]] = []
         while True:
             while j < len(b):
                 y = b[j]
@@ -258,7 +272,7 @@ class _Level:
                 else:
                     if not any(alike(h, k) for h in heads(x) for k in heads(y)):
                         break
-                    step = search.align(kids, b[j:], True, False, self.depth, self.mirror)
+                    step = search.align(kids, b, True, False, self.depth, self.mirror, j)
                 if step is None or not step[1]:
                     break
                 kids, j, n = step[0], j + step[1], n + 1
@@ -270,10 +284,9 @@ class _Level:
                 search.counts["backtracks"] += 1
             if self.solve is not True or j >= len(b) or not any(alike(h, k) for h in heads(x) for k in heads(b[j])):
                 break
-            step = search.align(kids, b[j:], True, True, self.depth, self.mirror)
+            step = search.align(kids, b, True, True, self.depth, self.mirror, j)
             if step is None or not step[1]:
                 break
-            states.append((kids, j, n))
             kids, j, n = step[0], j + step[1], n + 1
         del search.trace[mark:]
         return None
@@ -308,8 +321,8 @@ class _Level:
         """Squares that begin at the mismatch and end like what precedes it; the wrapper's side first."""
         search = self.search
         done = tuple(out)
-        for side, nodes, at in (("wrapper", done + a[i:], len(done)), ("sample", self.b, j)):
-            if not at or at >= len(nodes) or not done:
+        for side, nodes, low, at in (("wrapper", done + a[i:], 0, len(done)), ("sample", self.b, self.base, j)):
+            if at <= low or at >= len(nodes) or not done:
                 continue
             terminal = heads(nodes[at - 1], True)
             ends = self.shortest([(e - at, e) for e in range(at, len(nodes)) if any(alike(t, h) for t in terminal for h in heads(nodes[e], True))])
@@ -317,7 +330,7 @@ class _Level:
             for rank, (_, e) in enumerate(ends, 1):
                 search.counts["candidates_tried"] += 1
                 mark = len(search.trace)
-                square = self.square(nodes, at, e + 1)
+                square = self.square(nodes, low, at, e + 1)
                 folded = self.collapse(done, a[i:], square) if square is not None else None
                 if folded is None or folded in self.seen:  # a wrapper that this level began with before gets no further
                     del search.trace[mark:]
@@ -337,16 +350,16 @@ class _Level:
             if at < len(nodes):
                 n = nodes[at]
                 place.append(n.end if self.mirror and n.kind == "E" else n.pos)
-            elif at:
+            elif at > (0 if nodes is a else self.base):
                 n = nodes[at - 1]
                 place.append(n.pos - 1 if self.mirror else n.end + 1)
             else:
                 place.append(0)
         return tuple(place)
 
-    def square(self, nodes: tuple[Node, ...], at: int, end: int) -> tuple[Node, ...] | None:
-        """nodes[at:end] matched backwards with what precedes it; the common form, or None."""
-        back = self.search.align(mirrored(nodes[at:end]), mirrored(nodes[:at]), True, True, self.depth + 1, not self.mirror)
+    def square(self, nodes: tuple[Node, ...], low: int, at: int, end: int) -> tuple[Node, ...] | None:
+        """nodes[at:end] matched backwards with what precedes it, down to low; the common form, or None."""
+        back = self.search.align(mirrored(nodes[at:end]), mirrored(nodes[low:at]), True, True, self.depth + 1, not self.mirror)
         if back is None or not back[1]:
             return None
         square = mirrored(back[0])
@@ -357,7 +370,7 @@ class _Level:
     def collapse(self, before: tuple[Node, ...], after: tuple[Node, ...], square: tuple[Node, ...]) -> tuple[Node, ...] | None:
         """The wrapper with the unbroken run of copies that touches the mismatch replaced by a list."""
         search, n = self.search, 0
-        lo = len(before)
+        lo, behind = len(before), mirrored(before)
         while lo:
             last, step = before[lo - 1], None
             if last.kind == "P":
@@ -366,7 +379,7 @@ class _Level:
             elif last.kind == "O" and n == 0 and (inner := self.collapse(last.kids, (), square)) is not None:
                 return (*before[: lo - 1], Node("O", "", inner, last.pos, last.end), *after)
             if step is None:
-                back = search.align(mirrored(square), mirrored(before[:lo]), True, "inner", self.depth + 1, not self.mirror)
+                back = search.align(mirrored(square), behind, True, "inner", self.depth + 1, not self.mirror, len(before) - lo)
                 step = back and (mirrored(back[0]), back[1])
             if not step or not step[1]:
                 break
@@ -380,7 +393,7 @@ class _Level:
                 step = search.align(square, after[hi].kids, False, "inner", self.depth + 1, self.mirror)
                 step = step and (step[0], 1)
             if step is None:
-                step = search.align(square, after[hi:], True, "inner", self.depth + 1, self.mirror)
+                step = search.align(square, after, True, "inner", self.depth + 1, self.mirror, hi)
             if not step or not step[1]:
                 break
             square, hi = step[0], hi + step[1]
@@ -439,7 +452,8 @@ class _Level:
 
 def generalize(wrapper: tuple[Node, ...], sample: tuple[Node, ...], policy: Policy = STRICT) -> Outcome:
     """The wrapper made to accept the sample as well, if the search finds a way."""
-    search = Search(policy)
+    deep()
+    search = Search(policy, size_of(wrapper) + size_of(sample))
     try:
         found = search.align(wrapper, sample)
     except (_Spent, RecursionError):

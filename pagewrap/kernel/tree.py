@@ -10,7 +10,10 @@ from __future__ import annotations
 
 import html as _html
 import re
-from dataclasses import dataclass, field
+import sys
+from collections import Counter
+from dataclasses import dataclass
+from hashlib import blake2b
 
 # Fixed values of the HTML standard.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -82,14 +85,17 @@ def balance(tokens: list[Token]) -> list[Token]:
     """Closes and nests properly."""
     out: list[Token] = []
     open_: list[str] = []
+    held_open: Counter[str] = Counter()
 
     def close(depth: int) -> None:
         while len(open_) > depth:
-            out.append(("/", open_.pop().split(" ")[0]))
+            name = open_.pop().split(" ")[0]
+            held_open[name] -= 1
+            out.append(("/", name))
 
     for kind, value in tokens:
         name = value.split(" ")[0] if kind in "</!" else ""
-        if kind in "<!":
+        if kind in "<!" and any(held_open[h] for h in ENDS):
             for d in range(len(open_) - 1, -1, -1):
                 held = open_[d].split(" ")[0]
                 if name in ENDS.get(held, ()):
@@ -98,9 +104,10 @@ def balance(tokens: list[Token]) -> list[Token]:
                     break
         if kind == "<":
             open_.append(value)
+            held_open[name] += 1
             out.append((kind, value))
         elif kind == "/":
-            for d in range(len(open_) - 1, -1, -1):
+            for d in range(len(open_) - 1, -1, -1) if held_open[name] else ():
                 if open_[d].split(" ")[0] == name:
                     close(d)
                     break
@@ -126,19 +133,53 @@ def is_balanced(tokens: list[Token], i: int = 0, j: int | None = None) -> bool:
     return not open_
 
 
-@dataclass(frozen=True)
+def deep() -> None:
+    """Lets walks of wrappers go as deep as pages do: their frames lie on the heap, so that depth costs memory only."""
+    if sys.getrecursionlimit() < 200_000:
+        sys.setrecursionlimit(200_000)
+
+
 class Node:
-    """A node of a page or of a wrapper.
+    """A node of a page or of a wrapper; never changed once made.
 
     Kinds: ``E`` element, ``V`` void tag (or, in flat form, any tag), ``T`` constant string, ``F`` field,
-    ``P`` one or more repetitions of kids, ``O`` kids or nothing. ``pos`` and ``end`` are token places.
+    ``P`` one or more repetitions of kids, ``O`` kids or nothing. ``pos`` and ``end`` are token places, which
+    do not count when nodes are compared. Nodes are compared by a 128-bit digest of all they hold, made when first
+    asked for.
     """
 
-    kind: str
-    label: str = ""
-    kids: tuple = ()
-    pos: int = field(default=0, compare=False)
-    end: int = field(default=0, compare=False)
+    __slots__ = ("kind", "label", "kids", "pos", "end", "_name", "_back")
+
+    def __init__(self, kind: str, label: str = "", kids: tuple = (), pos: int = 0, end: int = 0):
+        self.kind, self.label, self.kids, self.pos, self.end = kind, label, kids, pos, end
+        self._name = self._back = None
+
+    @property
+    def name(self) -> bytes:
+        if self._name is None:
+            todo = [self]
+            while todo:
+                n = todo[-1]
+                open_ = [k for k in n.kids if k._name is None]
+                if open_:
+                    todo += open_
+                    continue
+                label = n.label.encode("utf-8", "surrogatepass")
+                n._name = blake2b(b"%b%d:%b" % (n.kind.encode(), len(label), label) + b"".join([k._name for k in n.kids]), digest_size=16).digest()
+                todo.pop()
+        return self._name
+
+    def __eq__(self, other):
+        return self is other or isinstance(other, Node) and self.kind == other.kind and self.label == other.label and len(self.kids) == len(other.kids) and (not self.kids or self.name == other.name)
+
+    def __hash__(self):
+        return hash(self.name if self.kids else (self.kind, self.label))
+
+    def __reduce__(self):
+        return Node, (self.kind, self.label, self.kids, self.pos, self.end)
+
+    def __repr__(self):
+        return f"Node({self.kind!r}, {self.label!r}, {self.kids!r})"
 
 
 def tree(tokens: list[Token], flat: bool = False) -> tuple[Node, ...]:
@@ -166,4 +207,10 @@ def page_tree(page: str | None, policy: Policy = Policy(), flat: bool = False) -
 
 def mirrored(nodes: tuple[Node, ...]) -> tuple[Node, ...]:
     """The nodes read backwards, at every depth."""
-    return tuple(Node(n.kind, n.label, mirrored(n.kids), n.pos, n.end) if n.kids else n for n in reversed(nodes))
+    out = []
+    for n in reversed(nodes):
+        if n.kids and n._back is None:
+            n._back = Node(n.kind, n.label, mirrored(n.kids), n.pos, n.end)
+            n._back._back = n
+        out.append(n._back if n.kids else n)
+    return tuple(out)

@@ -86,13 +86,23 @@ def from_text(source: str) -> tuple[Node, ...]:
 
 
 def to_json(nodes: tuple[Node, ...]) -> str:
-    pack = lambda n: [n.kind, n.label, [pack(k) for k in n.kids]] if n.kids else [n.kind, n.label]
-    return json.dumps([pack(n) for n in nodes], ensure_ascii=False, separators=(",", ":"))
+    """All nodes, parents first, each with the number of its kids: as flat as the wrapper is deep."""
+    out, todo = [], list(reversed(nodes))
+    while todo:
+        n = todo.pop()
+        out.append([n.kind, n.label, len(n.kids)] if n.kids else [n.kind, n.label])
+        todo += reversed(n.kids)
+    return json.dumps(out, ensure_ascii=False, separators=(",", ":"))
 
 
 def from_json(source: str) -> tuple[Node, ...]:
-    unpack = lambda x: Node(x[0], x[1], tuple(map(unpack, x[2])) if len(x) > 2 else ())
-    return tuple(map(unpack, json.loads(source)))
+    made: list[Node] = []
+    for kind, label, *kids in reversed(json.loads(source)):
+        n = kids[0] if kids else 0
+        below = tuple(reversed(made[len(made) - n :])) if n else ()
+        del made[len(made) - n :]
+        made.append(Node(kind, label, below))
+    return tuple(reversed(made))
 
 
 def canonical(nodes: tuple[Node, ...]) -> tuple[Node, ...]:

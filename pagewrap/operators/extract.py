@@ -15,6 +15,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import ArrayType, BooleanType, StringType, StructType
 
 from ..kernel import parse, tree, ufre
+from ..kernel.match import alike, heads
 from ..kernel.tree import Node
 
 
@@ -38,10 +39,12 @@ def extract(pages: DataFrame, wrapper: tuple[Node, ...] | str, tokens: tree.Poli
     if rejected:
         schema = schema.add("accepted", "boolean")
     target = to_arrow_schema(schema)
+    source = ufre.to_json(w)
 
     def run(batches):
+        parser = parse.Parser(ufre.from_json(source))
         for batch in batches:
-            records = [parse.extract(w, tree.page_tree(h, tokens)) for h in batch.column("html").to_pylist()]
+            records = [parser.record(tree.page_tree(h, tokens)) for h in batch.column("html").to_pylist()]
             rows = [i for i, r in enumerate(records) if rejected or r is not None]
             taken = batch.take(pa.array(rows, pa.int64()))
             columns = []
@@ -149,15 +152,33 @@ def _regex(nodes: tuple[Node, ...], capture: bool) -> str:
         elif n.kind == "T":
             out.append(_escape(n.label))
         elif n.kind == "F":
-            out.append("([^<]+)" if capture else "[^<]+")
+            out.append("([^<]++)" if capture else "[^<]++")
         elif n.kind == "O":
             out.append(f"(?:{_regex(n.kids, capture)})?")
         else:
-            body = f"(?:{_regex(n.kids, False)})+"
+            # Possessive: the engine loops, where a list that may give back would use a stack frame for each item.
+            body = f"(?:{_regex(n.kids, False)})++"
             out.append(f"({body})" if capture and parse._has(n.kids) else body)
     return "".join(out)
 
 
+def gives_back(nodes: tuple[Node, ...], follow: list[Node] | None = None) -> bool:
+    """Whether a list may have to leave to what follows something that looks like its own items."""
+    for i, n in enumerate(nodes):
+        after, rest = [], nodes[i + 1 :]
+        for k in rest:
+            after += heads(k)
+            if k.kind != "O":
+                break
+        if all(k.kind == "O" for k in rest):
+            after += follow or []
+        if n.kind == "P" and any(alike(a, b) for a in heads(n) for b in after):
+            return True
+        if n.kids and gives_back(n.kids, None if n.kind == "E" else after + (heads(n) if n.kind == "P" else [])):
+            return True
+    return False
+
+
 def _lists(nodes: tuple[Node, ...]):
     for n in nodes:
         if n.kind == "P":
@@ -195,8 +216,13 @@ def compile_columns(wrapper: tuple[Node, ...], page: Column) -> list[Column]:
 
 
 def extract_native(pages: DataFrame, wrapper: tuple[Node, ...] | str, keep: tuple[str, ...] = ("page_id",)) -> DataFrame:
-    """Same rows as ``extract`` for well-formed pages, without Python."""
+    """Same rows as ``extract``, without Python, for well-formed pages whose references are those that ``decode_entities`` knows.
+
+    Lists take all they can; wrappers whose lists would have to give items back have no native form (ValueError).
+    """
     w = ufre.from_json(wrapper) if isinstance(wrapper, str) else wrapper
+    if gives_back(w):
+        raise ValueError("a list of this wrapper may end in more than one place: use extract")
     page = pages.select(*keep, canonical_page(F.col("html")).alias("_page")).filter(F.col("_page").rlike(f"^{_regex(w, False)}$"))
     return page.select(*keep, *compile_columns(w, F.col("_page")))
 

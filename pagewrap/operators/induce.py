@@ -153,7 +153,7 @@ def cluster(pages: DataFrame, registry: DataFrame, tokens: tree.Policy = tree.Po
 
     def first(options, html) -> int | None:
         page = tree.page_tree(html, tokens)
-        return next((k for k, w in options if parse.accepts(w, page)), None)
+        return next((k for k, w in options if w.accepts(page)), None)
 
     try:
         known = wrappers_of(registry)
@@ -162,14 +162,14 @@ def cluster(pages: DataFrame, registry: DataFrame, tokens: tree.Policy = tree.Po
 
         def joined(batches):
             for b in batches:
-                ids = [first([(x["wrapper_id"], ufre.from_json(x["ufre"])) for x in w] if w is not None else [], h) for w, h in zip(b["_w"], b["html"], strict=True)]
+                ids = [first([(x["wrapper_id"], parse.Parser(ufre.from_json(x["ufre"]))) for x in w] if w is not None else [], h) for w, h in zip(b["_w"], b["html"], strict=True)]
                 yield pd.DataFrame({"class_id": b["class_id"], "page_id": b["page_id"], "wrapper_id": pd.array(ids, "Int32")})
 
         return pages.select("class_id", "page_id", "html").join(packed, "class_id", "left").mapInPandas(joined, schema)
     shared = pages.sparkSession.sparkContext.broadcast(known)
 
     def run(batches):
-        parsed = {c: [(k, ufre.from_json(u)) for k, u in ws] for c, ws in shared.value.items()}
+        parsed = {c: [(k, parse.Parser(ufre.from_json(u))) for k, u in ws] for c, ws in shared.value.items()}
         for b in batches:
             ids = [first(parsed.get(c, []), h) for c, h in zip(b["class_id"], b["html"], strict=True)]
             yield pd.DataFrame({"class_id": b["class_id"], "page_id": b["page_id"], "wrapper_id": pd.array(ids, "Int32")})

@@ -129,10 +129,10 @@ ORACLES = {
     "union_failure_verdict": _values("class_id, verdict", "('bestsellers', 'failed')"),
     "recursive_failure_verdict": _values("class_id, verdict", "('directory', 'failed')"),
     "order_failure_verdict": _values("class_id, verdict", "('orders_vary', 'failed')"),
-    "worked_example_list": _values("wrapper, schema_text, nest, pcd, opt, lists", """('html "Orders of:" b # /b (img/)? ul (li i "Item:" /i # /li)+ /ul /html', 'A, (B)+', 1, 2, 1, 1)"""),
-    "worked_example_nested": _values("wrapper, schema_text, nest, pcd, opt, lists", """('html "Orders of:" b # /b ul (li # (i "Rush" /i)? ul (li # /li)+ /ul /li)+ /ul /html', 'A, (B, (C)+)+', 2, 3, 1, 2)"""),
-    "worked_example_trace": _values("seq, kind, w_pos, s_pos, resolution", "(1, 'text', 4, 4, 'field')", "(2, 'tag', 6, 6, 'optional')", "(3, 'text', 11, 12, 'field')", "(4, 'text', 17, 18, 'field')", "(6, 'tag', 19, 20, 'iterator')"),
-    "optional_first_ablation": _values("wrapper, schema_text, nest, pcd, opt, lists", """('html "Orders of:" b # /b (img/)? ul li i "Item:" /i # /li li i "Item:" /i # /li (li i "Item:" /i "old gear" /li)? /ul /html', 'A, B, C', 0, 3, 2, 0)"""),
+    "worked_example_list": _values("wrapper, schema_text, nest, pcd, opt, lists", """('main table (tr th # /th td # /td td "mm" /td /tr)+ /table h2 # /h2 (hr/)? p "Rain gauge" /p /main', '(A, B)+, C', 1, 3, 1, 1)"""),
+    "worked_example_nested": _values("wrapper, schema_text, nest, pcd, opt, lists", """('main (section h3 # /h3 (small "Offline" /small)? dl (dt # /dt dd # /dd)+ /dl /section)+ /main', '(A, (B, C)+)+', 2, 3, 1, 2)"""),
+    "worked_example_trace": _values("seq, kind, w_pos, s_pos, resolution", "(1, 'text', 5, 5, 'field')", "(2, 'text', 8, 8, 'field')", "(3, 'tag', 14, 14, 'iterator')", "(4, 'text', 38, 16, 'field')", "(5, 'tag', 40, 18, 'optional')"),
+    "optional_first_ablation": _values("wrapper, schema_text, nest, pcd, opt, lists", """('main table tr th # /th td # /td td "mm" /td /tr ((tr th # /th td # /td td "mm" /td /tr)+)? /table h2 # /h2 (hr/)? p "Rain gauge" /p /main', 'A, B, (C, D)*, E', 1, 5, 2, 1)"""),
     "schema_stats_report": _values("class_id, n_wrappers, nest, pcd, opt, lists", *[f"('{s}', 1, {', '.join(map(str, site.stats))})" for s, site in sitegen.SITES.items() if site.outcome == "ok"]),
     "capability_matrix": _values("class_id, system, solved", *[f"('{c}', '{n}', {v})" for c, row in {"contacts": (1, 1, 1), "parts": (1, 1, 1), "reviews": (1, 0, 1), "orders_vary": (0, 0, 1), "ledger": (1, 0, 0)}.items() for n, v in zip(("wrapper inference", "delimiter learner", "landmark learner"), (str(bool(b)) for b in row), strict=True)]),
     "delimiter_learner_extract": _truth("contacts"),

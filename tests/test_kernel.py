@@ -28,21 +28,21 @@ def text_of(*pages, **kw):
 
 def test_list_example_token_places_and_trace():
     a, b = (tree.tokens_of(p) for p in LIST_PAGES)
-    assert (len(a), len(b)) == (20, 27)
+    assert (len(a), len(b)) == (43, 22)
     out = match.generalize(tree.tree(a), tree.tree(b))
     steps = [(t["kind"], t["w_pos"], t["s_pos"], t["resolution"], t["side"]) for t in out.trace if t["depth"] == 0]
-    assert steps == [("text", 4, 4, "field", ""), ("tag", 6, 6, "optional", "sample"), ("text", 11, 12, "field", ""), ("text", 17, 18, "field", ""), ("tag", 19, 20, "iterator", "sample")]
-    assert ufre.type_of(out.wrapper) == "struct<A:string,list_1:array<struct<B:string>>>"
-    assert ufre.stats(out.wrapper) == {"nest": 1, "pcd": 2, "opt": 1, "lists": 1}
+    assert steps == [("text", 5, 5, "field", ""), ("text", 8, 8, "field", ""), ("tag", 14, 14, "iterator", "wrapper"), ("text", 38, 16, "field", ""), ("tag", 40, 18, "optional", "sample")]
+    assert ufre.type_of(out.wrapper) == "struct<list_1:array<struct<A:string,B:string>>,C:string>"
+    assert ufre.stats(out.wrapper) == {"nest": 1, "pcd": 3, "opt": 1, "lists": 1}
 
 
 def test_nested_example_internal_mismatches():
     a, b = (tree.tokens_of(p) for p in NESTED_PAGES)
-    assert (len(a), len(b)) == (30, 16)
+    assert (len(a), len(b)) == (15, 56)
     out = match.generalize(tree.tree(a), tree.tree(b))
     inner = [(t["w_pos"], t["s_pos"], t["resolution"]) for t in out.trace if t["kind"] == "tag"]
-    assert inner == [(23, 9, "iterator"), (19, 8, "optional"), (15, 15, "iterator")]
-    assert ufre.to_text(out.wrapper) == 'html "Orders of:" b # /b ul (li # (i "Rush" /i)? ul (li # /li)+ /ul /li)+ /ul /html'
+    assert inner == [(13, 13, "iterator"), (28, 12, "iterator"), (27, 5, "optional"), (15, 21, "iterator")]
+    assert ufre.to_text(out.wrapper) == 'main (section h3 # /h3 (small "Offline" /small)? dl (dt # /dt dd # /dd)+ /dl /section)+ /main'
 
 
 def test_bookstore_shape():
@@ -59,7 +59,7 @@ def test_bookstore_shape():
 
 def test_optional_first_misses_the_list():
     w = fold(*LIST_PAGES, policy=match.OPTIONAL_FIRST)
-    assert ufre.stats(w)["lists"] == 0 and ufre.stats(w)["opt"] == 2
+    assert ufre.stats(w) == {"nest": 1, "pcd": 5, "opt": 2, "lists": 1} and ufre.stats(fold(*LIST_PAGES))["pcd"] == 3
 
 
 def test_constants_stay():
@@ -126,7 +126,7 @@ def test_attribute_policies_and_regions():
 
 
 def test_codecs_and_canonical_form():
-    w = ufre.from_text('html "Orders of:" b # /b (img/)? ul (li i "Item:" /i # /li)* /ul /html')
+    w = ufre.from_text('main "Rain (mm)" h2 # /h2 (hr/)? ul (li i "At:" /i # /li)* /ul /main')
     assert ufre.from_text(ufre.to_text(w)) == w and ufre.from_json(ufre.to_json(w)) == w
     assert ufre.canonical((opt(opt(void("br"))), plus(plus(void("hr"))), plus(opt(void("br"))))) == (opt(void("br")), plus(void("hr")), star(void("br")))
     assert [ufre.letters(i) for i in (0, 25, 26, 27, 701, 702)] == ["A", "Z", "AA", "AB", "ZZ", "AAA"]
@@ -188,3 +188,29 @@ def test_ablations_run(policy):
     assert out.wrapper is not None
     nested = match.generalize(tree.page_tree(NESTED_PAGES[0]), tree.page_tree(NESTED_PAGES[1]), match.FLAT_ONLY)
     assert nested.wrapper is None or ufre.stats(nested.wrapper)["nest"] <= 1
+
+
+def test_long_lists_take_linear_time():
+    page = lambda n: tree.page_tree(f"<h1>{n}</h1><table>" + "".join(f"<tr><td>a{i}</td><td>{n}</td></tr>" for i in range(n)) + "</table>")
+    out = match.generalize(page(4000), page(6000))
+    assert ufre.to_text(out.wrapper) == "h1 # /h1 table (tr td # /td td # /td /tr)+ /table" and not out.budget_exceeded
+    assert out.counters["visited"] < 300_000
+    got = parse.extract(out.wrapper, page(100_000))
+    assert len(got["list_1"]) == 100_000 and got["list_1"][-1] == {"B": "a99999", "C": "100000"}
+
+
+def test_deep_pages():
+    a, b = ("<div>" * 5000 + x + "</div>" * 5000 for x in "xy")
+    a, b = tree.page_tree(a), tree.page_tree(b)
+    out = match.generalize(a, b)
+    assert parse.extract(out.wrapper, b) == {"A": "y"} and parse.accepts(a, a) and not parse.accepts(a, b)
+    assert ufre.from_json(ufre.to_json(out.wrapper)) == out.wrapper and ufre.stats(out.wrapper)["pcd"] == 1
+
+
+def test_parser_tries_every_choice_once():
+    # A reading that gives back at every place would look at some 2 ** 40 ways.
+    w = ufre.from_text("div (i # /i)+ (i # /i)+ (i # /i)+ (i # /i)? b # /b /div")
+    page = "<div>" + "<i>x</i>" * 40 + "%s</div>"
+    assert parse.accepts(w, tree.page_tree(page % "<b>y</b>")) and not parse.accepts(w, tree.page_tree(page % "<u>y</u>"))
+    got = parse.extract(ufre.from_text("ul (li # /li (b # /b)?)+ li # /li /ul"), tree.page_tree("<ul><li>1</li><b>2</b><li>3</li><li>4</li></ul>"))
+    assert got == {"list_1": [{"A": "1", "B": "2"}, {"A": "3", "B": None}], "C": "4"}
