@@ -1,7 +1,8 @@
 """Shared plumbing of the corpus operators: table access, durable intermediates, Arrow maps.
 
 Durable intermediates are Parquet tables in the folder that ``spark.checkpoint.dir`` names, which the
-driver and every executor can reach; a lost executor therefore never costs more than its own tasks.
+driver and every executor can reach; a lost executor therefore never costs more than its own tasks. An operator
+deletes its tables but those that its result reads; these go when the application ends.
 """
 
 from __future__ import annotations
@@ -22,12 +23,15 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder for intermediates: what ``spark.checkpoint.dir`` says; where it is unset (tests), a new one."""
+    """The folder for intermediates: what ``spark.checkpoint.dir`` says; where it is unset, and driver and executors
+    are one process, a new local one."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
     held = spark.sparkContext.getCheckpointDir()
     if held is None:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors reach")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="pagewrap-"))
         held = spark.sparkContext.getCheckpointDir()
     return held.rstrip("/")
@@ -38,6 +42,13 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.root, self._n = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}", 0
+        self.files().deleteOnExit(self._hadoop(self.root))
+
+    def _hadoop(self, path: str):
+        return self.spark._jvm.org.apache.hadoop.fs.Path(path)
+
+    def files(self):
+        return self._hadoop(self.root).getFileSystem(self.spark._jsc.hadoopConfiguration())
 
     def path(self, name: str = "") -> str:
         self._n += 1
@@ -59,8 +70,15 @@ class Scratch:
 
     def drop(self, df: DataFrame) -> None:
         """Deletes a table that ``save`` wrote."""
-        path = self.spark._jvm.org.apache.hadoop.fs.Path(df._scratch_path)
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+        self.files().delete(self._hadoop(df._scratch_path), True)
+
+    def keep_only(self, *tables: DataFrame) -> None:
+        """Deletes all tables of this run but these."""
+        kept = {t._scratch_path.rsplit("/", 1)[1] for t in tables}
+        root = self._hadoop(self.root)
+        for status in self.files().listStatus(root) if self.files().exists(root) else ():
+            if status.getPath().getName() not in kept:
+                self.files().delete(status.getPath(), True)
 
 
 def give_back() -> None:

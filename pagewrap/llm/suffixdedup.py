@@ -2,20 +2,19 @@
 
 Sharding: every window of ``size`` bytes has an anchor, the least hash of its k-grams. Equal windows have equal
 anchors, so neighbouring windows with one anchor form a piece, and only pieces of one anchor can hold equal
-windows. Anchors met once (in a piece that holds its anchor once) are done with at that point. Pieces
-that occur twice as a whole are repeated as a whole. What is left, the distinct pieces of anchors shared by
-different pieces, goes to shards by anchor, each ordered by external induced suffix sorting (``suffixsort``):
-neighbours that share ``size`` bytes are repeated. The anchors' hash only deals out work; equality is decided by
-the suffix order, or for whole pieces and windows by 128 bits of hash (anchor and content; two halves).
+windows. Anchors met once (in a piece that holds its anchor once) are done with at that point. All other pieces go
+to shards by anchor, a piece that occurs more than once as two copies, since further ones cannot matter (copies are
+told by length and 128 bits of hash). Each shard is ordered by external induced suffix sorting (``suffixsort``), and
+neighbours in that order that share ``size`` bytes are repeated; the hashes only deal out work.
 
 An anchor with very many distinct pieces (a passage in a third of all documents, each time in other surroundings)
-would make one shard without bound. Its pieces are cut into single windows, which repeat if they occur twice as a
-whole: a count, folded before it is shuffled, in place of a sort.
+would make one shard without bound. Its pieces are cut into single windows, which are pieces of their own, dealt out
+by their whole content: windows met once are done with, of others two copies are sorted.
 
 Counts are folded before they are shuffled, so a passage that a third of all documents copy is one row per task.
 Null texts count as empty; texts under ``size`` bytes lose nothing; repeated rows are copies of each other. Text
 is cut at bytes: a cut through a character drops the rest of that character from the cleaned text (the digest
-query keeps the exact bytes). Other columns are passed through.
+query keeps the exact bytes). Other columns are passed through. An empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -29,11 +28,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, give_back, load, utf8_rows
-from .suffixsort import repeated_starts
+from .suffixsort import Shard
 
 #: Bytes of the k-grams, window starts hashed at a time, bytes of text that a shard should hold, and distinct pieces
-#: of one anchor that a shard takes; anchors with more are cut into windows.
-GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 3 << 20, 20_000
+#: of one anchor that a shard takes; anchors with more are cut into windows. Queues of a shard spill at ``suffixsort.MEMORY``.
+GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 4 << 20, 20_000
 _RNG = np.random.default_rng(20)
 _BYTE = _RNG.integers(0, 1 << 63, 256, dtype=np.int64).view(np.uint64)
 _ODD = _RNG.integers(0, 1 << 63, 8, dtype=np.int64).view(np.uint64) | np.uint64(1)
@@ -97,25 +96,36 @@ def pieces_of(text: bytes, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return np.concatenate(anchors), s, np.diff(np.append(s, total)), np.concatenate(twice)
 
 
+_ROW = ("rid", "sid")
+_PIECE = ("v", "h", "g", "n")
+
+
+def _digests(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits for each part."""
+    both = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, parts)), np.int64).reshape(-1, 2)
+    return both[:, 0].copy(), both[:, 1].copy()
+
+
 def piece_table(keyed: DataFrame, size: int) -> DataFrame:
-    """All pieces of (rid, text) rows: anchor, content hash, number of windows, row and start, self-repeat possible."""
+    """All pieces of (rid, sid, text) rows: anchor, content (128 bits), number of windows, row and start, self-repeat possible."""
+    names = [*_PIECE, *_ROW, "a", "t"]
 
     def run(batches):
         for batch in batches:
-            out: list[list[np.ndarray]] = [[], [], [], [], [], []]
-            for rid, text in zip(batch.column("rid").to_numpy(), utf8_rows(batch.column("text")), strict=True):
+            out: list[list[np.ndarray]] = [[] for _ in names]
+            for rid, sid, text in zip(batch.column("rid").to_numpy(), batch.column("sid").to_numpy(), utf8_rows(batch.column("text")), strict=True):
                 if len(text) < size:
                     continue
                 v, s, n, t = pieces_of(text, size)
-                h = np.fromiter((xxhash.xxh3_64_intdigest(text[a:b]) for a, b in zip(s.tolist(), (s + n + size - 1).tolist(), strict=True)), np.uint64, len(s))
-                for column, values in zip(out, (v.view(np.int64), h.view(np.int64), n, np.full(len(s), rid), s, t), strict=True):
+                h, g = _digests([text[a:b] for a, b in zip(s.tolist(), (s + n + size - 1).tolist(), strict=True)])
+                for column, values in zip(out, (v.view(np.int64), h, g, n, np.full(len(s), rid), np.full(len(s), sid), s, t), strict=True):
                     column.append(values)
             if out[0]:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["v", "h", "n", "rid", "a", "t"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=names)
             out = None
         give_back()
 
-    return keyed.select("rid", "text").mapInArrow(run, "v bigint, h bigint, n bigint, rid bigint, a bigint, t boolean")
+    return keyed.select("rid", "sid", "text").mapInArrow(run, ", ".join(f"{c} bigint" for c in names[:-1]) + ", t boolean")
 
 
 def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
@@ -130,60 +140,64 @@ _RANGES_PA = pa.list_(pa.struct([("x", pa.int64()), ("y", pa.int64())]))
 def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
     """Suffix-sorts every shard; returns the repeated window starts of its pieces as ranges."""
 
-    def solve(rows):
-        for (v, h, n), flags in zip([r[:3] for r in rows], repeated_starts([r[3] for r in rows], size), strict=True):
-            if flags.any():
-                yield v, h, n, [{"x": x, "y": y} for x, y in _runs(flags)]
-
-    def batch_of(found):
-        columns = list(zip(*found, strict=True))
-        return pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in columns[:3]), pa.array(columns[3], _RANGES_PA)], names=["v", "h", "n", "ranges"])
+    def solve(shard: Shard, names: list[tuple]):
+        out = [[], [], [], [], []]
+        flags = shard.repeated_starts(size)
+        for name, copies in names:
+            own = next(flags)
+            for _ in range(copies - 1):
+                next(flags)
+            if own.any():
+                for column, value in zip(out, (*name, [{"x": x, "y": y} for x, y in _runs(own)]), strict=True):
+                    column.append(value)
+        if out[0]:
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], _RANGES_PA)], names=[*_PIECE, "ranges"])
 
     def run(batches):
-        held, shard, weight, before = [], None, 0, None
+        shard, names, before = Shard(), [], None
         for batch in batches:
-            for s, v, h, n, raw in zip(*(batch.column(c).to_pylist() for c in ("shard", "v", "h", "n", "raw")), strict=True):
+            for v, h, g, n, copies, raw in zip(*(batch.column(c).to_pylist() for c in (*_PIECE, "copies", "raw")), strict=True):
                 # Shards that turn out small are sorted together, and a large one is cut between anchors.
-                if held and v != before and weight >= SHARD_BYTES:
-                    if found := list(solve(held)):
-                        yield batch_of(found)
-                    held, weight = [], 0
-                held.append((v, h, n, raw))
-                weight += len(raw)
+                if v != before and shard.symbols >= SHARD_BYTES:
+                    yield from solve(shard, names)
+                    shard, names = Shard(), []
+                for _ in range(copies):
+                    shard.add(raw)
+                names.append(((v, h, g, n), copies))
                 before = v
-        if held and (found := list(solve(held))):
-            yield batch_of(found)
-        held = found = None
+        if names:
+            yield from solve(shard, names)
+        shard = names = None
         give_back()
 
-    return dealt.mapInArrow(run, f"v bigint, h bigint, n bigint, ranges {_RANGES}")
+    return dealt.mapInArrow(run, f"v bigint, h bigint, g bigint, n bigint, ranges {_RANGES}")
 
 
-def _counted_windows(keyed: DataFrame, hot: DataFrame, size: int, scratch: Scratch) -> DataFrame:
-    """Repeated windows of the distinct pieces of hot anchors, as ranges."""
-    wanted = hot.groupBy("rid").agg(F.collect_list(F.struct("v", "h", "n", "a")).alias("p"))
+def _windows_of(keyed: DataFrame, hot: DataFrame, size: int) -> DataFrame:
+    """Every window of the pieces of hot anchors: its content (x, y), the piece, its place in it and the piece's copies."""
+    wanted = hot.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a", "c")).alias("p"))
+    names = ["x", "y", *_PIECE, "c", "o", *_ROW, "a"]
 
     def run(batches):
         for batch in batches:
-            for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
-                for x in p:
-                    a, n = x["a"], x["n"]
-                    both = np.frombuffer(b"".join(xxhash.xxh3_128_digest(text[a + k : a + k + size]) for k in range(n)), np.int64).reshape(-1, 2)
-                    yield pa.RecordBatch.from_arrays([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), *(pa.array(np.full(n, x[c])) for c in "vhn"), pa.array(np.arange(n))], names=["x", "y", "v", "h", "n", "o"])
+            for rid, sid, text, p in zip(batch.column("rid").to_pylist(), batch.column("sid").to_pylist(), utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
+                for piece in p:
+                    a, n = piece["a"], piece["n"]
+                    x, y = _digests([text[a + k : a + k + size] for k in range(n)])
+                    same = [np.full(n, piece[c]) for c in (*_PIECE, "c")]
+                    yield pa.RecordBatch.from_arrays([pa.array(z) for z in (x, y, *same, np.arange(n), np.full(n, rid), np.full(n, sid), a + np.arange(n))], names=names)
 
-    windows = scratch.save(keyed.select("rid", "text").join(wanted, "rid").mapInArrow(run, "x bigint, y bigint, v bigint, h bigint, n bigint, o bigint"), "cut")
-    twice = scratch.save(windows.groupBy("x", "y").agg(F.count("*").alias("c")).filter("c > 1").select("x", "y"), "twice")
-    hits = windows.join(twice, ["x", "y"], "left_semi")
-    return hits.groupBy("v", "h", "n").agg(F.collect_list(F.struct(F.col("o").alias("x"), F.col("o").alias("y"))).alias("ranges"))
+    return keyed.select(*_ROW, "text").join(wanted, list(_ROW)).mapInArrow(run, ", ".join(f"{c} bigint" for c in names))
 
 
 def with_row_ids(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Adds ``__rid``, a hash of key and text; rows that share it are equal."""
-    return documents.withColumn("__rid", F.xxhash64(F.col(key), F.coalesce(F.col(text), F.lit(""))))
+    """Adds ``__rid`` and ``__sid``, 128 bits of hash of key and text: rows that share both are equal."""
+    body = F.coalesce(F.col(text), F.lit(""))
+    return documents.withColumn("__rid", F.xxhash64(F.col(key), body)).withColumn("__sid", F.xxhash64(F.lit("second"), body, F.col(key)))
 
 
 def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
-    """For (rid, text) rows: per rid with repeats, the window starts that repeat, as ranges (a, x, y) from a + x to a + y."""
+    """For (rid, sid, text) rows: per row with repeats, the window starts that repeat, as ranges (a, x, y) from a + x to a + y."""
     spark = keyed.sparkSession
     scratch = Scratch(spark, "suffix")
     every = scratch.save(piece_table(keyed, size), "pieces")
@@ -191,38 +205,42 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     shared = scratch.save(every.groupBy("v").agg(F.count("*").alias("c"), F.max("t").alias("t")).filter((F.col("c") > 1) | F.col("t")).select("v"), "anchors")
     rows = scratch.save(every.join(shared, "v", "left_semi"), "shared")
     scratch.drop(every)
+    scratch.drop(shared)
     scratch.release()
-    distinct = scratch.save(rows.groupBy("v", "h", "n").agg(F.count("*").alias("c"), F.min(F.struct("rid", "a", "t")).alias("r")).select("v", "h", "n", "c", "r.rid", "r.a", "r.t"), "distinct")
-    # An anchor needs sorting if a piece of it was met once, and may repeat within itself or in another piece.
-    open_ = scratch.save(distinct.groupBy("v").agg(F.count("*").alias("d"), F.min("c").alias("least"), F.max("t").alias("t")).filter((F.col("least") == 1) & ((F.col("d") > 1) | F.col("t"))).select("v", "d"), "open")
-    every_chosen = scratch.save(distinct.join(open_, "v"), "chosen")
-    chosen, hot = every_chosen.filter(F.col("d") <= HOT_PIECES), every_chosen.filter(F.col("d") > HOT_PIECES)
-    weight = chosen.agg(F.sum(F.col("n") + size - 1)).first()[0] or 0
+    chosen = scratch.save(rows.groupBy(*_PIECE).agg(F.count("*").alias("c"), F.min(F.struct(*_ROW, "a")).alias("r")).select(*_PIECE, "c", "r.*"), "distinct")
+    hot = scratch.save(chosen.groupBy("v").agg(F.count("*").alias("d")).filter(F.col("d") > HOT_PIECES).select("v"), "hot")
+    windows = None
+    if not hot.isEmpty():
+        windows = scratch.save(_windows_of(keyed, chosen.join(F.broadcast(hot), "v", "left_semi"), size), "windows")
+        cut = windows.groupBy("x", "y").agg(F.sum("c").alias("c"), F.min(F.struct(*_ROW, "a")).alias("r")).filter("c > 1")
+        cut = cut.select(F.col("x").alias("v"), F.col("x").alias("h"), F.col("y").alias("g"), F.lit(1).cast("bigint").alias("n"), "c", "r.*")
+        chosen = scratch.save(chosen.join(F.broadcast(hot), "v", "left_anti").unionByName(cut), "chosen")
+    weight = chosen.agg(F.sum((F.col("n") + size) * F.least("c", F.lit(2)))).first()[0] or 0
     shards = max(1, -(-weight // SHARD_BYTES))
-    wanted = chosen.groupBy("rid").agg(F.collect_list(F.struct("v", "h", "n", "a")).alias("p"))
-    cut = keyed.select("rid", "text").join(wanted, "rid")
+    wanted = chosen.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a", F.least("c", F.lit(2)).alias("copies"))).alias("p"))
 
     def slices(batches):
         for batch in batches:
-            out = [], [], [], []
+            out = [], [], [], [], [], []
             for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
                 for x in p:
-                    for column, value in zip(out, (x["v"], x["h"], x["n"], text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
+                    for column, value in zip(out, (*(x[c] for c in (*_PIECE, "copies")), text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
                         column.append(value)
-            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:3]), pa.array(out[3], pa.binary())], names=["v", "h", "n", "raw"])
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:5]), pa.array(out[5], pa.binary())], names=[*_PIECE, "copies", "raw"])
 
-    pieces = cut.mapInArrow(slices, "v bigint, h bigint, n bigint, raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
+    # Rows of equal key and text are one row here.
+    texts = keyed.select(*_ROW, "text").join(wanted, list(_ROW)).dropDuplicates(list(_ROW))
+    pieces = texts.mapInArrow(slices, ", ".join(f"{c} bigint" for c in (*_PIECE, "copies")) + ", raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
     dealt = pieces.repartition(min(shards, 100_000), "shard").sortWithinPartitions("shard", "v")
     found = scratch.save(_sort_shards(dealt, size), "found")
-    if not hot.isEmpty():
-        found = found.unionByName(scratch.save(_counted_windows(keyed, hot, size, scratch), "windows"))
     scratch.release()
-    whole = distinct.filter("c > 1").select("v", "h", "n", F.array(F.struct(F.lit(0).cast("long").alias("x"), (F.col("n") - 1).alias("y"))).alias("ranges"))
-    single = found.join(distinct.filter("c = 1").select("v", "h", "n"), ["v", "h", "n"], "left_semi").select("v", "h", "n", "ranges")
-    hits = rows.join(whole.unionByName(single), ["v", "h", "n"])
-    spans = scratch.save(hits.groupBy("rid").agg(F.collect_set(F.struct("a", "ranges")).alias("hits")), "spans")
-    for table in (rows, distinct, shared, open_, every_chosen):
-        scratch.drop(table)
+    if windows is not None:
+        seen = found.filter("n = 1 AND v = h").select(F.col("h").alias("x"), F.col("g").alias("y"))
+        of_windows = windows.join(seen, ["x", "y"], "left_semi").groupBy(*_PIECE).agg(F.collect_list(F.struct(F.col("o").alias("x"), F.col("o").alias("y"))).alias("ranges"))
+        found = scratch.save(found.unionByName(of_windows), "all")
+    hits = rows.join(found, list(_PIECE))
+    spans = scratch.save(hits.groupBy(*_ROW).agg(F.collect_set(F.struct("a", "ranges")).alias("hits")), "spans")
+    scratch.keep_only(spans)
     scratch.release()
     return spans
 
@@ -248,8 +266,8 @@ def _kept(text: bytes, runs: list[tuple[int, int]]) -> bytes:
 
 def _spread(documents: DataFrame, size: int, key: str, text: str) -> DataFrame:
     keyed = with_row_ids(documents, key, text)
-    spans = repeated_spans(keyed.select(F.col("__rid").alias("rid"), F.col(text).alias("text")), size)
-    return keyed.join(spans.select(F.col("rid").alias("__rid"), F.col("hits").alias("__hits")), "__rid", "left")
+    spans = repeated_spans(keyed.select(F.col("__rid").alias("rid"), F.col("__sid").alias("sid"), F.col(text).alias("text")), size)
+    return keyed.join(spans.select(F.col("rid").alias("__rid"), F.col("sid").alias("__sid"), F.col("hits").alias("__hits")), ["__rid", "__sid"], "left")
 
 
 def remove_repeats(documents: DataFrame, size: int = 200, key: str = "doc_id", text: str = "text", n_chars: str | None = "n_chars") -> DataFrame:

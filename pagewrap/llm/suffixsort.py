@@ -1,15 +1,20 @@
 """External induced sorting of suffixes with common-prefix values.
 
 A shard is a sequence of pieces; symbols are byte + 2, each piece ends with 1 and the shard with 0. Suffixes are
-classed as falling (L) or rising (S); the rising ones right after a falling one are the seeds. Seeds are ordered
-by recursion on the string of their substrings' names, and the order of all others is induced: a scan over the
-symbols in ascending order hands every falling suffix to the queue of its first symbol, a scan in descending
-order does the same for the rising ones. Queues hold tuples (position, length of the prefix shared with the tuple
-before) in arrival order, which is the sorted order; beyond a memory bound they spill to task-private unlinked
-files. Shared prefixes of induced neighbours are one more than the least value between their sources, which range
-minima over each batch give. Values are capped at ``CAP``: nothing here asks for longer ones.
-
-Work is done in batches, one per symbol and generation, with numpy.
+classed as falling (L) or rising (S); the rising ones right after a falling one are the seeds. One induction takes
+seeds in some order and yields all suffixes: a scan in ascending order hands every falling suffix to a priority
+queue under its first symbol, a scan in descending order does the same for the rising ones. It runs twice at each
+level: with seeds ordered by their first symbol alone it sorts the seeds' substrings, whose ranks are their names;
+the string of names is sorted by the same means, level upon level, until all names differ or the string fits in
+memory, where doubling ends the recursion; and with the seeds in the order that this gave, it sorts all suffixes.
+
+Queues hold tuples (symbol, position, prefix shared with the tuple before it). They keep ``memory`` bytes; beyond
+that, sorted runs go to an unlinked file of the task, and come back merged, block by block. All arrays that are as
+long as the text are mapped from unlinked files once they exceed the same bound. Prefixes shared by induced
+neighbours are one more than the least value between their sources, which range minima over each batch give;
+nothing is cut off at a length.
+
+A batch takes as many tuples as can be final: those before the first place that one of them hands a tuple to.
 """
 
 from __future__ import annotations
@@ -18,10 +23,12 @@ import tempfile
 
 import numpy as np
 
-#: Shared prefixes count up to this; seeds are ordered by at least that many symbols.
-CAP = 250
-#: Bytes of queued tuples that stay in memory; arrays over this size live in files.
-MEMORY = 64 << 20
+#: Bytes that a queue keeps in memory; arrays over this size live in files.
+MEMORY = 1 << 20
+#: Tuples in a block that is read back, and in a batch at most.
+BLOCK, BATCH = 4096, 1 << 15
+#: Positions handled at a time by passes over the whole text.
+STRIDE = 1 << 18
 
 
 class Workspace:
@@ -36,48 +43,167 @@ class Workspace:
         return np.memmap(tempfile.TemporaryFile(), dtype=dtype, mode="w+", shape=(n,))
 
 
-class BucketQueue:
-    """Tuples (position, shared prefix) queued by symbol, in arrival order; the largest queues go to disk."""
+class _Run:
+    """A sorted run of tuples in a file, read block by block."""
 
-    def __init__(self, symbols: int, memory: int = MEMORY):
-        self.parts: list[list[tuple[np.ndarray, np.ndarray]]] = [[] for _ in range(symbols)]
-        self.gone: list[list[tuple[int, int]]] = [[] for _ in range(symbols)]
-        self.size = np.zeros(symbols, np.int64)
-        self.memory, self.held, self.file = memory, 0, None
+    def __init__(self, file, offset: int, n: int):
+        self.file, self.offset, self.n, self.read = file, offset, n, 0
+        self.k = self.p = self.l = np.empty(0, np.int32)
+        self.size = BLOCK
 
-    def push(self, symbol: int, at: np.ndarray, lcp: np.ndarray) -> None:
-        self.parts[symbol].append((at, lcp))
-        self.size[symbol] += len(at)
-        self.held += len(at) * 9
+    def load(self) -> None:
+        """Makes sure that the block holds something, if anything is left."""
+        if not len(self.k) and self.read < self.n:
+            self._more()
+
+    def _more(self) -> None:
+        a, b = self.read, min(self.read + self.size, self.n)
+        found = []
+        for column in range(3):
+            self.file.seek(self.offset + 4 * (column * self.n + a))
+            found.append(np.frombuffer(self.file.read(4 * (b - a)), np.int32))
+        self.k, self.p, self.l = (np.concatenate(x) if len(x[0]) else x[1] for x in zip((self.k, self.p, self.l), found, strict=True))
+        self.read = b
+
+    def more(self) -> None:
+        """Reads a further block behind the one at hand: the key at the head goes on."""
+        self.size = min(self.size * 2, BATCH)
+        self._more()
+
+    @property
+    def ends(self) -> bool:
+        return self.read >= self.n
+
+    def advance(self, n: int) -> None:
+        self.k, self.p, self.l = self.k[n:], self.p[n:], self.l[n:]
+
+
+class _Fresh(_Run):
+    """What is still in memory."""
+
+    def __init__(self):
+        super().__init__(None, 0, 0)
+
+
+class TupleQueue:
+    """Priority queue of (key, position, shared prefix): least key first, equal keys in order of arrival; on disk beyond ``memory``."""
+
+    def __init__(self, memory: int = MEMORY):
+        self.memory, self.file, self.end, self.size, self.spilled = memory, None, 0, 0, 0
+        self.runs: list[_Run] = []
+        self.fresh, self.waiting, self.held = _Fresh(), [], 0
+
+    def push(self, k: np.ndarray, p: np.ndarray, l: np.ndarray) -> None:
+        self.waiting.append((k.astype(np.int32), p.astype(np.int32), l.astype(np.int32)))
+        self.size += len(k)
+        self.held += 12 * len(k)
         if self.held > self.memory:
+            self._settle()
             self._spill()
 
+    def _settle(self) -> None:
+        """Sorts what has arrived into what is in memory."""
+        if self.waiting:
+            f = self.fresh
+            k, p, l = (np.concatenate(x) for x in zip((f.k, f.p, f.l), *self.waiting, strict=True))
+            order = np.argsort(k, kind="stable")
+            f.k, f.p, f.l = k[order], p[order], l[order]
+            self.waiting = []
+
     def _spill(self) -> None:
         if self.file is None:
             self.file = tempfile.TemporaryFile()
-        self.file.seek(0, 2)
-        for symbol in np.argsort(-self.size)[: max(1, len(self.size) // 8)].tolist():
-            for at, lcp in self.parts[symbol]:
-                self.gone[symbol].append((self.file.tell(), len(at)))
-                self.file.write(np.ascontiguousarray(at, np.int64).tobytes())
-                self.file.write(np.ascontiguousarray(lcp, np.uint8).tobytes())
-                self.held -= len(at) * 9
-            self.parts[symbol] = []
-            self.size[symbol] = 0
-
-    def pop(self, symbol: int) -> tuple[np.ndarray, np.ndarray]:
-        """All tuples of a symbol; its queue is empty then."""
-        found = []
-        for offset, n in self.gone[symbol]:
-            self.file.seek(offset)
-            at = np.frombuffer(self.file.read(8 * n), np.int64)
-            found.append((at, np.frombuffer(self.file.read(n), np.uint8)))
-        found += self.parts[symbol]
-        self.held -= sum(len(at) for at, _ in self.parts[symbol]) * 9
-        self.parts[symbol], self.gone[symbol], self.size[symbol] = [], [], 0
-        if not found:
-            return np.empty(0, np.int64), np.empty(0, np.uint8)
-        return np.concatenate([x for x, _ in found]), np.concatenate([x for _, x in found])
+        f = self.fresh
+        self.file.seek(self.end)
+        for x in (f.k, f.p, f.l):
+            self.file.write(np.ascontiguousarray(x).tobytes())
+        self.runs.append(_Run(self.file, self.end, len(f.k)))
+        self.end += 12 * len(f.k)
+        self.spilled += len(f.k)
+        self.fresh, self.held = _Fresh(), 0
+
+    def peek(self, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The first tuples, at most so many, at least one if there is any; ``advance`` takes them off."""
+        self._settle()
+        self.runs = [r for r in self.runs if len(r.k) or not r.ends]
+        sources = [*self.runs, self.fresh]
+        for r in sources:
+            r.load()
+        sources = [r for r in sources if len(r.k)]
+        self.source = None
+        if not sources:
+            none = np.empty(0, np.int32)
+            return none, none, none
+        first = min(int(r.k[0]) for r in sources)
+        if any(r.k[-1] == first and not r.ends for r in sources):
+            return self._one_key(sources, first, most)
+        k, p, l, own, size = [], [], [], [], []
+        for i, r in enumerate(sources):
+            n = min(len(r.k), most)
+            k.append(r.k[:n])
+            p.append(r.p[:n])
+            l.append(r.l[:n])
+            own.append(np.full(n, i))
+            size.append(n)
+        key = np.concatenate(k)
+        order = np.argsort(key, kind="stable")
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        last = np.cumsum(size) - 1
+        count = min(most, len(key))
+        for i, r in enumerate(sources):  # what follows the last tuple seen of a source is not known
+            if size[i] < len(r.k) or not r.ends:
+                count = min(count, int(place[last[i]]) + 1)
+        order = order[:count]
+        self.sources, self.source = sources, np.concatenate(own)[order]
+        return key[order], np.concatenate(p)[order], np.concatenate(l)[order]
+
+    def _one_key(self, sources: list[_Run], first: int, most: int):
+        """The key at the head reaches beyond a block: it alone, source by source."""
+        p, l, own, left = [], [], [], most
+        for i, r in enumerate(sources):
+            if r.k[0] != first:
+                continue
+            while r.k[-1] == first and not r.ends and len(r.k) < left:
+                r.more()
+            n = int(np.searchsorted(r.k, first, "right"))
+            n, whole = min(n, left), n < len(r.k) or r.ends
+            p.append(r.p[:n])
+            l.append(r.l[:n])
+            own.append(np.full(n, i))
+            left -= n
+            if not left or not whole:
+                break
+        self.sources, self.source = sources, np.concatenate(own)
+        return np.full(len(self.source), first, np.int32), np.concatenate(p), np.concatenate(l)
+
+    def advance(self, n: int) -> None:
+        """Takes off the first n tuples of what ``peek`` returned last."""
+        if n:
+            for i, c in enumerate(np.bincount(self.source[:n], minlength=len(self.sources)).tolist()):
+                if c:
+                    self.sources[i].advance(c)
+                    if self.sources[i] is self.fresh:
+                        self.held -= 12 * c
+            self.size -= n
+
+
+class _Listed:
+    """Tuples in two arrays, already in order of their keys, read as a queue is."""
+
+    def __init__(self, text: np.ndarray, p: np.ndarray, l: np.ndarray, key):
+        self.text, self.p, self.l, self.key, self.at = text, p, l, key, 0
+
+    @property
+    def size(self) -> int:
+        return len(self.p) - self.at
+
+    def peek(self, most: int):
+        p = np.asarray(self.p[self.at : self.at + most])
+        return self.key(self.text[p].astype(np.int32)), p, np.asarray(self.l[self.at : self.at + most])
+
+    def advance(self, n: int) -> None:
+        self.at += n
 
 
 class RangeMinimum:
@@ -94,211 +220,303 @@ class RangeMinimum:
     def __call__(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Of values[a..b], ends included."""
         level = np.frexp((b - a + 1).astype(np.float64))[1] - 1
-        out = np.empty(len(a), np.uint8)
-        for k in np.unique(level).tolist():
+        out = np.empty(len(a), np.int32)
+        for k in np.flatnonzero(np.bincount(level)).tolist():
             m = level == k
             out[m] = np.minimum(self.rows[k][a[m]], self.rows[k][b[m] - (1 << k) + 1])
         return out
 
 
-class Induction:
-    """One direction of induction: keeps, per target symbol, the least shared prefix since its last source."""
-
-    def __init__(self, text: np.ndarray, rising: np.ndarray, want_rising: bool, symbols: int, queue: BucketQueue):
-        self.text, self.rising, self.want, self.queue = text, rising, want_rising, queue
-        self.carry = np.zeros(symbols, np.uint8)
-
-    def feed(self, at: np.ndarray, lcp: np.ndarray) -> None:
-        """Sources in scan order; ``lcp[i]`` is shared with the source before, of this batch or the last."""
-        if not len(at):
-            return
-        before = at - 1
-        ok = (at > 0) & (self.rising[np.maximum(before, 0)] == self.want)
+class Text:
+    """A string that ends with its least symbol, which occurs once; with the class of every suffix and the run it begins with."""
+
+    def __init__(self, symbols: np.ndarray, alphabet: int, space: Workspace):
+        self.symbols, self.alphabet, self.space = symbols, alphabet, space
+        n = len(symbols)
+        self.rising, self.run = space.array(n, bool), space.array(n, np.int32)
+        next_symbol, next_up, next_run = -1, True, 0
+        for b in range(n, 0, -STRIDE):
+            a = max(0, b - STRIDE)
+            t = np.append(symbols[a:b].astype(np.int64), next_symbol)
+            m = b - a
+            ends = np.where(t[1:] != t[:-1], np.arange(m), m)
+            ends = np.minimum.accumulate(ends[::-1])[::-1]
+            inside = ends < m
+            self.run[a:b] = np.where(inside, ends - np.arange(m) + 1, m - np.arange(m) + next_run)
+            at = np.minimum(ends, m - 1)
+            self.rising[a:b] = np.where(inside, t[at] < t[at + 1], next_up)
+            if b == n:
+                self.rising[n - 1] = True
+            next_symbol, next_up, next_run = int(t[0]), bool(self.rising[a]), int(self.run[a])
+        count = sum(len(x) for x in self._seeds())
+        self.seeds = space.array(max(count, 1), np.int32)
+        at = 0
+        for x in self._seeds():
+            self.seeds[at : at + len(x)] = x
+            at += len(x)
+        if not count:
+            self.seeds[0] = n - 1
+
+    def _seeds(self):
+        for a in range(1, len(self.symbols), STRIDE):
+            b = min(a + STRIDE, len(self.symbols))
+            yield a + np.flatnonzero(self.rising[a:b] & ~self.rising[a - 1 : b - 1])
+
+    def is_seed(self, p: np.ndarray) -> np.ndarray:
+        return (p > 0) & ~self.rising[np.maximum(p - 1, 0)] & self.rising[p]
+
+    # -- induction -----------------------------------------------------------------------------------------------------
+
+    def _scan(self, queue: TupleQueue, second, key, want_rising: bool, border):
+        """Sources in order, batch by batch, as (positions, shared prefixes); what they induce goes to the queue.
+
+        ``second`` has sources of its own that come after all queued ones of their symbol. key: symbols as keys of the
+        scan's direction. border: the prefix shared by the last queued and the first other source of a symbol.
+        """
+        carry = np.zeros(self.alphabet, np.int32)
+        before, most = None, BATCH
+        while queue.size or second.size:
+            k, p, l = queue.peek(most)
+            k2, p2, l2 = second.peek(most)
+            mark = np.concatenate((2 * k.astype(np.int64), 2 * k2.astype(np.int64) + 1))
+            end = min([int(x[-1]) * 2 + i for i, (q, x) in enumerate(((queue, k), (second, k2))) if q.size > len(x)], default=None)
+            order = np.argsort(mark, kind="stable")
+            if end is not None:
+                order = order[: np.searchsorted(mark[order], end, "right")]
+            mark, at, shared = mark[order], np.concatenate((p, p2))[order], np.concatenate((l, l2))[order]
+            # Nothing is final behind the first place that one of these hands a tuple to.
+            lead = np.maximum(at - 1, 0)
+            ok = (at > 0) & (self.rising[lead] == want_rising)
+            to = key(self.symbols[lead].astype(np.int32))
+            n = len(mark)
+            if ok.any():
+                n = int(np.searchsorted(mark, 2 * int(to[ok].min()), "right"))
+            mark, at, shared = mark[:n], at[:n], shared[:n].copy()
+            fresh = np.concatenate(([before is None or before[0] >> 1 != mark[0] >> 1], mark[1:] >> 1 != mark[:-1] >> 1))
+            turn = np.flatnonzero(np.concatenate(([before is not None and before[0] != mark[0]], mark[1:] != mark[:-1])) & ~fresh)
+            shared[fresh] = 0
+            if len(turn):
+                last = np.where(turn > 0, at[np.maximum(turn - 1, 0)], before[1] if before else 0)
+                shared[turn] = border(last, at[turn])
+            second_n = int((mark & 1).sum())
+            queue.advance(n - second_n)
+            second.advance(second_n)
+            before = int(mark[-1]), int(at[-1])
+            self._induce(queue, at, shared, ok[:n], to[:n], carry)
+            most = min(BATCH, max(512, 2 * n))
+            yield at, shared
+
+    @staticmethod
+    def _induce(queue: TupleQueue, at: np.ndarray, shared: np.ndarray, ok: np.ndarray, to: np.ndarray, carry: np.ndarray) -> None:
+        """Hands on the suffixes that begin one place earlier."""
         src = np.flatnonzero(ok)
+        low = shared.min()
         if not len(src):
-            np.minimum(self.carry, lcp.min(), out=self.carry)
+            np.minimum(carry, low, out=carry)
             return
-        low = RangeMinimum(lcp)
-        target = self.text[before[src]]
+        minima = RangeMinimum(shared)
+        target = to[src]
         order = np.argsort(target, kind="stable")
         src, target = src[order], target[order]
         first = np.concatenate(([True], target[1:] != target[:-1]))
         start = np.where(first, 0, np.concatenate(([0], src[:-1])) + 1)
-        shared = low(start, src)
-        shared[first] = np.minimum(shared[first], self.carry[target[first]])
-        shared = np.where(shared < CAP, shared + 1, CAP).astype(np.uint8)
+        found = minima(start, src)
+        found[first] = np.minimum(found[first], carry[target[first]])
         ends = np.flatnonzero(np.concatenate((first[1:], [True])))
-        tail = src[ends] + 1
-        n = len(lcp)
-        rest = np.full(len(ends), 255, np.uint8)
+        tail, n = src[ends] + 1, len(shared)
+        rest = np.full(len(ends), np.iinfo(np.int32).max, np.int32)
         some = tail < n
         if some.any():
-            rest[some] = low(tail[some], np.full(int(some.sum()), n - 1))
-        np.minimum(self.carry, lcp.min(), out=self.carry)
-        self.carry[target[ends]] = rest
-        for a, b, t in zip(np.flatnonzero(first).tolist(), (ends + 1).tolist(), target[ends].tolist(), strict=True):
-            self.queue.push(t, before[src[a:b]], shared[a:b])
-
-
-def _name_substrings(text: np.ndarray, rising: np.ndarray, seeds: np.ndarray) -> np.ndarray:
-    """Dense ranks of the seeds' substrings (each up to and with the next seed), by symbol and class."""
-    n = len(seeds)
-    length = np.append(np.diff(seeds) + 1, 1)
-    rank, offset, open_ = np.zeros(n, np.int64), 0, np.arange(n)
-    while len(open_):
-        key = np.zeros(len(open_), np.uint64)
-        p, left = seeds[open_] + offset, length[open_] - offset
-        for i in range(6):
-            inside = left > i
-            q = np.minimum(p + i, len(text) - 1)
-            key = (key << np.uint64(10)) | np.where(inside, text[q].astype(np.uint64) * np.uint64(2) + rising[q].astype(np.uint64) + np.uint64(1), np.uint64(0))
-        order = np.lexsort((key, rank[open_]))
-        r, k = rank[open_][order], key[order]
-        new_rank = np.concatenate(([True], r[1:] != r[:-1]))
-        new = new_rank | np.concatenate(([True], k[1:] != k[:-1]))
-        # Ranks are places in the sorted order, so that refining some groups leaves the others alone.
-        begin = np.flatnonzero(new_rank)
-        within = np.flatnonzero(new) - np.repeat(begin, np.diff(np.append(begin, len(r))))[new]
-        rank[open_[order]] = np.repeat(r[new] + within, np.diff(np.append(np.flatnonzero(new), len(r))))
-        offset += 6
-        sizes = np.diff(np.append(np.flatnonzero(new), len(r)))
-        tied = np.repeat(sizes > 1, sizes)
-        again = open_[order][tied]
-        groups = np.repeat(np.arange(len(sizes)), sizes)[tied]
-        longer = np.zeros(len(sizes), bool)
-        longer[groups[length[again] > offset]] = True
-        open_ = again[longer[groups]]
-    return rank
-
-
-def order_seeds(text: np.ndarray, rising: np.ndarray, seeds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Sorts the seed suffixes by their first CAP symbols at least; returns them with the shared prefixes."""
-    n = len(seeds)
-    levels = [_name_substrings(text, rising, seeds).astype(np.int32)]
-    order, step = np.argsort(levels[0], kind="stable"), 1
+            rest[some] = minima(tail[some], np.full(int(some.sum()), n - 1))
+        np.minimum(carry, low, out=carry)
+        carry[target[ends]] = rest
+        queue.push(target, at[src] - 1, found + 1)
+
+    def induced(self, seeds, whole: bool):
+        """All suffixes but the last symbol's, in descending order, as batches (positions, prefix shared with the suffix before).
+
+        seeds: a queue of the seeds in ascending order. whole: that order is the suffixes'; otherwise it is that of
+        their first symbols, and what comes out is ordered, and shares, up to the next seed.
+        """
+        t, run = self.symbols, self.run
+        total = int(sum(np.count_nonzero(~self.rising[a : a + STRIDE]) for a in range(0, len(t), STRIDE)))
+        falling, falling_shares = self.space.array(max(total, 1), np.int32), self.space.array(max(total, 1), np.int32)
+        n = 0
+        border = (lambda x, y: np.minimum(run[x], run[y])) if whole else (lambda x, y: np.ones(len(x), np.int32))
+        for at, shared in self._scan(TupleQueue(self.space.memory), seeds, lambda s: s, False, border):
+            own = ~self.rising[at]
+            m = int(own.sum())
+            falling[n : n + m], falling_shares[n : n + m] = at[own], shared[own]
+            n += m
+        # Read backwards, each shares with the one before what that one shared with it.
+        back = _Listed(t, falling[:n][::-1], np.concatenate(([0], falling_shares[1:n][::-1])) if n * 4 <= self.space.memory else _Shifted(falling_shares, n), self._mirror)
+        yield from self._scan(TupleQueue(self.space.memory), back, self._mirror, True, lambda x, y: np.minimum(run[x], run[y]))
+
+    def _mirror(self, symbols: np.ndarray) -> np.ndarray:
+        return np.int32(self.alphabet - 1) - symbols
+
+    # -- seeds ---------------------------------------------------------------------------------------------------------
+
+    def _names(self) -> tuple[np.ndarray, int]:
+        """Ranks of the seeds' substrings, each up to and with the next seed; equal ones have equal ranks. And their number."""
+        n = len(self.seeds)
+        names = self.space.array(n, np.int32)
+        by_symbol = TupleQueue(self.space.memory)
+        for a in range(0, n, STRIDE):
+            p = self.seeds[a : a + STRIDE]
+            by_symbol.push(self.symbols[p], p, np.ones(len(p), np.int32))
+        name, before, low = 0, -1, np.iinfo(np.int32).max
+        for at, shared in self.induced(by_symbol, False):
+            hit = np.flatnonzero(self.is_seed(at))
+            if not len(hit):
+                low = min(low, int(shared.min()))
+                continue
+            least = np.minimum.reduceat(shared[: hit[-1] + 1], np.concatenate(([0], hit[:-1] + 1)))
+            least[0] = min(int(least[0]), low)
+            low = int(shared[hit[-1] + 1 :].min(initial=np.iinfo(np.int32).max))
+            own = np.searchsorted(self.seeds, at[hit])
+            size = np.asarray(self.seeds[np.minimum(own + 1, n - 1)]) - at[hit] + 1
+            same = (size == np.concatenate(([before], size[:-1]))) & (least >= size)
+            number = name + np.cumsum(~same)
+            names[own] = number
+            name, before = int(number[-1]), int(size[-1])
+        # They came in descending order; the last symbol comes before all.
+        for a in range(0, n, STRIDE):
+            names[a : a + STRIDE] = name + 1 - names[a : a + STRIDE]
+        names[n - 1] = 0
+        return names, name + 1
+
+    def ordered_seeds(self) -> tuple[np.ndarray, np.ndarray]:
+        """The seeds in the order of their suffixes, and the prefix that each shares with the one before."""
+        n = len(self.seeds)
+        if n == 1:
+            return self.seeds, np.zeros(1, np.int32)
+        names, count = self._names()
+        if count == n:
+            order, common = self.space.array(n, np.int32), None
+            for a in range(0, n, STRIDE):
+                order[names[a : a + STRIDE]] = np.arange(a, min(a + STRIDE, n))
+        elif 4 * n <= self.space.memory:
+            order, common = doubled(np.asarray(names))
+        else:
+            order, common = Text(names, count, self.space).sorted()
+        out, shared = self.space.array(n, np.int32), self.space.array(n, np.int32)
+        for a in range(0, n, STRIDE):
+            now = np.asarray(order[a : a + STRIDE])
+            out[a : a + STRIDE] = self.seeds[now]
+            last = np.concatenate((order[max(a - 1, 0) : a] if a else now[:1], now[:-1]))
+            skip = np.zeros(len(now), np.int32) if common is None else np.asarray(common[a : a + STRIDE])
+            x, y = np.asarray(self.seeds[last + skip]).copy(), np.asarray(self.seeds[now + skip]).copy()
+            base = np.asarray(self.seeds[last])
+            live = np.flatnonzero(x != y)
+            while len(live):
+                live = live[self.symbols[x[live]] == self.symbols[y[live]]]
+                step = np.minimum(self.run[x[live]], self.run[y[live]])
+                x[live] += step
+                y[live] += step
+            shared[a : a + STRIDE] = np.where(last == now, 0, x - base)
+        return out, shared
+
+    def descending(self):
+        """Batches (positions, prefix shared with the suffix before) of all suffixes but the last symbol's."""
+        seeds, shared = self.ordered_seeds()
+        yield from self.induced(_Listed(self.symbols, seeds, shared, lambda s: s), True)
+
+    def sorted(self) -> tuple[np.ndarray, np.ndarray]:
+        """All suffixes in ascending order, and the prefix that each shares with the one before."""
+        n = len(self.symbols)
+        order, shared = self.space.array(n, np.int32), self.space.array(n + 1, np.int32)
+        order[0], end = n - 1, n
+        for at, l in self.descending():
+            order[end - len(at) : end] = at[::-1]
+            shared[end - len(at) + 1 : end + 1] = l[::-1]
+            end -= len(at)
+        shared[1] = 0  # with the last symbol's
+        return order, shared[:n]
+
+
+def doubled(names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Suffixes of a string that fits in memory in ascending order, with the prefixes that they share, by doubling."""
+    n = len(names)
+    levels, step = [names], 1
     while True:
-        rank = levels[-1]
-        if step * 2 > CAP or len(order) == 0 or (np.diff(rank[order]) != 0).all():
-            break
         after = np.zeros(n, np.int64)
-        after[: n - step] = rank[step:].astype(np.int64) + 1
-        key = rank.astype(np.int64) * (n + 2) + after
+        after[: max(n - step, 0)] = levels[-1][step:].astype(np.int64) + 1
+        key = levels[-1].astype(np.int64) * (n + 2) + after
         order = np.argsort(key, kind="stable")
-        sorted_key = key[order]
-        fresh = np.empty(n, np.int32)
-        fresh[order] = np.maximum.accumulate(np.where(np.concatenate(([True], sorted_key[1:] != sorted_key[:-1])), np.arange(n), 0))
-        levels.append(fresh)
+        new = np.concatenate(([True], key[order[1:]] != key[order[:-1]]))
+        rank = np.empty(n, np.int32)
+        rank[order] = np.cumsum(new) - 1
+        if new.all():
+            break
+        levels.append(rank)
         step *= 2
-        key = sorted_key = after = None
     a, b = order[:-1].copy(), order[1:].copy()
-    base = seeds[a].copy()
     for k in reversed(range(len(levels))):
-        # Positions past the end never compare equal: the last seed's name is unique.
-        same = (a < n) & (b < n) & (levels[k][np.minimum(a, n - 1)] == levels[k][np.minimum(b, n - 1)]) & (a + (1 << k) < n) & (b + (1 << k) < n)
-        a, b = a + np.where(same, 1 << k, 0), b + np.where(same, 1 << k, 0)
-    lcp = seeds[a] - base
-    x, y = seeds[a].copy(), seeds[b].copy()
-    live = np.flatnonzero(lcp < CAP)
-    end = len(text)
-    while len(live):
-        inside = (x[live] < end) & (y[live] < end)
-        live = live[inside]
-        live = live[text[x[live]] == text[y[live]]]
-        lcp[live] += 1
-        x[live] += 1
-        y[live] += 1
-        live = live[lcp[live] < CAP]
-    return seeds[order], np.concatenate(([0], np.minimum(lcp, CAP))).astype(np.uint8)
+        inside = (a < n) & (b < n)
+        same = inside & (levels[k][np.where(inside, a, 0)] == levels[k][np.where(inside, b, 0)])
+        a[same] += 1 << k
+        b[same] += 1 << k
+    return order.astype(np.int32), np.concatenate(([0], a - order[:-1])).astype(np.int32)
 
 
-def sorted_suffixes(pieces: list[bytes], memory: int = MEMORY):
-    """Yields, symbol by symbol in descending order, the suffixes of the shard: (positions, shared prefixes).
-
-    Within what is yielded, suffixes are in descending order and a value is shared with the suffix before.
-    """
-    space = Workspace(memory)
-    total = sum(map(len, pieces)) + len(pieces) + 1
-    text = space.array(total, np.uint16)
-    at = 0
-    for piece in pieces:
-        text[at : at + len(piece)] = np.frombuffer(piece, np.uint8)
-        text[at : at + len(piece)] += 2
-        at += len(piece)
-        text[at] = 1
-        at += 1
-    text[at] = 0
-    symbols = 258
-    change = np.flatnonzero(text[1:] != text[:-1]) + 1
-    starts = np.concatenate(([0], change))
-    ends = np.concatenate((change, [total]))
-    heads = text[starts]
-    up = np.concatenate((heads[1:] > heads[:-1], [True]))
-    rising = space.array(total, bool)
-    rising[:] = np.repeat(up, ends - starts)
-    run = space.array(total, np.uint8)
-    run[:] = np.minimum(np.repeat(ends, ends - starts) - np.arange(total), CAP)
-    seeds = np.flatnonzero(rising[1:] & ~rising[:-1]) + 1
-    if total == 1 or not len(seeds):
-        seeds = np.array([total - 1])
-    ordered, shared = order_seeds(text, rising, seeds)
-    first = text[ordered]
-    cut = np.searchsorted(first, np.arange(symbols + 1))
-
-    falling = BucketQueue(symbols, memory)
-    kept = BucketQueue(symbols, memory)
-    induce = Induction(text, rising, False, symbols, falling)
-    for c in range(symbols):
-        last = None
-        while True:
-            p, l = falling.pop(c)
-            if not len(p):
-                break
-            l = l.copy()
-            if last is None:
-                l[0] = 0
-            kept.push(c, p, l)
-            induce.feed(p, l)
-            last = p[-1]
-        a, b = cut[c], cut[c + 1]
-        if a < b:
-            l = shared[a:b].copy()
-            l[0] = 0 if last is None else min(run[last], run[ordered[a]])
-            induce.feed(ordered[a:b], l)
-
-    climbing = BucketQueue(symbols, memory)
-    induce = Induction(text, rising, True, symbols, climbing)
-    # The suffix of the sentinel starts the whole order; it is induced by nothing.
-    for c in range(symbols - 1, -1, -1):
-        last, out = None, []
-        while True:
-            p, l = climbing.pop(c)
-            if not len(p):
-                break
-            l = l.copy()
-            if last is None:
-                l[0] = 0
-            induce.feed(p, l)
-            out.append((p, l))
+class _Shifted:
+    """The shares of the falling suffixes as they are met backwards."""
+
+    def __init__(self, shares: np.ndarray, n: int):
+        self.shares, self.n = shares, n
+
+    def __getitem__(self, part: slice) -> np.ndarray:
+        at = self.n - np.arange(part.start, min(part.stop, self.n))
+        return np.where(at < self.n, self.shares[np.minimum(at, self.n - 1)], 0).astype(np.int32)
+
+
+class Shard:
+    """Pieces of text that are sorted together; they go to a file as they come, and only their lengths stay in memory."""
+
+    def __init__(self, memory: int = MEMORY):
+        self.space, self.file, self.ends = Workspace(memory), tempfile.TemporaryFile(), []
+        self.symbols = 0
+
+    def add(self, piece: bytes) -> None:
+        self.file.write((np.frombuffer(piece, np.uint8).astype(np.uint16) + np.uint16(2)).tobytes() + b"\1\0")
+        self.symbols += len(piece) + 1
+        self.ends.append(self.symbols)
+
+    def text(self) -> Text:
+        self.file.write(b"\0\0")
+        self.file.flush()
+        return Text(np.memmap(self.file, np.uint16, "r", shape=(self.symbols + 1,)), 258, self.space)
+
+    def descending(self):
+        """Batches (positions, prefix shared with the suffix before) of all suffixes, in descending order."""
+        return self.text().descending()
+
+    def repeated_starts(self, size: int):
+        """Yields per piece which of its substrings of ``size`` bytes start elsewhere in the shard too (by start)."""
+        flag = self.space.array(self.symbols + 1, bool)
+        last = 0
+        for p, l in self.descending():
+            hit = np.flatnonzero(l >= size)
+            flag[p[hit]] = True
+            flag[np.where(hit > 0, p[np.maximum(hit - 1, 0)], last)] = True
             last = p[-1]
-        p, l = kept.pop(c)
-        if len(p):
-            l = np.append(l[1:], np.uint8(0))[::-1].copy()
-            p = p[::-1]
-            l[0] = 0 if last is None else min(run[last], run[p[0]])
-            induce.feed(p, l)
-            out.append((p, l))
-        if out:
-            yield np.concatenate([x for x, _ in out]), np.concatenate([x for _, x in out])
+        for a, b in zip([0, *self.ends], self.ends):
+            yield np.asarray(flag[a : max(a, b - size)])
+
+
+def shard_of(pieces, memory: int = MEMORY) -> Shard:
+    shard = Shard(memory)
+    for piece in pieces:
+        shard.add(piece)
+    return shard
+
+
+def sorted_suffixes(pieces: list[bytes], memory: int = MEMORY):
+    """Batches of the suffixes of a shard of these pieces."""
+    return shard_of(pieces, memory).descending()
 
 
 def repeated_starts(pieces: list[bytes], size: int, memory: int = MEMORY) -> list[np.ndarray]:
     """Per piece, which of its substrings of ``size`` bytes start elsewhere in the shard too (by start)."""
-    if size > CAP:
-        raise ValueError(f"sizes over {CAP} are not counted")
-    offsets = np.concatenate(([0], np.cumsum([len(p) + 1 for p in pieces])))
-    flag = np.zeros(offsets[-1] + 1, bool)
-    for p, l in sorted_suffixes(pieces, memory):
-        hit = np.flatnonzero(l >= size)
-        flag[p[hit]] = True
-        flag[p[hit - 1]] = True
-    return [flag[a : a + max(0, len(p) - size + 1)] for a, p in zip(offsets[:-1].tolist(), pieces, strict=True)]
+    return list(shard_of(pieces, memory).repeated_starts(size))

@@ -241,7 +241,7 @@ def test_entry_without_the_subpackage(tmp_path):
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env=env)
 
 
-def test_hot_anchors_are_counted_by_window(spark, sf, monkeypatch):
+def test_hot_anchors_are_cut_into_windows(spark, sf, monkeypatch):
     want = sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect()))
     monkeypatch.setattr(suffixdedup, "HOT_PIECES", 1)
     assert sorted(map(repr, suffixdedup.op6_suffix_dedup(spark, sf).collect())) == want
