@@ -1,11 +1,15 @@
 """Byte-level BPE encoding and decoding by corpus-level merge replay.
 
-All distinct pieces of a chunk of texts that are not whole tokens lie in one symbol sequence. An inverted index
-leads from the rank of a mergeable pair to the positions where such a pair starts; ranks come off a heap in
-ascending order, every merge is applied at all its positions from left to right, and only the two neighbours of
-a merged pair are looked up again. Pieces met before come from a bounded table. The result is that of the usual
-piece-by-piece loop: pieces are independent of each other, and a piece in which a merge opens a pair of a lower
-rank than its own (impossible in vocabularies that BPE training made) is redone alone.
+All texts are split into pieces, and the distinct pieces of the whole corpus that are not tokens by themselves are
+counted: the corpus's words. Their symbols lie in one sequence per part of the words (dealt out by hash, so that any
+number of them fits); an inverted index leads from the rank of a mergeable pair to the positions where such a pair
+starts. Ranks come off a heap in ascending order, every merge is applied at all its positions from left to right,
+and only the two neighbours of a merged pair are looked up again. So each word of the corpus is replayed once. The
+result is that of the usual piece-by-piece loop: words are independent of each other, and a word in which a merge
+opens a pair of a lower rank than its own (impossible in vocabularies that BPE training made) is redone alone.
+
+The ids come back to the texts on two ways: the most frequent words, at most ``FREQUENT_WORDS``, go to every task;
+all others are joined by the texts in which they occur. Both ways are taken at every size.
 
 Null texts count as empty (no ids). Every row is encoded whole; repeated rows give equal results; columns
 other than the text are passed through untouched. An empty table gives an empty table.
@@ -17,18 +21,19 @@ import base64
 import hashlib
 import heapq
 from array import array
-from collections.abc import Iterable, Iterator
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType
 
-from .common import give_back, load, str_rows
+from .common import Scratch, give_back, load, str_rows
 
-#: Distinct pieces that a Python worker remembers, and pieces that wait for one replay (both in round figures).
-CACHE_PIECES, CHUNK_PIECES = 250_000, 600_000
+#: Words that go to every task at most, words replayed together, and distinct words that a task counts before it hands them on.
+FREQUENT_WORDS, REPLAY_WORDS, COUNT_WORDS = 250_000, 400_000, 400_000
 
 
 class MergeReplay:
@@ -43,7 +48,12 @@ class MergeReplay:
         self.pairs: tuple[np.ndarray, np.ndarray] | None = None
         self.width = max(1, len(self.tokens))
         self.pair_rank: dict[int, int] = {}
-        self.known: dict[str, bytes] = {}
+        self.whole: dict[str, bytes] = {}
+        for token, i in ranks.items():
+            try:
+                self.whole[token.decode()] = i.to_bytes(4, "little")
+            except UnicodeDecodeError:  # no piece of a text
+                continue
 
     @classmethod
     def from_file(cls, path: str, pattern: str) -> MergeReplay:
@@ -165,40 +175,6 @@ class MergeReplay:
                 out[k] = array("I", self.alone(pieces[k])).tobytes()
         return out
 
-    def encode_all(self, texts: Iterable[str]) -> Iterator[bytes]:
-        """The ids of each text as little-endian unsigned 32-bit integers."""
-        waiting: list[list[str]] = []
-        new: set[str] = set()
-        held = 0
-        for text in texts:
-            pieces = self.split(text)
-            waiting.append(pieces)
-            new.update(pieces)
-            held += len(pieces)
-            if held >= CHUNK_PIECES:
-                yield from self._flush(waiting, new)
-                waiting, new, held = [], set(), 0
-        yield from self._flush(waiting, new)
-
-    def _flush(self, waiting: list[list[str]], new: set[str]) -> Iterator[bytes]:
-        known = self.known
-        if len(known) > CACHE_PIECES:
-            known.clear()
-        new = [x for x in new if x not in known]
-        hard = []
-        for piece in new:
-            raw = piece.encode()
-            i = self.ranks.get(raw)
-            if i is None:
-                hard.append((piece, raw))
-            else:
-                known[piece] = i.to_bytes(4, "little")
-        for (piece, _), packed in zip(hard, self.replay([raw for _, raw in hard]), strict=True):
-            known[piece] = packed
-        get = known.__getitem__
-        for pieces in waiting:
-            yield b"".join(map(get, pieces))
-
     def decode(self, packed: bytes) -> bytes:
         """The bytes that packed ids stand for."""
         return b"".join(map(self.tokens.__getitem__, memoryview(packed).cast("I") if packed else ()))
@@ -229,17 +205,132 @@ def _packed_array(packed: list[bytes]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.Array.from_buffers(pa.int32(), total, [None, pa.py_buffer(b"".join(packed))]))
 
 
-def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
-    """Adds the ids of every text as ``array<int>``; a column called ``out`` is replaced."""
+def word_counts(df: DataFrame, text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
+    """The distinct pieces of all texts that are no tokens by themselves, with their occurrences."""
+    path, pattern = vocabulary or default_vocabulary()
+
+    def run(batches):
+        c, seen = codec(path, pattern), Counter()
+
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["word", "n"])
+
+        for batch in batches:
+            whole = c.whole
+            for row in str_rows(batch.column(text)):
+                seen.update([p for p in c.split(row) if p not in whole])
+                if len(seen) > COUNT_WORDS:
+                    yield out()
+                    seen.clear()
+        if seen:
+            yield out()
+        seen = None
+        give_back()
+
+    return df.select(text).mapInArrow(run, "word string, n bigint").groupBy("word").agg(F.sum("n").alias("n"))
+
+
+def replayed(words: DataFrame, parts: int, vocabulary: tuple[str, str] | None = None) -> DataFrame:
+    """Adds to every word its packed ids: one replay of all merges for each part of the words."""
     path, pattern = vocabulary or default_vocabulary()
+
+    def run(batches):
+        c, held, counts = codec(path, pattern), [], []
+
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array(held, pa.string()), pa.array(counts, pa.int64()), pa.array(c.replay([w.encode() for w in held]), pa.binary())], names=["word", "n", "packed"])
+
+        for batch in batches:
+            held += batch.column("word").to_pylist()
+            counts += batch.column("n").to_pylist()
+            if len(held) >= REPLAY_WORDS:
+                yield out()
+                held, counts = [], []
+        if held:
+            yield out()
+        held = counts = None
+        give_back()
+
+    return words.repartition(parts, "word").mapInArrow(run, "word string, n bigint, packed binary")
+
+
+def least_frequent(words: DataFrame, most: int) -> tuple[int, int]:
+    """The least number of occurrences, a power of two, that at most so many words reach; and the number of all words."""
+    rows = words.groupBy(F.floor(F.log2("n")).cast("int").alias("e")).agg(F.count("*").alias("c")).collect()
+    total, least = 0, 64
+    for r in sorted(rows, key=lambda r: -r.e):
+        total += r.c
+        if total <= most:
+            least = r.e
+    return 1 << min(least, 62), total
+
+
+class CorpusCodes:
+    """The replayed words of a table of texts, and the texts with the rarer ones of their words.
+
+    ``rows`` has the table's columns and ``__rest``; ``packed`` gives the ids of its rows in a task.
+    """
+
+    def __init__(self, df: DataFrame, text: str, key: str | None, vocabulary: tuple[str, str] | None):
+        self.path, self.pattern = vocabulary or default_vocabulary()
+        spark, vocabulary = df.sparkSession, (self.path, self.pattern)
+        scratch = Scratch(spark, "words")
+        words = scratch.save(word_counts(df, text, vocabulary), "counts")
+        least, total = least_frequent(words, FREQUENT_WORDS)
+        codes = scratch.save(replayed(words, max(1, -(-total // (REPLAY_WORDS // 2))), vocabulary), "codes")
+        scratch.drop(words)
+        scratch.release()
+        frequent = codes.filter(F.col("n") >= least).select("word", "packed").toArrow()
+        self.frequent = spark.sparkContext.broadcast(dict(zip(frequent["word"].to_pylist(), frequent["packed"].to_pylist(), strict=True)))
+        names = [F.coalesce(F.col(text), F.lit("")), *([F.col(key)] if key else [])]
+        own = [F.xxhash64(*names).alias("__r"), F.xxhash64(F.lit("second"), *names).alias("__s")]
+        path, pattern, known = self.path, self.pattern, self.frequent
+
+        def rare(batches):
+            c = codec(path, pattern)
+            for batch in batches:
+                r, s, found = [], [], []
+                for a, b, row in zip(batch.column("__r").to_pylist(), batch.column("__s").to_pylist(), str_rows(batch.column(text)), strict=True):
+                    left = {p for p in c.split(row) if p not in c.whole and p not in known.value}
+                    found += left
+                    r += [a] * len(left)
+                    s += [b] * len(left)
+                yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()), pa.array(s, pa.int64()), pa.array(found, pa.string())], names=["__r", "__s", "word"])
+            give_back()
+
+        met = df.select(*own, text).mapInArrow(rare, "__r bigint, __s bigint, word string").join(codes.filter(F.col("n") < least).select("word", "packed"), "word")
+        rest = scratch.save(met.groupBy("__r", "__s").agg(F.collect_set(F.struct("word", "packed")).alias("__rest")), "rest")
+        scratch.drop(codes)
+        scratch.release()
+        packed = df.select(*[F.col(f"`{c}`") for c in df.columns], *own)
+        self.rows = packed.join(rest, ["__r", "__s"], "left").drop("__r", "__s")
+
+    def packed(self, batch: pa.RecordBatch, text: str) -> list[bytes]:
+        """The ids of each row's text as little-endian unsigned 32-bit integers."""
+        c, frequent, out = codec(self.path, self.pattern), self.frequent.value, []
+        for row, rest in zip(str_rows(batch.column(text)), batch.column("__rest").to_pylist(), strict=True):
+            own = {x["word"]: x["packed"] for x in rest or ()}
+            out.append(b"".join([c.whole.get(p) or frequent.get(p) or own[p] for p in c.split(row)]))
+        return out
+
+    def __getstate__(self):
+        return {"path": self.path, "pattern": self.pattern, "frequent": self.frequent}
+
+
+def _default_key(df: DataFrame, key: str | None) -> str | None:
+    return key if key in df.columns else None
+
+
+def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None, key: str | None = "doc_id") -> DataFrame:
+    """Adds the ids of every text as ``array<int>``; a column called ``out`` is replaced. key: a column that tells equal texts apart, if there is one."""
     kept = [c for c in df.columns if c != out]
+    codes = CorpusCodes(df.select(*[F.col(f"`{c}`") for c in kept]), text, _default_key(df, key), vocabulary)
 
     def run(batches):
         for batch in batches:
-            packed = list(codec(path, pattern).encode_all(str_rows(batch.column(text))))
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [_packed_array(packed)], names=[*kept, out])
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [_packed_array(codes.packed(batch, text))], names=[*kept, out])
 
-    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
+    return codes.rows.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tuple[str, str] | None = None) -> DataFrame:
@@ -258,36 +349,35 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tupl
     return df.mapInArrow(run, df.select(*kept).schema.add(out, "binary"))
 
 
-def encode_decode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
+def encode_decode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None, key: str | None = "doc_id") -> DataFrame:
     """Adds the ids of every text and replaces the text by what the ids decode to; one trip through Python."""
-    path, pattern = vocabulary or default_vocabulary()
     kept = [c for c in df.columns if c != out]
+    codes = CorpusCodes(df.select(*[F.col(f"`{c}`") for c in kept]), text, _default_key(df, key), vocabulary)
 
     def run(batches):
-        c = codec(path, pattern)
+        c = codec(codes.path, codes.pattern)
         for batch in batches:
-            packed = list(c.encode_all(str_rows(batch.column(text))))
+            packed = codes.packed(batch, text)
             decoded = pa.array([c.decode(x).decode() for x in packed], pa.string())
             yield pa.RecordBatch.from_arrays([decoded if k == text else batch.column(k) for k in kept] + [_packed_array(packed)], names=[*kept, out])
             packed = decoded = None
-        c.known.clear()
         give_back()
 
-    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
+    return codes.rows.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
 
 
 def round_trip_digests(df: DataFrame, key: str = "doc_id", text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
-    """Encodes each text, decodes the ids, and returns count and digests of both: one trip through Python."""
-    path, pattern = vocabulary or default_vocabulary()
+    """Encodes each text, decodes the ids, and returns count and digests of both."""
+    codes = CorpusCodes(df.select(key, text), text, key, vocabulary)
 
     def run(batches):
+        c = codec(codes.path, codes.pattern)
         for batch in batches:
-            c = codec(path, pattern)
-            rows = [(len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(c.decode(x)).hexdigest()) for x in c.encode_all(str_rows(batch.column(text)))]
+            rows = [(len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(c.decode(x)).hexdigest()) for x in codes.packed(batch, text)]
             counts, ids, decoded = zip(*rows, strict=True) if rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(key), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=[key, "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return df.select(key, text).mapInArrow(run, f"{key} bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return codes.rows.mapInArrow(run, f"{key} bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -22,7 +22,10 @@ def test_replay_equals_library():
     rng = random.Random(5)
     texts = ["", " ", "a" * 3000, "aaaa bbbb aaaa", "<|endoftext|>", "\x00\x01"] + ["".join(rng.choice("ab cé\n\t 'sll日本😀1290-_thein") for _ in range(rng.randint(0, 80))) for _ in range(3000)]
     c = bpe.codec(path, pattern)
-    for text, packed in zip(texts, c.encode_all(texts), strict=True):
+    words = sorted({p for t in texts for p in c.split(t)} - set(c.whole))
+    known = c.whole | dict(zip(words, c.replay([w.encode() for w in words]), strict=True))
+    for text in texts:
+        packed = b"".join(known[p] for p in c.split(text))
         assert packed == array("I", library.encode_ordinary(text)).tobytes()
         assert c.decode(packed).decode() == text
         assert all(c.alone(p.encode()) == library.encode_ordinary(p) for p in c.split(text)[:3])

@@ -205,6 +205,24 @@ def test_ids_round_trip(spark, odd):
     assert bpe.encode_decode(df).filter("size(ids) = 0").count() == 3
 
 
+@pytest.mark.parametrize("frequent", [bpe.FREQUENT_WORDS, 50])
+def test_digests_equal_library(spark, sf, monkeypatch, frequent):
+    import base64
+    from array import array
+
+    from pagewrap import _tokenizer_assets
+    import tiktoken
+
+    monkeypatch.setattr(bpe, "FREQUENT_WORDS", frequent)
+    path, pattern = bpe.default_vocabulary()
+    with open(path, "rb") as lines:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    got = {r.doc_id: (r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in bpe.op10_byte_bpe(spark, sf).collect()}
+    want = {d: library.encode_ordinary(x) for d, x in texts(spark, sf)}
+    assert got == {d: (len(want[d]), hashlib.sha256(array("I", want[d]).tobytes()).hexdigest(), hashlib.sha256(x.encode()).hexdigest()) for d, x in texts(spark, sf)}
+
+
 def test_pages_main_text_columns(spark, odd):
     assert htmltext.op9_html_text(spark, odd).columns == ["page_id", "url", "text", "n_chars"]
 
