@@ -1,10 +1,17 @@
 """Main text of HTML pages by composite text density.
 
 A tolerant scan builds the element tree (implied end tags, void elements, raw-text elements, fake tags inside
-scripts). Elements that say by name, role or class that they are page furniture are left out first. For every
-other node the density is characters per tag, weighted by how far its text is outside links; a node's sum is that
-of its children's densities. The node with the largest sum holds the article, or its enclosing article element
-does; the least density on its path to the body is the threshold at which siblings count as further parts of it.
+scripts). What the task names as no part of an article is left out first: menus, footers, asides and forms by element,
+adverts, notices, sidebars, reader comments and page heads also by exact words of class, id or role. Everything else is
+decided by density. With C characters, T tags, LC and LT those inside links, b for the whole page, a node's density is
+C / T * log(base, C / LC * T / LT) with base = ln(C / (C - LC) * LC + LCb / Cb * C + e); a divisor of zero counts as one,
+and on pages without links, where the base would be 1, the density is C / T. A node's sum is that of its children's
+densities.
+
+The node with the largest sum is the core of the article; the least density on its path to the body is the threshold.
+In every other subtree at least that dense, the node with the largest sum is a further part. The article is the
+least subtree that holds core and parts, as long as that is not the body, grown while its parent holds nothing but
+article text; beside the core, blocks of links under the threshold are left out.
 
 A null or empty html gives an empty text; pages without any text outside furniture give an empty text; repeated
 rows and extra columns do no harm. Texts are never cut.
@@ -15,6 +22,7 @@ from __future__ import annotations
 import html as _html
 import math
 import re
+from collections import Counter
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -23,11 +31,11 @@ from .common import arrow_map, load, str_rows
 
 # Element classes of the HTML standard, and names that authors give to page furniture.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = "script|style|noscript|template|textarea|iframe|svg|math|title|select|object|canvas|audio|video"
+RAW = "script|style|template|textarea|iframe|title|select"
 FURNITURE = frozenset("nav footer aside form button dialog menu label fieldset head".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd mark q ruby rb rp rt s samp small span strike strong sub sup time tt u var wbr".split())
-ROLES = frozenset("navigation banner contentinfo complementary search alert alertdialog dialog menu menubar form".split())
-CUES = frozenset("ad ads advert adverts advertisement advertising adbox adslot banner sponsor sponsored promo promotion cookie cookies consent gdpr notice notification alert sidebar aside nav navbar navigation menu breadcrumb breadcrumbs footer comment comments commentlist disqus reply replies respond share sharing social related recommended newsletter subscribe subscription signup popup modal overlay masthead toolbar pagination pager disclaimer widget search login".split())
+ROLES = frozenset("navigation banner contentinfo complementary search alertdialog menu menubar form".split())
+CUES = frozenset("ad ads advert adverts advertisement advertising banner sponsored cookie cookies consent gdpr notice sidebar aside nav navbar navigation menu breadcrumb breadcrumbs footer comment comments commentlist disqus".split())
 KEEPS = frozenset("article post entry content main story body".split())
 HEADINGS = frozenset("header masthead".split())
 CLOSED_BY = {
@@ -78,14 +86,28 @@ def _furniture(name: str, attrs: str, inside: bool) -> bool:
     return False
 
 
+#: For each element, the elements whose open tags it may close.
+CLOSES = {}
+for _held, _closers in CLOSED_BY.items():
+    for _name in _closers:
+        CLOSES.setdefault(_name, []).append(_held)
+
+
 def parse(source: str) -> Node:
     """The element tree: kids are nodes and strings in page order."""
     root = Node("#root", None, False)
     top, at = root, 0
+    held: Counter[str] = Counter()  # open elements by name
 
-    def open_(name, attrs):
+    def to(node):
+        """Closes what is open below the node."""
         nonlocal top
-        while top.parent is not None:
+        while top is not node:
+            held[top.name] -= 1
+            top = top.parent
+
+    def open_(name, attrs):
+        while any(held[h] for h in CLOSES.get(name, ())):
             node, found = top, None
             while node.parent is not None:
                 if name in CLOSED_BY.get(node.name, ()):
@@ -95,13 +117,8 @@ def parse(source: str) -> Node:
                 node = node.parent
             if found is None:
                 break
-            top = found.parent
-        inside = False
-        if name == "header" or attrs and "head" in attrs.lower():
-            node = top
-            while node is not None and not inside:
-                inside, node = node.name in ("article", "main"), node.parent
-        node = Node(name, top, top.skip or _furniture(name, attrs, inside))
+            to(found.parent)
+        node = Node(name, top, top.skip or _furniture(name, attrs, held["article"] + held["main"] > 0))
         top.kids.append(node)
         return node
 
@@ -115,22 +132,22 @@ def parse(source: str) -> Node:
         if not name:
             continue
         if m["end"] or m["end2"]:
-            node = top
-            while node is not None and node.name != name:
-                node = node.parent
-            if node is not None and node.parent is not None:
-                top = node.parent
+            if held[name]:
+                node = top
+                while node.name != name:
+                    node = node.parent
+                to(node.parent)
             continue
         attrs = m["attrs"] or m["attrs2"] or ""
         if name in VOID:
-            if name in ("br", "hr"):
-                if name == "hr":
-                    open_("hr", "")
-                else:
-                    top.kids.append(Node("br", top, top.skip))
+            if name == "hr":
+                open_("hr", "")
+            elif name == "br":
+                top.kids.append(Node("br", top, top.skip))
             continue
         node = open_(name, attrs)
         if not attrs.rstrip().endswith("/") or name in CLOSED_BY:
+            held[name] += 1
             top = node
     if at < len(source) and not top.skip:
         top.kids.append(source[at:])
@@ -145,6 +162,16 @@ def _order(root: Node) -> list[Node]:
     return out
 
 
+def density(c: int, t: int, lc: int, lt: int, share: float) -> float:
+    """Composite text density of a node; share: that of link characters on the whole page."""
+    if not c:
+        return 0.0
+    if not share:
+        return c / max(t, 1)
+    base = math.log(c / max(c - lc, 1) * lc + share * c + math.e)
+    return c / max(t, 1) * math.log(c / max(lc, 1) * max(t, 1) / max(lt, 1)) / math.log(base)
+
+
 def measure(root: Node) -> list[Node]:
     """Sets the counts, density and density sum of every node outside furniture."""
     nodes = _order(root)
@@ -152,7 +179,7 @@ def measure(root: Node) -> list[Node]:
         node.chars = node.tags = node.link_chars = node.link_tags = 0
         for k in node.kids:
             if type(k) is str:
-                node.chars += len(k) - k.count(" ") if k.strip() else 0
+                node.chars += len("".join(k.split()))
             elif not k.skip:
                 node.chars += k.chars
                 node.tags += k.tags + 1
@@ -160,22 +187,22 @@ def measure(root: Node) -> list[Node]:
                 node.link_tags += k.link_tags + (k.name == "a")
         if node.name == "a":
             node.link_chars = node.chars
-    body_c = max(1, nodes[0].chars)
-    share = nodes[0].link_chars / body_c
+    share = nodes[0].link_chars / max(nodes[0].chars, 1)
     for node in reversed(nodes):
-        c, lc = node.chars, node.link_chars
-        if not c:
-            node.density = 0.0
-        else:
-            plain = max(1, c - lc)
-            base = math.log(c / plain * lc + share * c + math.e)
-            node.density = c / max(1, node.tags) * math.log(max(c / max(1, lc) * max(1, node.tags) / max(1, node.link_tags), 1.0) + math.e - 1, max(base, math.e))
-        node.total = sum(k.density for k in node.kids if type(k) is Node and not k.skip)
+        node.density = density(node.chars, node.tags, node.link_chars, node.link_tags, share)
+        node.total = sum([k.density for k in node.kids if type(k) is Node and not k.skip])
     return nodes
 
 
 #: What may stand beside an article's body without making its parent more than the article.
 BESIDE = frozenset("h1 h2 h3 h4 h5 h6 hgroup header p blockquote pre ul ol dl figure table section article hr br img".split())
+#: Elements that hold a whole page.
+OUTER = frozenset(["#root", "html", "body"])
+
+
+def _links(node: Node, least: float) -> bool:
+    """Whether a block is mostly links and under the threshold."""
+    return node.name not in INLINE and node.link_chars * 2 > node.chars and node.density < least
 
 
 def _only_article(parent: Node, best: Node, least: float) -> bool:
@@ -186,46 +213,71 @@ def _only_article(parent: Node, best: Node, least: float) -> bool:
     return True
 
 
-def select(root: Node) -> list[Node]:
-    """The subtree of the largest density sum; with it what belongs to the same article.
+def _path(node: Node) -> list[Node]:
+    out = []
+    while node is not None:
+        out.append(node)
+        node = node.parent
+    return out
+
 
-    An enclosing article or main element is the article. Else the subtree grows to its parent while all in there
-    is text of its own, and siblings of its kind that are as dense as the path to the body are further parts.
-    """
+def select(root: Node) -> tuple[list[Node], float]:
+    """The nodes that make up the article, in page order, and the threshold."""
     nodes = measure(root)
     best = max(nodes, key=lambda n: n.total)
     if not best.total:
-        return [root]
-    path, node, named = [], best, None
-    while node is not None:
-        path.append(node.density)
-        if node.name == "article" or node.name == "main" and named is None:
-            named = node
-        node = node.parent
-    least = min(path)
-    if named is not None:
-        alike = [k for k in named.parent.kids if type(k) is Node and not k.skip and (k is named or k.name == named.name and k.density >= least)] if named.parent is not None else [named]
-        return alike
-    while best.parent is not None and best.parent.name not in ("body", "html", "#root") and _only_article(best.parent, best, least):
-        best = best.parent
-    if best.parent is None:
-        return [best]
-    parts = [k for k in best.parent.kids if type(k) is Node and not k.skip and (k is best or k.name == best.name and k.density >= least)]
+        return [root], 0.0
+    core = _path(best)
+    least = min(n.density for n in core if n.name not in ("#root", "html") or n is best)
+    # The largest sum of every subtree, from the leaves up.
+    top: dict[int, Node] = {}
+    for node in reversed(nodes):
+        top[id(node)] = max([node, *(top[id(k)] for k in node.kids if type(k) is Node and not k.skip)], key=lambda n: n.total)
+    on_core = {id(n) for n in core}
+    parts, todo = [best], [n for n in core]
+    for node in todo:
+        for k in node.kids if node is not best else ():
+            if type(k) is Node and not k.skip and id(k) not in on_core and k.density >= least and not _links(k, least):
+                parts.append(top[id(k)] if top[id(k)].total else k)
+    paths = [set(map(id, _path(p))) for p in parts]
+    whole = next(n for n in core if all(id(n) in p for p in paths))
+    if whole.name in OUTER:  # nothing but the page holds all parts: each stands for itself
+        chosen = {id(p): p for p in (_grown(p, least) for p in parts)}
+        found = [n for n in _walk(root) if id(n) in chosen and not any(id(x) in chosen for x in _path(n)[1:])]
+    else:
+        found = [_grown(whole, least)]
     # A heading right before the article's body is its title.
-    at = next(i for i, k in enumerate(best.parent.kids) if k is parts[0])
-    title = [k for k in best.parent.kids[:at] if type(k) is Node and not k.skip and k.name in ("h1", "h2", "hgroup", "header")]
-    return [*title[-1:], *parts]
+    first = found[0]
+    kids = first.parent.kids if first.parent is not None else []
+    at = next((i for i, k in enumerate(kids) if k is first), 0)
+    title = [k for k in kids[:at] if type(k) is Node and not k.skip and k.name in ("h1", "h2", "hgroup", "header")]
+    return [*title[-1:], *found], least
+
+
+def _grown(node: Node, least: float) -> Node:
+    while node.parent is not None and node.parent.name not in OUTER and _only_article(node.parent, node, least):
+        node = node.parent
+    return node
+
+
+def _walk(root: Node):
+    """Nodes outside furniture in page order."""
+    stack = [root]
+    while stack:
+        node = stack.pop()
+        yield node
+        stack.extend(k for k in reversed(node.kids) if type(k) is Node and not k.skip)
 
 
-def text_of(node: Node) -> str:
-    """Text in page order; blocks are set apart, references decoded, white space folded."""
+def text_of(node: Node, least: float = 0.0) -> str:
+    """Text in page order without blocks of links under the threshold; blocks are set apart, references decoded, white space folded."""
     out: list[str] = []
     stack: list = [node]
     while stack:
         k = stack.pop()
         if type(k) is str:
             out.append(k)
-        elif not k.skip:
+        elif not k.skip and (k is node or not _links(k, least)):
             if k.name in INLINE:
                 stack.extend(reversed(k.kids))
             else:
@@ -239,7 +291,8 @@ def main_text(source: str) -> str:
     """The article of one page."""
     if not source:
         return ""
-    return " ".join(filter(None, map(text_of, select(parse(source)))))
+    found, least = select(parse(source))
+    return " ".join(filter(None, [text_of(n, least) for n in found]))
 
 
 def extract_main_text(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:

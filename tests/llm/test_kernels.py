@@ -171,3 +171,68 @@ def test_main_text_without_article_element():
     assert got.startswith("Title One sentence") and got.endswith("there.") and "Not this" not in got and "Home" not in got
     parts = "<body><main><section><p>" + "first part of it " * 9 + "</p></section><section><p>second</p><p>" + "and more text " * 9 + "</p></section></main></body>"
     assert htmltext.main_text(parts).startswith("first part") and "second and more" in htmltext.main_text(parts)
+
+
+def test_densities_by_definition():
+    import math
+
+    rng = random.Random(8)
+
+    def tree_of(depth):
+        """(name, kids): kids are strings and trees."""
+        return (rng.choice(["div", "section", "a", "ul", "b"]), [rng.choice(["some words ", "x", " ", "rather more text in here "]) if depth == 0 or rng.random() < 0.5 else tree_of(depth - 1) for _ in range(rng.randint(0, 4))])
+
+    def source(t):
+        return t if isinstance(t, str) else f"<{t[0]}>{''.join(map(source, t[1]))}</{t[0]}>"
+
+    def figures(t):
+        """Characters, tags, and both within links."""
+        c = lc = n = ln = 0
+        for k in t[1]:
+            if isinstance(k, str):
+                c += len("".join(k.split()))
+            else:
+                x = figures(k)
+                c, n, lc, ln = c + x[0], n + x[1] + 1, lc + x[2], ln + x[3] + (k[0] == "a")
+        return (c, n, c if t[0] == "a" else lc, ln)
+
+    def dens(t, page):
+        c, n, lc, ln = figures(t)
+        n, share = max(n, 1), page[2] / max(page[0], 1)
+        if not c or not share:
+            return c / n
+        return c / n * math.log(c / max(lc, 1) * n / max(ln, 1), math.log(c / max(c - lc, 1) * lc + share * c + math.e))
+
+    def flat(t):
+        yield t
+        for k in t[1]:
+            if not isinstance(k, str):
+                yield from flat(k)
+
+    for _ in range(200):
+        body = ("body", [tree_of(4) for _ in range(3)])
+        root = htmltext.parse(source(body))
+        nodes = htmltext.measure(root)
+        page = figures(body)
+        mine = [n for n in htmltext._walk(root) if n.name != "#root"]
+        want = list(flat(body))
+        assert [n.name for n in mine] == [t[0] for t in want] and len(nodes) == len(mine) + 1
+        for n, t in zip(mine, want, strict=True):
+            assert n.density == pytest.approx(dens(t, page)) and n.total == pytest.approx(sum(dens(k, page) for k in t[1] if not isinstance(k, str)))
+
+
+def test_main_text_is_found_by_density_alone():
+    long, links = "A sentence of the text goes on for a while here. " * 6, "<div><ul><li><a href=/1>first thing</a></li><li><a href=/2>second thing</a></li><li><a href=/3>third</a></li></ul></div>"
+    page = f"<body>{links}<div class=x><div><div class=y><h2>Part</h2><p>{long}</p><p>Short.</p><p>{long}</p>{links}</div></div></div><div>All rights <a href=/c>reserved</a></div></body>"
+    assert htmltext.main_text(page) == " ".join(f"Part {long}Short. {long}".split())
+    # A list of links inside main is no article text, whatever holds it.
+    assert "thing" not in htmltext.main_text(f"<body><main>{links}<article><p>{long}</p><p>{long}</p></article></main></body>")
+    assert htmltext.main_text("<article><p>Area is <math>x</math> large</p><p class='search-results'>Found things here</p><noscript>or not</noscript></article>") == "Area is x large Found things here or not"
+
+
+def test_main_text_takes_linear_time_on_stray_tags():
+    import time
+
+    began = time.perf_counter()
+    assert htmltext.main_text("<b>" * 20_000 + "</x></i>" * 20_000 + "text") == "text"
+    assert time.perf_counter() - began < 5
