@@ -159,10 +159,32 @@ def test_classifier_learns_and_calibrates():
 
 
 def test_pseudo_likelihood_is_a_distribution():
-    counts = np.zeros((pseudolm.CLASSES,) * 3)
-    counts[1, 2, 3], counts[1, 4, 3] = 90, 10
-    logp = pseudolm.train(counts)
-    assert np.allclose(np.exp(logp).sum(2), 1, atol=1e-4) and abs(np.exp(logp[1, 3, 2]) - 0.9) < 0.05
+    words = pseudolm.Words([(b"a", 50), (b"b", 30), (b"c", 9)], {257 * 257 + c: c % 7 for c in range(pseudolm.RARE)})
+    net = pseudolm.Network(words)
+    codes = np.arange(1, len(words.counts) + 1)
+    near = np.zeros((len(codes), 2 * pseudolm.SIDE), np.int64)
+    assert np.exp(net.log_probability(near, codes)).sum() == pytest.approx(1)
+    # At first it is the share of each code in the corpus, whatever stands around.
+    assert np.allclose(np.exp(net.log_probability(near, codes)), words.counts / words.counts.sum(), atol=1e-5)
+    square, met = [np.zeros_like(p) for p in net.parts], [np.zeros(len(p)) for p in net.parts]
+    framed = np.array([0, 0, *[1, 2, 3] * 40, 0, 0])
+    at = np.flatnonzero(framed)
+    for _ in range(60):
+        net.step(net.around(framed, at), framed[at], square, met)
+    assert np.exp(net.log_probability(net.around(framed, at), framed[at])).mean() > 0.8
+    near = net.around(framed, np.full(len(codes), 30))
+    assert np.exp(net.log_probability(near, codes)).sum() == pytest.approx(1, abs=1e-4)
+
+
+def test_spelling_of_rare_words():
+    spelling = Counter()
+    for w in [b"abc", b"abd", b"x"]:
+        for p, q in zip([256, *w], [*w, 256], strict=True):
+            spelling[p * 257 + q] += 1
+        spelling[257 * 257 + pseudolm.ending(w)] += 1
+    words = pseudolm.Words([(b"the", 5)], spelling)
+    assert words.look(b"the")[:2] == (1, 0.0) and words.look(b"abc")[1] > words.look(b"cab")[1] > words.look(b"zzzzzzzz")[1]
+    assert np.allclose(np.exp(words.pairs).sum(1), 1)
 
 
 def test_main_text_without_article_element():

@@ -1,6 +1,7 @@
 """Corpus operators on Spark: odd inputs, brute force on small tables, and the pipeline's stages."""
 
 import hashlib
+import math
 import os
 import random
 from collections import Counter
@@ -191,11 +192,43 @@ def test_held_out_quality(spark):
     assert sum(p for _, p, y in rows if y) >= 0.97 * len(good)
 
 
-def test_pseudo_likelihood_prefers_order(spark, sf):
-    model = pseudolm.fit(common.load(spark, sf, "documents"))
+@pytest.mark.parametrize("often, pack, bucket", [(1000, 1 << 21, 1 << 20), (3, 2000, 5000)])
+def test_pseudo_likelihood_brute_force(spark, sf, monkeypatch, often, pack, bucket):
+    monkeypatch.setattr(pseudolm, "OFTEN", often)
+    monkeypatch.setattr(pseudolm, "PACK", pack)
+    monkeypatch.setattr(pseudolm, "BUCKET", bucket)
+    docs = common.load(spark, sf, "documents").select("doc_id", "text")
+    docs = docs.unionByName(docs.filter("doc_id % 10 = 0"))  # equal rows
+    model = pseudolm.fit(docs)
+    got = {r.doc_id: r for r in pseudolm.score(docs, model).collect()}
+    rows = [(r.doc_id, r.text or "") for r in docs.collect()]
+    assert pseudolm.score(docs, model).count() == len(rows)
+    windows, around = Counter(), Counter()
+    framed = [(d, [b"", b"", *x.encode().lower().split(), b"", b""]) for d, x in rows]
+    for _, w in framed:
+        for i in range(2, len(w) - 2):
+            windows[tuple(w[i - 2 : i + 3])] += 1
+            around[w[i - 2], w[i - 1], w[i + 1], w[i + 2]] += 1
+    for d, w in framed:
+        _, logp, _, _ = model.score([b" ".join(w[2:-2])])
+        total = 0.0
+        for i, p in zip(range(2, len(w) - 2), logp, strict=True):
+            c, e = windows[tuple(w[i - 2 : i + 3])] - 1, around[w[i - 2], w[i - 1], w[i + 1], w[i + 2]] - 1
+            total += math.log((c + pseudolm.K * math.exp(p)) / (e + pseudolm.K)) if e else p
+        assert got[d].n_tokens == len(w) - 4 and got[d].pseudo_log_likelihood == pytest.approx(total, rel=1e-4, abs=1e-3)
+
+
+def test_pseudo_likelihood_prefers_order_and_knows_copies(spark, sf):
+    docs = common.load(spark, sf, "documents").select("doc_id", "text")
+    model = pseudolm.fit(docs)
     real = [x for _, x in texts(spark, sf) if len(x.split()) > 50][:80]
-    wins = sum(model.tokens(x.encode()).mean() > model.tokens(" ".join(sorted(x.split())).encode()).mean() for x in real)
+    wins = sum(model.score([x.encode()])[1].mean() > model.score([" ".join(sorted(x.split())).encode()])[1].mean() for x in real)
     assert wins > 0.6 * len(real)
+    times = Counter(x for _, x in texts(spark, sf))
+    mean = {r.doc_id: r.mean_log_probability for r in pseudolm.op5_pseudo_lm(spark, sf).collect()}
+    copies = [mean[d] for d, x in texts(spark, sf) if times[x] > 1 and len(x.split()) > 20]
+    others = sorted(mean[d] for d, x in texts(spark, sf) if times[x] == 1 and len(x.split()) > 20)
+    assert copies and sorted(copies)[len(copies) // 10] > others[len(others) * 3 // 4]
 
 
 def test_ids_round_trip(spark, odd):
