@@ -33,7 +33,7 @@ def connected_components(edges: DataFrame, u: str = "u", v: str = "v", max_round
         large = scratch.save(_star(now, True, scratch))
         scratch.drop(now)
         now = scratch.save(_star(large, False, scratch))
-        scratch.drop(large)
+        scratch.keep_only(now)
         after = sign(now)
         if after == before:
             break

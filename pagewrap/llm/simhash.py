@@ -15,8 +15,8 @@ Shifting the planes by d rows compares every row with the d-th after it; carry-s
 bits of 64 rows per machine word, and words whose rows all exceed the radius are abandoned. Links leave a task
 as a forest over its rows, never as all pairs; connected components over the forests give the groups.
 
-Null texts count as empty. Empty documents link to each other. Repeated rows share a group. A null doc_id takes
-part in linking under a stand-in id. An empty table gives an empty table.
+Null texts count as empty. Empty documents link to each other. Repeated rows share a group. Rows without an id take
+part in linking; the id of a group without any id is null. An empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, arrow_map, give_back, load, utf8_rows
@@ -260,7 +260,8 @@ def forest_edges(keyed: DataFrame, bits: int, radius: int, scratch: Scratch) ->
         held = None
         give_back()
 
-    return dealt.repartition("bucket", "x", "y").sortWithinPartitions("bucket", "x", "y").mapInArrow(run, "u bigint, v bigint")
+    kind = keyed.schema["node"].dataType.simpleString()
+    return dealt.repartition("bucket", "x", "y").sortWithinPartitions("bucket", "x", "y").mapInArrow(run, f"u {kind}, v {kind}")
 
 
 def _column(table: pa.Table, name: str) -> np.ndarray:
@@ -300,9 +301,14 @@ def near_groups(documents: DataFrame, *, width: int = 4, bits: int = 64, radius:
     scratch = Scratch(spark, "simhash")
     names = [f"f{i}" for i in range(bits // 64)]
     prints = scratch.save(fingerprints(documents, width, bits, key, text), "prints")
-    nodes = scratch.save(prints.groupBy(*names).agg(F.coalesce(F.min(key), F.first("f0")).alias("node")), "nodes")
-    edges = scratch.save(forest_edges(block_keys(nodes, bits, blocks, per_key), bits, radius, scratch).distinct(), "edges")
-    groups = nodes.join(connected_components(edges), "node", "left").select(*names, F.coalesce("component", "node").alias("component_id"))
+    # A node is named by its fingerprint: the one word it has, or all of them spelled out.
+    node = F.col("f0") if bits == 64 else F.concat(*[F.lpad(F.hex(n), 16, "0") for n in names])
+    nodes = scratch.save(prints.groupBy(*names).agg(F.min(key).alias("_id")).withColumn("node", node), "nodes")
+    edges = scratch.save(forest_edges(block_keys(nodes.select("node", *names), bits, blocks, per_key), bits, radius, scratch).distinct(), "edges")
+    linked = nodes.join(connected_components(edges), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    least = linked.groupBy("component").agg(F.min("_id").alias("component_id"))
+    groups = scratch.save(linked.join(least, "component").select(*names, "component_id"), "groups")
+    scratch.keep_only(prints, groups)
     return prints.join(groups, names)
 
 
@@ -338,15 +344,14 @@ def common_shingles(documents: DataFrame, width: int, text: str) -> np.ndarray:
     return out
 
 
-def shingle_prints(documents: DataFrame, width: int, share: tuple[int, int], key: str, text: str) -> DataFrame:
-    """Per document its id, its set's name, fingerprint, and the prefix of its set in the common order."""
+def shingle_prints(named: DataFrame, order, width: int, share: tuple[int, int]) -> DataFrame:
+    """Per row (rid, sid, id, text) its ids, its set's name, fingerprint, and the prefix of its set in the common order."""
     names = [f"f{i}" for i in range(PRINT_BITS // 64)]
-    order = documents.sparkSession.sparkContext.broadcast(common_shingles(documents, width, text))
     least, of = share
 
     def run(batch):
         node, prints, prefix = [], [], []
-        for row in utf8_rows(batch.column(text)):
+        for row in utf8_rows(batch.column("text")):
             h = shingle_set(row, width)
             n = len(h)
             node.append(set_name(h))
@@ -356,9 +361,15 @@ def shingle_prints(documents: DataFrame, width: int, share: tuple[int, int], key
         words = np.array(prints, np.uint64).reshape(-1, len(names)).view(np.int64)
         ends = np.concatenate(([0], np.cumsum([len(x) for x in prefix]))).astype(np.int32)
         lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(prefix)))
-        return pa.RecordBatch.from_arrays([batch.column(key), pa.array(node, pa.int64()), *(pa.array(words[:, i]) for i in range(len(names))), lists], names=[key, "node", *names, "prefix"])
+        return pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("rid", "sid", "id")), pa.array(node, pa.int64()), *(pa.array(words[:, i]) for i in range(len(names))), lists], names=["rid", "sid", "id", "node", *names, "prefix"])
 
-    return arrow_map(documents.select(key, text), run, f"{key} bigint, node bigint, " + ", ".join(f"{n} bigint" for n in names) + ", prefix array<bigint>")
+    return arrow_map(named.select("rid", "sid", "id", "text"), run, "rid bigint, sid bigint, id bigint, node bigint, " + ", ".join(f"{n} bigint" for n in names) + ", prefix array<bigint>")
+
+
+def with_names(documents: DataFrame, key: str, text: str) -> DataFrame:
+    """Adds ``__rid`` and ``__sid``: 128 bits of hash of id and text, which tell rows apart that differ in either."""
+    body = F.coalesce(F.col(text), F.lit(""))
+    return documents.withColumn("__rid", F.xxhash64(F.col(key), body)).withColumn("__sid", F.xxhash64(F.lit("second"), body, F.col(key)))
 
 
 def set_links(sets: list[np.ndarray], share: tuple[int, int]) -> list[tuple[int, int]]:
@@ -386,15 +397,15 @@ def set_links(sets: list[np.ndarray], share: tuple[int, int]) -> list[tuple[int,
     return out
 
 
-def verified_edges(documents: DataFrame, candidates: DataFrame, width: int, share: tuple[int, int], scratch: Scratch, key: str, text: str) -> DataFrame:
-    """Edges (u, v) of forests over the candidates (node, group, key) whose sets have the share in common."""
+def verified_edges(named: DataFrame, candidates: DataFrame, width: int, share: tuple[int, int], scratch: Scratch) -> DataFrame:
+    """Edges (u, v) of forests over the candidates (node, group, rid, sid) whose sets have the share in common."""
     large = scratch.save(candidates.groupBy("group").agg(F.count("*").alias("n")).filter(F.col("n") > SET_ROWS), "large")
     sides = F.ceil(F.col("n") / SET_ROWS).cast("int")
     side = F.coalesce(F.pmod(F.xxhash64("node"), sides).cast("int"), F.lit(0))
     other = F.explode(F.when(F.col("n").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), sides - 1)))
     dealt = candidates.join(large, "group", "left").withColumn("side", side).withColumn("other", other)
-    dealt = dealt.select("node", "group", F.least("side", "other").alias("x"), F.greatest("side", "other").alias("y"), F.col(key).alias("_id"))
-    texts = documents.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("text")).join(dealt, F.col("_key").eqNullSafe(F.col("_id"))).select("group", "x", "y", "node", "text")
+    dealt = dealt.select("rid", "sid", "node", "group", F.least("side", "other").alias("x"), F.greatest("side", "other").alias("y"))
+    texts = named.select("rid", "sid", "text").join(dealt, ["rid", "sid"]).select("group", "x", "y", "node", "text")
 
     def linked(held):
         nodes, sets = list(held), list(held.values())
@@ -410,9 +421,8 @@ def verified_edges(documents: DataFrame, candidates: DataFrame, width: int, shar
                 if cell != now:
                     yield from linked(held)
                     now, held = cell, {}
-                h = shingle_set(row, width)
-                if set_name(h) == node:  # rows may share an id
-                    held[node] = h
+                if node not in held:  # equal rows come more than once
+                    held[node] = shingle_set(row, width)
         yield from linked(held)
         held = None
         give_back()
@@ -420,10 +430,11 @@ def verified_edges(documents: DataFrame, candidates: DataFrame, width: int, shar
     return texts.repartition("group", "x", "y").sortWithinPartitions("group", "x", "y").mapInArrow(run, "u bigint, v bigint")
 
 
-def similar_groups(documents: DataFrame, *, width: int = 5, share: tuple[int, int] = (4, 5), key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Per document ``component_id``, the smallest id of its group; pairs are linked that have the share of shingles.
+def similar_rows(documents: DataFrame, *, width: int = 5, share: tuple[int, int] = (4, 5), key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Per row its hash name (rid, sid), its id, and the group of rows that it hangs together with (``component``, the name of a set).
 
-    The share is that of common shingles in all distinct shingles of both (by 64-bit hashes). Two sets that reach it
+    Pairs are linked that have the share of common shingles in all distinct shingles of both (by 64-bit hashes; a set
+    is named by 64 bits). Two sets that reach it
     have a shingle in common among the first of each, in any order of all shingles, the common ones last here; those
     are the buckets. Pairs of a bucket whose sets' fingerprints differ in over ``PRINT_RADIUS`` of ``PRINT_BITS`` bits
     are left out. What is left hangs together in candidate groups, within which sets are compared.
@@ -431,27 +442,48 @@ def similar_groups(documents: DataFrame, *, width: int = 5, share: tuple[int, in
     spark: SparkSession = documents.sparkSession
     scratch = Scratch(spark, "similar")
     names = [f"f{i}" for i in range(PRINT_BITS // 64)]
-    prints = scratch.save(shingle_prints(documents, width, share, key, text), "prints")
-    nodes = scratch.save(prints.groupBy("node").agg(F.min(key).alias(key), *[F.first(n).alias(n) for n in names], F.first("prefix").alias("prefix")), "nodes")
+    named = with_names(documents, key, text).select(F.col("__rid").alias("rid"), F.col("__sid").alias("sid"), F.col(key).cast("bigint").alias("id"), F.col(text).alias("text"))
+    order = spark.sparkContext.broadcast(common_shingles(documents, width, text))
+    every = scratch.save(shingle_prints(named, order, width, share), "every")
+    nodes = scratch.save(every.groupBy("node").agg(F.min(F.struct("rid", "sid")).alias("r"), *[F.first(n).alias(n) for n in names], F.first("prefix").alias("prefix")).select("node", "r.*", *names, "prefix"), "nodes")
+    prints = scratch.save(every.select("rid", "sid", "id", "node"), "prints")
+    scratch.drop(every)
+    scratch.release()
     keyed = nodes.select("node", F.explode("prefix").alias("bucket"))
     shared = scratch.save(keyed.groupBy("bucket").agg(F.count("*").alias("_n")).filter("_n > 1").select("bucket"), "shared")
-    met = scratch.save(keyed.join(shared, "bucket", "left_semi").join(nodes.select("node", *names), "node"), "met")
     scratch.release()
-    near = scratch.save(forest_edges(met, PRINT_BITS, PRINT_RADIUS, scratch).distinct(), "near")
+    met = scratch.save(keyed.join(shared, "bucket", "left_semi"), "met")
+    scratch.drop(shared)
+    firsts = scratch.save(nodes.select("node", "rid", "sid", *names), "firsts")
+    scratch.drop(nodes)
+    scratch.release()
+    near = scratch.save(forest_edges(met.join(firsts.select("node", *names), "node"), PRINT_BITS, PRINT_RADIUS, scratch).distinct(), "near")
+    scratch.drop(met)
     scratch.release()
-    groups = scratch.save(connected_components(near).withColumnRenamed("component", "group").join(nodes.select("node", key), "node"), "groups")
-    edges = scratch.save(verified_edges(documents, groups, width, share, scratch, key, text), "edges")
+    groups = scratch.save(connected_components(near).withColumnRenamed("component", "group").join(firsts.select("node", "rid", "sid"), "node"), "groups")
+    scratch.drop(near)
+    edges = scratch.save(verified_edges(named, groups, width, share, scratch), "edges")
     scratch.release()
-    joined = nodes.select("node", key).join(connected_components(edges), "node", "left").withColumn("component", F.coalesce("component", "node"))
-    least = joined.groupBy("component").agg(F.min(key).alias("component_id"))
-    named = joined.join(least, "component").select("node", F.coalesce("component_id", "component").alias("component_id"))
-    return prints.select(key, "node").join(named, "node").select(key, "component_id")
+    linked = prints.join(connected_components(edges), "node", "left").select("rid", "sid", "id", F.coalesce("component", "node").alias("component"))
+    found = scratch.save(linked, "rows")
+    scratch.keep_only(found)
+    scratch.release()
+    return found
+
+
+def similar_groups(documents: DataFrame, *, key: str = "doc_id", **options) -> DataFrame:
+    """Per document ``component_id``, the smallest id of its group (null where no row of it has one)."""
+    rows = similar_rows(documents, key=key, **options)
+    return rows.join(rows.groupBy("component").agg(F.min("id").alias("component_id")), "component").select(F.col("id").alias(key), "component_id")
 
 
-def keep_one(documents: DataFrame, groups: DataFrame, key: str = "doc_id") -> DataFrame:
-    """One document of each group, that with the smallest id; of rows with the same id, one."""
-    kept = groups.groupBy("component_id").agg(F.min(key).alias(key)).select(key).distinct()
-    return documents.join(kept, documents[key].eqNullSafe(kept[key]), "left_semi").dropDuplicates([key])
+def keep_one(documents: DataFrame, rows: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """One document of each group of ``similar_rows``: that with the smallest id; rows without an id come last, equal ids are told apart by text."""
+    first = rows.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("z"), "id", "rid", "sid")).alias("r")).select(F.col("r.rid").alias("__rid"), F.col("r.sid").alias("__sid"))
+    kept = with_names(documents, key, text).join(first.distinct(), ["__rid", "__sid"], "left_semi")
+    # Of rows that share id and text, one.
+    numbered = kept.withColumn("__n", F.row_number().over(Window.partitionBy("__rid", "__sid").orderBy("__rid")))
+    return numbered.filter("__n = 1").select(*[F.col(f"`{c}`") for c in documents.columns])
 
 
 def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
