@@ -4,7 +4,8 @@ Terms are runs of letters and digits in lower case. Their document frequencies a
 lexicon holds every term of a band of document frequency (an idf band). As a term of the band is in a least share of
 the documents, there are at most (distinct terms of an average document) / ``MIN_SHARE`` of them, however many documents.
 A document keeps its distinct terms that are in the lexicon, sorted by hash; each of several random subsets of the
-lexicon, of different widths, keeps some of those, and their joint hash is one part of the fingerprint. Likeness
+lexicon, of different widths, keeps some of those, and their joint hash is one part of the fingerprint. A term is known
+by its 64-bit hash, whose bits say to which subset of each width it belongs. Likeness
 of two fingerprints is the share of equal parts among those to which either document contributes a term.
 
 A document without lexicon terms uses all its terms. Null texts count as empty; empty texts have a fingerprint of
@@ -23,18 +24,16 @@ from .common import load
 
 #: Least and greatest share of documents that hold a term of the band; slots in which a term is looked up.
 MIN_SHARE, MAX_SHARE, SLOTS = 0.0005, 0.1, 1 << 16
-#: One part per entry and cell: the lexicon is dealt into so many cells, of which the first eight are subsets.
-WIDTHS, CELLS = (8, 32, 128, 512), 8
-#: Documents in a range of neighbouring ids, and ranges at most.
-RANGE_ROWS, RANGES = 2000, 1024
-
-
-def terms_of(text: Column) -> Column:
-    return F.array_remove(F.array_distinct(F.split(F.lower(text), r"[^\p{L}\p{N}]+")), "")
+#: Each width deals the lexicon into so many cells, by so many bits of a term's hash from the given one on; the first eight are subsets.
+WIDTHS = ((3, 4), (5, 8), (7, 16), (9, 24))
+#: Documents in a range of neighbouring ids; ranges at most; and those that one step of the search for a range looks at.
+RANGE_ROWS, RANGES, FAN = 2000, 1 << 16, 256
 
 
 def term_hashes(text: Column) -> Column:
-    return F.transform(terms_of(text), lambda t: F.xxhash64(t))
+    """Hashes of the distinct terms."""
+    words = F.split(F.lower(text), r"[^\p{L}\p{N}]+")
+    return F.array_distinct(F.transform(F.filter(words, lambda t: t != ""), lambda t: F.xxhash64(t)))
 
 
 def slot_of(h: Column) -> Column:
@@ -44,7 +43,7 @@ def slot_of(h: Column) -> Column:
 def lexicon(documents: DataFrame, text: str = "text", min_share: float = MIN_SHARE, max_share: float = MAX_SHARE) -> DataFrame:
     """One row, one column: the hashes of the lexicon's terms, as one array per slot."""
     total = documents.count()
-    counts = documents.select(F.explode(terms_of(F.coalesce(F.col(text), F.lit("")))).alias("t")).select(F.xxhash64("t").alias("h")).groupBy("h").agg(F.count("*").alias("df"))
+    counts = documents.select(F.explode(term_hashes(F.coalesce(F.col(text), F.lit("")))).alias("h")).groupBy("h").agg(F.count("*").alias("df"))
     band = counts.filter((F.col("df") >= max(2, min_share * total)) & (F.col("df") <= max(2, max_share * total)))
     filled = band.groupBy(slot_of(F.col("h")).alias("slot")).agg(F.collect_list("h").alias("terms"))
     every = documents.sparkSession.range(SLOTS).select(F.col("id").cast("int").alias("slot"), F.array().cast("array<bigint>").alias("terms"))
@@ -63,14 +62,26 @@ def entered(hashes: Column, words: Column) -> Column:
     return F.sort_array(F.when(F.size(own) > 0, own).otherwise(hashes))
 
 
-def _part(kept: Column, width: int, cell: int) -> Column:
-    chosen = F.filter(kept, lambda t: F.pmod(F.xxhash64(t, F.lit(width)), F.lit(width)) == cell)
+def _with_bits(terms: str, at: int, n: int, value: int) -> Column:
+    """The terms of a column whose n bits from the given one on have a value."""
+    return F.filter(terms, lambda t: F.shiftright(t, at).bitwiseAND(F.lit((1 << n) - 1).cast("bigint")) == value)
+
+
+def _part(chosen: Column) -> Column:
     return F.when(F.size(chosen) > 0, F.lower(F.substring(F.lpad(F.hex(F.xxhash64(chosen)), 16, "0"), 1, 8))).otherwise("-")
 
 
-def fingerprint_of(kept: Column) -> Column:
-    """All parts as one string; ``-`` stands for a subset without terms."""
-    return F.concat_ws(".", *[_part(kept, w, c) for w in WIDTHS for c in range(CELLS)])
+def with_fingerprint(df: DataFrame, kept: str, out: str) -> DataFrame:
+    """Adds all parts as one string for the sorted hashes in a column, which goes; ``-`` stands for a subset without terms."""
+    # A step each, so that no filter is evaluated twice.
+    names = {f"_{out}{bits}": _with_bits(kept, at + 3, bits - 3, 0) if bits > 3 else F.col(kept) for bits, at in WIDTHS}
+    df = df.withColumns(names)
+    at = {f"_{out}{bits}": at for bits, at in WIDTHS}
+    for level in (2, 1, 0):
+        held = [c for c in df.columns if c in at]
+        df = df.select(*[F.col(f"`{c}`") for c in df.columns if c not in at], *[_with_bits(c, at[c] + level, 1, v).alias(f"{c}{v}") for c in held for v in (0, 1)])
+        at = {f"{c}{v}": at[c] for c in held for v in (0, 1)}
+    return df.select(*[F.col(f"`{c}`") for c in df.columns if c not in at and c != kept], F.concat_ws(".", *[_part(F.col(c)) for c in at]).alias(out))
 
 
 def likeness(a: Column, b: Column) -> Column:
@@ -84,14 +95,18 @@ def likeness(a: Column, b: Column) -> Column:
 def fingerprints(documents: DataFrame, text: str = "text", out: str = "fingerprint") -> DataFrame:
     """Adds the fingerprint of every document under the lexicon of these documents."""
     words = constant(lexicon(documents, text))
-    kept = entered(term_hashes(F.coalesce(F.col(text), F.lit(""))), words)
-    return documents.withColumn("_kept", kept).withColumn(out, fingerprint_of(F.col("_kept"))).drop("_kept")
+    whole = documents.select(F.struct(*[F.col(f"`{c}`") for c in documents.columns if c != out]).alias("_row"), entered(term_hashes(F.coalesce(F.col(text), F.lit(""))), words).alias("_kept"))
+    return with_fingerprint(whole, "_kept", out).select("_row.*", out)
 
 
 def bucket_of(cuts: list[int], name: str) -> Column:
     """Number of the id range that a row falls into; null ids come first."""
-    c = F.col(name)
-    return F.when(c.isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, cuts)), lambda x: x <= c)) if cuts else F.lit(0)).cast("int")
+    c = F.col(name).cast("bigint")
+    if not cuts:
+        return F.lit(0)
+    table = F.from_json(F.lit(json.dumps([cuts[a : a + FAN] for a in range(0, len(cuts), FAN)])), "array<array<bigint>>")
+    block = F.greatest(F.size(F.filter(table, lambda x: x[0] <= c)) - 1, F.lit(0))
+    return F.when(c.isNull(), 0).otherwise(block * FAN + F.size(F.filter(F.get(table, block), lambda x: x <= c))).cast("int")
 
 
 def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") -> tuple[DataFrame, Window]:
@@ -114,8 +129,9 @@ def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") ->
     for before, now in zip([order[-1], *order[:-1]], order, strict=True):
         lead[now], least[now] = before, firsts[now][0] if not firsts[now][1] else None
     # Per bucket: the id of its first row and the bucket before it; a bucket of null ids starts with them.
-    first_id = F.get(F.array(*[F.lit(x).cast("bigint") for x in least]), F.col("own"))
-    before = F.get(F.array(*[F.lit(x).cast("int") for x in lead]), F.col("own"))
+    constant_of = lambda values: F.from_json(F.lit(json.dumps(values)), "array<bigint>")
+    first_id = F.get(constant_of(least), F.col("own"))
+    before = F.get(constant_of(lead), F.col("own")).cast("int")
     is_first = F.col(key).eqNullSafe(first_id)
     copy = F.struct(before.alias("bucket"), F.when(F.col("own") == order[0], 2).otherwise(1).alias("ghost"))
     spread = base.withColumn("to", F.explode(F.when(is_first, F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("ghost")), copy)).otherwise(F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("ghost"))))))
@@ -133,7 +149,7 @@ def edited_likeness(documents: DataFrame, key: str = "doc_id", text: str = "text
         key, "bucket", "ghost", F.col(text), F.char_length(text).cast("bigint").alias("n_chars"), F.sha2(F.col("_edited").cast("binary"), 256).alias("edited_sha256"),
         entered(term_hashes(F.col(text)), words).alias("_a"), entered(term_hashes(F.col("_edited")), words).alias("_b"),
     )
-    printed = kept.select(key, "bucket", "ghost", text, "n_chars", "edited_sha256", fingerprint_of(F.col("_a")).alias("fingerprint"), F.when(F.col("ghost") == 0, fingerprint_of(F.col("_b"))).alias("edited_fingerprint"))
+    printed = with_fingerprint(with_fingerprint(kept, "_a", "fingerprint"), "_b", "edited_fingerprint")
     found = printed.withColumn("_n", F.lead("fingerprint").over(order)).filter("ghost = 0")
     return found.select(key, "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), likeness(F.col("fingerprint"), F.col("_n")).alias("near_next"))
 

@@ -32,7 +32,7 @@ from .suffixsort import Shard
 
 #: Bytes of the k-grams, window starts hashed at a time, bytes of text that a shard should hold, and distinct pieces
 #: of one anchor that a shard takes; anchors with more are cut into windows. Queues of a shard spill at ``suffixsort.MEMORY``.
-GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 4 << 20, 20_000
+GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 3 << 19, 10_000
 _RNG = np.random.default_rng(20)
 _BYTE = _RNG.integers(0, 1 << 63, 256, dtype=np.int64).view(np.uint64)
 _ODD = _RNG.integers(0, 1 << 63, 8, dtype=np.int64).view(np.uint64) | np.uint64(1)

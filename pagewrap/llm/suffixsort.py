@@ -24,7 +24,7 @@ import tempfile
 import numpy as np
 
 #: Bytes that a queue keeps in memory; arrays over this size live in files.
-MEMORY = 1 << 20
+MEMORY = 3 << 18
 #: Tuples in a block that is read back, and in a batch at most.
 BLOCK, BATCH = 4096, 1 << 15
 #: Positions handled at a time by passes over the whole text.

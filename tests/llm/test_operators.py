@@ -81,8 +81,47 @@ def test_edited_texts(spark, sf):
     assert sum(r.near_edited for r in got.values()) > 3 * sum(r.near_next for r in got.values())
 
 
-def test_ranges_of_ids(spark, monkeypatch):
+def test_fingerprints_brute_force(spark, sf):
+    """Terms, band, subsets and likeness again in Python; hashes of terms and of lists of them from Spark."""
+    import re
+
+    t = texts(spark, sf)
+    full = [x[: len(x) - len(x) // 2] + t[(k + 1) % len(t)][1][: len(x) // 2] for k, (_, x) in enumerate(t)]
+    split = lambda x: [w for w in dict.fromkeys(re.split(r"[\W_]+", x.lower())) if w]
+    df = Counter(w for _, x in t for w in split(x))
+    band = {w for w, n in df.items() if max(2, imatch.MIN_SHARE * len(t)) <= n <= max(2, imatch.MAX_SHARE * len(t))}
+    every = sorted({w for x in [x for _, x in t] + full for w in split(x)})
+    hashed = dict(zip(every, [r.h for r in spark.createDataFrame([(w,) for w in every], "w string").coalesce(1).select(F.xxhash64("w").alias("h")).collect()], strict=True))
+    cells = {}
+
+    def parts(x):
+        words = split(x)
+        own = [w for w in words if w in band] or words
+        kept = sorted(hashed[w] for w in own)
+        return [tuple(h for h in kept if (h >> at) % (1 << bits) == c) for bits, at in imatch.WIDTHS for c in range(8)]
+
+    lists = [parts(x) for _, x in t], [parts(x) for x in full]
+    for p in {p for ps in (*lists[0], *lists[1]) for p in ps if p}:
+        cells[p] = None
+    names = list(cells)
+    joint = spark.createDataFrame([(list(p),) for p in names], "l array<bigint>").coalesce(1).select(F.xxhash64("l").alias("h")).collect()
+    cells = {p: f"{r.h & (1 << 64) - 1:016x}"[:8] for p, r in zip(names, joint, strict=True)} | {(): "-"}
+    prints = [[".".join(cells[p] for p in ps) for ps in side] for side in lists]
+
+    def like(a, b):
+        pairs = [(x, y) for x, y in zip(a.split("."), b.split("."), strict=True) if (x, y) != ("-", "-")]
+        return 1.0 if a == b else sum(x == y for x, y in pairs) / len(pairs) if pairs else 0.0
+
+    got = {r.doc_id: (r.fingerprint, r.edited_fingerprint, r.near_edited, r.near_next) for r in imatch.op1_imatch(spark, sf).collect()}
+    for k, (d, _) in enumerate(t):
+        a, b, c = prints[0][k], prints[1][k], prints[0][(k + 1) % len(t)]
+        assert got[d] == (a, b, pytest.approx(like(a, b)), pytest.approx(like(a, c))), d
+
+
+@pytest.mark.parametrize("fan", [256, 3])
+def test_ranges_of_ids(spark, monkeypatch, fan):
     monkeypatch.setattr(imatch, "RANGE_ROWS", 3)
+    monkeypatch.setattr(imatch, "FAN", fan)
     df = spark.createDataFrame([(i * i, f"text number {i} of it") for i in range(40)], "doc_id bigint, text string").repartition(5)
     rows, order = imatch.with_next(df)
     got = {r.doc_id: r.n for r in rows.withColumn("n", F.lead("text").over(order)).filter("ghost = 0").collect()}
