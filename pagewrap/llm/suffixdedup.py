@@ -2,14 +2,15 @@
 
 Sharding: every window of ``size`` bytes has an anchor, the least hash of its k-grams. Equal windows have equal
 anchors, so neighbouring windows with one anchor form a piece, and only pieces of one anchor can hold equal
-windows. Anchors met once (in a piece that holds its anchor once) are done with at that point. All other pieces go
-to shards by anchor, a piece that occurs more than once as two copies, since further ones cannot matter (copies are
-told by length and 128 bits of hash). Each shard is ordered by external induced suffix sorting (``suffixsort``), and
-neighbours in that order that share ``size`` bytes are repeated; the hashes only deal out work.
+windows. Anchors met once (in a piece that holds its anchor once) are done with at that point. A piece that occurs
+more than once as a whole is repeated as a whole (copies are told by length and 128 bits of digest). All others that
+share their anchor go to shards by anchor, together with one copy of the repeated ones of that anchor. Each shard is
+ordered by external induced suffix sorting (``suffixsort``), and neighbours in that order that share ``size`` bytes are
+repeated.
 
 An anchor with very many distinct pieces (a passage in a third of all documents, each time in other surroundings)
 would make one shard without bound. Its pieces are cut into single windows, which are pieces of their own, dealt out
-by their whole content: windows met once are done with, of others two copies are sorted.
+by their digest: they repeat if they occur twice as a whole.
 
 Counts are folded before they are shuffled, so a passage that a third of all documents copy is one row per task.
 Null texts count as empty; texts under ``size`` bytes lose nothing; repeated rows are copies of each other. Text
@@ -142,11 +143,7 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
 
     def solve(shard: Shard, names: list[tuple]):
         out = [[], [], [], [], []]
-        flags = shard.repeated_starts(size)
-        for name, copies in names:
-            own = next(flags)
-            for _ in range(copies - 1):
-                next(flags)
+        for name, own in zip(names, shard.repeated_starts(size), strict=True):
             if own.any():
                 for column, value in zip(out, (*name, [{"x": x, "y": y} for x, y in _runs(own)]), strict=True):
                     column.append(value)
@@ -156,14 +153,15 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
     def run(batches):
         shard, names, before = Shard(), [], None
         for batch in batches:
-            for v, h, g, n, copies, raw in zip(*(batch.column(c).to_pylist() for c in (*_PIECE, "copies", "raw")), strict=True):
+            for v, h, g, n, raw in zip(*(batch.column(c).to_pylist() for c in (*_PIECE, "raw")), strict=True):
+                if names and names[-1] == (v, h, g, n):
+                    continue
                 # Shards that turn out small are sorted together, and a large one is cut between anchors.
                 if v != before and shard.symbols >= SHARD_BYTES:
                     yield from solve(shard, names)
                     shard, names = Shard(), []
-                for _ in range(copies):
-                    shard.add(raw)
-                names.append(((v, h, g, n), copies))
+                shard.add(raw)
+                names.append((v, h, g, n))
                 before = v
         if names:
             yield from solve(shard, names)
@@ -173,21 +171,23 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
     return dealt.mapInArrow(run, f"v bigint, h bigint, g bigint, n bigint, ranges {_RANGES}")
 
 
-def _windows_of(keyed: DataFrame, hot: DataFrame, size: int) -> DataFrame:
-    """Every window of the pieces of hot anchors: its content (x, y), the piece, its place in it and the piece's copies."""
-    wanted = hot.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a", "c")).alias("p"))
-    names = ["x", "y", *_PIECE, "c", "o", *_ROW, "a"]
+def _counted_windows(keyed: DataFrame, hot: DataFrame, size: int, scratch: Scratch) -> DataFrame:
+    """Repeated windows of the distinct pieces of hot anchors, as ranges."""
+    wanted = hot.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a")).alias("p"))
+    names = ["x", "y", *_PIECE, "o"]
 
     def run(batches):
         for batch in batches:
-            for rid, sid, text, p in zip(batch.column("rid").to_pylist(), batch.column("sid").to_pylist(), utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
+            for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
                 for piece in p:
                     a, n = piece["a"], piece["n"]
                     x, y = _digests([text[a + k : a + k + size] for k in range(n)])
-                    same = [np.full(n, piece[c]) for c in (*_PIECE, "c")]
-                    yield pa.RecordBatch.from_arrays([pa.array(z) for z in (x, y, *same, np.arange(n), np.full(n, rid), np.full(n, sid), a + np.arange(n))], names=names)
+                    yield pa.RecordBatch.from_arrays([pa.array(z) for z in (x, y, *(np.full(n, piece[c]) for c in _PIECE), np.arange(n))], names=names)
 
-    return keyed.select(*_ROW, "text").join(wanted, list(_ROW)).mapInArrow(run, ", ".join(f"{c} bigint" for c in names))
+    windows = scratch.save(keyed.select(*_ROW, "text").join(wanted, list(_ROW)).dropDuplicates(list(_ROW)).mapInArrow(run, ", ".join(f"{c} bigint" for c in names)), "windows")
+    twice = scratch.save(windows.groupBy("x", "y").agg(F.count("*").alias("c")).filter("c > 1").select("x", "y"), "twice")
+    hits = windows.join(twice, ["x", "y"], "left_semi")
+    return hits.groupBy(*_PIECE).agg(F.collect_list(F.struct(F.col("o").alias("x"), F.col("o").alias("y"))).alias("ranges"))
 
 
 def with_row_ids(documents: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -207,38 +207,35 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     scratch.drop(every)
     scratch.drop(shared)
     scratch.release()
-    chosen = scratch.save(rows.groupBy(*_PIECE).agg(F.count("*").alias("c"), F.min(F.struct(*_ROW, "a")).alias("r")).select(*_PIECE, "c", "r.*"), "distinct")
-    hot = scratch.save(chosen.groupBy("v").agg(F.count("*").alias("d")).filter(F.col("d") > HOT_PIECES).select("v"), "hot")
-    windows = None
-    if not hot.isEmpty():
-        windows = scratch.save(_windows_of(keyed, chosen.join(F.broadcast(hot), "v", "left_semi"), size), "windows")
-        cut = windows.groupBy("x", "y").agg(F.sum("c").alias("c"), F.min(F.struct(*_ROW, "a")).alias("r")).filter("c > 1")
-        cut = cut.select(F.col("x").alias("v"), F.col("x").alias("h"), F.col("y").alias("g"), F.lit(1).cast("bigint").alias("n"), "c", "r.*")
-        chosen = scratch.save(chosen.join(F.broadcast(hot), "v", "left_anti").unionByName(cut), "chosen")
-    weight = chosen.agg(F.sum((F.col("n") + size) * F.least("c", F.lit(2)))).first()[0] or 0
+    distinct = scratch.save(rows.groupBy(*_PIECE).agg(F.count("*").alias("c"), F.max("t").alias("t"), F.min(F.struct(*_ROW, "a")).alias("r")).select(*_PIECE, "c", "t", "r.*"), "distinct")
+    # An anchor needs sorting if a piece of it was met once, and may repeat within itself or in another piece.
+    open_ = scratch.save(distinct.groupBy("v").agg(F.count("*").alias("d"), F.min("c").alias("least"), F.max("t").alias("s")).filter((F.col("least") == 1) & ((F.col("d") > 1) | F.col("s"))).select("v", "d"), "open")
+    every_chosen = scratch.save(distinct.join(open_, "v"), "chosen")
+    scratch.drop(open_)
+    chosen, hot = every_chosen.filter(F.col("d") <= HOT_PIECES), every_chosen.filter(F.col("d") > HOT_PIECES)
+    weight = chosen.agg(F.sum(F.col("n") + size)).first()[0] or 0
     shards = max(1, -(-weight // SHARD_BYTES))
-    wanted = chosen.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a", F.least("c", F.lit(2)).alias("copies"))).alias("p"))
+    wanted = chosen.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a")).alias("p"))
 
     def slices(batches):
         for batch in batches:
-            out = [], [], [], [], [], []
+            out = [], [], [], [], []
             for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
                 for x in p:
-                    for column, value in zip(out, (*(x[c] for c in (*_PIECE, "copies")), text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
+                    for column, value in zip(out, (*(x[c] for c in _PIECE), text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
                         column.append(value)
-            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:5]), pa.array(out[5], pa.binary())], names=[*_PIECE, "copies", "raw"])
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], pa.binary())], names=[*_PIECE, "raw"])
 
-    # Rows of equal key and text are one row here.
-    texts = keyed.select(*_ROW, "text").join(wanted, list(_ROW)).dropDuplicates(list(_ROW))
-    pieces = texts.mapInArrow(slices, ", ".join(f"{c} bigint" for c in (*_PIECE, "copies")) + ", raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
-    dealt = pieces.repartition(min(shards, 100_000), "shard").sortWithinPartitions("shard", "v")
+    # Rows of equal key and text may bring a piece more than once: one copy stays.
+    pieces = keyed.select(*_ROW, "text").join(wanted, list(_ROW)).mapInArrow(slices, ", ".join(f"{c} bigint" for c in _PIECE) + ", raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
+    dealt = pieces.repartition(min(shards, 100_000), "shard").sortWithinPartitions("shard", *_PIECE)
     found = scratch.save(_sort_shards(dealt, size), "found")
     scratch.release()
-    if windows is not None:
-        seen = found.filter("n = 1 AND v = h").select(F.col("h").alias("x"), F.col("g").alias("y"))
-        of_windows = windows.join(seen, ["x", "y"], "left_semi").groupBy(*_PIECE).agg(F.collect_list(F.struct(F.col("o").alias("x"), F.col("o").alias("y"))).alias("ranges"))
-        found = scratch.save(found.unionByName(of_windows), "all")
-    hits = rows.join(found, list(_PIECE))
+    if not hot.isEmpty():
+        found = found.unionByName(scratch.save(_counted_windows(keyed, hot, size, scratch), "ranges"))
+    whole = distinct.filter("c > 1").select(*_PIECE, F.array(F.struct(F.lit(0).cast("long").alias("x"), (F.col("n") - 1).alias("y"))).alias("ranges"))
+    single = found.join(distinct.filter("c = 1").select(*_PIECE), list(_PIECE), "left_semi").select(*_PIECE, "ranges")
+    hits = rows.join(whole.unionByName(single), list(_PIECE))
     spans = scratch.save(hits.groupBy(*_ROW).agg(F.collect_set(F.struct("a", "ranges")).alias("hits")), "spans")
     scratch.keep_only(spans)
     scratch.release()

@@ -1,12 +1,12 @@
 """External induced sorting of suffixes with common-prefix values.
 
 A shard is a sequence of pieces; symbols are byte + 2, each piece ends with 1 and the shard with 0. Suffixes are
-classed as falling (L) or rising (S); the rising ones right after a falling one are the seeds. One induction takes
-seeds in some order and yields all suffixes: a scan in ascending order hands every falling suffix to a priority
-queue under its first symbol, a scan in descending order does the same for the rising ones. It runs twice at each
-level: with seeds ordered by their first symbol alone it sorts the seeds' substrings, whose ranks are their names;
-the string of names is sorted by the same means, level upon level, until all names differ or the string fits in
-memory, where doubling ends the recursion; and with the seeds in the order that this gave, it sorts all suffixes.
+classed as falling (L) or rising (S); the rising ones right after a falling one are the seeds. The seeds' substrings,
+each up to the next seed, get ranks as names: a queue hands out the seeds by first symbol, and those of one symbol are
+ranked by what follows. The string of names is sorted by the same means, level upon level, until all names differ or the
+string fits in memory, where doubling ends the recursion. The seeds in the order that this gave induce the order of all
+suffixes: a scan in ascending order hands every falling suffix to a priority queue under its first symbol, a scan in
+descending order does the same for the rising ones.
 
 Queues hold tuples (symbol, position, prefix shared with the tuple before it). They keep ``memory`` bytes; beyond
 that, sorted runs go to an unlinked file of the task, and come back merged, block by block. All arrays that are as
@@ -24,9 +24,9 @@ import tempfile
 import numpy as np
 
 #: Bytes that a queue keeps in memory; arrays over this size live in files.
-MEMORY = 3 << 18
-#: Tuples in a block that is read back, and in a batch at most.
-BLOCK, BATCH = 4096, 1 << 15
+MEMORY = 1 << 20
+#: Tuples in a block that is read back, in a batch at most, and among the latest before they join the others in memory.
+BLOCK, BATCH, LATEST = 4096, 1 << 15, 4096
 #: Positions handled at a time by passes over the whole text.
 STRIDE = 1 << 18
 
@@ -40,7 +40,12 @@ class Workspace:
     def array(self, n: int, dtype) -> np.ndarray:
         if n * np.dtype(dtype).itemsize <= self.memory:
             return np.zeros(n, dtype)
-        return np.memmap(tempfile.TemporaryFile(), dtype=dtype, mode="w+", shape=(n,))
+        return np.asarray(np.memmap(tempfile.TemporaryFile(), dtype=dtype, mode="w+", shape=(n,)))
+
+
+def by_key(k: np.ndarray) -> np.ndarray:
+    """Stable order of keys; short ones are sorted by radix."""
+    return np.argsort(k.astype(np.uint16) if len(k) and k.max() < 1 << 16 else k, kind="stable")
 
 
 class _Run:
@@ -84,6 +89,12 @@ class _Fresh(_Run):
     def __init__(self):
         super().__init__(None, 0, 0)
 
+    def take(self, parts: list) -> None:
+        """Holds these parts, runs or tuples of arrays, sorted."""
+        k, p, l = (np.concatenate(x) for x in zip(*[(x.k, x.p, x.l) if isinstance(x, _Run) else x for x in parts], strict=True))
+        order = by_key(k)
+        self.k, self.p, self.l = k[order], p[order], l[order]
+
 
 class TupleQueue:
     """Priority queue of (key, position, shared prefix): least key first, equal keys in order of arrival; on disk beyond ``memory``."""
@@ -91,24 +102,24 @@ class TupleQueue:
     def __init__(self, memory: int = MEMORY):
         self.memory, self.file, self.end, self.size, self.spilled = memory, None, 0, 0, 0
         self.runs: list[_Run] = []
-        self.fresh, self.waiting, self.held = _Fresh(), [], 0
+        self.fresh, self.latest, self.waiting, self.held = _Fresh(), _Fresh(), [], 0
 
     def push(self, k: np.ndarray, p: np.ndarray, l: np.ndarray) -> None:
         self.waiting.append((k.astype(np.int32), p.astype(np.int32), l.astype(np.int32)))
         self.size += len(k)
         self.held += 12 * len(k)
         if self.held > self.memory:
-            self._settle()
+            self._settle(0)
             self._spill()
 
-    def _settle(self) -> None:
-        """Sorts what has arrived into what is in memory."""
+    def _settle(self, most: int = LATEST) -> None:
+        """Sorts what has arrived into what arrived lately, and that, if there is more of it, into the rest in memory."""
         if self.waiting:
-            f = self.fresh
-            k, p, l = (np.concatenate(x) for x in zip((f.k, f.p, f.l), *self.waiting, strict=True))
-            order = np.argsort(k, kind="stable")
-            f.k, f.p, f.l = k[order], p[order], l[order]
+            self.latest.take([self.latest, *self.waiting])
             self.waiting = []
+        if len(self.latest.k) > most:
+            self.fresh.take([self.fresh, self.latest])
+            self.latest = _Fresh()
 
     def _spill(self) -> None:
         if self.file is None:
@@ -126,7 +137,7 @@ class TupleQueue:
         """The first tuples, at most so many, at least one if there is any; ``advance`` takes them off."""
         self._settle()
         self.runs = [r for r in self.runs if len(r.k) or not r.ends]
-        sources = [*self.runs, self.fresh]
+        sources = [*self.runs, self.fresh, self.latest]
         for r in sources:
             r.load()
         sources = [r for r in sources if len(r.k)]
@@ -146,7 +157,7 @@ class TupleQueue:
             own.append(np.full(n, i))
             size.append(n)
         key = np.concatenate(k)
-        order = np.argsort(key, kind="stable")
+        order = by_key(key)
         place = np.empty(len(order), np.int64)
         place[order] = np.arange(len(order))
         last = np.cumsum(size) - 1
@@ -183,7 +194,7 @@ class TupleQueue:
             for i, c in enumerate(np.bincount(self.source[:n], minlength=len(self.sources)).tolist()):
                 if c:
                     self.sources[i].advance(c)
-                    if self.sources[i] is self.fresh:
+                    if isinstance(self.sources[i], _Fresh):
                         self.held -= 12 * c
             self.size -= n
 
@@ -206,25 +217,27 @@ class _Listed:
         self.at += n
 
 
+#: Largest power of two within a length, by length.
+_POWER = np.frexp(np.arange(2 * BATCH + 2))[1] - 1
+
+
 class RangeMinimum:
     """Minima of ranges of one batch."""
 
     def __init__(self, values: np.ndarray):
-        self.rows = [values]
-        step = 1
+        rows, step = [values], 1
         while step * 2 <= len(values):
-            last = self.rows[-1]
-            self.rows.append(np.minimum(last[:-step], last[step:]))
+            last = rows[-1]
+            rows.append(np.minimum(last[:-step], last[step:]))
             step *= 2
+        self.flat = np.concatenate(rows)
+        self.begin = np.concatenate(([0], np.cumsum([len(r) for r in rows])[:-1]))
 
     def __call__(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Of values[a..b], ends included."""
-        level = np.frexp((b - a + 1).astype(np.float64))[1] - 1
-        out = np.empty(len(a), np.int32)
-        for k in np.flatnonzero(np.bincount(level)).tolist():
-            m = level == k
-            out[m] = np.minimum(self.rows[k][a[m]], self.rows[k][b[m] - (1 << k) + 1])
-        return out
+        level = _POWER[b - a + 1]
+        begin = self.begin[level]
+        return np.minimum(self.flat[begin + a], self.flat[begin + b + 1 - (1 << level)])
 
 
 class Text:
@@ -262,16 +275,13 @@ class Text:
             b = min(a + STRIDE, len(self.symbols))
             yield a + np.flatnonzero(self.rising[a:b] & ~self.rising[a - 1 : b - 1])
 
-    def is_seed(self, p: np.ndarray) -> np.ndarray:
-        return (p > 0) & ~self.rising[np.maximum(p - 1, 0)] & self.rising[p]
-
     # -- induction -----------------------------------------------------------------------------------------------------
 
-    def _scan(self, queue: TupleQueue, second, key, want_rising: bool, border):
+    def _scan(self, queue: TupleQueue, second, key, want_rising: bool):
         """Sources in order, batch by batch, as (positions, shared prefixes); what they induce goes to the queue.
 
-        ``second`` has sources of its own that come after all queued ones of their symbol. key: symbols as keys of the
-        scan's direction. border: the prefix shared by the last queued and the first other source of a symbol.
+        ``second`` has sources of its own that come after all queued ones of their symbol; the last queued and the first
+        other one share a run of that symbol. key: symbols as keys of the scan's direction.
         """
         carry = np.zeros(self.alphabet, np.int32)
         before, most = None, BATCH
@@ -297,7 +307,7 @@ class Text:
             shared[fresh] = 0
             if len(turn):
                 last = np.where(turn > 0, at[np.maximum(turn - 1, 0)], before[1] if before else 0)
-                shared[turn] = border(last, at[turn])
+                shared[turn] = np.minimum(self.run[last], self.run[at[turn]])
             second_n = int((mark & 1).sum())
             queue.advance(n - second_n)
             second.advance(second_n)
@@ -316,7 +326,7 @@ class Text:
             return
         minima = RangeMinimum(shared)
         target = to[src]
-        order = np.argsort(target, kind="stable")
+        order = by_key(target)
         src, target = src[order], target[order]
         first = np.concatenate(([True], target[1:] != target[:-1]))
         start = np.where(first, 0, np.concatenate(([0], src[:-1])) + 1)
@@ -332,25 +342,20 @@ class Text:
         carry[target[ends]] = rest
         queue.push(target, at[src] - 1, found + 1)
 
-    def induced(self, seeds, whole: bool):
-        """All suffixes but the last symbol's, in descending order, as batches (positions, prefix shared with the suffix before).
-
-        seeds: a queue of the seeds in ascending order. whole: that order is the suffixes'; otherwise it is that of
-        their first symbols, and what comes out is ordered, and shares, up to the next seed.
-        """
-        t, run = self.symbols, self.run
+    def induced(self, seeds):
+        """All suffixes but the last symbol's, in descending order, as batches (positions, prefix shared with the suffix
+        before), from the seeds in ascending order."""
+        t = self.symbols
         total = int(sum(np.count_nonzero(~self.rising[a : a + STRIDE]) for a in range(0, len(t), STRIDE)))
         falling, falling_shares = self.space.array(max(total, 1), np.int32), self.space.array(max(total, 1), np.int32)
         n = 0
-        border = (lambda x, y: np.minimum(run[x], run[y])) if whole else (lambda x, y: np.ones(len(x), np.int32))
-        for at, shared in self._scan(TupleQueue(self.space.memory), seeds, lambda s: s, False, border):
+        for at, shared in self._scan(TupleQueue(self.space.memory), seeds, lambda s: s, False):
             own = ~self.rising[at]
             m = int(own.sum())
             falling[n : n + m], falling_shares[n : n + m] = at[own], shared[own]
             n += m
         # Read backwards, each shares with the one before what that one shared with it.
-        back = _Listed(t, falling[:n][::-1], np.concatenate(([0], falling_shares[1:n][::-1])) if n * 4 <= self.space.memory else _Shifted(falling_shares, n), self._mirror)
-        yield from self._scan(TupleQueue(self.space.memory), back, self._mirror, True, lambda x, y: np.minimum(run[x], run[y]))
+        yield from self._scan(TupleQueue(self.space.memory), _Listed(t, falling[:n][::-1], _Shifted(falling_shares, n), self._mirror), self._mirror, True)
 
     def _mirror(self, symbols: np.ndarray) -> np.ndarray:
         return np.int32(self.alphabet - 1) - symbols
@@ -362,29 +367,52 @@ class Text:
         n = len(self.seeds)
         names = self.space.array(n, np.int32)
         by_symbol = TupleQueue(self.space.memory)
-        for a in range(0, n, STRIDE):
-            p = self.seeds[a : a + STRIDE]
-            by_symbol.push(self.symbols[p], p, np.ones(len(p), np.int32))
-        name, before, low = 0, -1, np.iinfo(np.int32).max
-        for at, shared in self.induced(by_symbol, False):
-            hit = np.flatnonzero(self.is_seed(at))
-            if not len(hit):
-                low = min(low, int(shared.min()))
+        for a in range(0, n - 1, STRIDE):
+            own = np.arange(a, min(a + STRIDE, n - 1), dtype=np.int32)
+            by_symbol.push(self.symbols[self.seeds[own]], own, own)
+        count, held, symbol = 1, [], None  # the last symbol's name is 0
+        while by_symbol.size or held:
+            k, own, _ = by_symbol.peek(BATCH)
+            if not len(k) or sum(map(len, held)) >= BATCH and k[0] != symbol:
+                own = np.concatenate(held)
+                rank, more = self._ranked(own)
+                names[own] = rank + count
+                count, held = count + more, []
                 continue
-            least = np.minimum.reduceat(shared[: hit[-1] + 1], np.concatenate(([0], hit[:-1] + 1)))
-            least[0] = min(int(least[0]), low)
-            low = int(shared[hit[-1] + 1 :].min(initial=np.iinfo(np.int32).max))
-            own = np.searchsorted(self.seeds, at[hit])
-            size = np.asarray(self.seeds[np.minimum(own + 1, n - 1)]) - at[hit] + 1
-            same = (size == np.concatenate(([before], size[:-1]))) & (least >= size)
-            number = name + np.cumsum(~same)
-            names[own] = number
-            name, before = int(number[-1]), int(size[-1])
-        # They came in descending order; the last symbol comes before all.
-        for a in range(0, n, STRIDE):
-            names[a : a + STRIDE] = name + 1 - names[a : a + STRIDE]
-        names[n - 1] = 0
-        return names, name + 1
+            # Symbols stay together; many rare ones are ranked at a time.
+            m = int(np.searchsorted(k, k[-1])) or len(k)
+            symbol = k[m - 1]
+            held.append(own[:m])
+            by_symbol.advance(m)
+        return names, count
+
+    def _ranked(self, own: np.ndarray) -> tuple[np.ndarray, int]:
+        """Dense ranks of some seeds' substrings among each other, by symbols and classes, and their number."""
+        start, size = self.seeds[own], self.seeds[own + 1] - self.seeds[own] + 1
+        bits = (2 * self.alphabet + 1).bit_length()
+        step = 62 // bits
+        rank, open_, offset = np.zeros(len(own), np.int64), np.arange(len(own)), 0
+        while len(open_):
+            p, left, key = start[open_] + offset, size[open_] - offset, np.zeros(len(open_), np.int64)
+            for i in range(step):
+                q = np.minimum(p + i, len(self.symbols) - 1)
+                key = key << bits | np.where(left > i, 2 * self.symbols[q].astype(np.int64) + self.rising[q] + 1, 0)
+            order = np.argsort(key, kind="stable")
+            if offset:
+                order = order[np.argsort(rank[open_][order], kind="stable")]
+            r, k = rank[open_][order], key[order]
+            group = np.concatenate(([True], r[1:] != r[:-1]))
+            new = group | np.concatenate(([True], k[1:] != k[:-1]))
+            # Ranks are places in the sorted order, so that refining some groups leaves the others alone.
+            begin = np.maximum.accumulate(np.where(group, np.arange(len(r)), 0))
+            mine = np.maximum.accumulate(np.where(new, np.arange(len(r)), 0))
+            rank[open_[order]] = r + mine - begin
+            offset += step
+            tied = ~new | np.concatenate((~new[1:], [False]))
+            again = open_[order[tied]]
+            open_ = again[size[again] > offset]
+        found, dense = np.unique(rank, return_inverse=True)
+        return dense, len(found)
 
     def ordered_seeds(self) -> tuple[np.ndarray, np.ndarray]:
         """The seeds in the order of their suffixes, and the prefix that each shares with the one before."""
@@ -420,7 +448,7 @@ class Text:
     def descending(self):
         """Batches (positions, prefix shared with the suffix before) of all suffixes but the last symbol's."""
         seeds, shared = self.ordered_seeds()
-        yield from self.induced(_Listed(self.symbols, seeds, shared, lambda s: s), True)
+        yield from self.induced(_Listed(self.symbols, seeds, shared, lambda s: s))
 
     def sorted(self) -> tuple[np.ndarray, np.ndarray]:
         """All suffixes in ascending order, and the prefix that each shares with the one before."""
