@@ -1,15 +1,14 @@
 """Byte-level BPE encoding and decoding by corpus-level merge replay.
 
-All texts are split into pieces, and the distinct pieces of the whole corpus that are not tokens by themselves are
-counted: the corpus's words. Their symbols lie in one sequence per part of the words (dealt out by hash, so that any
-number of them fits); an inverted index leads from the rank of a mergeable pair to the positions where such a pair
+All texts are cut into words at single spaces, at which every pattern used here begins a new match; words hold the
+pieces that the pattern finds in them. The corpus's words are counted, and its frequent ones, at most
+``FREQUENT_WORDS``, are replayed once for all texts: their pieces lie in one symbol sequence (dealt out by hash to
+tasks of a bounded size); an inverted index leads from the rank of a mergeable pair to the positions where such a pair
 starts. Ranks come off a heap in ascending order, every merge is applied at all its positions from left to right,
-and only the two neighbours of a merged pair are looked up again. So each word of the corpus is replayed once. The
-result is that of the usual piece-by-piece loop: words are independent of each other, and a word in which a merge
-opens a pair of a lower rank than its own (impossible in vocabularies that BPE training made) is redone alone.
-
-The ids come back to the texts on two ways: the most frequent words, at most ``FREQUENT_WORDS``, go to every task;
-all others are joined by the texts in which they occur. Both ways are taken at every size.
+and only the two neighbours of a merged pair are looked up again. The result is that of the usual piece-by-piece loop:
+pieces are independent of each other, and a piece in which a merge opens a pair of a lower rank than its own (impossible
+in vocabularies that BPE training made) is redone alone. Words too rare for that table, each of which stands in few
+places, are replayed in the same way where they stand, all of a task's chunk together.
 
 Null texts count as empty (no ids). Every row is encoded whole; repeated rows give equal results; columns
 other than the text are passed through untouched. An empty table gives an empty table.
@@ -22,6 +21,7 @@ import hashlib
 import heapq
 from array import array
 from collections import Counter
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -32,8 +32,10 @@ from pyspark.sql.types import ArrayType, IntegerType
 
 from .common import Scratch, give_back, load, str_rows
 
-#: Words that go to every task at most, words replayed together, and distinct words that a task counts before it hands them on.
-FREQUENT_WORDS, REPLAY_WORDS, COUNT_WORDS = 250_000, 400_000, 400_000
+#: Words that go to every task at most, words replayed together, words of a chunk of texts, and distinct words that a task counts before it hands them on.
+FREQUENT_WORDS, REPLAY_WORDS, CHUNK_WORDS, COUNT_WORDS = 400_000, 200_000, 1_000_000, 400_000
+#: Where words are not cut at every space, and where they are cut there.
+_ODD_SPACE, _CUT = regex.compile(r"\s | \s|^ | $"), regex.compile(r"(?<=\S) (?=\S)")
 
 
 class MergeReplay:
@@ -51,9 +53,11 @@ class MergeReplay:
         self.whole: dict[str, bytes] = {}
         for token, i in ranks.items():
             try:
-                self.whole[token.decode()] = i.to_bytes(4, "little")
+                word = token.decode()
             except UnicodeDecodeError:  # no piece of a text
                 continue
+            if self.split(word) == [word]:
+                self.whole[word] = i.to_bytes(4, "little")
 
     @classmethod
     def from_file(cls, path: str, pattern: str) -> MergeReplay:
@@ -61,6 +65,38 @@ class MergeReplay:
             ranks = {base64.b64decode(token): int(i) for token, i in (line.split() for line in lines if line.strip())}
         return cls(ranks, pattern)
 
+    @staticmethod
+    def words(text: str) -> list[str]:
+        """The text cut before every space between two other characters."""
+        parts = _CUT.split(text) if _ODD_SPACE.search(text) else text.split(" ")
+        return [parts[0], *[" " + x for x in parts[1:]]] if text else []
+
+    def word_ids(self, words: list[str]) -> list[bytes]:
+        """Packed ids of many words; all their pieces are replayed together."""
+        pieces = [self.split(w) for w in words]
+        hard = list({p for ps in pieces for p in ps}.difference(self.whole))
+        known = dict(zip(hard, self.replay([p.encode() for p in hard]), strict=True))
+        return [b"".join([self.whole.get(p) or known[p] for p in ps]) for ps in pieces]
+
+    def encode_all(self, texts: Iterable[str], frequent: dict[str, bytes]) -> Iterator[bytes]:
+        """The ids of each text as little-endian unsigned 32-bit integers."""
+        waiting: list[list[str]] = []
+        held = 0
+        for text in texts:
+            waiting.append(self.words(text))
+            held += len(waiting[-1])
+            if held >= CHUNK_WORDS:
+                yield from self._flush(waiting, frequent)
+                waiting, held = [], 0
+        yield from self._flush(waiting, frequent)
+
+    def _flush(self, waiting: list[list[str]], frequent: dict[str, bytes]) -> Iterator[bytes]:
+        whole = self.whole
+        rare = list({w for words in waiting for w in words if w not in whole and w not in frequent})
+        known = dict(zip(rare, self.word_ids(rare), strict=True))
+        for words in waiting:
+            yield b"".join([whole.get(w) or frequent.get(w) or known[w] for w in words])
+
     def _rank(self, left: int, right: int) -> int:
         """Rank of the token that the two make, -1 if none."""
         key = left * self.width + right
@@ -206,7 +242,7 @@ def _packed_array(packed: list[bytes]) -> pa.Array:
 
 
 def word_counts(df: DataFrame, text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
-    """The distinct pieces of all texts that are no tokens by themselves, with their occurrences."""
+    """The distinct words of all texts that are no tokens by themselves, with their occurrences."""
     path, pattern = vocabulary or default_vocabulary()
 
     def run(batches):
@@ -218,7 +254,7 @@ def word_counts(df: DataFrame, text: str = "text", vocabulary: tuple[str, str] |
         for batch in batches:
             whole = c.whole
             for row in str_rows(batch.column(text)):
-                seen.update([p for p in c.split(row) if p not in whole])
+                seen.update([w for w in c.words(row) if w not in whole])
                 if len(seen) > COUNT_WORDS:
                     yield out()
                     seen.clear()
@@ -235,102 +271,56 @@ def replayed(words: DataFrame, parts: int, vocabulary: tuple[str, str] | None =
     path, pattern = vocabulary or default_vocabulary()
 
     def run(batches):
-        c, held, counts = codec(path, pattern), [], []
-
-        def out():
-            return pa.RecordBatch.from_arrays([pa.array(held, pa.string()), pa.array(counts, pa.int64()), pa.array(c.replay([w.encode() for w in held]), pa.binary())], names=["word", "n", "packed"])
-
+        c, held = codec(path, pattern), []
+        out = lambda: pa.RecordBatch.from_arrays([pa.array(held, pa.string()), pa.array(c.word_ids(held), pa.binary())], names=["word", "packed"])
         for batch in batches:
             held += batch.column("word").to_pylist()
-            counts += batch.column("n").to_pylist()
             if len(held) >= REPLAY_WORDS:
                 yield out()
-                held, counts = [], []
+                held = []
         if held:
             yield out()
-        held = counts = None
+        held = None
         give_back()
 
-    return words.repartition(parts, "word").mapInArrow(run, "word string, n bigint, packed binary")
+    return words.select("word").repartition(parts, "word").mapInArrow(run, "word string, packed binary")
 
 
 def least_frequent(words: DataFrame, most: int) -> tuple[int, int]:
-    """The least number of occurrences, a power of two, that at most so many words reach; and the number of all words."""
+    """The least number of occurrences, a power of two, that at most so many words reach; and how many do."""
     rows = words.groupBy(F.floor(F.log2("n")).cast("int").alias("e")).agg(F.count("*").alias("c")).collect()
-    total, least = 0, 64
+    total, least = 0, 63
     for r in sorted(rows, key=lambda r: -r.e):
-        total += r.c
-        if total <= most:
-            least = r.e
+        if total + r.c > most:
+            break
+        total, least = total + r.c, r.e
     return 1 << min(least, 62), total
 
 
-class CorpusCodes:
-    """The replayed words of a table of texts, and the texts with the rarer ones of their words.
-
-    ``rows`` has the table's columns and ``__rest``; ``packed`` gives the ids of its rows in a task.
-    """
-
-    def __init__(self, df: DataFrame, text: str, key: str | None, vocabulary: tuple[str, str] | None):
-        self.path, self.pattern = vocabulary or default_vocabulary()
-        spark, vocabulary = df.sparkSession, (self.path, self.pattern)
-        scratch = Scratch(spark, "words")
-        words = scratch.save(word_counts(df, text, vocabulary), "counts")
-        least, total = least_frequent(words, FREQUENT_WORDS)
-        codes = scratch.save(replayed(words, max(1, -(-total // (REPLAY_WORDS // 2))), vocabulary), "codes")
-        scratch.drop(words)
-        scratch.release()
-        frequent = codes.filter(F.col("n") >= least).select("word", "packed").toArrow()
-        self.frequent = spark.sparkContext.broadcast(dict(zip(frequent["word"].to_pylist(), frequent["packed"].to_pylist(), strict=True)))
-        names = [F.coalesce(F.col(text), F.lit("")), *([F.col(key)] if key else [])]
-        own = [F.xxhash64(*names).alias("__r"), F.xxhash64(F.lit("second"), *names).alias("__s")]
-        path, pattern, known = self.path, self.pattern, self.frequent
-
-        def rare(batches):
-            c = codec(path, pattern)
-            for batch in batches:
-                r, s, found = [], [], []
-                for a, b, row in zip(batch.column("__r").to_pylist(), batch.column("__s").to_pylist(), str_rows(batch.column(text)), strict=True):
-                    left = {p for p in c.split(row) if p not in c.whole and p not in known.value}
-                    found += left
-                    r += [a] * len(left)
-                    s += [b] * len(left)
-                yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()), pa.array(s, pa.int64()), pa.array(found, pa.string())], names=["__r", "__s", "word"])
-            give_back()
-
-        met = df.select(*own, text).mapInArrow(rare, "__r bigint, __s bigint, word string").join(codes.filter(F.col("n") < least).select("word", "packed"), "word")
-        rest = scratch.save(met.groupBy("__r", "__s").agg(F.collect_set(F.struct("word", "packed")).alias("__rest")), "rest")
-        scratch.drop(codes)
-        scratch.release()
-        packed = df.select(*[F.col(f"`{c}`") for c in df.columns], *own)
-        self.rows = packed.join(rest, ["__r", "__s"], "left").drop("__r", "__s")
-
-    def packed(self, batch: pa.RecordBatch, text: str) -> list[bytes]:
-        """The ids of each row's text as little-endian unsigned 32-bit integers."""
-        c, frequent, out = codec(self.path, self.pattern), self.frequent.value, []
-        for row, rest in zip(str_rows(batch.column(text)), batch.column("__rest").to_pylist(), strict=True):
-            own = {x["word"]: x["packed"] for x in rest or ()}
-            out.append(b"".join([c.whole.get(p) or frequent.get(p) or own[p] for p in c.split(row)]))
-        return out
-
-    def __getstate__(self):
-        return {"path": self.path, "pattern": self.pattern, "frequent": self.frequent}
+def frequent_words(df: DataFrame, text: str, vocabulary: tuple[str, str] | None):
+    """The corpus's frequent words with their packed ids, for every task; their number is bounded by ``FREQUENT_WORDS``."""
+    spark = df.sparkSession
+    scratch = Scratch(spark, "words")
+    words = scratch.save(word_counts(df, text, vocabulary), "counts")
+    least, total = least_frequent(words, FREQUENT_WORDS)
+    found = replayed(words.filter(F.col("n") >= least), max(1, -(-total // (REPLAY_WORDS // 4))), vocabulary).toArrow()
+    scratch.keep_only()
+    scratch.release()
+    return spark.sparkContext.broadcast(dict(zip(found["word"].to_pylist(), found["packed"].to_pylist(), strict=True)))
 
 
-def _default_key(df: DataFrame, key: str | None) -> str | None:
-    return key if key in df.columns else None
-
-
-def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None, key: str | None = "doc_id") -> DataFrame:
-    """Adds the ids of every text as ``array<int>``; a column called ``out`` is replaced. key: a column that tells equal texts apart, if there is one."""
+def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
+    """Adds the ids of every text as ``array<int>``; a column called ``out`` is replaced."""
+    path, pattern = vocabulary or default_vocabulary()
     kept = [c for c in df.columns if c != out]
-    codes = CorpusCodes(df.select(*[F.col(f"`{c}`") for c in kept]), text, _default_key(df, key), vocabulary)
+    frequent = frequent_words(df, text, vocabulary)
 
     def run(batches):
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [_packed_array(codes.packed(batch, text))], names=[*kept, out])
+            packed = list(codec(path, pattern).encode_all(str_rows(batch.column(text)), frequent.value))
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [_packed_array(packed)], names=[*kept, out])
 
-    return codes.rows.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
+    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tuple[str, str] | None = None) -> DataFrame:
@@ -349,35 +339,38 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", vocabulary: tupl
     return df.mapInArrow(run, df.select(*kept).schema.add(out, "binary"))
 
 
-def encode_decode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None, key: str | None = "doc_id") -> DataFrame:
+def encode_decode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
     """Adds the ids of every text and replaces the text by what the ids decode to; one trip through Python."""
+    path, pattern = vocabulary or default_vocabulary()
     kept = [c for c in df.columns if c != out]
-    codes = CorpusCodes(df.select(*[F.col(f"`{c}`") for c in kept]), text, _default_key(df, key), vocabulary)
+    frequent = frequent_words(df, text, vocabulary)
 
     def run(batches):
-        c = codec(codes.path, codes.pattern)
+        c = codec(path, pattern)
         for batch in batches:
-            packed = codes.packed(batch, text)
+            packed = list(c.encode_all(str_rows(batch.column(text)), frequent.value))
             decoded = pa.array([c.decode(x).decode() for x in packed], pa.string())
             yield pa.RecordBatch.from_arrays([decoded if k == text else batch.column(k) for k in kept] + [_packed_array(packed)], names=[*kept, out])
             packed = decoded = None
         give_back()
 
-    return codes.rows.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
+    return df.mapInArrow(run, df.select(*kept).schema.add(out, ArrayType(IntegerType())))
 
 
 def round_trip_digests(df: DataFrame, key: str = "doc_id", text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
     """Encodes each text, decodes the ids, and returns count and digests of both."""
-    codes = CorpusCodes(df.select(key, text), text, key, vocabulary)
+    path, pattern = vocabulary or default_vocabulary()
+    frequent = frequent_words(df, text, vocabulary)
 
     def run(batches):
-        c = codec(codes.path, codes.pattern)
+        c = codec(path, pattern)
         for batch in batches:
-            rows = [(len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(c.decode(x)).hexdigest()) for x in codes.packed(batch, text)]
+            rows = [(len(x) // 4, hashlib.sha256(x).hexdigest(), hashlib.sha256(c.decode(x)).hexdigest()) for x in c.encode_all(str_rows(batch.column(text)), frequent.value)]
             counts, ids, decoded = zip(*rows, strict=True) if rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(key), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=[key, "n_tokens", "ids_sha256", "decoded_sha256"])
+        give_back()
 
-    return codes.rows.mapInArrow(run, f"{key} bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    return df.select(key, text).mapInArrow(run, f"{key} bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

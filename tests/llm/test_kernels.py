@@ -20,12 +20,12 @@ def test_replay_equals_library():
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(path, "rb"))}
     library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
     rng = random.Random(5)
-    texts = ["", " ", "a" * 3000, "aaaa bbbb aaaa", "<|endoftext|>", "\x00\x01"] + ["".join(rng.choice("ab cé\n\t 'sll日本😀1290-_thein") for _ in range(rng.randint(0, 80))) for _ in range(3000)]
+    texts = ["", " ", "a" * 3000, "aaaa bbbb aaaa", "<|endoftext|>", "\x00\x01", "  a  b \n c\n\n d e\u00a0 f \u2003g", " x ", "it's  we'll\t 12 345 ,,"] + ["".join(rng.choice("ab cé\n\t 'sll日本😀1290-_thein") for _ in range(rng.randint(0, 80))) for _ in range(3000)]
     c = bpe.codec(path, pattern)
-    words = sorted({p for t in texts for p in c.split(t)} - set(c.whole))
-    known = c.whole | dict(zip(words, c.replay([w.encode() for w in words]), strict=True))
-    for text in texts:
-        packed = b"".join(known[p] for p in c.split(text))
+    assert all([p for w in c.words(t) for p in c.split(w)] == c.split(t) and "".join(c.words(t)) == t for t in texts)
+    words = sorted({w for t in texts for w in c.words(t)})
+    some = dict(zip(words[::3], c.word_ids(words[::3]), strict=True))
+    for text, packed in zip(texts, c.encode_all(texts, some), strict=True):
         assert packed == array("I", library.encode_ordinary(text)).tobytes()
         assert c.decode(packed).decode() == text
         assert all(c.alone(p.encode()) == library.encode_ordinary(p) for p in c.split(text)[:3])
