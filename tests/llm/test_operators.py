@@ -257,16 +257,25 @@ def test_pseudo_likelihood_brute_force(spark, sf, monkeypatch, often, pack, buck
         assert got[d].n_tokens == len(w) - 4 and got[d].pseudo_log_likelihood == pytest.approx(total, rel=1e-4, abs=1e-3)
 
 
-def test_pseudo_likelihood_prefers_order_and_knows_copies(spark, sf):
-    docs = common.load(spark, sf, "documents").select("doc_id", "text")
-    model = pseudolm.fit(docs)
+def test_pseudo_likelihood_prefers_order(spark, sf):
+    model = pseudolm.fit(common.load(spark, sf, "documents"))
     real = [x for _, x in texts(spark, sf) if len(x.split()) > 50][:80]
     wins = sum(model.score([x.encode()])[1].mean() > model.score([" ".join(sorted(x.split())).encode()])[1].mean() for x in real)
-    assert wins > 0.6 * len(real)
-    times = Counter(x for _, x in texts(spark, sf))
+    assert wins > 0.6 * len(real), wins
+
+
+def test_pseudo_likelihood_uses_what_stands_around_and_knows_copies(spark):
+    sf = "/root/testdata/sf0.01"
+    rows = texts(spark, sf)
+    model = pseudolm.fit(common.load(spark, sf, "documents").select("doc_id", "text"))
+    untrained = pseudolm.Network(model.words)
+    real = [x for _, x in rows if len(x.split()) > 50][:200]
+    gain = [model.score([x.encode()])[1].mean() - pseudolm.Model(model.words, untrained, 0).score([x.encode()])[1].mean() for x in real]
+    assert sum(gain) > 0.2 * len(real)  # what stands around says more than the share in the corpus alone
+    times = Counter(x for _, x in rows)
     mean = {r.doc_id: r.mean_log_probability for r in pseudolm.op5_pseudo_lm(spark, sf).collect()}
-    copies = [mean[d] for d, x in texts(spark, sf) if times[x] > 1 and len(x.split()) > 20]
-    others = sorted(mean[d] for d, x in texts(spark, sf) if times[x] == 1 and len(x.split()) > 20)
+    copies = [mean[d] for d, x in rows if times[x] > 1 and len(x.split()) > 20]
+    others = sorted(mean[d] for d, x in rows if times[x] == 1 and len(x.split()) > 20)
     assert copies and sorted(copies)[len(copies) // 10] > others[len(others) * 3 // 4]
 
 
