@@ -1,14 +1,16 @@
 """Benchmark decontamination by a prefix-filtered join of windows with documents.
 
-Words are ordered by rarity (document frequency over all documents, ties by bytes). A window of an item is met
-only in full, so one word of it, the rarest, is the prefix that a document must share: documents are joined with
-the benchmark on these words alone. A joined pair of positions is aligned, bounded by the ends of both texts, and
-verified word by word in both directions; it counts if the equal stretch reaches the size of the item's window.
+Shingles of two words (one in an item of one word) are ordered by rarity: document frequency over all documents, ties by
+bytes. A window of an item is met only in full, so one shingle of it, the rarest, is the prefix that a document must
+share: documents are joined with the benchmark on these shingles alone. A joined pair of positions is aligned, bounded
+by the ends of both texts, and verified word by word in both directions; it counts if the equal stretch reaches the size
+of the item's window.
 
 The benchmark is cut into blocks of a bounded size, each shipped whole to the tasks; with more than one block
 every document meets each block and the hits are merged per document. Null or wordless texts have no words; a
-document without hits gets the digest of the empty string. Repeated documents are judged each on its own, items
-of equal text all count. Other columns of the inputs are not looked at.
+document without hits gets the digest of the empty string. Repeated documents are judged each on its own; items
+of equal text all count, under their ids. Items without an id mark words as hit, but are not counted or named among
+the items. Documents without an id are judged like others. Other columns of the inputs are not looked at.
 """
 
 from __future__ import annotations
@@ -32,17 +34,27 @@ def words_of(text: bytes) -> list[bytes]:
     return text.translate(_TABLE).split()
 
 
+def shingles(words: list[bytes], window: int = 2) -> list[tuple[bytes, ...]]:
+    """All neighbouring pairs; single words where a window has no more."""
+    return [(w,) for w in words] if window < 2 or len(words) < 2 else list(zip(words, words[1:]))
+
+
 class WindowIndex:
-    """Prefix words of a block of items: word -> places (item, position) that a document word may align with."""
+    """Prefix shingles of a block of items: by first and second word, the places (item, position) that a document may align with."""
 
-    def __init__(self, items: list[tuple[object, list[bytes]]], df: dict[bytes, int], size: int):
-        self.items = [(str(i), words, min(size, len(words))) for i, words in items if words]
-        self.places: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
+    def __init__(self, items: list[tuple[object, list[bytes]]], df: dict[tuple[bytes, ...], int], size: int):
+        self.items = [(None if i is None else str(i), words, min(size, len(words))) for i, words in items if words]
+        places: dict[tuple[bytes, ...], list[tuple[int, int]]] = defaultdict(list)
         for k, (_, words, width) in enumerate(self.items):
-            order = [(df.get(w, 0), w) for w in words]
-            chosen = {min(range(a, a + width), key=order.__getitem__) for a in range(len(words) - width + 1)}
-            for q in sorted(chosen):
-                self.places[words[q]].append((k, q))
+            own = shingles(words, width)
+            order = [(df.get(x, 0), x) for x in own]
+            inner = max(1, width - 1)  # shingles of a window
+            for q in sorted({min(range(a, a + inner), key=order.__getitem__) for a in range(len(words) - width + 1)}):
+                places[own[q]].append((k, q))
+        #: First word: what follows it (None: nothing has to) and the places.
+        self.places: dict[bytes, dict[bytes | None, list[tuple[int, int]]]] = defaultdict(dict)
+        for x, found in places.items():
+            self.places[x[0]][x[1] if len(x) > 1 else None] = found
         self.places = dict(self.places)
 
     def hits(self, words: list[bytes]) -> tuple[list[tuple[int, int]], set[str]]:
@@ -51,9 +63,13 @@ class WindowIndex:
         places = self.places
         done: dict[tuple[int, int], int] = {}
         for i, w in enumerate(words):
-            if w not in places:
+            follow = places.get(w)
+            if follow is None:
                 continue
-            for k, q in places[w]:
+            here = follow.get(None, ())
+            if i + 1 < n and (two := follow.get(words[i + 1])):
+                here = [*here, *two]
+            for k, q in here:
                 if done.get((k, i - q), -1) > i:
                     continue
                 name, item, width = self.items[k]
@@ -69,7 +85,8 @@ class WindowIndex:
                 done[k, i - q] = i + right
                 if left + right >= width:
                     spans.append((i - left, i + right))
-                    found.add(name)
+                    if name is not None:
+                        found.add(name)
         return spans, found
 
 
@@ -82,19 +99,24 @@ def merged_length(spans: list[tuple[int, int]]) -> int:
     return total
 
 
-def word_frequencies(documents: DataFrame, wanted: set[bytes], text: str = "text") -> dict[bytes, int]:
-    """Over all documents, how many hold each of the wanted words (a set of bounded size)."""
+def shingle_frequencies(documents: DataFrame, wanted: set[tuple[bytes, ...]], text: str = "text") -> dict[tuple[bytes, ...], int]:
+    """Over all documents, how many hold each of the wanted shingles (a set of bounded size)."""
+    shared = documents.sparkSession.sparkContext.broadcast((wanted, any(len(x) == 1 for x in wanted)))
 
     def count(batches):
-        seen: Counter[bytes] = Counter()
+        asked, single = shared.value
+        seen: Counter[tuple[bytes, ...]] = Counter()
         for batch in batches:
             for row in utf8_rows(batch.column(text)):
-                seen.update(wanted.intersection(words_of(row)))
+                words = words_of(row)
+                seen.update(asked.intersection(zip(words, words[1:])))
+                if single:
+                    seen.update(asked.intersection(zip(words)))
         if seen:
-            yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["w", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(list(map(b" ".join, seen)), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["w", "n"])
 
     rows = documents.select(text).mapInArrow(count, "w binary, n bigint").groupBy("w").agg(F.sum("n").alias("n"))
-    return {bytes(r.w): r.n for r in rows.collect()}
+    return {tuple(bytes(r.w).split(b" ")): r.n for r in rows.collect()}
 
 
 def item_blocks(benchmark: DataFrame, item_id: str, text: str, block_bytes: int):
@@ -141,7 +163,7 @@ def find_hits(documents: DataFrame, benchmark: DataFrame, *, window: int = 10, t
     schema = f"{own}, n_words bigint, spans array<struct<a:bigint,b:bigint>>, items array<string>"
     context, met = documents.sparkSession.sparkContext, None
     for block in item_blocks(benchmark, item_id, item_text, block_bytes):
-        df = word_frequencies(rows, {w for _, words in block for w in words}, text)
+        df = shingle_frequencies(rows, {x for _, words in block for x in shingles(words, window)}, text)
         met = _meet(rows if met is None else met, context.broadcast(WindowIndex(block, df, window)), text, kept, schema)
     return met if met is not None else _meet(rows, context.broadcast(WindowIndex([], {}, window)), text, kept, schema)
 

@@ -112,7 +112,8 @@ def test_hit_windows_brute_force():
     rng = random.Random(4)
     word = lambda: rng.choice([b"a", b"b", b"c", b"dd"])
     items = [(i, [word() for _ in range(rng.randint(0, 14))]) for i in range(12)]
-    index = decontaminate.WindowIndex(items, Counter(w for _, ws in items for w in set(ws)), 5)
+    assert decontaminate.WindowIndex([(1, [b"a", b"b"])], {}, 1).hits([b"b", b"c", b"a"]) == ([(0, 1), (2, 3)], {"1"})
+    index = decontaminate.WindowIndex(items, Counter(x for _, ws in items for x in set(decontaminate.shingles(ws))), 5)
     for _ in range(300):
         doc = [word() for _ in range(rng.randint(0, 40))]
         hit, found = set(), set()

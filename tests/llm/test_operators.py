@@ -222,6 +222,13 @@ def test_benchmark_in_blocks(spark, sf):
     assert any("contaminated=True" in x for x in a)
 
 
+def test_items_without_an_id(spark):
+    docs = spark.createDataFrame([(1, "a b c d e"), (None, "x a b c y"), (3, None)], "doc_id bigint, text string")
+    items = spark.createDataFrame([(None, "a b c"), (None, None), (7, "d")], "item_id bigint, text string")
+    got = {r.doc_id: (r.n_words, r.n_hit, r.n_items, r.contaminated) for r in decontaminate.digests(decontaminate.find_hits(docs, items)).collect()}
+    assert got == {1: (5, 4, 1, True), None: (5, 3, 0, True), 3: (0, 0, 0, False)}
+
+
 def test_held_out_quality(spark):
     d = "/root/testdata/sf0.01"
     label = {r.doc_id: r.quality for r in common.load(spark, d, "labels").collect()}
