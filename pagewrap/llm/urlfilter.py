@@ -5,8 +5,11 @@ URLs that redirect to each other or name each other as canonical are aliases: co
 decisions. A page without a rule of its own is allowed if an alias is explicitly allowed, else blocked if an alias
 is blocked, else allowed. A page with a rule of its own keeps the rule's verdict.
 
+All canonical links (whatever else their rel says) and refreshes of a page count; references are resolved against the
+page's url (absolute, without scheme, rooted, query only, relative with ``.`` and ``..``). Other schemes are no aliases.
+
 A null url, or one without ``://``, has an empty host and path: no rule fits and it has no aliases. Repeated urls
-are judged alike. Fragments are no part of a node. Other columns are not looked at.
+are judged alike. Fragments are no part of a node. Other columns are not looked at. An empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -50,19 +53,43 @@ def rule_column(rules, host: Column, path: Column) -> tuple[Column, Column]:
     return name, action
 
 
+def attribute(tag: Column, name: str) -> Column:
+    """Value of an attribute of a tag, empty if there is none."""
+    pattern = rf"""(?is)\b{name}\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))"""
+    return F.concat(*[F.regexp_extract(tag, pattern, k) for k in (1, 2, 3)])
+
+
+def without_dots(path: Column) -> Column:
+    """A rooted path with its ``.`` and ``..`` segments carried out."""
+    parts = F.split(F.substr(path, F.lit(2)), "/")
+    last = F.element_at(parts, -1)
+    kept = F.aggregate(parts, F.array().cast("array<string>"), lambda acc, x: F.when(x == ".", acc).when(x == "..", F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0)))).otherwise(F.array_append(acc, x)))
+    return F.concat(F.lit("/"), F.array_join(kept, "/"), F.when(last.isin(".", "..") & (F.size(kept) > 0), "/").otherwise(""))
+
+
+def resolved(base: Column, reference: Column) -> Column:
+    """The url that a reference on a page names; null for none, for a place on the page and for other schemes."""
+    ref = F.trim(F.replace(reference, F.lit("&amp;"), F.lit("&")))
+    scheme, site = F.regexp_extract(base, r"(?s)^(.*?:)//", 1), F.regexp_extract(base, r"(?s)^(.*?://[^/?#]*)", 1)
+    path = F.regexp_extract(base, r"(?s)^.*?://[^/?#]*([^?#]*)", 1)
+    folder = F.when(path == "", "/").otherwise(F.regexp_extract(path, r"(?s)^(.*/)", 1))
+    own, rest = F.regexp_extract(ref, r"(?s)^([^?#]*)", 1), F.regexp_extract(ref, r"(?s)^[^?#]*(.*)$", 1)
+    return (
+        F.when((ref == "") | ref.startswith("#") | ~base.contains("://"), F.lit(None))
+        .when(ref.rlike(r"^[A-Za-z][A-Za-z0-9+.\-]*://"), ref).when(ref.rlike(r"^[A-Za-z][A-Za-z0-9+.\-]*:"), F.lit(None)).when(ref.startswith("//"), F.concat(scheme, ref))
+        .when(ref.startswith("?"), F.concat(site, path, ref)).when(ref.startswith("/"), F.concat(site, without_dots(own), rest)).otherwise(F.concat(site, without_dots(F.concat(folder, own)), rest))
+    )
+
+
 def page_edges(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
     """Canonical links and refresh redirects that the pages carry, as (u, v) edges between nodes."""
     body = F.col(html)
-    link = F.regexp_extract(body, r"""(?is)<link\b[^>]*\brel\s*=\s*["']?canonical\b[^>]*>""", 0)
-    refresh = F.regexp_extract(body, r"""(?is)<meta\b[^>]*\bhttp-equiv\s*=\s*["']?refresh\b[^>]*>""", 0)
-    href = F.regexp_extract(link, r"""(?is)\bhref\s*=\s*["']?([^"'\s>]+)""", 1)
-    target = F.regexp_extract(refresh, r"""(?is)\burl\s*=\s*["']?([^"'\s>;]+)""", 1)
+    tags = lambda name: F.regexp_extract_all(body, F.lit(rf"(?is)<{name}\b[^>]*>"), F.lit(0))
+    canonical = F.transform(F.filter(tags("link"), lambda t: F.array_contains(F.split(F.lower(attribute(t, "rel")), r"\s+"), "canonical")), lambda t: attribute(t, "href"))
+    refresh = F.transform(F.filter(tags("meta"), lambda t: F.lower(attribute(t, "http-equiv")) == "refresh"), lambda t: F.regexp_extract(attribute(t, "content"), r"""(?is)\burl\s*=\s*["']?([^"'\s>]+)""", 1))
     has = F.lower(body)
-    found = pages.filter(has.contains("canonical") | has.contains("refresh")).select(F.col(url).alias("_from"), F.explode(F.array(href, target)).alias("_to"))
-    clean = F.replace(F.col("_to"), F.lit("&amp;"), F.lit("&"))
-    site = F.regexp_extract("_from", r"(?s)^(.*?://[^/?#]*)", 1)
-    full = F.when(clean.contains("://"), clean).when(clean.startswith("//"), F.concat(F.regexp_extract("_from", r"(?s)^(.*?:)//", 1), clean)).when(clean.startswith("/"), F.concat(site, clean))
-    return found.select(node_of(F.col("_from")).alias("u"), node_of(full).alias("v")).filter("u IS NOT NULL AND v IS NOT NULL AND u != v")
+    found = pages.filter(has.contains("canonical") | has.contains("refresh")).select(F.col(url).alias("_from"), F.explode(F.concat(canonical, refresh)).alias("_to"))
+    return found.select(node_of(F.col("_from")).alias("u"), node_of(resolved(F.trim("_from"), F.col("_to"))).alias("v")).filter("u IS NOT NULL AND v IS NOT NULL AND u != v")
 
 
 def judge(pages: DataFrame, rules=RULES, key: str = "page_id", url: str = "url", html: str | None = "html", redirects: DataFrame | None = None) -> DataFrame:
@@ -93,11 +120,19 @@ _PATH = r"coalesce(regexp_extract({0}, '(?s)://[^/?#]*([^?#]*)', 1), '')"
 _RULES = "(VALUES ('block', 'net/', 'net', '/'), ('allow', 'example.net/en/', 'example.net', '/en/'), ('block', 'example.com/de/', 'example.com', '/de/'), ('allow', 'org/fr/', 'org', '/fr/')) AS r(act, rule, h, pre)"
 _FITS = "(host = h OR ends_with(host, '.' || h)) AND starts_with(path, pre)"
 _NODE = "CASE WHEN contains({0}, '://') THEN lower(regexp_extract({0}, '(?s)^(.*?)://', 1)) || '://' || " + _HOST + " || regexp_replace(regexp_extract({0}, '(?s)://[^/?#]*(.*)$', 1), '(?s)#.*$', '') END"
+_ATTR = r"""regexp_extract({0}, '(?is)\b{1}\s*=\s*(?:"([^"]*)"|''([^'']*)''|([^\s"''>]+))', 1) || regexp_extract({0}, '(?is)\b{1}\s*=\s*(?:"([^"]*)"|''([^'']*)''|([^\s"''>]+))', 2) || regexp_extract({0}, '(?is)\b{1}\s*=\s*(?:"([^"]*)"|''([^'']*)''|([^\s"''>]+))', 3)"""
+_DOTS = """(SELECT '/' || array_to_string(k, '/') || CASE WHEN last IN ('.', '..') AND len(k) > 0 THEN '/' ELSE '' END FROM (SELECT list_reduce(list_prepend(CAST([] AS VARCHAR[]), list_transform(string_split(substr({0}, 2), '/'), lambda x: [x])), lambda acc, x: CASE WHEN x[1] = '.' THEN acc WHEN x[1] = '..' THEN acc[1:greatest(len(acc) - 1, 0)] ELSE list_concat(acc, x) END) AS k, string_split({0}, '/')[-1] AS last))"""
+_LINKS = rf"""tags AS (SELECT url, unnest(regexp_extract_all(html, '(?is)<(?:link|meta)\b[^>]*>')) AS t FROM pages WHERE contains(lower(html), 'canonical') OR contains(lower(html), 'refresh')),
+e0 AS (SELECT url AS a, CASE WHEN regexp_matches(t, '(?is)^<link\b') AND list_contains(regexp_split_to_array(lower({_ATTR.format("t", "rel")}), '\s+'), 'canonical') THEN {_ATTR.format("t", "href")}
+    WHEN regexp_matches(t, '(?is)^<meta\b') AND lower({_ATTR.format("t", "http-equiv")}) = 'refresh' THEN regexp_extract({_ATTR.format("t", "content")}, '(?is)\burl\s*=\s*["'']?([^"''\s>]+)', 1) END AS b FROM tags),
+e1 AS (SELECT a, trim(replace(b, '&amp;', '&')) AS r, regexp_extract(trim(a), '(?s)^(.*?:)//', 1) AS scheme, regexp_extract(trim(a), '(?s)^(.*?://[^/?#]*)', 1) AS site, regexp_extract(trim(a), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path FROM e0 WHERE b <> '' AND contains(a, '://')),
+e2 AS (SELECT *, CASE WHEN path = '' THEN '/' ELSE regexp_extract(path, '(?s)^(.*/)', 1) END || regexp_extract(r, '(?s)^([^?#]*)', 1) AS own, regexp_extract(r, '(?s)^([^?#]*)', 1) AS rooted, regexp_extract(r, '(?s)^[^?#]*(.*)$', 1) AS rest FROM e1),
+resolved AS (SELECT a, CASE WHEN r = '' OR starts_with(r, '#') THEN NULL WHEN regexp_matches(r, '^[A-Za-z][A-Za-z0-9+.\-]*://') THEN r WHEN regexp_matches(r, '^[A-Za-z][A-Za-z0-9+.\-]*:') THEN NULL WHEN starts_with(r, '//') THEN scheme || r
+    WHEN starts_with(r, '?') THEN site || path || r WHEN starts_with(r, '/') THEN site || {_DOTS.format("rooted")} || rest ELSE site || {_DOTS.format("own")} || rest END AS b FROM e2),"""
 ORACLE_SQL = f"""
 WITH RECURSIVE p AS (SELECT page_id, url, html, {_HOST.format("url")} AS host, {_PATH.format("url")} AS path FROM pages),
-links AS (SELECT url, regexp_extract(html, '(?is)<link\\b[^>]*\\brel\\s*=\\s*["'']?canonical\\b[^>]*>', 0) AS l FROM pages WHERE contains(lower(html), 'canonical')),
-e0 AS (SELECT url AS a, regexp_extract(l, '(?is)\\bhref\\s*=\\s*["'']?([^"''\\s>]+)', 1) AS b FROM links),
-e AS (SELECT {_NODE.format("a")} AS u, {_NODE.format("b")} AS v FROM e0 WHERE contains(b, '://')),
+{_LINKS}
+e AS (SELECT {_NODE.format("trim(a)")} AS u, {_NODE.format("b")} AS v FROM resolved WHERE b IS NOT NULL),
 both_ways AS (SELECT u, v FROM e WHERE u <> v UNION SELECT v, u FROM e WHERE u <> v),
 reach AS (SELECT u AS s, v AS t FROM both_ways UNION SELECT r.s, b.v FROM reach r JOIN both_ways b ON r.t = b.u),
 n AS (SELECT s, t, {_HOST.format("t")} AS host, {_PATH.format("t")} AS path FROM reach),

@@ -147,6 +147,14 @@ def test_archive_parser():
     two = b"WARC/1.1\r\nWARC-Type: revisit\r\nContent-Length: 0\r\n\r\n\r\n\r\n"
     got = list(warc.parse_archive(one + two))
     assert [p for _, p in got] == [b"a\r\n\r\nb\x00", b""] and got[1][0][b"warc-type"] == b"revisit"
+    import gzip
+
+    packed = gzip.compress(one) + gzip.compress(two)
+    for n in (1, 2, 7, 1000):
+        assert list(warc.parse_archive(packed[a : a + n] for a in range(0, len(packed), n))) == got
+        assert list(warc.parse_archive((one + two)[a : a + n] for a in range(0, len(one + two), n))) == got
+    with pytest.raises(ValueError):
+        list(warc.parse_archive(one[:-6]))
     assert warc.base32_sha1(b"") == "3I42H3S6NNFQ2MSVX7XZKYAYSCX5QBYJ"
 
 

@@ -4,6 +4,7 @@ import hashlib
 import math
 import os
 import random
+import zlib
 from collections import Counter
 
 import duckdb
@@ -185,9 +186,9 @@ def test_self_repeats_and_cut_characters(spark):
 
 def test_archives_round_trip(spark, odd, tmp_path):
     pages = common.load(spark, odd, "pages").select("page_id", "url", "html")
-    for packed in ("gzip", None):
+    for packed in (True, False):
         path = str(tmp_path / str(packed))
-        warc.write_archives(pages, path, compression=packed)
+        warc.write_archives(pages, path, compressed=packed)
         rows = warc.read_archives(spark, path).collect()
         assert Counter((r.record_type, r.refers_to) for r in rows if r.page_id in (1, 2)) == {("response", None): 1, ("revisit", 1): 1}
         assert all((r.payload is None) == (r.record_type == "revisit") for r in rows) and len(rows) == 10
@@ -197,6 +198,35 @@ def test_archives_round_trip(spark, odd, tmp_path):
     assert warc.resolve_revisits(warc.payload_headers(pages), 1000).filter("refers_to IS NOT NULL").count() == 0
 
 
+def test_revisits_brute_force(spark, sf, tmp_path):
+    pages = common.load(spark, sf, "pages").select("page_id", "url", "html")
+    pages = pages.unionByName(pages.filter("page_id % 3 = 0").withColumn("page_id", F.col("page_id") + 1000)).unionByName(spark.createDataFrame([(2000, None, None), (2001, "u", ""), (1999, "v", "é" * 500_000)], pages.schema)).repartition(3)
+    rows = pages.collect()
+    first = {}
+    for r in rows:
+        first[r.html or ""] = min(first.get(r.html or "", r.page_id), r.page_id)
+    pages.write.parquet(f"{tmp_path}/pages.parquet")
+    got = {r.page_id: r for r in warc.op7_warc(spark, str(tmp_path)).collect()}
+    assert len(got) == len(rows)
+    for r in rows:
+        body, at = (r.html or "").encode(), first[r.html or ""]
+        want = (len(body), warc.base32_sha1(body), "response" if at == r.page_id else "revisit", None if at == r.page_id else at)
+        assert (got[r.page_id].payload_bytes, got[r.page_id].payload_digest, got[r.page_id].record_type, got[r.page_id].refers_to) == want
+    # Bounded archives, one member for each record, and only those that the manifest names.
+    manifest = warc.write_archives(pages, f"{tmp_path}/w", file_bytes=8_000).collect()
+    assert len(manifest) > 5 and sum(m.records for m in manifest) == len(rows)
+    with open(f"{tmp_path}/w/archives/stray.warc.gz", "wb") as stray:
+        stray.write(b"half a rec")
+    assert warc.read_archives(spark, f"{tmp_path}/w").count() == len(rows)
+    m = max(manifest, key=lambda m: m.records)
+    data, members = open(f"{tmp_path}/w/archives/{m.file}", "rb").read(), 0
+    while data:
+        one = zlib.decompressobj(31)
+        one.decompress(data)
+        data, members = one.unused_data, members + 1
+    assert members == m.records
+
+
 def test_aliases_carry_decisions(spark, odd):
     got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in urlfilter.op4_url_filter(spark, odd).collect()}
     assert got[1] == ("a.example.net", "/en/x", "example.net/en/", "allow") and got[2] == ("", "", None, "allow")
@@ -208,6 +238,30 @@ def test_aliases_carry_decisions(spark, odd):
     assert {r.page_id: r.verdict for r in urlfilter.judge(common.load(spark, odd, "pages"), html=None, redirects=told).collect()}[8] == "block"
 
 
+LINKS = [
+    ("http://a.com/x/y/one?q=1", "two.html", "http://a.com/x/y/two.html"), ("http://a.com/x/y/one", "../z/./w", "http://a.com/x/z/w"), ("http://a.com", "p", "http://a.com/p"),
+    ("http://a.com/x/y", "?p=2&amp;q=3", "http://a.com/x/y?p=2&q=3"), ("http://a.com/x/", "../../..", "http://a.com/"), ("https://a.com/x", "//b.net/k#f", "https://b.net/k"),
+    ("http://a.com/x", "/r/s/../t/.", "http://a.com/r/t/"), ("http://a.com/x", "HTTP://B.net/K", "http://b.net/K"), ("http://a.com/x", "mailto:a@b.net", None), ("http://a.com/x", "#top", None),
+]
+
+
+def test_references_are_resolved(spark, tmp_path):
+    tags = ["<link rel='nofollow canonical' href='{}'>", '<link href={} rel=CANONICAL>', "<meta http-equiv=\"Refresh\" content=\"0; url={}\">"]
+    for tag in tags:
+        page = spark.createDataFrame([(u, f"<link rel=alternate href=/no><meta name=x content='url=/no'>{tag.format(r)}") for u, r, _ in LINKS], "url string, html string")
+        got = sorted((r.u, r.v) for r in urlfilter.page_edges(page).collect())
+        assert got == sorted((u, v) for u, r, v in LINKS if v and u != v)
+    # Two links of one page; and SQL finds the same.
+    rows = [(i, u, tags[i % 3].format(r)) for i, (u, r, _) in enumerate(LINKS)] + [(100 + i, v, "") for i, (_, _, v) in enumerate(LINKS) if v] + [(200, "http://two.com/a", tags[0].format("/b") + tags[1].format("http://x.net/")), (201, "http://two.com/b", ""), (202, None, None)]
+    spark.createDataFrame(rows, "page_id bigint, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    c = duckdb.connect()
+    c.sql(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    want = c.sql(urlfilter.ORACLE_SQL)
+    got = urlfilter.op4_url_filter(spark, str(tmp_path))
+    assert sorted(map(repr, got.select(*want.columns).collect())) == sorted(map(repr, [type(got.first())(**dict(zip(want.columns, r, strict=True))) for r in want.fetchall()]))
+    assert {r.page_id: r.verdict for r in got.collect()}[201] == "block"
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (102, 101), (7, 7), (None, 3)], "u bigint, v bigint")
     got = {r.node: r.component for r in components.connected_components(edges).collect()}
