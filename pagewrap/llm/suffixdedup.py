@@ -21,6 +21,7 @@ query keeps the exact bytes). Other columns are passed through. An empty table g
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -61,8 +62,8 @@ def window_minima(h: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(h[: len(h) - (w - m)], h[w - m :]) if w > m else h
 
 
-def _anchor_twice(h: np.ndarray, low: np.ndarray, s: np.ndarray, w: int) -> np.ndarray:
-    """Which pieces (first windows s) hold their anchor at more than one place, so that they may repeat themselves."""
+def _anchor_places(h: np.ndarray, low: np.ndarray, s: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
+    """For pieces (first windows s) where their anchor stands first, and whether it stands at further places, so that they may repeat themselves."""
     # A place is the minimum of some window if it equals the largest minimum of the windows that hold it.
     edge = np.zeros(w - 1, np.uint64)
     at = np.flatnonzero(h == ~window_minima(~np.concatenate((edge, low, edge)), w))
@@ -70,31 +71,34 @@ def _anchor_twice(h: np.ndarray, low: np.ndarray, s: np.ndarray, w: int) -> np.n
     count = np.searchsorted(at, np.append(s[1:], len(low)) + w - 1) - first
     begin = np.cumsum(count) - count
     place = at[np.arange(count.sum()) + np.repeat(first - begin, count)]
-    return np.add.reduceat((h[place] == np.repeat(low[s], count)).astype(np.int64), begin) > 1
+    here = h[place] == np.repeat(low[s], count)
+    return np.minimum.reduceat(np.where(here, place, len(h)), begin), np.add.reduceat(here.astype(np.int64), begin) > 1
 
 
-def pieces_of(text: bytes, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """A text's pieces: anchors, first window starts, numbers of windows, and whether one may repeat within itself."""
+def pieces_of(text: bytes, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """A text's pieces: anchors, first window starts, numbers of windows, whether one may repeat within itself, and the anchor's place in it."""
     w, total = size - GRAM + 1, len(text) - size + 1
     data = np.frombuffer(text, np.uint8)
-    anchors, starts, twice = [], [], []
+    anchors, starts, twice, places = [], [], [], []
     for at in range(0, max(total, 0), CHUNK):
         h = gram_hashes(data[at : min(at + CHUNK, total) + size - 1])
         low = window_minima(h, w)
         s = np.concatenate(([0], np.flatnonzero(low[1:] != low[:-1]) + 1))
-        a, t = low[s], _anchor_twice(h, low, s, w)
+        (p, t), a = _anchor_places(h, low, s, w), low[s]
+        p = p - s
         if anchors and anchors[-1][-1] == a[0]:  # a piece across the border of two chunks is not told apart
             twice[-1][-1] = True
-            s, a, t = s[1:], a[1:], t[1:]
+            s, a, t, p = s[1:], a[1:], t[1:], p[1:]
         if len(s):
             anchors.append(a)
             starts.append(s + at)
             twice.append(t)
+            places.append(p)
     if not anchors:
         none = np.empty(0, np.int64)
-        return none.view(np.uint64), none, none, none.astype(bool)
+        return none.view(np.uint64), none, none, none.astype(bool), none
     s = np.concatenate(starts)
-    return np.concatenate(anchors), s, np.diff(np.append(s, total)), np.concatenate(twice)
+    return np.concatenate(anchors), s, np.diff(np.append(s, total)), np.concatenate(twice), np.concatenate(places)
 
 
 _ROW = ("rid", "sid")
@@ -108,8 +112,8 @@ def _digests(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def piece_table(keyed: DataFrame, size: int) -> DataFrame:
-    """All pieces of (rid, sid, text) rows: anchor, content (128 bits), number of windows, row and start, self-repeat possible."""
-    names = [*_PIECE, *_ROW, "a", "t"]
+    """All pieces of (rid, sid, text) rows: anchor, content (128 bits), number of windows, row and start, self-repeat possible, anchor's place."""
+    names = [*_PIECE, *_ROW, "a", "t", "p"]
 
     def run(batches):
         for batch in batches:
@@ -117,16 +121,16 @@ def piece_table(keyed: DataFrame, size: int) -> DataFrame:
             for rid, sid, text in zip(batch.column("rid").to_numpy(), batch.column("sid").to_numpy(), utf8_rows(batch.column("text")), strict=True):
                 if len(text) < size:
                     continue
-                v, s, n, t = pieces_of(text, size)
+                v, s, n, t, p = pieces_of(text, size)
                 h, g = _digests([text[a:b] for a, b in zip(s.tolist(), (s + n + size - 1).tolist(), strict=True)])
-                for column, values in zip(out, (v.view(np.int64), h, g, n, np.full(len(s), rid), np.full(len(s), sid), s, t), strict=True):
+                for column, values in zip(out, (v.view(np.int64), h, g, n, np.full(len(s), rid), np.full(len(s), sid), s, t, p.astype(np.int32)), strict=True):
                     column.append(values)
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=names)
             out = None
         give_back()
 
-    return keyed.select("rid", "sid", "text").mapInArrow(run, ", ".join(f"{c} bigint" for c in names[:-1]) + ", t boolean")
+    return keyed.select("rid", "sid", "text").mapInArrow(run, ", ".join(f"{c} bigint" for c in names[:-2]) + ", t boolean, p int")
 
 
 def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
@@ -138,6 +142,19 @@ _RANGES = "array<struct<x:bigint,y:bigint>>"
 _RANGES_PA = pa.list_(pa.struct([("x", pa.int64()), ("y", pa.int64())]))
 
 
+def _sharing(group: list[tuple[tuple, int | None, bytes]], size: int) -> list[tuple[tuple, int | None, bytes]]:
+    """Of pieces of one anchor (name, the anchor's place, bytes), those that may share a window.
+
+    A window holds the anchor and ``size - GRAM`` bytes beside it, so half of those or more on one side: pieces that
+    have neither side so far in common with any other piece share none. Without a place a piece stays.
+    """
+    half = -(-(size - GRAM) // 2)
+    sides = [(raw[p - half : p + GRAM] if p is not None and p >= half else None, raw[p : p + GRAM + half] if p is not None and p + GRAM + half <= len(raw) else None) for _, p, raw in group]
+    seen = Counter(x for pair in sides for x in enumerate(pair) if x[1] is not None)
+    loose = any(p is None for _, p, _ in group)
+    return [x for x, pair in zip(group, sides, strict=True) if loose or any(seen[k, side] > 1 for k, side in enumerate(pair) if side is not None)]
+
+
 def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
     """Suffix-sorts every shard; returns the repeated window starts of its pieces as ranges."""
 
@@ -151,21 +168,26 @@ def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], _RANGES_PA)], names=[*_PIECE, "ranges"])
 
     def run(batches):
-        shard, names, before = Shard(), [], None
+        shard, names, group = Shard(), [], []
         for batch in batches:
-            for v, h, g, n, raw in zip(*(batch.column(c).to_pylist() for c in (*_PIECE, "raw")), strict=True):
-                if names and names[-1] == (v, h, g, n):
-                    continue
-                # Shards that turn out small are sorted together, and a large one is cut between anchors.
-                if v != before and shard.symbols >= SHARD_BYTES:
-                    yield from solve(shard, names)
-                    shard, names = Shard(), []
-                shard.add(raw)
-                names.append((v, h, g, n))
-                before = v
+            for v, h, g, n, p, raw in zip(*(batch.column(c).to_pylist() for c in (*_PIECE, "p", "raw")), strict=True):
+                if group and group[-1][0][0] != v:
+                    for name, _, piece in _sharing(group, size):
+                        shard.add(piece)
+                        names.append(name)
+                    group = []
+                    # Shards that turn out small are sorted together, and a large one is cut between anchors.
+                    if shard.symbols >= SHARD_BYTES:
+                        yield from solve(shard, names)
+                        shard, names = Shard(), []
+                if not group or group[-1][0] != (v, h, g, n):
+                    group.append(((v, h, g, n), p, raw))
+        for name, _, piece in _sharing(group, size):
+            shard.add(piece)
+            names.append(name)
         if names:
             yield from solve(shard, names)
-        shard = names = None
+        shard = names = group = None
         give_back()
 
     return dealt.mapInArrow(run, f"v bigint, h bigint, g bigint, n bigint, ranges {_RANGES}")
@@ -207,7 +229,7 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     scratch.drop(every)
     scratch.drop(shared)
     scratch.release()
-    distinct = scratch.save(rows.groupBy(*_PIECE).agg(F.count("*").alias("c"), F.max("t").alias("t"), F.min(F.struct(*_ROW, "a")).alias("r")).select(*_PIECE, "c", "t", "r.*"), "distinct")
+    distinct = scratch.save(rows.groupBy(*_PIECE).agg(F.count("*").alias("c"), F.max("t").alias("t"), F.min("p").alias("p"), F.min(F.struct(*_ROW, "a")).alias("r")).select(*_PIECE, "c", "t", "p", "r.*"), "distinct")
     # An anchor needs sorting if a piece of it was met once, and may repeat within itself or in another piece.
     open_ = scratch.save(distinct.groupBy("v").agg(F.count("*").alias("d"), F.min("c").alias("least"), F.max("t").alias("s")).filter((F.col("least") == 1) & ((F.col("d") > 1) | F.col("s"))).select("v", "d"), "open")
     every_chosen = scratch.save(distinct.join(open_, "v"), "chosen")
@@ -215,19 +237,19 @@ def repeated_spans(keyed: DataFrame, size: int = 200) -> DataFrame:
     chosen, hot = every_chosen.filter(F.col("d") <= HOT_PIECES), every_chosen.filter(F.col("d") > HOT_PIECES)
     weight = chosen.agg(F.sum(F.col("n") + size)).first()[0] or 0
     shards = max(1, -(-weight // SHARD_BYTES))
-    wanted = chosen.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a")).alias("p"))
+    wanted = chosen.groupBy(*_ROW).agg(F.collect_list(F.struct(*_PIECE, "a", F.when(~F.col("t"), F.col("p")).alias("p"))).alias("p"))
 
     def slices(batches):
         for batch in batches:
-            out = [], [], [], [], []
+            out = [], [], [], [], [], []
             for text, p in zip(utf8_rows(batch.column("text")), batch.column("p").to_pylist(), strict=True):
                 for x in p:
-                    for column, value in zip(out, (*(x[c] for c in _PIECE), text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
+                    for column, value in zip(out, (*(x[c] for c in _PIECE), x["p"], text[x["a"] : x["a"] + x["n"] + size - 1]), strict=True):
                         column.append(value)
-            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], pa.binary())], names=[*_PIECE, "raw"])
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in out[:4]), pa.array(out[4], pa.int32()), pa.array(out[5], pa.binary())], names=[*_PIECE, "p", "raw"])
 
     # Rows of equal key and text may bring a piece more than once: one copy stays.
-    pieces = keyed.select(*_ROW, "text").join(wanted, list(_ROW)).mapInArrow(slices, ", ".join(f"{c} bigint" for c in _PIECE) + ", raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
+    pieces = keyed.select(*_ROW, "text").join(wanted, list(_ROW)).mapInArrow(slices, ", ".join(f"{c} bigint" for c in _PIECE) + ", p int, raw binary").withColumn("shard", F.pmod(F.xxhash64("v"), F.lit(shards)))
     dealt = pieces.repartition(min(shards, 100_000), "shard").sortWithinPartitions("shard", *_PIECE)
     found = scratch.save(_sort_shards(dealt, size), "found")
     scratch.release()

@@ -65,7 +65,8 @@ def test_anchor_pieces_cover_all_windows(monkeypatch):
     whole = suffixdedup.pieces_of(text, 200)
     monkeypatch.setattr(suffixdedup, "CHUNK", 333)
     parts = suffixdedup.pieces_of(text, 200)
-    for v, s, n, t in (whole, parts):
+    for v, s, n, _, p in (whole, parts):
+        assert all((suffixdedup.gram_hashes(np.frombuffer(text[a + k : a + k + suffixdedup.GRAM], np.uint8))[0] == x) for x, a, k in zip(v, s, p, strict=True))
         assert s[0] == 0 and (s[1:] == s[:-1] + n[:-1]).all() and s[-1] + n[-1] == len(text) - 199
     assert (whole[0] == parts[0]).all() and (whole[1] == parts[1]).all() and not (whole[3] & ~parts[3]).any()
     assert len(suffixdedup.pieces_of(b"short", 200)[0]) == 0 and suffixdedup.byte_runs(None, 200) == []
