@@ -33,7 +33,7 @@ from pyspark.sql.types import ArrayType, IntegerType
 from .common import Scratch, give_back, load, str_rows
 
 #: Words that go to every task at most, words replayed together, words of a chunk of texts, and distinct words that a task counts before it hands them on.
-FREQUENT_WORDS, REPLAY_WORDS, CHUNK_WORDS, COUNT_WORDS = 400_000, 200_000, 1_000_000, 400_000
+FREQUENT_WORDS, REPLAY_WORDS, CHUNK_WORDS, COUNT_WORDS = 1_000_000, 200_000, 2_000_000, 400_000
 #: Where words are not cut at every space, and where they are cut there.
 _ODD_SPACE, _CUT = regex.compile(r"\s | \s|^ | $"), regex.compile(r"(?<=\S) (?=\S)")
 
