@@ -33,7 +33,7 @@ class Policy:
     fold_optional_runs: bool = True
     max_nest: int | None = None
     flat: bool = False
-    max_nodes: int = 200_000
+    max_nodes: int = 5_000
 
 
 STRICT = Policy()

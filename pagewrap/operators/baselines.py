@@ -159,20 +159,15 @@ class LandmarkRule:
 
 
 class LandmarkLearner:
-    """Records of a flat list; each attribute has rules with alternatives, so it may be missing and stand in any order.
-
-    Lists inside the records are refused, as in the reported version.
-    """
+    """Records of a flat list; each attribute has rules with alternatives, so it may be missing and stand in any order."""
 
     def __init__(self, max_marks: int = 8, window: int = 8, exhaustive: bool = False):
         self.max_marks, self.window, self.exhaustive, self.learn_ms, self.tried = max_marks, window, exhaustive, 0.0, 0
 
-    def fit(self, records: list[tuple[list[str], dict[str, int | None]]], nested: bool = False) -> dict[str, LandmarkRule] | None:
+    def fit(self, records: list[tuple[list[str], dict[str, int | None]]]) -> dict[str, LandmarkRule] | None:
         """records: tokens of a record and, per attribute, the place of its value among them (None: missing)."""
         began = time.perf_counter_ns()
         try:
-            if nested:
-                return None
             rules = {}
             for attr in sorted({a for _, gold in records for a in gold}):
                 rule = self._cover([(t, g.get(attr)) for t, g in records])
@@ -295,28 +290,4 @@ class KTails:
         return bool(now & self.final)
 
 
-def learn_by_class(pages: DataFrame, gold: DataFrame, variant: str = "hlrt") -> DataFrame:
-    """Delimiter learner for every class: pages(class_id, page_id, html), gold(class_id, page_id, record, attr, start, end)."""
-
-    def kernel(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        data = []
-        for page in left.sort_values("page_id").itertuples():
-            own = right[right.page_id == page.page_id]
-            width = int(right.attr.max()) + 1 if len(right) else 0
-            records = []
-            for _, r in own.groupby("record"):
-                spans = {int(x.attr): (int(x.start), int(x.end)) for x in r.itertuples()}
-                records.append([spans.get(i) for i in range(width)])
-            data.append((page.html, records))
-        learner = DelimiterLearner(variant)
-        w = learner.fit(data)
-        return pd.DataFrame([{"class_id": key[0], "solved": w is not None, "learn_ms": learner.learn_ms, "left": w.left if w else None, "right": w.right if w else None}])
-
-    return pages.groupBy("class_id").cogroup(gold.groupBy("class_id")).applyInPandas(kernel, "class_id string, solved boolean, learn_ms double, left array<string>, right array<string>")
-
-
-def manual_column(html: Column, pattern: str) -> Column:
-    return F.nullif(F.regexp_extract(html, pattern, 1), F.lit(""))
-
-
-__all__ = ["DelimiterLearner", "DelimiterWrapper", "KTails", "LandmarkLearner", "LandmarkRule", "ManualWrapper", "learn_by_class", "manual_column", "marks_of", "re", "single_page_repeats"]
+__all__ = ["DelimiterLearner", "DelimiterWrapper", "KTails", "LandmarkLearner", "LandmarkRule", "ManualWrapper", "marks_of", "re", "single_page_repeats"]

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 
 from ..functions.lex import shape
 from ..kernel import lattice, match, parse, tree, ufre
+from ..sources.durable import written
 
 REGISTRY = (
     "class_id string, wrapper_id int, ufre string, type string, schema_text string, n_pages int, n_wrappers int, n_matched int, nest int, pcd int, opt int, lists int, "
@@ -52,7 +53,7 @@ def sample_per_class(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
         common = ids.groupBy("class_id", "_shape").agg(F.count("*").alias("_n"))
         order = Window.partitionBy("class_id").orderBy(F.col("_n").desc(), "_shape", "_rank")
         ranked = ranked.join(common, ["class_id", "_shape"]).withColumn("_rank", F.row_number().over(order))
-    winners = ranked.select("class_id", "page_id", "_rank").persist()
+    winners = written(ranked.select("class_id", "page_id", "_rank"), "winners")
     few = winners.count() <= BROADCAST_IDS
     return pages.select("class_id", "page_id", "html").join(F.broadcast(winners) if few else winners, ["class_id", "page_id"])
 
@@ -177,10 +178,15 @@ def cluster(pages: DataFrame, registry: DataFrame, tokens: tree.Policy = tree.Po
     return pages.select("class_id", "page_id", "html").mapInPandas(run, schema)
 
 
+#: Wrappers for each page from which on a class counts as one that could not be wrapped.
+FAILED = 0.5
+
+
 def verdict(registry: DataFrame) -> DataFrame:
-    """Per class: ok (one wrapper), failed (about as many wrappers as pages), else partitioned."""
-    per = registry.groupBy("class_id").agg(F.max("n_pages").alias("n_pages"), F.count("*").alias("n_wrappers"), F.max("n_matched").alias("largest"), F.max("budget_exceeded").alias("spent"))
-    return per.withColumn("verdict", F.when(F.col("n_wrappers") == 1, "ok").when(F.col("n_wrappers") >= 0.25 * F.col("n_pages"), "failed").otherwise("partitioned"))
+    """Per class: ok (one wrapper), failed (wrappers in the order of the pages), else partitioned; and whether a search gave up
+    on its budget, so that a wrapper may have been missed."""
+    per = registry.groupBy("class_id").agg(F.max("n_pages").alias("n_pages"), F.count("*").alias("n_wrappers"), F.max("n_matched").alias("largest"), F.max("budget_exceeded").alias("gave_up"))
+    return per.withColumn("verdict", F.when(F.col("n_wrappers") == 1, "ok").when(F.col("n_wrappers") >= FAILED * F.col("n_pages"), "failed").otherwise("partitioned"))
 
 
 def induce_refine(pages: DataFrame, plan: Plan = Plan(), rounds: int = 3) -> tuple[DataFrame, DataFrame]:
@@ -188,7 +194,7 @@ def induce_refine(pages: DataFrame, plan: Plan = Plan(), rounds: int = 3) -> tup
     spark = pages.sparkSession
     registry, left, offset = None, pages, 0
     for _ in range(rounds):
-        more = induce(left, plan).withColumn("wrapper_id", F.col("wrapper_id") + offset).persist()
+        more = written(induce(left, plan).withColumn("wrapper_id", F.col("wrapper_id") + offset), "registry")
         registry = more if registry is None else registry.unionByName(more)
         assigned = cluster(pages, registry, plan.tokens)
         left = pages.join(assigned.filter("wrapper_id IS NULL").select("class_id", "page_id"), ["class_id", "page_id"], "left_semi")

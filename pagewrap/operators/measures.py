@@ -42,9 +42,15 @@ def purity(assignment: DataFrame, labels: DataFrame) -> DataFrame:
     return best.groupBy("class_id").agg((F.sum("top") / F.sum("n")).alias("purity"))
 
 
-def layout_ratio(pcd: int, logical: int) -> float:
-    """Fields of the inferred layout for each field of the logical schema."""
-    return pcd / logical
+def adjusted_rand(assignment: DataFrame, labels: DataFrame) -> DataFrame:
+    """Adjusted Rand index of wrappers against templates, per class; 1 where both sides have one group alone."""
+    cells = assignment.join(labels, "page_id").groupBy("class_id", "wrapper_id", "template").agg(F.count("*").alias("n"))
+    pairs = lambda n: n * (n - 1) / 2
+    side = lambda c: cells.groupBy("class_id", c).agg(F.sum("n").alias("n")).groupBy("class_id").agg(F.sum(pairs(F.col("n"))).alias(c))
+    whole = cells.groupBy("class_id").agg(F.sum(pairs(F.col("n"))).alias("both"), pairs(F.sum("n")).alias("every"))
+    expected = F.col("wrapper_id") * F.col("template") / F.greatest("every", F.lit(1))
+    most = (F.col("wrapper_id") + F.col("template")) / 2
+    return whole.join(side("wrapper_id"), "class_id").join(side("template"), "class_id").select("class_id", F.when(most == expected, 1.0).otherwise((F.col("both") - expected) / (most - expected)).alias("ari"))
 
 
 def type_equal(a: str, b: str) -> bool:

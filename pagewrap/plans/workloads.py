@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import lex
 from ..kernel import match
-from ..operators import induce, relational, sitegen
+from ..operators import extract, induce, relational, sitegen
 from ..streaming import arrivals
 from . import experiments as x
 
@@ -38,11 +38,13 @@ def page_shape_groups(spark: SparkSession, d: str) -> DataFrame:
 
 
 def native_equals_kernel(spark: SparkSession, d: str) -> DataFrame:
-    """Rows on which the native and the kernel form of extraction differ: none."""
+    """Rows on which the native and the kernel form of extraction differ: none. Each row counts for one form and against the other."""
     out = None
     for site in ("contacts", "accounts", "bookstore"):
-        a, b = x.site_rows(spark, d, site), x.site_rows(spark, d, site, native=True)
-        one = a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.count("*").alias("n_different")).select(F.lit(site).alias("class_id"), "n_different")
+        pages, w = x.site_wrapper(spark, d, site)
+        kernel, native = (x.rows_of(site, rows).withColumn("_s", F.lit(s)) for rows, s in ((extract.extract(pages, w), 1), (extract.extract_native(pages, w), -1)))
+        columns = sitegen.SITES[site].columns
+        one = kernel.unionByName(native).groupBy(*columns).agg(F.sum("_s").alias("_s")).agg(F.coalesce(F.sum(F.abs("_s")), F.lit(0)).alias("n_different")).select(F.lit(site).alias("class_id"), "n_different")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -104,6 +106,11 @@ QUERIES = {
     "all_accounts_extract": x.all_accounts,
     "tree_fold": x.tree_fold,
     "partial_coverage": x.partial_coverage,
+    "split_class_schemas": x.split_schemas,
+    "target_flags": x.target_flags,
+    "search_claims": x.search_claims,
+    "type_names": lambda s, d: x.type_names(s),
+    "long_lists": x.long_lists,
     "learner_times": x.learner_times,
     "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
@@ -122,13 +129,18 @@ ORACLES = {
     "url_classes": r"SELECT regexp_extract(url, '://([^/?#]*)', 1) || regexp_replace(regexp_extract(url, '://[^/?#]*([^?#]*)', 1), '\d+', 'N', 'g') AS class_id, count(*) AS n FROM pages GROUP BY 1",
     **{f"{s}_extract": _truth(s) for s, site in sitegen.SITES.items() if site.truth and s != "two_up"},
     "two_up_layout_repaired": _truth("two_up"),
-    "two_up_layout_raw": """WITH c AS (SELECT n_name, n_nationkey, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) AS b, row_number() OVER (PARTITION BY n_nationkey ORDER BY c_custkey) - 1 AS i FROM customer JOIN nation ON c_nationkey = n_nationkey)
-        SELECT p.n_name AS "A", p.c_name AS "B", p.b AS "C", q.c_name AS "D", q.b AS "E" FROM c p LEFT JOIN c q ON p.n_nationkey = q.n_nationkey AND q.i = p.i + 1 WHERE p.i % 2 = 0""",
-    "split_class_clusters": "SELECT count(*) AS n_pages FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) GROUP BY o_orderkey % 2",
-    "split_class_merged": "SELECT count(*) AS n_pages FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)",
-    "union_failure_verdict": _values("class_id, verdict", "('bestsellers', 'failed')"),
-    "recursive_failure_verdict": _values("class_id, verdict", "('directory', 'failed')"),
-    "order_failure_verdict": _values("class_id, verdict", "('orders_vary', 'failed')"),
+    "two_up_layout_raw": """WITH c AS (SELECT n_name, c_nationkey AS n, c_custkey // 500 AS g, c_name, cast(CAST(round(c_acctbal * 100) AS BIGINT) AS varchar) AS b, row_number() OVER (PARTITION BY c_nationkey, c_custkey // 500 ORDER BY c_custkey) - 1 AS i FROM customer JOIN nation ON c_nationkey = n_nationkey)
+        SELECT p.n_name AS "A", p.c_name AS "B", p.b AS "C", q.c_name AS "D", q.b AS "E" FROM c p LEFT JOIN c q ON p.n = q.n AND p.g = q.g AND q.i = p.i + 1 WHERE p.i % 2 = 0""",
+    "split_class_clusters": "SELECT count(DISTINCT c_custkey) AS n_pages FROM customer JOIN orders ON o_custkey = c_custkey GROUP BY c_custkey % 2",
+    "split_class_merged": "SELECT count(DISTINCT c_custkey) AS n_pages FROM customer JOIN orders ON o_custkey = c_custkey",
+    "split_class_schemas": _values("class_id, nest, pcd, opt, lists", "('notes', 1, 26, 3, 5)", "('notes', 1, 25, 3, 3)"),
+    "target_flags": _values("class_id, pcd, missing, varies", "('contacts', CAST(4 AS BIGINT), false, false)", "('parts', 6, false, false)", "('reviews', 5, true, false)", "('orders_vary', 6, true, true)", "('ledger', 3, false, false)"),
+    "search_claims": _values("class_id, within_bound, settles", *[f"('{s}', true, true)" for s, site in sitegen.SITES.items() if site.outcome == "ok"]),
+    "type_names": _values("example, same, other", "('list', true, false)", "('nested', true, false)"),
+    "long_lists": "SELECT c_custkey // 10000 AS page_id, count(*) AS n_rows, CAST(0 AS BIGINT) AS n_different FROM customer GROUP BY 1",
+    "union_failure_verdict": _values("class_id, verdict, gave_up", "('bestsellers', 'failed', true)"),
+    "recursive_failure_verdict": _values("class_id, verdict, gave_up", "('directory', 'failed', true)"),
+    "order_failure_verdict": _values("class_id, verdict, gave_up", "('orders_vary', 'failed', true)"),
     "worked_example_list": _values("wrapper, schema_text, nest, pcd, opt, lists", """('main table (tr th # /th td # /td td "mm" /td /tr)+ /table h2 # /h2 (hr/)? p "Rain gauge" /p /main', '(A, B)+, C', 1, 3, 1, 1)"""),
     "worked_example_nested": _values("wrapper, schema_text, nest, pcd, opt, lists", """('main (section h3 # /h3 (small "Offline" /small)? dl (dt # /dt dd # /dd)+ /dl /section)+ /main', '(A, (B, C)+)+', 2, 3, 1, 2)"""),
     "worked_example_trace": _values("seq, kind, w_pos, s_pos, resolution", "(1, 'text', 5, 5, 'field')", "(2, 'text', 8, 8, 'field')", "(3, 'tag', 14, 14, 'iterator')", "(4, 'text', 38, 16, 'field')", "(5, 'tag', 40, 18, 'optional')"),
@@ -148,15 +160,17 @@ ORACLES = {
     "manual_wrapper_extract": _truth("contacts"),
     "flat_only_outcome": _values("class_id, one_wrapper, flat", "('ledger', false, true)", "('contacts', true, true)"),
     "minimality_slack": _values("class_id, slack", *[f"('{s}', CAST(0 AS BIGINT))" for s in ("contacts", "teams", "ledger", "threads", "two_up", "constants")]),
-    "single_page_repeats": "SELECT CAST(c_nationkey AS BIGINT) AS page_id, CAST(14 AS BIGINT) AS period, count(*) AS copies FROM customer GROUP BY c_nationkey",
+    "single_page_repeats": "SELECT c_nationkey * CAST(1000000000 AS BIGINT) + c_custkey // 1000 AS page_id, CASE WHEN count(*) > 1 THEN CAST(14 AS BIGINT) ELSE 3 END AS period, CASE WHEN count(*) > 1 THEN count(*) ELSE 4 END AS copies FROM customer GROUP BY c_nationkey, c_custkey // 1000",
     "layout_inflation": "SELECT 'two_up' AS class_id, CAST(5 AS DOUBLE) / 3 AS layout_ratio",
-    "cluster_purity": "SELECT 'mixed' AS class_id, CAST(1 AS DOUBLE) AS purity",
+    "cluster_purity": "SELECT 'mixed' AS class_id, CAST(1 AS DOUBLE) AS purity, CAST(1 AS DOUBLE) AS ari",
     "coverage_report": _values("class_id, coverage", *[f"('{s}', CAST(1 AS DOUBLE))" for s in ("contacts", "parts", "teams", "ledger")]),
-    "class_totals": "SELECT class_id, CAST(w AS BIGINT) AS wrappers, CAST(m AS BIGINT) AS matched, n AS nest FROM (VALUES ('catalog', 1, 25, 1), ('contacts', 1, 25, 1), ('parts', 1, 25, 1), ('notes', 2, 60, 1), (NULL, 5, 135, 1)) AS v(class_id, w, m, n)",
+    "class_totals": """WITH n AS (SELECT 'catalog' AS class_id, 1 AS w, count(DISTINCT (p_brand, p_partkey // 500)) AS m FROM part UNION ALL SELECT 'contacts', 1, count(DISTINCT (c_nationkey, c_custkey // 1000)) FROM customer
+        UNION ALL SELECT 'parts', 1, count(DISTINCT (p_brand, p_partkey // 500)) FROM part UNION ALL SELECT 'notes', 2, count(DISTINCT o_custkey) FROM orders)
+        SELECT class_id, CAST(sum(w) AS BIGINT) AS wrappers, CAST(sum(least(m, 60)) AS BIGINT) AS matched, 1 AS nest FROM n GROUP BY ROLLUP (class_id)""",
     "all_accounts_extract": """SELECT c_custkey AS page_id, c_name AS "A", count(*) AS n_lines, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey GROUP BY c_custkey, c_name""",
-    "partial_coverage": """WITH p AS (SELECT DISTINCT l_suppkey AS s FROM lineitem WHERE l_quantity >= 50)
-        SELECT 'levels_mixed' AS class_id, count(*) AS n_wrappers, max(c) AS largest, CAST(sum(c) AS BIGINT) AS n_pages FROM (SELECT count(*) AS c FROM p GROUP BY s % 3)""",
-    "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(25 AS BIGINT) AS n_matched",
+    "partial_coverage": """WITH p AS (SELECT DISTINCT o_custkey AS c FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN customer ON c_custkey = o_custkey)
+        SELECT 'levels_mixed' AS class_id, CAST(3 AS BIGINT) AS n_wrappers, count(*) FILTER (c % 3 = 0) AS covered, count(*) AS n_pages, 3 AS nest, 5 AS pcd, 2 AS opt, 3 AS lists FROM p""",
+    "tree_fold": "SELECT 'contacts' AS class_id, CAST(1 AS BIGINT) AS n_wrappers, CAST(least(60, count(DISTINCT (c_nationkey, c_custkey // 1000))) AS BIGINT) AS n_matched FROM customer",
     "refinement_coverage": "SELECT 'all' AS class_id, CAST(1 AS DOUBLE) AS coverage, count(*) AS n_pages FROM pages",
     "stream_extract_equals_batch": "SELECT count(*) AS n_batch, count(*) AS n_stream, CAST(0 AS BIGINT) AS n_different FROM pages",
     "stream_sessions": arrivals.SESSIONS_SQL,

@@ -7,7 +7,6 @@ of a batch over the same files.
 from __future__ import annotations
 
 import json
-import tempfile
 import uuid
 from collections.abc import Iterator
 from dataclasses import replace
@@ -20,6 +19,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..kernel import match, parse, tree, ufre
 from ..operators import extract, induce
 from ..operators.sitegen import table
+from ..sources.durable import shared_dir
 
 PAGES = "class_id string, page_id bigint, url string, html string"
 
@@ -108,17 +108,16 @@ def sessions(events: DataFrame, gap: str = "30 minutes", delay: str = "1 hour")
     return events.withWatermark("ts", delay).groupBy("user_id", F.session_window("ts", gap)).agg(F.count("*").alias("n"))
 
 
-def run_once(df: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Runs a stream over what is there and returns what it wrote: files in append mode, the last updates otherwise."""
+def run_once(df: DataFrame, name: str = "stream", mode: str = "append", checkpoint: str | None = None) -> DataFrame:
+    """Runs a stream over what is there and returns what it wrote to files: rows in append mode, all updates otherwise."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="pagewrap-")
-    at = f"{base}/stream-{uuid.uuid4().hex}"
+    at = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint or f"{at}/state")
     if mode == "append":
         writer.format("parquet").option("path", f"{at}/out").start().awaitTermination()
-        return spark.read.schema(df.schema).parquet(f"{at}/out")
-    writer.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+    else:
+        writer.foreachBatch(lambda rows, _: rows.write.mode("append").parquet(f"{at}/out")).start().awaitTermination()
+    return spark.read.schema(df.schema).parquet(f"{at}/out")
 
 
 def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -128,16 +127,20 @@ def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = raw_pages(spark, sf_dir)
     w = induce.induce(pages, replace(RAW_PLAN, policy=match.RELAXED)).filter("wrapper_id = 0").select("ufre").first().ufre
     source = spark.readStream.schema("page_id bigint, url string, html string").parquet(f"{sf_dir}/pages.parquet*")
-    streamed = run_once(extract_stream(source, w).select("page_id", F.to_json(F.struct("*")).alias("j")), f"s_{uuid.uuid4().hex}")
+    streamed = run_once(extract_stream(source, w).select("page_id", F.to_json(F.struct("*")).alias("j")))
     batch = extract_stream(pages, w).select("page_id", F.to_json(F.struct("*")).alias("j"))
     counts = batch.agg(F.count("*").alias("n_batch")).crossJoin(streamed.agg(F.count("*").alias("n_stream")))
     return counts.crossJoin(batch.exceptAll(streamed).unionByName(streamed.exceptAll(batch)).agg(F.count("*").alias("n_different")))
 
 
 def session_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sessions per user (gap of half an hour), as the stream's aggregation gives them on all events."""
+    """Sessions per user (gap of half an hour), by the stream over all events; an event at the end of time closes the last ones."""
     events = table(spark, sf_dir, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
-    return events.groupBy("user_id", F.session_window("ts", "30 minutes")).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("n_sessions"), F.max("n").alias("longest"))
+    last = spark.sql("SELECT CAST(-1 AS BIGINT) AS user_id, TIMESTAMP '2200-01-01 00:00:00' AS ts")
+    at = f"{shared_dir(spark)}/events-{uuid.uuid4().hex}"
+    events.unionByName(last).write.parquet(at)
+    closed = run_once(sessions(spark.readStream.schema(events.schema).parquet(at)).select("user_id", "n"))
+    return closed.filter("user_id >= 0").groupBy("user_id").agg(F.count("*").alias("n_sessions"), F.max("n").alias("longest"))
 
 
 SESSIONS_SQL = """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events),
