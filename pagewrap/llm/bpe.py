@@ -91,11 +91,13 @@ class MergeReplay:
         yield from self._flush(waiting, frequent)
 
     def _flush(self, waiting: list[list[str]], frequent: dict[str, bytes]) -> Iterator[bytes]:
-        whole = self.whole
-        rare = list({w for words in waiting for w in words if w not in whole and w not in frequent})
-        known = dict(zip(rare, self.word_ids(rare), strict=True))
+        rare: set[str] = set()
         for words in waiting:
-            yield b"".join([whole.get(w) or frequent.get(w) or known[w] for w in words])
+            rare |= set(words).difference(frequent)
+        listed = list(rare)
+        known, get = dict(zip(listed, self.word_ids(listed), strict=True)), frequent.get
+        for words in waiting:
+            yield b"".join([get(w) or known[w] for w in words])
 
     def _rank(self, left: int, right: int) -> int:
         """Rank of the token that the two make, -1 if none."""
@@ -242,7 +244,7 @@ def _packed_array(packed: list[bytes]) -> pa.Array:
 
 
 def word_counts(df: DataFrame, text: str = "text", vocabulary: tuple[str, str] | None = None) -> DataFrame:
-    """The distinct words of all texts that are no tokens by themselves, with their occurrences."""
+    """The distinct words of all texts that are no tokens by themselves, with the number of texts that hold them."""
     path, pattern = vocabulary or default_vocabulary()
 
     def run(batches):
@@ -254,7 +256,7 @@ def word_counts(df: DataFrame, text: str = "text", vocabulary: tuple[str, str] |
         for batch in batches:
             whole = c.whole
             for row in str_rows(batch.column(text)):
-                seen.update([w for w in c.words(row) if w not in whole])
+                seen.update(set(c.words(row)).difference(whole))
                 if len(seen) > COUNT_WORDS:
                     yield out()
                     seen.clear()
@@ -287,7 +289,7 @@ def replayed(words: DataFrame, parts: int, vocabulary: tuple[str, str] | None =
 
 
 def least_frequent(words: DataFrame, most: int) -> tuple[int, int]:
-    """The least number of occurrences, a power of two, that at most so many words reach; and how many do."""
+    """The least number of texts, a power of two, that at most so many words reach; and how many do."""
     rows = words.groupBy(F.floor(F.log2("n")).cast("int").alias("e")).agg(F.count("*").alias("c")).collect()
     total, least = 0, 63
     for r in sorted(rows, key=lambda r: -r.e):
@@ -298,7 +300,7 @@ def least_frequent(words: DataFrame, most: int) -> tuple[int, int]:
 
 
 def frequent_words(df: DataFrame, text: str, vocabulary: tuple[str, str] | None):
-    """The corpus's frequent words with their packed ids, for every task; their number is bounded by ``FREQUENT_WORDS``."""
+    """Tokens and the corpus's frequent words with their packed ids, for every task; their number is bounded by ``FREQUENT_WORDS``."""
     spark = df.sparkSession
     scratch = Scratch(spark, "words")
     words = scratch.save(word_counts(df, text, vocabulary), "counts")
@@ -306,7 +308,8 @@ def frequent_words(df: DataFrame, text: str, vocabulary: tuple[str, str] | None)
     found = replayed(words.filter(F.col("n") >= least), max(1, -(-total // (REPLAY_WORDS // 4))), vocabulary).toArrow()
     scratch.keep_only()
     scratch.release()
-    return spark.sparkContext.broadcast(dict(zip(found["word"].to_pylist(), found["packed"].to_pylist(), strict=True)))
+    known = dict(zip(found["word"].to_pylist(), found["packed"].to_pylist(), strict=True))
+    return spark.sparkContext.broadcast(known | codec(*(vocabulary or default_vocabulary())).whole)
 
 
 def encode(df: DataFrame, text: str = "text", out: str = "ids", vocabulary: tuple[str, str] | None = None) -> DataFrame:
