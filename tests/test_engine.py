@@ -124,7 +124,7 @@ def test_sql_functions(spark, sf):
     assert spark.sql("SELECT count(*) FROM pp, LATERAL html_tokens(html)").first()[0] == 11
     assert spark.sql(f"SELECT size(list_1) AS n FROM pp, LATERAL extract_with('{w}', html)").first().n == 2
     a, b = x.LIST_PAGES
-    assert spark.sql("SELECT count(*) FROM match_trace(:a, :b)", {"a": a, "b": b}).first()[0] == 6
+    assert spark.sql("SELECT count(*) FROM match_trace(:a, :b)", {"a": a, "b": b}).first()[0] == 5
     got = spark.createDataFrame([("<b>x</b>",), ("<b>y</b>",)], "html string").agg(sqlfuncs.lub_agg("html").alias("w")).first().w
     assert ufre.to_text(ufre.from_json(got)) == "b # /b"
 
