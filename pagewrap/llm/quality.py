@@ -1,6 +1,7 @@
 """Quality classifier: random-indexing word vectors, pooled per document, under a two-layer network.
 
-Training uses a bounded sample of labelled documents (``SAMPLE_ROWS`` rows, those with the least hash of their id).
+Training uses a bounded sample of labelled documents: those with the least hash of their id, as many as ``SAMPLE_ROWS``
+and, in whole texts, ``SAMPLE_BYTES`` allow.
 Every word of the sample, and every word shape (letters, capitals, digits, other bytes; runs folded), gets a
 sparse random index vector; its word vector adds up the index vectors of the words around it, over all whole texts
 of the sample. A document is the mean of its words' vectors, the mean of its shapes' vectors and a few lengths.
@@ -23,15 +24,15 @@ from pyspark.sql import functions as F
 
 from .common import arrow_map, load, utf8_rows
 
-#: Labelled rows that training looks at, words that get vectors, their dimensions, and the least score of a 1.
-SAMPLE_ROWS, VOCABULARY, DIMENSIONS, THRESHOLD = 6000, 40_000, 48, 0.3
+#: Labelled rows and bytes that training looks at, words of theirs that get vectors (the commonest), dimensions, and the least score of a 1.
+SAMPLE_ROWS, SAMPLE_BYTES, VOCABULARY, DIMENSIONS, THRESHOLD = 6000, 48 << 20, 40_000, 48, 0.3
 NONZERO, WINDOW, HIDDEN, EPOCHS, SEED = 8, 2, 32, 60, 7
 _SHAPE = bytes(65 if 65 <= c <= 90 else 97 if 97 <= c <= 122 or c >= 128 else 48 if 48 <= c <= 57 else c for c in range(256))
 
 
 def fold_shape(raw: bytes) -> bytes:
     """A shape with every run of one class folded."""
-    return bytes(c for i, c in enumerate(raw) if not i or c != raw[i - 1])[:12]
+    return bytes(c for i, c in enumerate(raw) if not i or c != raw[i - 1])
 
 
 class Vocabulary:
@@ -158,7 +159,16 @@ def fit(documents: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
     """Trains on labelled documents outside the held-out fold; sample: the bound on rows."""
     usable = labels.filter(F.col(key).isNotNull() & F.col(label).isin(0, 1) & ~is_held_out(key)).groupBy(key).agg(F.max(label).alias("_y"))
     chosen = usable.orderBy(F.xxhash64(key), key).limit(sample)
-    rows = documents.select(key, text).join(F.broadcast(chosen), key).select(F.xxhash64(key).alias("o"), F.coalesce(F.col(text), F.lit("")).alias("t"), "_y")
+    body = F.coalesce(F.col(text), F.lit(""))
+    sizes = documents.select(key, F.octet_length(body).alias("n")).join(F.broadcast(chosen), key).groupBy(key).agg(F.sum("n").alias("n")).select(key, F.xxhash64(key).alias("o"), "n").orderBy("o", key).collect()
+    wanted, held = [], 0
+    for r in sizes:
+        held += r.n
+        if wanted and held > SAMPLE_BYTES:
+            break
+        wanted.append((r[key],))
+    chosen = chosen.join(F.broadcast(documents.sparkSession.createDataFrame(wanted, documents.select(key).schema)), key, "left_semi")
+    rows = documents.select(key, text).join(F.broadcast(chosen), key).select(F.xxhash64(key).alias("o"), body.alias("t"), "_y")
     got = sorted(((r.o, r.t.encode(), r._y) for r in rows.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[:2])[:sample]
     return train([(t, y) for _, t, y in got])
 

@@ -445,3 +445,102 @@ def test_lexicon_is_the_whole_band(spark):
     assert sum(map(len, words.first().lexicon)) == 6000 and len(words.first().lexicon) == imatch.SLOTS
     kept = df.select("doc_id", F.size(imatch.entered(imatch.term_hashes(F.col("text")), imatch.constant(words))).alias("n")).collect()
     assert {r.doc_id: r.n for r in kept} == {i: 6000 if i < 2 else 4 for i in range(20)}
+
+
+def test_rows_without_an_id_are_not_lost(spark):
+    words = lambda k: " ".join(f"w{k}x{i}" for i in range(30))
+    rows = [(None, words(1)), (None, words(2)), (None, words(3)), (7, words(4)), (None, words(4)), (8, words(5)), (8, words(6)), (9, words(7)), (9, words(7)), (4, words(7) + " end")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("lang", F.lit("en")).repartition(3)
+    kept = corpus_pipeline.one_of_each_group(spark, df, "")
+    assert kept.columns == df.columns
+    assert sorted(map(repr, ((r.doc_id, r.text) for r in kept.collect()))) == sorted(map(repr, [(None, words(1)), (None, words(2)), (None, words(3)), (7, words(4)), (8, words(5)), (8, words(6)), (4, words(7) + " end")]))
+    groups = Counter((r.doc_id, r.component_id) for r in simhash.similar_groups(df).collect())
+    assert groups == {(None, None): 3, (7, 7): 1, (None, 7): 1, (8, 8): 2, (9, 4): 2, (4, 4): 1}
+    near = Counter((r.doc_id, r.component_id) for r in simhash.near_groups(df).collect())
+    assert near[(None, None)] == 3 and near[(None, 7)] == 1 and near[(7, 7)] == 1
+    wide = Counter((r.doc_id, r.component_id) for r in simhash.near_groups(df, bits=128, radius=3, blocks=4, per_key=1).collect())
+    assert wide[(None, None)] == 3 and wide[(None, 7)] == 1
+
+
+def test_pipeline_on_odd_and_empty_tables(spark, odd, empty):
+    rows = corpus_pipeline.run(spark, odd).collect()
+    assert {r.doc_id for r in rows} <= {None, 1, 2, 3, 4, 5, 6, 7, -8} and len({r.doc_id for r in rows}) == len(rows)
+    # All texts but those of 3 to 7 are empty: one of them stays, that with the smallest id.
+    assert -8 in {r.doc_id for r in rows} and 1 not in {r.doc_id for r in rows} and None not in {r.doc_id for r in rows}
+    assert all(r.n_tokens == len(r.ids) and r.n_chars == len(r.text) for r in rows if r.doc_id == 3)
+    assert corpus_pipeline.run(spark, empty).count() == 0
+
+
+def test_odd_values(spark, odd):
+    """What each query gives for null and empty texts, repeated rows and rows without an id."""
+    docs = lambda name: {(r.doc_id, k): r for k, r in enumerate(QUERIES[name](spark, odd).collect())}
+    of = lambda rows, d: [r for (k, _), r in rows.items() if k == d]
+    one, two, three, five, six, ten = docs("op1_imatch"), docs("op2_simhash"), docs("op3_quality"), docs("op5_pseudo_lm"), docs("op6_suffix_dedup"), docs("op10_byte_bpe")
+    assert [r.n_chars for r in of(one, 1) + of(one, None) + of(one, 3)] == [0, 0, len(LONG)] and of(one, 1)[0].fingerprint == of(one, 2)[0].fingerprint
+    assert {r.component_id for d in (None, 1, 2, -8) for r in of(two, d)} == {-8} and {r.fingerprint for d in (None, 1, 2, -8) for r in of(two, d)} == {"0" * 16}
+    assert [r.component_id for r in of(two, 5) + of(two, 4)] == [4, 4, 4]
+    assert all(0 <= r.score <= 1 and r.predicted == (r.score >= 0.3) for r in three.values()) and len({r.score for r in of(three, 5)}) == 1
+    assert [(r.n_tokens, r.pseudo_log_likelihood, r.pseudo_perplexity) for r in of(five, 1)] == [(0, 0.0, 1.0)] and of(five, 3)[0].n_tokens == 30_000
+    assert [(r.n_bytes, r.n_removed, r.n_spans) for r in of(six, 1) + of(six, 3)] == [(0, 0, 0), (len(LONG), 0, 0)]
+    assert [(r.n_removed, r.n_spans) for r in of(six, 5)] == [(len(P), 1)] * 2
+    assert [(r.n_tokens, r.decoded_sha256) for r in of(ten, 1)] == [(0, hashlib.sha256(b"").hexdigest())] and of(ten, 3)[0].decoded_sha256 == hashlib.sha256(LONG.encode()).hexdigest()
+    eight = {r.doc_id: r for r in decontaminate.op8_decontamination(spark, odd).collect()}
+    assert (eight[5].n_items, eight[5].contaminated, eight[1].n_words, eight[7].items_sha256) == (1, True, 0, hashlib.sha256(b"4").hexdigest())
+    nine = {r.page_id: (r.text, r.n_chars) for r in htmltext.op9_html_text(spark, odd).collect()}
+    assert nine[1] == ("one", 3) and nine[3] == nine[None] == nine[4] == ("", 0) and nine[5] == ("é", 1)
+
+
+def test_pipeline_brute_force(spark, sf):
+    """Every stage on its own input against plain Python."""
+    import base64
+
+    from pagewrap import _tokenizer_assets
+    import tiktoken
+
+    docs = common.load(spark, sf, "documents")
+    stages = dict(corpus_pipeline.STAGES)
+    rows = {r.doc_id: r for r in docs.collect()}
+    model = quality.fit(docs, common.load(spark, sf, "labels"))
+    good = common.Scratch(spark, "t").save(stages["quality"](spark, docs, sf))
+    left = {d: r.text or "" for d, r in rows.items() if model.scores([(r.text or "").encode()])[0] >= quality.THRESHOLD}
+    assert {r.doc_id: r.text or "" for r in good.collect()} == left
+
+    sets = {d: set(zip(*(w[i:] for i in range(5)))) or {tuple(w)} for d, x in left.items() for w in [x.encode().lower().split()]}
+    group = {d: d for d in sets}
+    for a in sets:
+        for b in sets:
+            if b < a and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = sorted((group[a], group[b]))
+                group = {d: x if g == y else g for d, g in group.items()}
+    single = common.Scratch(spark, "t").save(stages["simhash"](spark, good, sf))
+    left = {d: left[d] for d in set(group.values())}
+    assert {r.doc_id: r.text or "" for r in single.collect()} == left
+
+    count = Counter(b[i : i + 200] for x in left.values() for b in [x.encode()] for i in range(len(b) - 199))
+
+    def cut(b):
+        cover = bytearray(len(b))
+        for i in range(len(b) - 199):
+            if count[b[i : i + 200]] > 1:
+                cover[i : i + 200] = b"\x01" * 200
+        return bytes(c for c, f in zip(b, cover, strict=True) if not f).decode("utf-8", "ignore")
+
+    plain = common.Scratch(spark, "t").save(stages["suffix"](spark, single, sf))
+    left = {d: cut(x.encode()) for d, x in left.items()}
+    assert {r.doc_id: (r.text, r.n_chars) for r in plain.collect()} == {d: (x, len(x)) for d, x in left.items()}
+
+    windows = set()
+    for r in common.load(spark, sf, "benchmark").collect():
+        w = decontaminate.words_of((r.text or "").encode())
+        windows |= {tuple(w[i : i + 10]) for i in range(max(1, len(w) - 9))} if w else set()
+    hit = lambda w: any(tuple(w[i : i + k]) in windows for k in {len(x) for x in windows} for i in range(len(w) - k + 1))
+    clean = common.Scratch(spark, "t").save(stages["decontaminate"](spark, plain, sf))
+    left = {d: x for d, x in left.items() if not hit(decontaminate.words_of(x.encode()))}
+    assert {r.doc_id: r.text for r in clean.collect()} == left
+
+    with open(bpe.default_vocabulary()[0], "rb") as lines:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    want = {d: (x, library.encode_ordinary(x)) for d, x in left.items()}
+    assert {r.doc_id: (r.text, r.ids) for r in stages["bpe"](spark, clean, sf).collect()} == want
+    assert {r.doc_id: (r.text, r.ids) for r in corpus_pipeline.run(spark, sf).collect()} == want
