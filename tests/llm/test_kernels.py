@@ -196,7 +196,7 @@ def test_spelling_of_rare_words():
     code, share, _ = words.look([b"the", b"abc", b"cab", b"zzzzzzzz"])
     assert (code[0], share[0]) == (1, 0.0) and share[1] > share[2] > share[3] and code[1] == 2 + pseudolm.ending(b"abc")
     own = sum(words.pairs[p, q] for p, q in zip([256, *b"cab"], [*b"cab", 256], strict=True)) - words.share[pseudolm.ending(b"cab")]
-    assert share[2] == pytest.approx(own) and [x.tolist() for x in words.of(b"abc the THE")[:1]] == [[code[1], 1, 1]]
+    assert share[2] == pytest.approx(own) and [x.tolist() for x in words.of([b"abc", b"the", b"the"])[:1]] == [[code[1], 1, 1]]
     assert np.allclose(np.exp(words.pairs).sum(1), 1)
 
 
