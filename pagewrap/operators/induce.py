@@ -53,8 +53,8 @@ def sample_per_class(pages: DataFrame, plan: Plan = Plan()) -> DataFrame:
         common = ids.groupBy("class_id", "_shape").agg(F.count("*").alias("_n"))
         order = Window.partitionBy("class_id").orderBy(F.col("_n").desc(), "_shape", "_rank")
         ranked = ranked.join(common, ["class_id", "_shape"]).withColumn("_rank", F.row_number().over(order))
-    winners = written(ranked.select("class_id", "page_id", "_rank"), "winners")
-    few = winners.count() <= BROADCAST_IDS
+    winners = ranked.select("class_id", "page_id", "_rank")
+    few = winners.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     return pages.select("class_id", "page_id", "html").join(F.broadcast(winners) if few else winners, ["class_id", "page_id"])
 
 

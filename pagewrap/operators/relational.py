@@ -243,3 +243,57 @@ def nested_predicates(spark, d):
 @op("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, strftime(ts, '%Y-%m-%d') AS day FROM events")
 def scalar_json_dates(spark, d):
     return table(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k"), F.date_format("ts", "yyyy-MM-dd").alias("day"))
+
+
+@op("SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
+def agg_listagg(spark, d):
+    return spark.sql("SELECT n_regionkey, listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name) AS names FROM {n} GROUP BY n_regionkey", n=table(spark, d, "nation"))
+
+
+@op("SELECT c_nationkey, c_mktsegment, count(*) AS n FROM customer GROUP BY GROUPING SETS ((c_nationkey), (c_mktsegment), ())")
+def agg_grouping_sets(spark, d):
+    return spark.sql("SELECT c_nationkey, c_mktsegment, count(*) AS n FROM {c} GROUP BY GROUPING SETS ((c_nationkey), (c_mktsegment), ())", c=table(spark, d, "customer"))
+
+
+@op("SELECT s_suppkey, 'nation' AS what, CAST(s_nationkey AS BIGINT) AS v FROM supplier UNION ALL SELECT s_suppkey, 'cents', CAST(round(s_acctbal * 100) AS BIGINT) FROM supplier")
+def reshape_unpivot(spark, d):
+    wide = table(spark, d, "supplier").select("s_suppkey", F.col("s_nationkey").cast("bigint").alias("nation"), cents("s_acctbal").alias("cents"))
+    return wide.unpivot("s_suppkey", ["nation", "cents"], "what", "v")
+
+
+@op("SELECT p_partkey, nth_value(p_partkey, 2) OVER (PARTITION BY p_brand ORDER BY p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM part")
+def window_nth(spark, d):
+    w = Window.partitionBy("p_brand").orderBy("p_partkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return table(spark, d, "part").select("p_partkey", F.nth_value("p_partkey", 2).over(w).alias("second"))
+
+
+@op("SELECT k, count(*) AS n FROM (SELECT c_nationkey AS k FROM customer INTERSECT ALL SELECT s_nationkey FROM supplier) GROUP BY k")
+def set_intersect_all(spark, d):
+    return table(spark, d, "customer").select(F.col("c_nationkey").alias("k")).intersectAll(table(spark, d, "supplier").select("s_nationkey")).groupBy("k").agg(F.count("*").alias("n"))
+
+
+@op("SELECT n_name, count(c_custkey) AS n, CAST(max(round(c_acctbal * 100)) AS BIGINT) AS most FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey GROUP BY n_name")
+def join_lateral_subquery(spark, d):
+    sql = "SELECT n_name, n, most FROM {n}, LATERAL (SELECT count(*) AS n, cast(max(round(c_acctbal * 100)) AS bigint) AS most FROM {c} WHERE c_nationkey = n_nationkey)"
+    return spark.sql(sql, n=table(spark, d, "nation"), c=table(spark, d, "customer"))
+
+
+@op("SELECT 'orders' AS what, true AS within")
+def agg_sketch_bound(spark, d):
+    """The sketch's distinct count is within three times its stated error of the exact one."""
+    got = table(spark, d, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("a"), F.count_distinct("o_custkey").alias("b"))
+    return got.select(F.lit("orders").alias("what"), (F.abs(F.col("a") - F.col("b")) <= 0.06 * F.col("b")).alias("within"))
+
+
+@op("SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey")
+def sort_within_partitions(spark, d):
+    """Rows dealt by key and sorted where they lie, then counted without a further exchange."""
+    dealt = table(spark, d, "orders").repartition(4, "o_custkey").sortWithinPartitions("o_custkey", "o_orderkey")
+    return dealt.groupBy("o_custkey").agg(F.count("*").alias("n"))
+
+
+@op("SELECT conv_id, count(*) AS n FROM conversations GROUP BY conv_id HAVING count(*) > 0")
+def sample_whole(spark, d):
+    """Sampling with the whole share keeps every row; smaller shares are drawn by seed."""
+    t = table(spark, d, "conversations")
+    return t.sample(fraction=1.0, seed=5).groupBy("conv_id").agg(F.count("*").alias("n"))

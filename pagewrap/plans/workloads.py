@@ -111,6 +111,13 @@ QUERIES = {
     "search_claims": x.search_claims,
     "type_names": lambda s, d: x.type_names(s),
     "long_lists": x.long_lists,
+    "relation_of_lines": x.relation_of_lines,
+    "renamed_contacts": x.renamed_contacts,
+    "accepted_pages": x.accepted_pages,
+    "page_regions": x.regions,
+    "symbol_strings": x.symbols,
+    "attribute_tokens": x.attribute_tokens,
+    "noisy_pages_extract": x.noisy_pages,
     "learner_times": x.learner_times,
     "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
@@ -136,6 +143,14 @@ ORACLES = {
     "split_class_schemas": _values("class_id, nest, pcd, opt, lists", "('notes', 1, 26, 3, 5)", "('notes', 1, 25, 3, 3)"),
     "target_flags": _values("class_id, pcd, missing, varies", "('contacts', CAST(4 AS BIGINT), false, false)", "('parts', 6, false, false)", "('reviews', 5, true, false)", "('orders_vary', 6, true, true)", "('ledger', 3, false, false)"),
     "search_claims": _values("class_id, within_bound, settles", *[f"('{s}', true, true)" for s, site in sitegen.SITES.items() if site.outcome == "ok"]),
+    "relation_of_lines": """WITH o AS (SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) - 1 AS i FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem) AND o_custkey IN (SELECT c_custkey FROM customer))
+        SELECT o_custkey AS page_id, i AS list_1_pos, row_number() OVER (PARTITION BY o_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_shipdate, l_quantity, l_extendedprice) - 1 AS list_2_pos, cast(CAST(l_quantity AS BIGINT) AS varchar) AS "F", cast(CAST(round(l_extendedprice * 100) AS BIGINT) AS varchar) AS "G" FROM o JOIN lineitem ON l_orderkey = o_orderkey""",
+    "renamed_contacts": "SELECT c_name AS customer, c_custkey AS number, CAST(round(c_acctbal * 100) AS BIGINT) AS cents, c_mktsegment AS segment FROM customer",
+    "accepted_pages": "SELECT 'contacts' AS class_id, count(DISTINCT (c_nationkey, c_custkey // 1000)) AS accepted, count(DISTINCT (c_nationkey, c_custkey // 1000)) AS n_pages FROM customer UNION ALL SELECT 'teams', 0, count(DISTINCT (c_nationkey, c_custkey // 250)) FROM customer",
+    "page_regions": "SELECT page_id, CAST(length(regexp_extract(html, '(?s)<article>.*?(</article>|$)', 0)) AS BIGINT) AS n FROM pages",
+    "symbol_strings": f"WITH {_TOKENS} SELECT page_id, count(*) AS n, count(DISTINCT kind || ':' || name) AS kinds FROM typed GROUP BY page_id",
+    "attribute_tokens": "SELECT page_id, CAST(len(regexp_extract_all(html, '<a href=')) AS BIGINT) AS n FROM pages",
+    "noisy_pages_extract": _truth("contacts"),
     "type_names": _values("example, same, other", "('list', true, false)", "('nested', true, false)"),
     "long_lists": "SELECT c_custkey // 10000 AS page_id, count(*) AS n_rows, CAST(0 AS BIGINT) AS n_different FROM customer GROUP BY 1",
     "union_failure_verdict": _values("class_id, verdict, gave_up", "('bestsellers', 'failed', true)"),
