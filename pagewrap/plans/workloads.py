@@ -83,6 +83,7 @@ QUERIES = {
     "schema_stats_report": x.schema_stats,
     "match_times": x.match_times,
     "fanout_sweep": x.sweep,
+    "fanout_outcomes": x.sweep_outcomes,
     "convergence_curve": x.convergence,
     "capability_matrix": x.capability,
     "delimiter_learner_extract": x.delimiter_rows,
@@ -122,6 +123,7 @@ QUERIES = {
     "refinement_coverage": x.refinement,
     "stream_extract_equals_batch": arrivals.stream_equals_batch,
     "stream_sessions": arrivals.session_counts,
+    "stream_arrivals": arrivals.arrival_counts,
     **relational.OPS,
 }
 
@@ -151,6 +153,7 @@ ORACLES = {
     "symbol_strings": f"WITH {_TOKENS} SELECT page_id, count(*) AS n, count(DISTINCT kind || ':' || name) AS kinds FROM typed GROUP BY page_id",
     "attribute_tokens": "SELECT page_id, CAST(len(regexp_extract_all(html, '<a href=')) AS BIGINT) AS n FROM pages",
     "noisy_pages_extract": _truth("contacts"),
+    "fanout_outcomes": _values("k, class_id, n_wrappers", *[f"('{k}', '{s}', CAST(1 AS BIGINT))" for k in ("4", "8", "none") for s in x.SOLVED]),
     "type_names": _values("example, same, other", "('list', true, false)", "('nested', true, false)"),
     "long_lists": "SELECT c_custkey // 10000 AS page_id, count(*) AS n_rows, CAST(0 AS BIGINT) AS n_different FROM customer GROUP BY 1",
     "union_failure_verdict": _values("class_id, verdict, gave_up", "('bestsellers', 'failed', true)"),
@@ -189,5 +192,6 @@ ORACLES = {
     "refinement_coverage": "SELECT 'all' AS class_id, CAST(1 AS DOUBLE) AS coverage, count(*) AS n_pages FROM pages",
     "stream_extract_equals_batch": "SELECT count(*) AS n_batch, count(*) AS n_stream, CAST(0 AS BIGINT) AS n_different FROM pages",
     "stream_sessions": arrivals.SESSIONS_SQL,
+    "stream_arrivals": arrivals.ARRIVALS_SQL,
     **relational.SQL,
 }

@@ -143,6 +143,19 @@ def session_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return closed.filter("user_id >= 0").groupBy("user_id").agg(F.count("*").alias("n_sessions"), F.max("n").alias("longest"))
 
 
+def arrival_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Raw pages as they arrive, each at the time of the event with its number: arrivals a day, by the stream with a watermark."""
+    events = table(spark, sf_dir, "events").select(F.col("event_id").alias("page_id"), "ts")
+    arrived = table(spark, sf_dir, "pages").select("page_id").join(events, "page_id").select("page_id", F.date_format("ts", "yyyy-MM-dd").alias("day"), F.col("ts").cast("timestamp").alias("ts"))
+    last = spark.sql("SELECT CAST(-1 AS BIGINT) AS page_id, '' AS day, TIMESTAMP '2200-01-01 00:00:00' AS ts")
+    at = f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}"
+    arrived.unionByName(last).write.parquet(at)
+    stream = spark.readStream.schema(arrived.schema).parquet(at).withWatermark("ts", "1 hour")
+    hours = run_once(stream.groupBy(F.window("ts", "1 hour"), "day").agg(F.count("*").alias("n")).select("day", "n"))
+    return hours.filter("day != ''").groupBy("day").agg(F.sum("n").alias("n"))
+
+
+ARRIVALS_SQL = "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n FROM pages JOIN events ON event_id = page_id GROUP BY 1"
 SESSIONS_SQL = """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events),
 s AS (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS i FROM e),
 c AS (SELECT user_id, i, count(*) AS n FROM s GROUP BY user_id, i)
