@@ -199,3 +199,24 @@ def test_relaxed_policy_covers_raw_pages(spark, sf):
     pages = x.raw_pages(spark, sf)
     registry = induce.induce(pages, Plan(sample=50, seed_order="shape", policy=match.RELAXED))
     assert measures.coverage(induce.cluster(pages, registry)).first().coverage == 1.0
+
+
+def test_long_lists_in_both_forms(spark):
+    """A hundred thousand items on one page: the kernel form and the native one give the same rows."""
+    page = "<html><h1>T</h1><ul>" + "".join(f"<li><b>{i}</b><i>{'x' * (i % 3)}</i></li>" for i in range(100_000)) + "</ul></html>"
+    pages = spark.createDataFrame([(1, page), (2, page.replace("</ul>", "<p>z</p></ul>"))], "page_id bigint, html string")
+    w = ufre.from_text("html h1 # /h1 ul (li b # /b i (#)? /i /li)+ /ul /html")
+    a, b = (extract.flatten(f(pages, w)).groupBy("page_id").agg(F.count("*").alias("n"), F.sum(F.xxhash64("A", "list_1_pos", "B", "C").cast("decimal(38,0)")).alias("s")).collect() for f in (extract.extract, extract.extract_native))
+    assert a == b and [(r.page_id, r.n) for r in a] == [(1, 100_000)]
+    with pytest.raises(ValueError):
+        extract.extract_native(pages, ufre.from_text("ul (li # /li)+ li # /li /ul"))
+
+
+def test_targets_and_failures(spark):
+    """Searches that gave up are told apart from classes without a wrapper."""
+    rows = [("a", 1, 10, 6, False), ("b", 1, 10, 10, False), ("c", 1, 10, 3, True)]
+    registry = None
+    for c, _, n, wrappers, spent in rows:
+        one = spark.createDataFrame([(c, k, n, 1, spent) for k in range(wrappers)], "class_id string, wrapper_id int, n_pages int, n_matched int, budget_exceeded boolean")
+        registry = one if registry is None else registry.unionByName(one)
+    assert {r.class_id: (r.verdict, r.gave_up) for r in induce.verdict(registry).collect()} == {"a": ("failed", False), "b": ("failed", False), "c": ("partitioned", True)}
