@@ -118,7 +118,7 @@ def with_next(documents: DataFrame, key: str = "doc_id", text: str = "text") ->
     ids = documents.select(F.col(key).cast("bigint").alias("i"))
     n = ids.count()
     k = max(1, min(RANGES, n // RANGE_ROWS))
-    cuts = sorted({x for x in (ids.select(F.percentile_approx("i", [i / k for i in range(1, k)], 100 * k)).first()[0] or [] if k > 1 else [])})
+    cuts = sorted({x for x in (ids.select(F.percentile_approx("i", [i / k for i in range(1, k)], min(100 * k, 2_000_000))).first()[0] or [] if k > 1 else [])})
     firsts = {r.b: (r.i, r.z) for r in ids.select(bucket_of(cuts, "i").alias("b"), "i").groupBy("b").agg(F.min("i").alias("i"), F.max(F.col("i").isNull()).alias("z")).collect()}
     order = sorted(firsts)
     base = documents.select(F.col(key), F.coalesce(F.col(text), F.lit("")).alias(text), bucket_of(cuts, key).alias("own"))
