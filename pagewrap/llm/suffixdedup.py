@@ -35,6 +35,8 @@ from .suffixsort import Shard
 #: Bytes of the k-grams, window starts hashed at a time, bytes of text that a shard should hold, and distinct pieces
 #: of one anchor that a shard takes; anchors with more are cut into windows. Queues of a shard spill at ``suffixsort.MEMORY``.
 GRAM, CHUNK, SHARD_BYTES, HOT_PIECES = 32, 1 << 20, 3 << 19, 10_000
+#: Steps in which the place of an anchor in a window is told apart before sorting.
+SIDES = 8
 _RNG = np.random.default_rng(20)
 _BYTE = _RNG.integers(0, 1 << 63, 256, dtype=np.int64).view(np.uint64)
 _ODD = _RNG.integers(0, 1 << 63, 8, dtype=np.int64).view(np.uint64) | np.uint64(1)
@@ -145,14 +147,20 @@ _RANGES_PA = pa.list_(pa.struct([("x", pa.int64()), ("y", pa.int64())]))
 def _sharing(group: list[tuple[tuple, int | None, bytes]], size: int) -> list[tuple[tuple, int | None, bytes]]:
     """Of pieces of one anchor (name, the anchor's place, bytes), those that may share a window.
 
-    A window holds the anchor and ``size - GRAM`` bytes beside it, so half of those or more on one side: pieces that
-    have neither side so far in common with any other piece share none. Without a place a piece stays.
+    A window holds the anchor and ``size - GRAM`` bytes beside it. Cut into ``SIDES`` steps by how many of those stand
+    before the anchor, windows of one step have all but one step of these bytes in common: pieces that share those of no
+    step with another piece share no window. Without a place a piece stays.
     """
-    half = -(-(size - GRAM) // 2)
-    sides = [(raw[p - half : p + GRAM] if p is not None and p >= half else None, raw[p : p + GRAM + half] if p is not None and p + GRAM + half <= len(raw) else None) for _, p, raw in group]
-    seen = Counter(x for pair in sides for x in enumerate(pair) if x[1] is not None)
-    loose = any(p is None for _, p, _ in group)
-    return [x for x, pair in zip(group, sides, strict=True) if loose or any(seen[k, side] > 1 for k, side in enumerate(pair) if side is not None)]
+    beside = size - GRAM
+    step = -(-beside // SIDES)
+    if any(p is None for _, p, _ in group):
+        return group
+    keys = []
+    for _, p, raw in group:
+        spans = [(p - k * step, p + GRAM + max(0, beside - (k + 1) * step)) for k in range(SIDES)]
+        keys.append([(k, raw[a:b]) for k, (a, b) in enumerate(spans) if a >= 0 and b <= len(raw)])
+    seen = Counter(x for own in keys for x in own)
+    return [x for x, own in zip(group, keys, strict=True) if any(seen[k] > 1 for k in own)]
 
 
 def _sort_shards(dealt: DataFrame, size: int) -> DataFrame:

@@ -271,3 +271,21 @@ def test_main_text_takes_linear_time_on_stray_tags():
     began = time.perf_counter()
     assert htmltext.main_text("<b>" * 20_000 + "</x></i>" * 20_000 + "text") == "text"
     assert time.perf_counter() - began < 5
+
+
+def test_pieces_left_out_share_no_window():
+    rng = random.Random(12)
+    gram = bytes(rng.randint(97, 122) for _ in range(suffixdedup.GRAM))
+    left, right = (bytes(rng.randint(97, 122) for _ in range(200)) for _ in range(2))
+    for _ in range(300):
+        group = []
+        for i in range(rng.randint(1, 6)):
+            a, b = rng.randint(0, 168), rng.randint(0, 168)
+            own = [bytes(rng.randint(97, 122) for _ in range(200)) for _ in range(2)]
+            cut, keep = rng.randint(0, 168), rng.randint(0, 168)  # what it has in common with others
+            before, after = (own[0] + left[200 - cut :])[-a:] if a else b"", (right[:keep] + own[1])[: max(b, 168 - a)]
+            group.append(((1, i, 0, 0), len(before), before + gram + after))
+        stay = {n[1] for n, _, _ in suffixdedup._sharing(group, 200)}
+        count = Counter((raw[i : i + 200], n[1]) for n, _, raw in group for i in range(len(raw) - 199))
+        owners = Counter(w for w, _ in count)
+        assert {i for w, i in count if owners[w] > 1} <= stay
