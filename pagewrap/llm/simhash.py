@@ -49,12 +49,15 @@ def shingle_hashes(text: bytes, width: int, words64: int = 1) -> np.ndarray:
         return np.empty((0, words64), np.uint64)
     joined = b" ".join(words)
     if len(words) <= width:
-        pieces = [joined]
-    else:
-        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-        starts = np.concatenate(([0], ends[:-1] + 1))
-        pieces = [joined[a:b] for a, b in zip(starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist(), strict=True)]
-    first = np.fromiter((xxhash.xxh64_intdigest(p, SEED) for p in pieces), np.uint64, len(pieces))
+        return mixed(np.array([xxhash.xxh64_intdigest(joined, SEED)], np.uint64), words64)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    n = len(words) - width + 1
+    words = None
+    starts = np.concatenate(([0], ends[: n - 1] + 1))
+    ends, first = ends[width - 1 :], np.empty(n, np.uint64)
+    for at in range(0, n, 1 << 15):  # a long text's shingles are never all at hand
+        spans = zip(starts[at : at + (1 << 15)].tolist(), ends[at : at + (1 << 15)].tolist(), strict=True)
+        first[at : at + (1 << 15)] = [xxhash.xxh64_intdigest(joined[a:b], SEED) for a, b in spans]
     return mixed(first, words64)
 
 

@@ -28,10 +28,10 @@ import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, load
+from .common import Scratch, give_back, load
 
 #: Bytes beyond which a task starts another archive, bytes read at a time, effort of compression, and payload bytes returned together.
-FILE_BYTES, READ_BYTES, EFFORT, BATCH_BYTES = 64 << 20, 1 << 20, 4, 8 << 20
+FILE_BYTES, READ_BYTES, EFFORT, BATCH_BYTES = 64 << 20, 1 << 18, 4, 2 << 20
 END = "\r\n\r\n"
 RECORD_SCHEMA = "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint, url string, payload binary"
 #: The alphabet of base 32.
@@ -107,8 +107,8 @@ def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, compressed:
         files, base = _place(path)
         done, name, out, records, size = [], None, None, 0, 0
         for batch in batches:
-            for record in batch.column("record").to_pylist():
-                raw = record.encode() + END.encode()
+            for record in batch.column("record"):
+                raw = record.as_buffer().to_pybytes() + END.encode()
                 if compressed:
                     packer = zlib.compressobj(EFFORT, zlib.DEFLATED, 31)
                     raw = packer.compress(raw) + packer.flush()
@@ -126,6 +126,7 @@ def write_archives(pages: DataFrame, path: str, min_bytes: int = 0, compressed:
             done.append((name, records, size))
         if done:
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*done, strict=True)], names=["file", "records", "bytes"])
+        give_back()
 
     records(pages, min_bytes).mapInArrow(run, "file string, records bigint, bytes bigint").write.parquet(f"{path}/manifest")
     return pages.sparkSession.read.parquet(f"{path}/manifest")
@@ -208,6 +209,8 @@ def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> Data
                             rows, size = [], 0
         if rows:
             yield out()
+        rows = None
+        give_back()
 
     manifest = spark.read.schema("file string, records bigint, bytes bigint").parquet(f"{path}/manifest")
     files = max(1, manifest.count())
