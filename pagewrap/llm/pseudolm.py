@@ -6,7 +6,7 @@ pairs, counted over all rarer words, which gives every possible word a probabili
 
 Network: embeddings of the two words on either side feed a hidden layer; a softmax over groups of codes and one over the
 codes of a group give the masked word's probability (codes of like frequency make up a group; there are about as many
-groups as codes in one), so the probabilities over all codes add up to one. Every task trains on its documents from common initial values, the networks' rows are averaged
+groups as codes in one), so the probabilities over all codes add up to one. Every task trains on every token of its documents from common initial values, the networks' rows are averaged
 with the number of times that each was trained.
 
 Memory: all windows of the corpus are counted, by the four words around (64 bits) and the word between (24 bits). With C
@@ -36,16 +36,16 @@ from .common import Scratch, arrow_map, give_back, load, utf8_rows
 
 #: Least share of all tokens for a code of one's own (so there are at most 1 / SHARE such words); classes of other words.
 SHARE, RARE = 1 / 50_000, 256
-#: Width of embeddings and hidden layer; words on either side; one in so many positions of every text is trained on; positions a step, rate.
-WIDTH, SIDE, TRAIN_EVERY, STEP, RATE, SEED = 16, 2, 64, 512, 0.1, 11
+#: Width of embeddings and hidden layer; words on either side; tokens a step (one step follows another through all the text), rate.
+WIDTH, SIDE, STEP, RATE, SEED = 16, 2, 1 << 14, 0.1, 11
 #: Weight of the network against counts; tokens packed together, tokens in a bucket, and occurrences in a pack that count as very often.
 K, PACK, BUCKET, OFTEN = 2.0, 1 << 20, 3 << 19, 1000
-#: Steps that a task makes at least: with little text, it goes over its first texts again, each time from another position on.
+#: Steps that a task makes at least: with little text, it goes over its first texts again.
 LEAST_STEPS = 120
 #: Parts of one that log-probabilities are rounded to, and the largest number of them that is packed in two bytes.
 FINE, FINEST = 256, 65_535
-#: Bytes of text looked at together, words that a task remembers, and tokens scored side by side.
-GROUP, REMEMBERED, SIDE_BY_SIDE = 2 << 20, 200_000, 1 << 15
+#: Bytes of text looked at together, words that a task remembers, tokens scored side by side, and those of them that go through a softmax at once.
+GROUP, REMEMBERED, SIDE_BY_SIDE, ABREAST = 2 << 20, 200_000, 1 << 15, 1 << 11
 
 
 def word_counts(documents: DataFrame, text: str = "text") -> DataFrame:
@@ -119,6 +119,14 @@ class Words:
         self.__dict__ |= state
         self._forget()
 
+    def codes(self, words: list[bytes]) -> np.ndarray:
+        """Codes of words alone, without remembering them."""
+        get = self.own.get
+        code = np.array([get(w, 0) for w in words], np.int64)
+        rare = np.flatnonzero(code == 0)
+        code[rare] = [1 + len(self.own) + ending(words[i]) for i in rare.tolist()]
+        return code
+
     def look(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Codes of words, the logarithms of their shares of the codes, and their hashes."""
         own, n = self.own, len(words)
@@ -177,73 +185,104 @@ class Network:
         """What stands around the positions, column by column."""
         return np.stack([framed[at + d] for d in range(-SIDE, SIDE + 1) if d], axis=1)
 
-    def hidden(self, near: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        x = self.parts[0][near].reshape(len(near), -1)
-        return x, np.tanh(x @ self.parts[1] + self.parts[2])
-
-    def _groups(self, code: np.ndarray):
-        """Which tokens have codes of one group: (group, tokens, place of the code in it)."""
+    @staticmethod
+    def laid_out(near: np.ndarray, code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Single windows as a framed text: codes, and the places of the tokens in it."""
+        return np.insert(near, SIDE, code, axis=1).ravel(), SIDE + (2 * SIDE + 1) * np.arange(len(code))
+
+    def _mixed(self, framed: np.ndarray):
+        """Embeddings of a framed text, its places but for SIDE at either end mixed with what stands around them, and which rows of
+        the embeddings and of the mixing matrix each side takes."""
+        size = len(framed) - 2 * SIDE
+        sides = [(slice(SIDE + d, SIDE + d + size), slice(k * WIDTH, (k + 1) * WIDTH)) for k, d in enumerate(d for d in range(-SIDE, SIDE + 1) if d)]
+        x = self.parts[0][framed]
+        z = np.repeat(self.parts[2], size, axis=0)
+        for rows, of in sides:
+            z += x[rows] @ self.parts[1][of]
+        return x, z, sides
+
+    def _sorted(self, code: np.ndarray):
+        """An order by groups, each token's group and place in it in that order, and the groups that occur: (group, tokens, codes)."""
         group, place = np.divmod(code - 1, self.each)
         order = np.argsort(group.astype(np.uint16), kind="stable")
-        cuts = np.searchsorted(group[order], np.arange(len(self.parts[3]) + 1))
-        for g in np.flatnonzero(np.diff(cuts)).tolist():
-            own = order[cuts[g] : cuts[g + 1]]
-            yield g, own, place[own]
-
-    def _of(self, g: int) -> slice:
-        return slice(g * self.each, (g + 1) * self.each)
+        group, place = group[order], place[order]
+        cuts = np.searchsorted(group, np.arange(len(self.parts[3]) + 1)).tolist()
+        return order, group, place, [(slice(a, b), slice(g * self.each, (g + 1) * self.each)) for g, (a, b) in enumerate(zip(cuts, cuts[1:])) if a < b]
 
     def log_probability(self, near: np.ndarray, code: np.ndarray) -> np.ndarray:
         """Of every code, given what stands around."""
-        _, h = self.hidden(near)
-        out = _chosen(h @ self.parts[3].T + self.parts[4][:, 0], (code - 1) // self.each)
-        for g, own, place in self._groups(code):
-            out[own] += _chosen(h[own] @ self.parts[5][self._of(g)].T + self.parts[6][self._of(g), 0], place)
+        return self.log_probability_in(*self.laid_out(near, code))
+
+    def log_probability_in(self, framed: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Of the codes at some places of a framed text."""
+        order, group, place, found = self._sorted(framed[at])
+        h = np.tanh(self._mixed(framed)[1][at[order] - SIDE])
+        got, out = np.empty(len(at)), np.empty(len(at))
+        for s in _abreast(len(at)):
+            got[s] = _chosen(self.parts[3] @ h[s].T + self.parts[4][:, :1], group[s])
+        for s, of in found:
+            got[s] += _chosen(self.parts[5][of] @ h[s].T + self.parts[6][of, :1], place[s])
+        out[order] = got
         return out
 
     def step(self, near: np.ndarray, code: np.ndarray, square: list[np.ndarray], met: list[np.ndarray]) -> None:
-        """One step of gradient descent with rates by row, counted in met."""
-        x, h = self.hidden(near)
-        wrong = _wrong(h @ self.parts[3].T + self.parts[4][:, 0], (code - 1) // self.each)
-        dh = wrong @ self.parts[3]
-        moves = [(3, slice(None), wrong.T @ h, len(code)), (4, slice(None), _biases(wrong), len(code))]
-        for g, own, place in self._groups(code):
-            inner = _wrong(h[own] @ self.parts[5][self._of(g)].T + self.parts[6][self._of(g), 0], place)
-            dh[own] += inner @ self.parts[5][self._of(g)]
-            moves += [(5, self._of(g), inner.T @ h[own], len(own)), (6, self._of(g), _biases(inner), len(own))]
-        dz = dh * (1 - h * h)
-        dx = (dz @ self.parts[1].T).reshape(-1, WIDTH)
-        rows = near.ravel()
-        order = np.argsort(rows, kind="stable")
-        first = np.flatnonzero(np.concatenate(([True], rows[order[1:]] != rows[order[:-1]])))
-        moves += [(1, slice(None), x.T @ dz, len(code)), (2, slice(None), dz.sum(0, keepdims=True), len(code))]
-        moves.append((0, rows[order[first]], np.add.reduceat(dx[order], first, axis=0), np.diff(np.append(first, len(rows)))))
+        """One step on single windows."""
+        self.step_in(*self.laid_out(near, code), square, met)
+
+    def step_in(self, framed: np.ndarray, at: np.ndarray, square: list[np.ndarray], met: list[np.ndarray]) -> None:
+        """One step of gradient descent on some places of a framed text, with rates by row, counted in met."""
+        order, group, place, found = self._sorted(framed[at])
+        x, z, sides = self._mixed(framed)
+        h = np.tanh(z[at[order] - SIDE])
+        dh, outer, bias = np.empty_like(h), np.zeros_like(self.parts[3]), np.zeros_like(self.parts[4])
+        for s in _abreast(len(at)):
+            wrong, scale = _wrong(self.parts[3] @ h[s].T + self.parts[4][:, :1], group[s])
+            dh[s] = (wrong.T @ self.parts[3]) * scale[:, None]
+            outer += wrong @ (h[s] * scale[:, None])
+            bias[:, 0] += wrong @ scale
+        moves = [(3, slice(None), outer, len(at)), (4, slice(None), bias, len(at))]
+        for s, of in found:
+            wrong, scale = _wrong(self.parts[5][of] @ h[s].T + self.parts[6][of, :1], place[s])
+            dh[s] += (wrong.T @ self.parts[5][of]) * scale[:, None]
+            bias = np.zeros((self.each, WIDTH), np.float32)
+            bias[:, 0] = wrong @ scale
+            moves += [(5, of, wrong @ (h[s] * scale[:, None]), s.stop - s.start), (6, of, bias, s.stop - s.start)]
+        dz = np.zeros_like(z)
+        dz[at[order] - SIDE] = dh * (1 - h * h)
+        dx, mix = np.zeros_like(x), np.empty_like(self.parts[1])
+        for rows, of in sides:
+            dx[rows] += dz @ self.parts[1][of].T
+            mix[of] = x[rows].T @ dz
+        moves += [(1, slice(None), mix, len(at)), (2, slice(None), dz.sum(0, keepdims=True), len(at))]
+        order = np.argsort(framed.astype(np.uint16), kind="stable")
+        code = framed[order]
+        first = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
+        moves.append((0, code[first], np.add.reduceat(dx[order], first, axis=0), np.diff(np.append(first, len(code)))))
         for part, where, gradient, n in moves:
             met[part][where] += n
             square[part][where] += gradient * gradient
             self.parts[part][where] -= RATE * gradient / (np.sqrt(square[part][where]) + 1e-6)
 
 
-def _chosen(z: np.ndarray, place: np.ndarray) -> np.ndarray:
-    """Log-probabilities of the chosen columns under a softmax."""
-    z -= z.max(1, keepdims=True)
-    chosen = z[np.arange(len(z)), place]
-    np.exp(z, out=z)
-    return (chosen - np.log(z.sum(1))).astype(np.float64)
+def _abreast(n: int):
+    return (slice(a, min(n, a + ABREAST)) for a in range(0, n, ABREAST))
 
 
-def _wrong(z: np.ndarray, place: np.ndarray) -> np.ndarray:
-    """Probabilities less what was the case."""
-    p = np.exp(z - z.max(1, keepdims=True))
-    p /= p.sum(1, keepdims=True)
-    p[np.arange(len(p)), place] -= 1
-    return p
+def _chosen(z: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """Log-probabilities of the chosen rows under a softmax, column by column."""
+    z -= z.max(0)
+    chosen = z[place, np.arange(z.shape[1])]
+    np.exp(z, out=z)
+    return (chosen - np.log(z.sum(0))).astype(np.float64)
 
 
-def _biases(wrong: np.ndarray) -> np.ndarray:
-    out = np.zeros((wrong.shape[1], WIDTH), np.float32)
-    out[:, 0] = wrong.sum(0)
-    return out
+def _wrong(z: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Probabilities less what was the case, column by column, and what each column is yet to be multiplied with."""
+    z -= z.max(0)
+    np.exp(z, out=z)
+    total = z.sum(0)
+    z[place, np.arange(z.shape[1])] -= total
+    return z, 1 / total
 
 
 def _framed(words: Words, texts: list[bytes]):
@@ -257,22 +296,14 @@ def _framed(words: Words, texts: list[bytes]):
     return codes, spell, hashes, doc, at
 
 
-def _picked(words: Words, texts: list[bytes], offset: int) -> tuple[np.ndarray, np.ndarray]:
-    """One in ``TRAIN_EVERY`` tokens, counted through all texts: codes of what stands around, and of the token."""
-    flat, at = [], offset
-    for t in texts:
-        w = t.lower().split()
-        n = len(w)
-        if at < n:
-            w = [b""] * SIDE + w + [b""] * SIDE
-            while at < n:
-                flat += w[at : at + 2 * SIDE + 1]
-                at += TRAIN_EVERY
-        at -= n
-    code = words.of(flat)[0].copy()
-    code[[not w for w in flat]] = 0
-    code = code.reshape(-1, 2 * SIDE + 1)
-    return np.delete(code, SIDE, axis=1), code[:, SIDE]
+def _framed_codes(words: Words, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Codes of all tokens of the texts, framed by boundaries, and the places of all tokens."""
+    split = [t.lower().split() for t in texts]
+    code = words.codes(list(chain.from_iterable(split)))
+    at = np.arange(len(code)) + SIDE * (1 + np.repeat(np.arange(len(split)), np.fromiter(map(len, split), np.int64, len(split))))
+    codes = np.zeros(len(code) + SIDE * (len(split) + 1), np.int64)
+    codes[at] = code
+    return codes, at
 
 
 def _groups(batches, text: str):
@@ -290,7 +321,7 @@ def _groups(batches, text: str):
 
 
 def trained(documents: DataFrame, words, network, text: str = "text") -> Network:
-    """The average of networks that every task trains on its documents."""
+    """The average of networks that every task trains on all tokens of its documents."""
 
     def run(batches):
         net, seen = Network.__new__(Network), words.value
@@ -298,25 +329,21 @@ def trained(documents: DataFrame, words, network, text: str = "text") -> Network
         square, met = [np.zeros_like(p) for p in net.parts], [np.zeros(len(p)) for p in net.parts]
         steps, first = 0, None
 
-        def go(texts, offset):
+        def go(codes, at):
             nonlocal steps
-            near, code = _picked(seen, texts, offset % TRAIN_EVERY)
-            order = np.random.default_rng(SEED + offset).permutation(len(code))
-            for a in range(0, len(order), STEP):
-                p = order[a : a + STEP]
-                net.step(near[p], code[p], square, met)
+            for a in range(0, len(at), STEP):
+                some = at[a : a + STEP]
+                start = some[0] - SIDE
+                net.step_in(codes[start : some[-1] + SIDE + 1], some - start, square, met)
                 steps += 1
-            return len(code)
 
         for texts in _groups(batches, text):
-            if go(texts, 0) and first is None:
-                first = texts
-        offset = 1
+            found = _framed_codes(seen, texts)
+            go(*found)
+            if first is None and len(found[1]):
+                first = found
         while first and steps < LEAST_STEPS:
-            go(first, offset)
-            offset += 1
-            if offset > LEAST_STEPS * TRAIN_EVERY:  # hardly any words
-                break
+            go(*first)
         for part, (rows, n) in enumerate(zip(net.parts, met, strict=True)):
             some = np.flatnonzero(n)
             if len(some):
@@ -344,7 +371,8 @@ class Model:
     def score(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """Of all tokens: document number, the network's log-probability, hash of the surroundings, hash of the word."""
         code, spell, hashed, doc, at = _framed(self.words, texts)
-        logp = np.concatenate([np.zeros(0), *(self.network.log_probability(Network.around(code, p), code[p]) for p in (at[a : a + SIDE_BY_SIDE] for a in range(0, len(at), SIDE_BY_SIDE)))]) + spell
+        sides = (at[a : a + SIDE_BY_SIDE] for a in range(0, len(at), SIDE_BY_SIDE))
+        logp = np.concatenate([np.zeros(0), *(self.network.log_probability_in(code[p[0] - SIDE : p[-1] + SIDE + 1], p - p[0] + SIDE) for p in sides)]) + spell
         logp = -np.rint(-logp * FINE) / FINE
         around = np.full(len(at), 0x9E3779B97F4A7C15, np.uint64)
         for d in range(-SIDE, SIDE + 1):
