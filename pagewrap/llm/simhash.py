@@ -38,8 +38,8 @@ SEED = 42
 #: Fingerprints that leave out candidates before sets are compared: bits, and how many may differ. Sets that share 0.8
 #: differ in a bit with a probability of at most 0.1875 (4 of 5 shingles), so in over 96 of 256 bits with one under 1e-12.
 PRINT_BITS, PRINT_RADIUS = 256, 96
-#: Sets of a candidate group that meet in one task; slots of the sketch of common shingles; one in so many texts counts.
-SET_ROWS, SKETCH, SKETCH_EVERY = 2048, 1 << 20, 8
+#: Sets of a candidate group that meet in one task; slots that count common shingles, and those of them in a block.
+SET_ROWS, SKETCH, SKETCH_BLOCK = 2048, 1 << 20, 1 << 12
 
 
 def shingle_hashes(text: bytes, width: int, words64: int = 1) -> np.ndarray:
@@ -326,7 +326,7 @@ def set_name(shingles: np.ndarray) -> int:
 
 
 def common_shingles(documents: DataFrame, width: int, text: str) -> np.ndarray:
-    """Per slot of a sketch the logarithm of how often its shingles occur in a sample of the texts.
+    """Per slot the logarithm of how many of all the texts its shingles occur in.
 
     It only orders shingles so that common ones come last: any order finds the same pairs, this one has small buckets.
     """
@@ -336,15 +336,23 @@ def common_shingles(documents: DataFrame, width: int, text: str) -> np.ndarray:
         for batch in batches:
             for row in utf8_rows(batch.column(text)):
                 np.add.at(total, (shingle_set(row, width) % np.uint64(SKETCH)).astype(np.int64), 1)
-        at = np.flatnonzero(total)
-        for a in range(0, len(at), 1 << 16):
-            yield pa.RecordBatch.from_arrays([pa.array(at[a : a + (1 << 16)]), pa.array(total[at[a : a + (1 << 16)]])], names=["k", "n"])
-
-    sample = documents.select(text).filter(F.pmod(F.xxhash64(text), F.lit(SKETCH_EVERY)) == 0)
-    found = sample.mapInArrow(run, "k bigint, n bigint").groupBy("k").agg(F.sum("n").alias("n")).filter("n >= 4").toArrow()
-    out = np.zeros(SKETCH, np.uint8)
-    out[found["k"].to_numpy()] = np.log2(found["n"].to_numpy())
-    return out
+        blocks = total.reshape(-1, SKETCH_BLOCK)
+        some = np.flatnonzero(blocks.any(1))
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array([blocks[i].tobytes() for i in some.tolist()], pa.binary())], names=["k", "n"])
+
+    def added(batches):
+        total: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for k, n in zip(batch.column("k").to_pylist(), batch.column("n").to_pylist(), strict=True):
+                total[k] = total.get(k, 0) + np.frombuffer(n, np.int64)
+        logs = [np.log2(np.maximum(n, 1)).astype(np.uint8).tobytes() for n in total.values()]
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array(logs, pa.binary())], names=["k", "n"])
+
+    blocks = documents.select(text).mapInArrow(run, "k bigint, n binary").repartition("k")
+    out = np.zeros((SKETCH // SKETCH_BLOCK, SKETCH_BLOCK), np.uint8)
+    for k, n in zip(*(c.to_pylist() for c in blocks.mapInArrow(added, "k bigint, n binary").toArrow().columns), strict=True):
+        out[k] = np.frombuffer(n, np.uint8)
+    return out.ravel()
 
 
 def shingle_prints(named: DataFrame, order, width: int, share: tuple[int, int]) -> DataFrame:
