@@ -5,6 +5,7 @@ import os
 
 import duckdb
 import pytest
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
 from pagewrap.functions import lex, sqlfuncs
@@ -220,3 +221,16 @@ def test_targets_and_failures(spark):
         one = spark.createDataFrame([(c, k, n, 1, spent) for k in range(wrappers)], "class_id string, wrapper_id int, n_pages int, n_matched int, budget_exceeded boolean")
         registry = one if registry is None else registry.unionByName(one)
     assert {r.class_id: (r.verdict, r.gave_up) for r in induce.verdict(registry).collect()} == {"a": ("failed", False), "b": ("failed", False), "c": ("partitioned", True)}
+
+
+@pytest.mark.parametrize("query", ["optional_first_ablation"])
+def test_worked_examples_come_from_the_given_events(spark, tmp_path, query):
+    rows = [(i, i % 7, ["view", "click", None, "buy"][i % 4], 0.25 * i if i % 5 else None) for i in range(90)]
+    spark.createDataFrame(rows, "event_id bigint, user_id bigint, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    got = QUERIES[query](spark, str(tmp_path))
+    want = con.sql(ORACLES[query])
+    assert got.columns == want.columns and sorted(map(tuple, got.collect())) == sorted(want.fetchall())
+    with pytest.raises(AnalysisException):
+        QUERIES[query](spark, f"{tmp_path}/none").collect()
