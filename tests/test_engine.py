@@ -223,7 +223,7 @@ def test_targets_and_failures(spark):
     assert {r.class_id: (r.verdict, r.gave_up) for r in induce.verdict(registry).collect()} == {"a": ("failed", False), "b": ("failed", False), "c": ("partitioned", True)}
 
 
-@pytest.mark.parametrize("query", ["worked_example_list", "worked_example_nested", "optional_first_ablation", "type_names"])
+@pytest.mark.parametrize("query", ["worked_example_list", "worked_example_nested", "optional_first_ablation", "worked_example_trace", "type_names"])
 def test_worked_examples_come_from_the_given_events(spark, tmp_path, query):
     rows = [(i, i % 7, ["view", "click", None, "buy"][i % 4], 0.25 * i if i % 5 else None) for i in range(90)]
     spark.createDataFrame(rows, "event_id bigint, user_id bigint, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
