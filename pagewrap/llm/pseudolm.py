@@ -24,10 +24,11 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from itertools import chain
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -44,8 +45,12 @@ K, PACK, BUCKET, OFTEN = 2.0, 1 << 20, 3 << 19, 1000
 LEAST_STEPS = 120
 #: Parts of one that log-probabilities are rounded to, and the largest number of them that is packed in two bytes.
 FINE, FINEST = 256, 65_535
-#: Bytes of text looked at together, words that a task remembers, tokens scored side by side, and those of them that go through a softmax at once.
-GROUP, REMEMBERED, SIDE_BY_SIDE, ABREAST = 2 << 20, 200_000, 1 << 15, 1 << 11
+#: Bytes of text looked at together, tokens scored side by side, and those of them that go through a softmax at once.
+GROUP, SIDE_BY_SIDE, ABREAST = 2 << 20, 1 << 15, 1 << 11
+#: Logits between this and its negative need no shift before they are raised: hundreds of thousands of them add up in 32 bits.
+CALM = 60.0
+#: Which bytes part words.
+BLANK = np.isin(np.arange(256), list(b" \t\n\r\v\f"))
 
 
 def word_counts(documents: DataFrame, text: str = "text") -> DataFrame:
@@ -92,11 +97,63 @@ def spelling_counts(rare: DataFrame) -> DataFrame:
     return arrow_map(rare, run, "k bigint, n bigint").groupBy("k").agg(F.sum("n").alias("n"))
 
 
+@cache
+def endings() -> np.ndarray:
+    """Classes of words by their last two bytes; a blank before the last: words of one byte."""
+    return np.array([[ending(bytes([q]) if BLANK[p] else bytes([p, q])) for q in range(256)] for p in range(256)], np.int64)
+
+
+#: Bytes from which on a word is very long, which bytes of eight belong to a word that ends after so many of them, and by what a
+#: word's length and bytes are mixed.
+LONG = 64
+WITHIN = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+MIXERS = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53)]
+
+
+class Split:
+    """Words of texts in lower case, the bytes that they stand in, where the blank before and the last byte of each is, and
+    how many words each text has."""
+
+    def __init__(self, texts: list[bytes]):
+        self.flat = np.frombuffer(b" " + b" ".join(texts).lower() + b" " * 9, np.uint8)
+        self.blank = BLANK[self.flat]
+        edges = np.flatnonzero(self.blank[1:] != self.blank[:-1])
+        self.start, self.end = edges[::2], edges[1::2]
+        ends = np.concatenate(([0], np.cumsum(self.end - self.start)))
+        self.words = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(self.end), [None, pa.py_buffer(ends), pa.py_buffer(self.flat[~self.blank])])
+        stops = np.cumsum(np.fromiter(map(len, texts), np.int64, len(texts)) + 1)
+        self.sizes = np.diff(np.searchsorted(self.end, stops), prepend=0)
+
+    def hashes(self, some: np.ndarray) -> np.ndarray:
+        """64 bits for each of some words: the length and eight bytes after eight, mixed one to one at each step (very long words
+        one by one)."""
+        at, left = self.start[some] + 1, self.end[some] - self.start[some]
+        eight = np.ndarray(len(self.flat) - 7, "<u8", self.flat, strides=(1,))
+        h = left.astype(np.uint64) * MIXERS[0]
+        for i in np.flatnonzero(left > LONG).tolist():
+            h[i] = xxhash.xxh3_64_intdigest(self.flat[at[i] : at[i] + left[i]])
+        on = np.flatnonzero(left <= LONG)
+        at, left = at[on], left[on]
+        while len(on):
+            x = h[on] + (eight[at] & WITHIN[np.minimum(left, 8)])
+            for by in MIXERS[1:]:
+                x = (x ^ x >> np.uint64(33)) * by
+            h[on] = x ^ x >> np.uint64(33)
+            longer = left > 8
+            on, at, left = on[longer], at[longer] + 8, left[longer] - 8
+        return h
+
+    def framed(self) -> tuple[np.ndarray, np.ndarray]:
+        """Text numbers of all words, and their places when boundaries stand around every text."""
+        doc = np.repeat(np.arange(len(self.sizes)), self.sizes)
+        return doc, np.arange(len(doc)) + SIDE * (1 + doc)
+
+
 class Words:
     """Codes, spelling and hashes of words. Codes: 0 the boundary, then words of their own, then classes."""
 
     def __init__(self, own: list[tuple[bytes, int]], spelling: dict[int, int]):
-        self.own = {w: i + 1 for i, (w, _) in enumerate(own)}
+        self.own = pa.array([w for w, _ in own], pa.large_binary())
         classes = np.array([spelling.get(257 * 257 + c, 0) for c in range(RARE)], float)
         #: Occurrences of every code but the boundary.
         self.counts = np.concatenate(([n for _, n in own], classes)) + 1.0
@@ -106,61 +163,36 @@ class Words:
                 pairs[k // 257, k % 257] += n
         self.pairs = np.log(pairs / pairs.sum(1, keepdims=True))
         self.share = np.log((classes + 1) / (classes.sum() + RARE))
-        self._forget()
-
-    def _forget(self) -> None:
-        self.seen: dict[bytes, int] = {}
-        self.table = np.empty(REMEMBERED, np.int32), np.empty(REMEMBERED), np.empty(REMEMBERED, np.uint64)
-
-    def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k not in ("seen", "table")}
-
-    def __setstate__(self, state):
-        self.__dict__ |= state
-        self._forget()
+        #: Of the boundary (none) and the words with codes of their own.
+        split = Split([w for w, _ in own])
+        self.hashes = np.concatenate((np.zeros(1, np.uint64), split.hashes(np.arange(len(own)))))
 
-    def codes(self, words: list[bytes]) -> np.ndarray:
-        """Codes of words alone, without remembering them."""
-        get = self.own.get
-        code = np.array([get(w, 0) for w in words], np.int64)
+    def codes(self, split: Split) -> np.ndarray:
+        """Codes of words alone."""
+        code = pc.index_in(split.words, self.own).fill_null(-1).to_numpy().astype(np.int64) + 1
         rare = np.flatnonzero(code == 0)
-        code[rare] = [1 + len(self.own) + ending(words[i]) for i in rare.tolist()]
+        last = split.end[rare]
+        code[rare] = 1 + len(self.own) + endings()[split.flat[last - 1], split.flat[last]]
         return code
 
-    def look(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def read(self, split: Split) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Codes of words, the logarithms of their shares of the codes, and their hashes."""
-        own, n = self.own, len(words)
-        code = np.array([own.get(w, 0) for w in words], np.int64)
-        hashed = np.array([xxhash.xxh3_64_intdigest(w) for w in words], np.uint64)
-        rare = np.flatnonzero(code == 0)
-        spell = np.zeros(n)
+        code = self.codes(split)
+        spell, hashed, of_a_class = np.zeros(len(code)), self.hashes.take(code, mode="clip"), code > len(self.own)
+        rare = np.flatnonzero(of_a_class)
         if len(rare):
-            some = [words[i] for i in rare.tolist()]
-            c = np.array([ending(w) for w in some], np.int64)
-            flat, at = bordered(some)
-            spell[rare] = np.add.reduceat(self.pairs[flat[:-1], flat[1:]], at) - self.share[c]
-            code[rare] = 1 + len(own) + c
+            hashed[rare] = split.hashes(rare)
+            symbol = np.where(split.blank, np.int32(256), split.flat)
+            pairs = self.pairs.ravel().take(symbol[:-1] * 257 + symbol[1:])
+            spell[rare] = np.add.reduceat(pairs, np.stack((split.start[rare], split.end[rare] + 1), axis=1).ravel())[::2]
+            spell[rare] -= self.share[code[rare] - 1 - len(self.own)]
         return code, spell, hashed
 
     def of(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Per word its code, the logarithm of its share of the code, and its hash."""
-        found = []
-        for at in range(0, len(words), REMEMBERED // 4):
-            part = words[at : at + REMEMBERED // 4]
-            if len(self.seen) > REMEMBERED // 2:
-                self._forget()
-            seen = self.seen
-            new = list(set(part).difference(seen))
-            if new:
-                n = len(seen)
-                for column, values in zip(self.table, self.look(new), strict=True):
-                    column[n : n + len(new)] = values
-                seen.update(zip(new, range(n, n + len(new)), strict=True))
-            own = np.fromiter(map(seen.__getitem__, part), np.int64, len(part))
-            found.append([column[own] for column in self.table])
-        if not found:
-            return tuple(column[:0] for column in self.table)
-        return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+        """The same of words given one by one."""
+        return self.read(Split([b" ".join(words)]))
+
+    look = of
 
 
 class Network:
@@ -191,23 +223,41 @@ class Network:
         return np.insert(near, SIDE, code, axis=1).ravel(), SIDE + (2 * SIDE + 1) * np.arange(len(code))
 
     def _mixed(self, framed: np.ndarray):
-        """Embeddings of a framed text, its places but for SIDE at either end mixed with what stands around them, and which rows of
-        the embeddings and of the mixing matrix each side takes."""
+        """Embeddings of a framed text as columns, its places but for SIDE at either end mixed with what stands around them, and
+        which columns of the embeddings and rows of the mixing matrix each side takes."""
         size = len(framed) - 2 * SIDE
         sides = [(slice(SIDE + d, SIDE + d + size), slice(k * WIDTH, (k + 1) * WIDTH)) for k, d in enumerate(d for d in range(-SIDE, SIDE + 1) if d)]
-        x = self.parts[0][framed]
-        z = np.repeat(self.parts[2], size, axis=0)
-        for rows, of in sides:
-            z += x[rows] @ self.parts[1][of]
+        x = np.ascontiguousarray(self.parts[0].take(framed, axis=0).T)
+        z = np.repeat(self.parts[2].T, size, axis=1)
+        for columns, of in sides:
+            z += self.parts[1][of].T @ x[:, columns]
         return x, z, sides
 
     def _sorted(self, code: np.ndarray):
-        """An order by groups, each token's group and place in it in that order, and the groups that occur: (group, tokens, codes)."""
+        """An order by groups, each token's group and place in it in that order, and the groups that occur: (group, tokens)."""
         group, place = np.divmod(code - 1, self.each)
         order = np.argsort(group.astype(np.uint16), kind="stable")
         group, place = group[order], place[order]
         cuts = np.searchsorted(group, np.arange(len(self.parts[3]) + 1)).tolist()
-        return order, group, place, [(slice(a, b), slice(g * self.each, (g + 1) * self.each)) for g, (a, b) in enumerate(zip(cuts, cuts[1:])) if a < b]
+        return order, group, place, [(g, a, b) for g, (a, b) in enumerate(zip(cuts, cuts[1:])) if a < b]
+
+    def _softmaxes(self):
+        """Rows and biases of the softmax over groups, those over the codes of each group, and which of them are calm: whether
+        no row can leave that range, and one reaches it, whatever the hidden layer (-1 to 1)."""
+        top, inner = (np.concatenate((self.parts[k], self.parts[k + 1][:, :1]), axis=1) for k in (3, 5))
+        inner = inner.reshape(-1, self.each, WIDTH + 1)
+        calm = []
+        for rows in (top, inner):
+            reach = np.abs(rows[..., :WIDTH]).sum(-1)
+            calm.append(((rows[..., WIDTH] + reach).max(-1) < CALM) & ((rows[..., WIDTH] - reach).max(-1) > -CALM))
+        return top, inner, *calm
+
+    @staticmethod
+    def _hidden(z: np.ndarray) -> np.ndarray:
+        """The hidden layer, a column for each token, and a row of ones for the biases."""
+        h = np.ones((WIDTH + 1, z.shape[1]), np.float32)
+        np.tanh(z, out=h[:WIDTH])
+        return h
 
     def log_probability(self, near: np.ndarray, code: np.ndarray) -> np.ndarray:
         """Of every code, given what stands around."""
@@ -216,12 +266,14 @@ class Network:
     def log_probability_in(self, framed: np.ndarray, at: np.ndarray) -> np.ndarray:
         """Of the codes at some places of a framed text."""
         order, group, place, found = self._sorted(framed[at])
-        h = np.tanh(self._mixed(framed)[1][at[order] - SIDE])
+        top, inner, calm_top, calm = self._softmaxes()
+        h = self._hidden(self._mixed(framed)[1].take(at[order] - SIDE, axis=1))
         got, out = np.empty(len(at)), np.empty(len(at))
-        for s in _abreast(len(at)):
-            got[s] = _chosen(self.parts[3] @ h[s].T + self.parts[4][:, :1], group[s])
-        for s, of in found:
-            got[s] += _chosen(self.parts[5][of] @ h[s].T + self.parts[6][of, :1], place[s])
+        for s in _abreast(0, len(at)):
+            got[s] = _chosen(top, h[:, s], group[s], calm_top)
+        for g, a, b in found:
+            for s in _abreast(a, b):
+                got[s] += _chosen(inner[g], h[:, s], place[s], calm[g])
         out[order] = got
         return out
 
@@ -232,77 +284,82 @@ class Network:
     def step_in(self, framed: np.ndarray, at: np.ndarray, square: list[np.ndarray], met: list[np.ndarray]) -> None:
         """One step of gradient descent on some places of a framed text, with rates by row, counted in met."""
         order, group, place, found = self._sorted(framed[at])
+        top, inner, calm_top, calm = self._softmaxes()
         x, z, sides = self._mixed(framed)
-        h = np.tanh(z[at[order] - SIDE])
-        dh, outer, bias = np.empty_like(h), np.zeros_like(self.parts[3]), np.zeros_like(self.parts[4])
-        for s in _abreast(len(at)):
-            wrong, scale = _wrong(self.parts[3] @ h[s].T + self.parts[4][:, :1], group[s])
-            dh[s] = (wrong.T @ self.parts[3]) * scale[:, None]
-            outer += wrong @ (h[s] * scale[:, None])
-            bias[:, 0] += wrong @ scale
-        moves = [(3, slice(None), outer, len(at)), (4, slice(None), bias, len(at))]
-        for s, of in found:
-            wrong, scale = _wrong(self.parts[5][of] @ h[s].T + self.parts[6][of, :1], place[s])
-            dh[s] += (wrong.T @ self.parts[5][of]) * scale[:, None]
-            bias = np.zeros((self.each, WIDTH), np.float32)
-            bias[:, 0] = wrong @ scale
-            moves += [(5, of, wrong @ (h[s] * scale[:, None]), s.stop - s.start), (6, of, bias, s.stop - s.start)]
+        where = at[order] - SIDE
+        h = self._hidden(z.take(where, axis=1))
+        dh, outer, each = np.zeros_like(h[:WIDTH]), np.zeros_like(top), np.zeros_like(inner)
+        for s in _abreast(0, len(at)):
+            _descend(top, h[:, s], group[s], calm_top, dh[:, s], outer)
+        for g, a, b in found:
+            for s in _abreast(a, b):
+                _descend(inner[g], h[:, s], place[s], calm[g], dh[:, s], each[g])
+        n = np.zeros(len(top))
+        n[[g for g, _, _ in found]] = [b - a for _, a, b in found]
+        n, each = np.repeat(n, self.each), each.reshape(-1, WIDTH + 1)
+        every, bias = np.s_[:, :], np.s_[:, :1]
+        moves = [(3, every, outer[:, :WIDTH], len(at)), (4, bias, outer[:, WIDTH:], len(at)), (5, every, each[:, :WIDTH], n), (6, bias, each[:, WIDTH:], n)]
         dz = np.zeros_like(z)
-        dz[at[order] - SIDE] = dh * (1 - h * h)
+        dz[:, where] = dh * (1 - h[:WIDTH] * h[:WIDTH])
         dx, mix = np.zeros_like(x), np.empty_like(self.parts[1])
-        for rows, of in sides:
-            dx[rows] += dz @ self.parts[1][of].T
-            mix[of] = x[rows].T @ dz
-        moves += [(1, slice(None), mix, len(at)), (2, slice(None), dz.sum(0, keepdims=True), len(at))]
+        for columns, of in sides:
+            dx[:, columns] += self.parts[1][of] @ dz
+            mix[of] = x[:, columns] @ dz.T
+        moves += [(1, every, mix, len(at)), (2, every, dz.sum(1)[None], len(at))]
         order = np.argsort(framed.astype(np.uint16), kind="stable")
         code = framed[order]
         first = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
-        moves.append((0, code[first], np.add.reduceat(dx[order], first, axis=0), np.diff(np.append(first, len(code)))))
+        moves.append((0, (code[first], slice(None)), np.add.reduceat(dx.T.take(order, axis=0), first, axis=0), np.diff(np.append(first, len(code)))))
         for part, where, gradient, n in moves:
-            met[part][where] += n
+            met[part][where[0]] += n
             square[part][where] += gradient * gradient
             self.parts[part][where] -= RATE * gradient / (np.sqrt(square[part][where]) + 1e-6)
 
 
-def _abreast(n: int):
-    return (slice(a, min(n, a + ABREAST)) for a in range(0, n, ABREAST))
+def _abreast(start: int, stop: int):
+    return (slice(a, min(stop, a + ABREAST)) for a in range(start, stop, ABREAST))
 
 
-def _chosen(z: np.ndarray, place: np.ndarray) -> np.ndarray:
+def _chosen(rows: np.ndarray, h: np.ndarray, place: np.ndarray, calm: bool) -> np.ndarray:
     """Log-probabilities of the chosen rows under a softmax, column by column."""
-    z -= z.max(0)
-    chosen = z[place, np.arange(z.shape[1])]
+    z = rows @ h
+    if not calm:
+        z -= z.max(0)
+    chosen = z.ravel().take(place * z.shape[1] + np.arange(z.shape[1]))
     np.exp(z, out=z)
     return (chosen - np.log(z.sum(0))).astype(np.float64)
 
 
-def _wrong(z: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Probabilities less what was the case, column by column, and what each column is yet to be multiplied with."""
-    z -= z.max(0)
+def _descend(rows: np.ndarray, h: np.ndarray, place: np.ndarray, calm: bool, dh: np.ndarray, outer: np.ndarray) -> None:
+    """Adds to the gradients of the hidden layer and of the rows of a softmax: probabilities less what was the case."""
+    z = rows @ h
+    if not calm:
+        z -= z.max(0)
     np.exp(z, out=z)
     total = z.sum(0)
-    z[place, np.arange(z.shape[1])] -= total
-    return z, 1 / total
+    z.reshape(-1)[place * z.shape[1] + np.arange(z.shape[1])] -= total
+    scale = 1 / total
+    dh += (rows[:, :WIDTH].T @ z) * scale
+    outer[:, :WIDTH] += z @ (h[:WIDTH] * scale).T
+    outer[:, WIDTH] += z @ scale
 
 
 def _framed(words: Words, texts: list[bytes]):
     """Codes and hashes of all tokens, framed by boundaries; spelling and document numbers of tokens, and their places."""
-    split = [t.lower().split() for t in texts]
-    code, spell, hashed = words.of(list(chain.from_iterable(split)))
-    doc = np.repeat(np.arange(len(split)), np.fromiter(map(len, split), np.int64, len(split)))
-    at = np.arange(len(doc)) + SIDE * (1 + doc)
-    codes, hashes = (np.zeros(len(doc) + SIDE * (len(split) + 1), x.dtype) for x in (code, hashed))
+    split = Split(texts)
+    code, spell, hashed = words.read(split)
+    doc, at = split.framed()
+    codes, hashes = (np.zeros(len(doc) + SIDE * (len(texts) + 1), x.dtype) for x in (code, hashed))
     codes[at], hashes[at] = code, hashed
     return codes, spell, hashes, doc, at
 
 
 def _framed_codes(words: Words, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Codes of all tokens of the texts, framed by boundaries, and the places of all tokens."""
-    split = [t.lower().split() for t in texts]
-    code = words.codes(list(chain.from_iterable(split)))
-    at = np.arange(len(code)) + SIDE * (1 + np.repeat(np.arange(len(split)), np.fromiter(map(len, split), np.int64, len(split))))
-    codes = np.zeros(len(code) + SIDE * (len(split) + 1), np.int64)
-    codes[at] = code
+    split = Split(texts)
+    _, at = split.framed()
+    codes = np.zeros(len(at) + SIDE * (len(texts) + 1), np.int64)
+    codes[at] = words.codes(split)
     return codes, at
 
 
