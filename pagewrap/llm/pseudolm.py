@@ -5,9 +5,9 @@ Words are split at ASCII white space in lower case. Every word of the corpus is
 pairs, counted over all rarer words, which gives every possible word a probability.
 
 Network: embeddings of the two words on either side feed a hidden layer; a softmax over groups of codes and one over the
-codes of a group give the masked word's probability (codes of like frequency make up a group; there are about as many
-groups as codes in one), so the probabilities over all codes add up to one. Every task trains on every token of its documents from common initial values, the networks' rows are averaged
-with the number of times that each was trained.
+codes of a group give the masked word's probability, so the probabilities over all codes add up to one. Codes of like
+frequency make up a group, of fewer codes the more frequent they are. Every task trains on every token of its documents from
+common initial values, the networks' rows are averaged with the number of times that each was trained.
 
 Memory: all windows of the corpus are counted, by the four words around (64 bits) and the word between (24 bits). With C
 further occurrences of the surroundings, c of them around the same word, a token's probability is (c + K p) / (C + K), p
@@ -23,7 +23,6 @@ scored alike. An empty table gives an empty table.
 from __future__ import annotations
 
 import zlib
-from collections import Counter
 from functools import cache
 
 import numpy as np
@@ -57,10 +56,11 @@ def word_counts(documents: DataFrame, text: str = "text") -> DataFrame:
     """Every word of the corpus with its number of occurrences."""
 
     def run(batch):
-        seen: Counter[bytes] = Counter()
-        for row in utf8_rows(batch.column(text)):
-            seen.update(row.lower().split())
-        return pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["w", "n"])
+        found = [Split(texts).words.value_counts().flatten() for texts in _groups([batch], text)]
+        words, n = map(pa.concat_arrays, zip(*found, strict=True))
+        words = words.dictionary_encode()
+        n = np.bincount(words.indices.to_numpy(), weights=n.to_numpy()).astype(np.int64)
+        return pa.RecordBatch.from_arrays([words.dictionary.cast(pa.binary()), pa.array(n)], names=["w", "n"])
 
     return arrow_map(documents.select(text), run, "w binary, n bigint").groupBy("w").agg(F.sum("n").alias("n"))
 
@@ -195,22 +195,36 @@ class Words:
     look = of
 
 
+def grouped(counts: np.ndarray) -> np.ndarray:
+    """Where groups of codes begin, and the number of codes: a group ends as soon as its share of all tokens times its size is one
+    (so there are at most one more than the root of the number of codes). A token meets a row for every group and one for every
+    code of its own group, and this makes about as many of the former as, on average, of the latter: the least together."""
+    total, cuts, held = counts.sum(), [0], 0.0
+    for i, n in enumerate(counts.tolist(), 1):
+        held += n
+        if held * (i - cuts[-1]) >= total:
+            cuts.append(i)
+            held = 0.0
+    return np.array(cuts if cuts[-1] == len(counts) else [*cuts, len(counts)])
+
+
 class Network:
     """Weights, all as rows of WIDTH: embeddings, mixing matrix and bias, groups and their biases, codes and their biases."""
 
     def __init__(self, words: Words):
         rng = np.random.default_rng(SEED)
         n = len(words.counts)
-        self.codes, self.each = n, max(1, round(n**0.5))
-        groups = -(-n // self.each)
+        #: First code (less one) of every group, and their number at the end; sizes of groups; the group of every code.
+        self.cuts = grouped(words.counts)
+        self.sizes = np.diff(self.cuts)
+        groups, self.each = len(self.sizes), int(self.sizes[0])  # of the most frequent codes
+        self.group = np.repeat(np.arange(groups, dtype=np.uint16), self.sizes)
         draw = lambda *shape: rng.normal(0, 0.3, shape).astype(np.float32)
         empty = lambda k: np.zeros((k, WIDTH), np.float32)
-        self.parts = [draw(n + 1, WIDTH), draw(2 * SIDE * WIDTH, WIDTH), empty(1), empty(groups), empty(groups), empty(groups * self.each), empty(groups * self.each)]
-        padded = np.zeros(groups * self.each)
-        padded[:n] = words.counts
-        total = padded.reshape(groups, self.each).sum(1)
+        self.parts = [draw(n + 1, WIDTH), draw(2 * SIDE * WIDTH, WIDTH), empty(1), empty(groups), empty(groups), empty(n), empty(n)]
+        total = np.add.reduceat(words.counts, self.cuts[:-1])
         self.parts[4][:, 0] = np.log(total / total.sum())
-        self.parts[6][:, 0] = np.where(padded > 0, np.log(np.maximum(padded, 1e-9) / np.repeat(total, self.each)), -1e9)
+        self.parts[6][:, 0] = np.log(words.counts / np.repeat(total, self.sizes))
 
     @staticmethod
     def around(framed: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -222,42 +236,40 @@ class Network:
         """Single windows as a framed text: codes, and the places of the tokens in it."""
         return np.insert(near, SIDE, code, axis=1).ravel(), SIDE + (2 * SIDE + 1) * np.arange(len(code))
 
-    def _mixed(self, framed: np.ndarray):
-        """Embeddings of a framed text as columns, its places but for SIDE at either end mixed with what stands around them, and
-        which columns of the embeddings and rows of the mixing matrix each side takes."""
-        size = len(framed) - 2 * SIDE
-        sides = [(slice(SIDE + d, SIDE + d + size), slice(k * WIDTH, (k + 1) * WIDTH)) for k, d in enumerate(d for d in range(-SIDE, SIDE + 1) if d)]
-        x = np.ascontiguousarray(self.parts[0].take(framed, axis=0).T)
-        z = np.repeat(self.parts[2].T, size, axis=1)
-        for columns, of in sides:
-            z += self.parts[1][of].T @ x[:, columns]
-        return x, z, sides
+    def _mixed(self, framed: np.ndarray, where: np.ndarray):
+        """Embeddings of what stands around some places of a framed text, side by side, and their mixture."""
+        x = self.parts[0].take(self.around(framed, where), axis=0).reshape(len(where), -1)
+        return x, x @ self.parts[1] + self.parts[2]
 
     def _sorted(self, code: np.ndarray):
         """An order by groups, each token's group and place in it in that order, and the groups that occur: (group, tokens)."""
-        group, place = np.divmod(code - 1, self.each)
-        order = np.argsort(group.astype(np.uint16), kind="stable")
-        group, place = group[order], place[order]
+        group = self.group.take(code - 1)
+        order = np.argsort(group, kind="stable")
+        group = group[order].astype(np.int64)
+        place = code[order] - 1 - self.cuts[group]
         cuts = np.searchsorted(group, np.arange(len(self.parts[3]) + 1)).tolist()
         return order, group, place, [(g, a, b) for g, (a, b) in enumerate(zip(cuts, cuts[1:])) if a < b]
 
+    def _of(self, g: int) -> slice:
+        """The codes of a group."""
+        return slice(self.cuts[g], self.cuts[g + 1])
+
     def _softmaxes(self):
         """Rows and biases of the softmax over groups, those over the codes of each group, and which of them are calm: whether
         no row can leave that range, and one reaches it, whatever the hidden layer (-1 to 1)."""
         top, inner = (np.concatenate((self.parts[k], self.parts[k + 1][:, :1]), axis=1) for k in (3, 5))
-        inner = inner.reshape(-1, self.each, WIDTH + 1)
         calm = []
-        for rows in (top, inner):
-            reach = np.abs(rows[..., :WIDTH]).sum(-1)
-            calm.append(((rows[..., WIDTH] + reach).max(-1) < CALM) & ((rows[..., WIDTH] - reach).max(-1) > -CALM))
-        return top, inner, *calm
+        for rows, cuts in ((top, [0]), (inner, self.cuts[:-1])):
+            reach = np.abs(rows[:, :WIDTH]).sum(1)
+            calm.append((np.maximum.reduceat(rows[:, WIDTH] + reach, cuts) < CALM) & (np.maximum.reduceat(rows[:, WIDTH] - reach, cuts) > -CALM))
+        return top, inner, calm[0][0], calm[1]
 
     @staticmethod
     def _hidden(z: np.ndarray) -> np.ndarray:
-        """The hidden layer, a column for each token, and a row of ones for the biases."""
-        h = np.ones((WIDTH + 1, z.shape[1]), np.float32)
-        np.tanh(z, out=h[:WIDTH])
-        return h
+        """The hidden layer, a column for each token (its numbers side by side in memory), and a row of ones for the biases."""
+        h = np.ones((z.shape[1], WIDTH + 1), np.float32)
+        h[:, :WIDTH] = np.tanh(z.T)
+        return h.T
 
     def log_probability(self, near: np.ndarray, code: np.ndarray) -> np.ndarray:
         """Of every code, given what stands around."""
@@ -267,13 +279,13 @@ class Network:
         """Of the codes at some places of a framed text."""
         order, group, place, found = self._sorted(framed[at])
         top, inner, calm_top, calm = self._softmaxes()
-        h = self._hidden(self._mixed(framed)[1].take(at[order] - SIDE, axis=1))
+        h = self._hidden(self._mixed(framed, at[order])[1].T)
         got, out = np.empty(len(at)), np.empty(len(at))
         for s in _abreast(0, len(at)):
             got[s] = _chosen(top, h[:, s], group[s], calm_top)
         for g, a, b in found:
             for s in _abreast(a, b):
-                got[s] += _chosen(inner[g], h[:, s], place[s], calm[g])
+                got[s] += _chosen(inner[self._of(g)], h[:, s], place[s], calm[g])
         out[order] = got
         return out
 
@@ -285,31 +297,31 @@ class Network:
         """One step of gradient descent on some places of a framed text, with rates by row, counted in met."""
         order, group, place, found = self._sorted(framed[at])
         top, inner, calm_top, calm = self._softmaxes()
-        x, z, sides = self._mixed(framed)
-        where = at[order] - SIDE
-        h = self._hidden(z.take(where, axis=1))
+        where = at[order]
+        x, z = self._mixed(framed, where)
+        h = self._hidden(z.T)
         dh, outer, each = np.zeros_like(h[:WIDTH]), np.zeros_like(top), np.zeros_like(inner)
         for s in _abreast(0, len(at)):
             _descend(top, h[:, s], group[s], calm_top, dh[:, s], outer)
         for g, a, b in found:
             for s in _abreast(a, b):
-                _descend(inner[g], h[:, s], place[s], calm[g], dh[:, s], each[g])
+                _descend(inner[self._of(g)], h[:, s], place[s], calm[g], dh[:, s], each[self._of(g)])
         n = np.zeros(len(top))
         n[[g for g, _, _ in found]] = [b - a for _, a, b in found]
-        n, each = np.repeat(n, self.each), each.reshape(-1, WIDTH + 1)
+        n = np.repeat(n, self.sizes)
         every, bias = np.s_[:, :], np.s_[:, :1]
         moves = [(3, every, outer[:, :WIDTH], len(at)), (4, bias, outer[:, WIDTH:], len(at)), (5, every, each[:, :WIDTH], n), (6, bias, each[:, WIDTH:], n)]
-        dz = np.zeros_like(z)
-        dz[:, where] = dh * (1 - h[:WIDTH] * h[:WIDTH])
-        dx, mix = np.zeros_like(x), np.empty_like(self.parts[1])
-        for columns, of in sides:
-            dx[:, columns] += self.parts[1][of] @ dz
-            mix[of] = x[:, columns] @ dz.T
-        moves += [(1, every, mix, len(at)), (2, every, dz.sum(1)[None], len(at))]
+        dz = dh.T * (1 - np.square(h[:WIDTH].T))
+        moves += [(1, every, x.T @ dz, len(at)), (2, every, np.ones((1, len(at)), np.float32) @ dz, len(at))]
+        placed, dx = np.zeros((len(framed), WIDTH), np.float32), np.zeros((len(framed), WIDTH), np.float32)
+        placed[where] = dz
+        placed = placed[SIDE : len(framed) - SIDE]
+        for k, d in enumerate(d for d in range(-SIDE, SIDE + 1) if d):
+            dx[SIDE + d : SIDE + d + len(placed)] += placed @ self.parts[1][k * WIDTH : (k + 1) * WIDTH].T
         order = np.argsort(framed.astype(np.uint16), kind="stable")
         code = framed[order]
         first = np.flatnonzero(np.concatenate(([True], code[1:] != code[:-1])))
-        moves.append((0, (code[first], slice(None)), np.add.reduceat(dx.T.take(order, axis=0), first, axis=0), np.diff(np.append(first, len(code)))))
+        moves.append((0, (code[first], slice(None)), np.add.reduceat(dx.take(order, axis=0), first, axis=0), np.diff(np.append(first, len(code)))))
         for part, where, gradient, n in moves:
             met[part][where[0]] += n
             square[part][where] += gradient * gradient
@@ -336,12 +348,10 @@ def _descend(rows: np.ndarray, h: np.ndarray, place: np.ndarray, calm: bool, dh:
     if not calm:
         z -= z.max(0)
     np.exp(z, out=z)
-    total = z.sum(0)
-    z.reshape(-1)[place * z.shape[1] + np.arange(z.shape[1])] -= total
-    scale = 1 / total
-    dh += (rows[:, :WIDTH].T @ z) * scale
-    outer[:, :WIDTH] += z @ (h[:WIDTH] * scale).T
-    outer[:, WIDTH] += z @ scale
+    z *= 1 / z.sum(0)
+    z.reshape(-1)[place * z.shape[1] + np.arange(z.shape[1])] -= 1
+    dh.T[...] += z.T @ rows[:, :WIDTH]
+    outer += z @ h.T
 
 
 def _framed(words: Words, texts: list[bytes]):
