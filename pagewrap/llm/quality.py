@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_map, load, utf8_rows
+from .common import arrow_map, give_back, load, utf8_rows
 
 #: Labelled rows and bytes that training looks at, words of theirs that get vectors (the commonest), dimensions, and the least score of a 1.
 SAMPLE_ROWS, SAMPLE_BYTES, VOCABULARY, DIMENSIONS, THRESHOLD = 6000, 48 << 20, 40_000, 48, 0.3
@@ -78,6 +78,7 @@ def word_vectors(sequences: list[np.ndarray], names: dict[bytes, int], salt: int
     for at in range(0, len(sequences), 400):
         codes = []
         for s in sequences[at : at + 400]:
+            s = s.astype(np.int64)
             for d in range(1, WINDOW + 1):
                 if len(s) > d:
                     codes += [s[:-d] * n + s[d:], s[d:] * n + s[:-d]]
@@ -123,8 +124,11 @@ def train(rows: list[tuple[bytes, int]]) -> Model:
     model = Model(vocabulary, float(y.mean()) if len(y) else 0.5)
     if len(y) < 20 or y.min() == y.max():
         return model
-    pairs = [vocabulary.rows(t) for t, _ in rows]
+    # All the sample's rows of words are held at once, on the driver: in as few bytes as they fit.
+    small = np.min_scalar_type(max(len(vocabulary.words), len(vocabulary.shapes)))
+    pairs = [[r.astype(small) for r in vocabulary.rows(t)] for t, _ in rows]
     model.word, model.shape = word_vectors([p[0] for p in pairs], vocabulary.words, 1), word_vectors([p[1] for p in pairs], vocabulary.shapes, 2)
+    pairs = None
     x = np.stack([model.features(t) for t, _ in rows])
     model.mean, model.deviation = x.mean(0), x.std(0) + 1e-6
     x = (x - model.mean) / model.deviation
@@ -170,7 +174,10 @@ def fit(documents: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
     chosen = chosen.join(F.broadcast(documents.sparkSession.createDataFrame(wanted, documents.select(key).schema)), key, "left_semi")
     rows = documents.select(key, text).join(F.broadcast(chosen), key).select(F.xxhash64(key).alias("o"), body.alias("t"), "_y")
     got = sorted(((r.o, r.t.encode(), r._y) for r in rows.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[:2])[:sample]
-    return train([(t, y) for _, t, y in got])
+    model = train([(t, y) for _, t, y in got])
+    got = None
+    give_back()
+    return model
 
 
 def score(documents: DataFrame, model: Model, text: str = "text", out: str = "score") -> DataFrame:
